@@ -48,25 +48,42 @@ def merged_ids(piece: bytes, ranks: dict[bytes, int]) -> list[int]:
         i = least & place
         j = after[i]
         after[i] = end = after[j]
+        node, value = size + j, _NONE
+        tree[node] = value
+        while node > 1:
+            if (low := tree[node ^ 1]) < value:
+                value = low
+            node >>= 1
+            if tree[node] == value:
+                break
+            tree[node] = value
         value = _NONE
         if end < n:
             before[end] = i
             if (rank := get(piece[i : after[end]])) is not None:
                 value = rank << bits | i
-        changes = [size + j, _NONE, size + i, value]
-        if (h := before[i]) >= 0:
-            rank = get(piece[h:end])
-            changes += [size + h, _NONE if rank is None else rank << bits | h]
-        for node, value in zip(changes[::2], changes[1::2], strict=True):
+        node = size + i
+        tree[node] = value
+        while node > 1:
+            if (low := tree[node ^ 1]) < value:
+                value = low
+            node >>= 1
+            if tree[node] == value:
+                break
             tree[node] = value
-            while node > 1:
-                low = tree[node ^ 1]
-                if value < low:
-                    low = value
-                node >>= 1
-                if tree[node] == low:
-                    break
-                tree[node] = value = low
+        if i:
+            h = before[i]
+            value = _NONE if (rank := get(piece[h:end])) is None else rank << bits | h
+            node = size + h
+            if tree[node] != value:
+                tree[node] = value
+                while node > 1:
+                    if (low := tree[node ^ 1]) < value:
+                        value = low
+                    node >>= 1
+                    if tree[node] == value:
+                        break
+                    tree[node] = value
     ids, i = [], 0
     while i < n:
         ids.append(ranks[piece[i : after[i]]])
