@@ -79,7 +79,7 @@ def _embedding(d):
     return lambda t: (t("embeddings").select(F.col(EMB_KEY).cast("long").alias("pid"), *(F.element_at("embedding", i + 1).alias(f"x{i + 1}") for i in range(d)), F.lit(1).cast("long").alias("w")), d)
 
 
-EMB_KEY = "doc_id"
+EMB_KEY = "vec_id"
 POINTS = {
     "part": lambda t: (to_points(t("part"), DominanceSpec([Pref("p_size"), Pref("p_retailprice")], "p_partkey")), 2),
     "customer_year": lambda t: _season(t, "customer", "o_orderdate"),
@@ -238,8 +238,8 @@ _add("score_ranks", lambda s, f: nested_loop_scores(*named_points(s, f, "users")
 _add("score_gaps", lambda s, f: _top("part", 64)(s, f).select("rank", "pid", (F.lag("score").over(Window.orderBy("rank")) - F.col("score")).alias("gap")), f"WITH t AS ({top_sql('part', 64)}) SELECT rank, pid, lag(score) OVER (ORDER BY rank) - score AS gap FROM t")
 _add("score_histogram", lambda s, f: nested_loop_scores(*named_points(s, f, "part")).groupBy(F.floor(F.col("score") / 100).alias("bin")).agg(F.count("*").alias("n")), f"{scores_sql('part')} SELECT CAST(floor(score / 100) AS BIGINT) AS bin, count(*) AS n FROM scored GROUP BY 1")
 _add("topdom_ties", lambda s, f: nested_loop_scores(*named_points(s, f, "part")).withColumn("r", F.rank().over(Window.orderBy(F.desc("score")))).where("r <= 16").select("pid", "score"), f"{scores_sql('part')} SELECT pid, score FROM scored QUALIFY rank() OVER (ORDER BY score DESC) <= 16")
-for _n, _e, _q in (("sum", F.col("x1") + F.col("x2") + F.col("x3"), "x1 + x2 + x3"), ("weighted", F.col("x1") * 3 + F.col("x2") * 2 + F.col("x3"), "x1 * 3 + x2 * 2 + x3"), ("max", F.greatest("x1", "x2", "x3"), "greatest(x1, x2, x3)")):
-    _add(f"topk_ranked_{_n}", lambda s, f, e=_e: topk_ranked(named_points(s, f, UI3)[0], e, 16), f"SELECT pid, {_q} AS value FROM ({_points_sql(UI3)[0]}) ORDER BY value, pid LIMIT 16")
+for _n, _q in (("sum", "x1 + x2 + x3"), ("weighted", "x1 * 3 + x2 * 2 + x3"), ("max", "greatest(x1, x2, x3)")):
+    _add(f"topk_ranked_{_n}", lambda s, f, e=_q: topk_ranked(named_points(s, f, UI3)[0], F.expr(e), 16), f"SELECT pid, {_q} AS value FROM ({_points_sql(UI3)[0]}) ORDER BY value, pid LIMIT 16")
 _add("nonskyline_results", lambda s, f: _top(UI3, 64)(s, f).join(skyline(*named_points(s, f, UI3)).select("pid"), "pid", "left_anti").select("rank", "pid", "score"), f"WITH t AS ({top_sql(UI3, 64)}), p AS MATERIALIZED ({_points_sql(UI3)[0]}) SELECT t.* FROM t WHERE EXISTS (SELECT 1 FROM p a, p b WHERE b.pid = t.pid AND {_dominates_sql('a', 'b', 3)})")
 _add("area_shortlist", lambda s, f: area_shortlist(*named_points(s, f, UI3), 16, 64, DOMAIN).select("pid", "score"), f"{scores_sql(UI3)}, few AS (SELECT pid FROM p ORDER BY ((1.0::DOUBLE - x1 / {DOMAIN}.0::DOUBLE) * (1.0::DOUBLE - x2 / {DOMAIN}.0::DOUBLE)) * (1.0::DOUBLE - x3 / {DOMAIN}.0::DOUBLE) DESC, pid LIMIT 64) SELECT pid, score FROM scored JOIN few USING (pid) ORDER BY score DESC, pid LIMIT 16")
 _add("sampled_topk", lambda s, f: topk_approx(*named_points(s, f, UI3), 16, F.conv(F.substring(F.md5(F.col("pid").cast("string")), 1, 8), 16, 10).cast("long") % 10 == 0).select("pid", "score"), f"WITH p AS MATERIALIZED ({_points_sql(UI3)[0]}), m AS MATERIALIZED (SELECT * FROM p WHERE ('0x' || substr(md5(CAST(pid AS VARCHAR)), 1, 8))::BIGINT % 10 = 0), h AS (SELECT a.pid, count(b.pid) AS c FROM p a LEFT JOIN m b ON {_dominates_sql('a', 'b', 3)} GROUP BY a.pid) SELECT pid, CAST(floor(c * (SELECT count(*) FROM p) / (SELECT count(*) FROM m)::DOUBLE) AS BIGINT) AS score FROM h ORDER BY score DESC, pid LIMIT 16")
