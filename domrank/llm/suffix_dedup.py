@@ -200,7 +200,7 @@ def _shared_anchors(n: int):
 
 def _snippet_batches(n: int):
     def run(batches):
-        for batch in batches:
+        for batch in _texts_back(batches):
             for piece in _sliced(batch):
                 spans, sent = [], []
                 ids = np.asarray(piece.column(0), np.int64)
@@ -281,13 +281,34 @@ def _suffix_order(key, table):
     return pa.table({"doc_id": pa.array(docs[entry[gone[cut]]], pa.int64()), "start": pa.array(place[gone[cut]], pa.int64()), "end": pa.array(place[gone[last]] + LENGTH, pa.int64())})
 
 
+def _compressed(batches):
+    squeeze = zstandard.ZstdCompressor(level=1).compress
+    for batch in batches:
+        data = [squeeze((t or "").encode()) for t in batch.column(1).to_pylist()]
+        yield pa.RecordBatch.from_arrays([batch.column(0).cast(pa.int64()), pa.array(data, pa.binary())], names=["doc_id", "data"])
+
+
+def _compressed_texts(docs: DataFrame) -> DataFrame:
+    """(doc_id, data): whole texts compressed for a shuffle."""
+    return narrowed(docs, "doc_id", "text").mapInArrow(_compressed, "doc_id long, data binary")
+
+
+def _texts_back(batches):
+    """The second column from compressed bytes back to text, in pieces."""
+    for batch in batches:
+        for at in range(0, batch.num_rows, 4096):
+            part = batch.slice(at, 4096)
+            texts = [zstandard.ZstdDecompressor().decompress(x.as_py()).decode() for x in part.column(1)]
+            yield pa.RecordBatch.from_arrays([part.column(0), pa.array(texts, pa.string()), *part.columns[2:]], names=["doc_id", "text", *part.schema.names[2:]])
+
+
 def repeated_spans(docs: DataFrame) -> DataFrame:
     """(doc_id, spans array of {start, end}) for the documents that lose bytes; spans may touch or overlap."""
     n = buckets_for(docs.sparkSession)
     texts = narrowed(docs, "doc_id", "text").where(F.col("doc_id").isNotNull())
     shared = texts.mapInArrow(_anchor_batches(n), "bucket int, kind byte, payload binary").groupBy("bucket").applyInArrow(_shared_anchors(n), "doc_id long, key long")
     wanted = shared.groupBy("doc_id").agg(F.collect_list("key").alias("keys"))
-    cut = stored(texts.join(wanted, "doc_id").select("doc_id", "text", "keys").mapInArrow(_snippet_batches(n), "kind byte, doc_id long, start long, end long, bucket int, payload binary"), "lpf-cut")
+    cut = stored(_compressed_texts(texts).join(wanted, "doc_id").select("doc_id", "data", "keys").mapInArrow(_snippet_batches(n), "kind byte, doc_id long, start long, end long, bucket int, payload binary"), "lpf-cut")
     late = cut.where("kind = 1").select("doc_id", "start", "end")
     found = cut.where("kind = 0").select("bucket", "payload").groupBy("bucket").applyInArrow(_suffix_order, "doc_id long, start long, end long")
     return late.union(found).groupBy("doc_id").agg(F.collect_list(F.struct("start", "end")).alias("spans"))
@@ -322,7 +343,7 @@ def whole_characters(data: bytes, spans: list[tuple[int, int]]) -> list[tuple[in
 
 
 def _digest_batches(batches):
-    for batch in batches:
+    for batch in _texts_back(batches):
         rows = []
         for doc, text, spans in zip(*(c.to_pylist() for c in batch.columns), strict=True):
             data = (text or "").encode()
@@ -346,7 +367,7 @@ def _kept_batches(batches):
 
 def op10_suffix_dedup(spark, sf_dir: str) -> DataFrame:
     docs = spark.read.parquet(f"{sf_dir}/documents.parquet")
-    joined = narrowed(docs, "doc_id", "text").join(repeated_spans(docs), "doc_id", "left").select("doc_id", "text", "spans")
+    joined = _compressed_texts(docs).join(repeated_spans(docs), "doc_id", "left").select("doc_id", "data", "spans")
     return joined.mapInArrow(_digest_batches, "doc_id long, n_bytes long, n_removed long, n_spans long, kept_sha256 string")
 
 
