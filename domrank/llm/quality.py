@@ -158,7 +158,7 @@ def train(docs: DataFrame, labels: DataFrame, sample: int = SAMPLE) -> Model:
         return Model(np.zeros(BUCKETS), 0.0)
     ids = docs.sparkSession.createDataFrame([(r.doc_id,) for r in chosen], "doc_id long")
     texts = narrowed(docs, "doc_id", "text").join(F.broadcast(ids), "doc_id", "left_semi")
-    found = {r.doc_id: r for r in texts.mapInArrow(_counted, "doc_id long, spots binary, counts binary").toLocalIterator()}
+    found = {r.doc_id: r for r in texts.mapInArrow(_counted, "doc_id long, spots binary, counts binary").collect()}
     rows = [(np.frombuffer(found[r.doc_id].spots, np.int32), np.frombuffer(found[r.doc_id].counts, np.float32), r.label) for r in chosen if r.doc_id in found]
     return fit(rows)
 
