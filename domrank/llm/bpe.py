@@ -12,7 +12,6 @@ tokens; repeated rows give repeated results.
 from __future__ import annotations
 
 import base64
-import functools
 import hashlib
 import itertools
 
@@ -23,7 +22,7 @@ import regex
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import narrowed
+from .common import narrowed, resident
 
 RANK_FILE = "byte_bpe_multi_50k.tiktoken"
 MEMO_PIECES = 600_000
@@ -135,10 +134,9 @@ class _Memo(dict):
         return form
 
 
-@functools.lru_cache(2)
 def coder(rank_file: str) -> Coder:
-    """One coder for each worker and file."""
-    return Coder(rank_file)
+    """One coder for each worker, of the file that it last encoded by."""
+    return resident(("bpe", rank_file), lambda: Coder(rank_file))
 
 
 def _round_trips(rank_file: str):

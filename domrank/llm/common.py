@@ -31,6 +31,20 @@ def stored(df: DataFrame, label: str) -> DataFrame:
     return spark.read.schema(df.schema).parquet(path)
 
 
+_RESIDENT: dict = {}
+
+
+def resident(key=None, make=None):
+    """The one memo that a reused Python worker holds between tasks: that of `key`, made where it isn't held.
+
+    Asking for another key, or for none, lets the former go, so that a job's stages don't add up in a worker's memory."""
+    if key not in _RESIDENT:
+        _RESIDENT.clear()
+        if make is not None:
+            _RESIDENT[key] = make()
+    return _RESIDENT.get(key)
+
+
 def buckets_for(spark: SparkSession, per_partition: int = 8) -> int:
     """Bucket count that follows the shuffle width, which the cluster sets by its input."""
     return max(16, int(spark.conf.get("spark.sql.shuffle.partitions")) * per_partition)

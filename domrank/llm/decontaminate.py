@@ -24,7 +24,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import narrowed, stored
+from .common import narrowed, resident, stored
 
 GRAM = 3
 MATCH, MISMATCH, GAP = 2, -1, -1
@@ -88,6 +88,7 @@ class _Block:
 
 def _cluster_batches(block: _Block):
     def run(batches):
+        resident()
         get, none = block.vocabulary.get, itertools.repeat(0)
         for batch in batches:
             rows = []

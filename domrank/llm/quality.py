@@ -26,7 +26,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import narrowed
+from .common import narrowed, resident
 
 SAMPLE = 3000
 BUCKETS = 1 << 16
@@ -97,31 +97,28 @@ class Model:
 
     def scorer(self):
         """A function from a text to its score, with the worker's memo of this model."""
-        if (kept := _SCORERS.get(self.mark)) is None:
-            _SCORERS.clear()
-            logits, bias = self.logits.tolist(), self.bias
-            parts = _Words(lambda p: logits[bucket(p)])
+        return resident(("quality", self.mark), self._fresh_scorer)
 
-            def weighed(word: str) -> tuple[float, int]:
-                found = [parts[p] for p in word_parts(word)]
-                return sum(found), len(found)
+    def _fresh_scorer(self):
+        logits, bias = self.logits.tolist(), self.bias
+        parts = _Words(lambda p: logits[bucket(p)])
 
-            words = _Words(weighed)
-            twice, thrice = (logits[r] for r in REPEATS)
+        def weighed(word: str) -> tuple[float, int]:
+            found = [parts[p] for p in word_parts(word)]
+            return sum(found), len(found)
 
-            def kept(text: str | None) -> float:
-                run = (text or "").split()
-                pairs = list(map(words.__getitem__, run))
-                two, three = repeats(run)
-                count = sum([n for _, n in pairs]) + two + three
-                z = ((sum([s for s, _ in pairs]) + two * twice + three * thrice) / count if count else 0.0) + bias
-                return 1 / (1 + math.exp(-z)) if z >= 0 else math.exp(z) / (1 + math.exp(z))
-
-            _SCORERS[self.mark] = kept
-        return kept
+        words = _Words(weighed)
+        twice, thrice = (logits[r] for r in REPEATS)
 
+        def score(text: str | None) -> float:
+            run = (text or "").split()
+            pairs = list(map(words.__getitem__, run))
+            two, three = repeats(run)
+            count = sum([n for _, n in pairs]) + two + three
+            z = ((sum([s for s, _ in pairs]) + two * twice + three * thrice) / count if count else 0.0) + bias
+            return 1 / (1 + math.exp(-z)) if z >= 0 else math.exp(z) / (1 + math.exp(z))
 
-_SCORERS: dict = {}
+        return score
 
 
 def fit(rows: list[tuple[np.ndarray, np.ndarray, int]], seed: int = 1) -> Model:

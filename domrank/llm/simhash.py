@@ -20,7 +20,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import narrowed, stored
+from .common import narrowed, resident, stored
 
 SHINGLE = 3
 RADIUS = 2
@@ -50,6 +50,7 @@ def fingerprint(text: str | None, width: int = SHINGLE) -> int:
 
 
 def _fingerprint_batches(batches):
+    resident()
     for batch in batches:
         prints = np.array([fingerprint(t) for t in batch.column(1).to_pylist()], np.uint64).view(np.int64)
         yield pa.RecordBatch.from_arrays([batch.column(0).cast(pa.int64()), pa.array(prints, pa.int64())], names=["doc_id", "fp"])

@@ -32,7 +32,7 @@ import zstandard
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import buckets_for, narrowed, stored, text_bytes
+from .common import buckets_for, narrowed, resident, stored, text_bytes
 
 LENGTH = 50
 GRAM = 24
@@ -134,6 +134,7 @@ def _per_bucket(buckets: np.ndarray):
 
 def _anchor_batches(n: int):
     def run(batches):
+        resident()
         held: list[tuple[np.ndarray, np.ndarray]] = []
 
         def flush():
@@ -262,6 +263,7 @@ def repeated_suffixes(text: np.ndarray, at: np.ndarray, owner: np.ndarray, place
 
 
 def _suffix_order(key, table):
+    resident()
     docs, local, count, body = [], [], [], []
     for payload in table.column("payload"):
         raw = zstandard.ZstdDecompressor().decompress(payload.as_py())
@@ -282,6 +284,7 @@ def _suffix_order(key, table):
 
 
 def _compressed(batches):
+    resident()
     squeeze = zstandard.ZstdCompressor(level=1).compress
     for batch in batches:
         data = [squeeze((t or "").encode()) for t in batch.column(1).to_pylist()]
@@ -295,6 +298,7 @@ def _compressed_texts(docs: DataFrame) -> DataFrame:
 
 def _texts_back(batches):
     """The second column from compressed bytes back to text, in pieces."""
+    resident()
     for batch in batches:
         for at in range(0, batch.num_rows, 4096):
             part = batch.slice(at, 4096)
@@ -354,6 +358,7 @@ def _digest_batches(batches):
 
 
 def _kept_batches(batches):
+    resident()
     for batch in batches:
         texts = []
         for text, spans in zip(batch.column("text").to_pylist(), batch.column("_spans").to_pylist(), strict=True):
