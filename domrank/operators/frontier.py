@@ -13,6 +13,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from ..functions.dominance import box_relation, columns
+from ..plans.storage import stored
 from .index import LEVEL_BITS, BlockIndex
 
 VALUES = {"count": "cnt", "sum": "wsum", "max": "wmax"}
@@ -67,18 +68,21 @@ def _join(base: Column, more: Column, agg: str) -> Column:
 
 
 def _classified(fresh: DataFrame, pairs: DataFrame, d: int, agg: str) -> Frontier:
-    """fresh: candidates with `base` in place of bounds; pairs: candidate and counter boxes, not yet compared."""
+    """fresh: candidates with `base` in place of bounds; pairs: candidate and counter boxes, not yet compared.
+
+    Both results are stored: each feeds the next step twice, so plans left to grow would double every round."""
     rel = box_relation(columns("a", d), columns("b", d), columns("p", d), columns("q", d))
-    pairs = pairs.withColumn("rel", rel).where("rel <> 'N'").persist()
+    pairs = pairs.withColumn("rel", rel).where("rel <> 'N'")
+    pairs = stored(pairs, "frontier-pairs")
     gather = F.max if agg == "max" else F.sum
     sums = pairs.groupBy("cand").agg(gather(F.when(F.col("rel") == "F", F.col("val"))).alias("_f"), gather(F.when(F.col("rel") == "P", F.col("val"))).alias("_p"))
     cands = fresh.join(sums, "cand", "left")
-    cands = cands.withColumn("lb", _join(F.col("base"), F.col("_f"), agg)).withColumn("ub", _join(F.col("lb"), F.col("_p"), agg)).drop("base", "_f", "_p").persist()
+    cands = stored(cands.withColumn("lb", _join(F.col("base"), F.col("_f"), agg)).withColumn("ub", _join(F.col("lb"), F.col("_p"), agg)).drop("base", "_f", "_p"), "frontier-cands")
     keys = ["cand", *(f"{c}{i + 1}" for c in "ab" for i in range(d))]
     pend = pairs.where("rel = 'P'").drop("rel", "c_ub").join(cands.select("cand", F.col("ub").alias("c_ub"), F.col("lb").alias("c_lb")), "cand")
     if agg == "max":
         pend = pend.where(F.col("c_lb").isNull() | (F.col("val") > F.col("c_lb")))
-    return Frontier(cands, pend.select(*keys, "ctr", *(f"{c}{i + 1}" for c in "pq" for i in range(d)), "val", "c_ub"), d, agg, [pairs, cands])
+    return Frontier(cands, pend.select(*keys, "ctr", *(f"{c}{i + 1}" for c in "pq" for i in range(d)), "val", "c_ub"), d, agg)
 
 
 def _boxes(entries: DataFrame, d: int, low: str, high: str) -> list[Column]:

@@ -5,6 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from ..plans.storage import stored
 from .frontier import Frontier, RunStats, candidates, expand_candidates, expand_counters, start
 from .index import BlockIndex
 
@@ -86,6 +87,6 @@ def traverse_bound(index: BlockIndex, k: int, agg: str = "count", wave: int = 16
             tables[key] = rest
             if to in tables:
                 old = tables[to]
-                opened = Frontier(old.cands.unionByName(opened.cands).persist(), old.pend.unionByName(opened.pend).persist(), d, agg, old.held + opened.held)
+                opened = Frontier(stored(old.cands.unionByName(opened.cands), "wave-cands"), stored(old.pend.unionByName(opened.pend), "wave-pend"), d, agg, old.held + opened.held)
             tables[to] = opened
     return ranked(tables[(0, 0)], k)
