@@ -9,7 +9,6 @@ from functools import partial
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from .functions import analytic
 from .functions.dominance import columns, dominates, dominates_arrays
 from .operators.boxes import score_small
 from .operators.counting import dyadic_scores, nested_loop_scores
@@ -92,7 +91,7 @@ POINTS = {
     "mixed": lambda t: (to_points(t("orders"), DominanceSpec([Pref("o_totalprice", "min"), Pref("year(o_orderdate)", "max")], "o_orderkey")), 2),
     **{f"embeddings{d}": _embedding(d) for d in (2, 3, 4, 5)},
 }
-_RANK = "SELECT CAST(row_number() OVER (ORDER BY score DESC, pid) AS INTEGER) AS rank, pid, score FROM scored ORDER BY score DESC, pid"
+RANK_SQL = "SELECT CAST(row_number() OVER (ORDER BY score DESC, pid) AS INTEGER) AS rank, pid, score FROM scored ORDER BY score DESC, pid"
 SQL_POINTS = {
     "part": ("SELECT p_partkey AS pid, p_size AS x1, p_retailprice AS x2, 1 AS w FROM part", 2),
     "customer_year": ("SELECT o_custkey * 10000 + year(o_orderdate) AS pid, -count(DISTINCT o_orderkey) AS x1, -CAST(sum(l_quantity) AS BIGINT) AS x2, -sum(CAST(round(l_extendedprice * 100) AS BIGINT)) AS x3, -count(*) AS x4, 1 AS w FROM orders JOIN lineitem ON o_orderkey = l_orderkey GROUP BY o_custkey, year(o_orderdate)", 4),
@@ -106,7 +105,7 @@ SQL_POINTS = {
 }
 
 
-def _points_sql(name: str) -> tuple[str, int]:
+def points_sql(name: str) -> tuple[str, int]:
     if name in SQL_POINTS:
         return SQL_POINTS[name]
     source, family, d = name.split(":")
@@ -114,22 +113,22 @@ def _points_sql(name: str) -> tuple[str, int]:
     return family_sql(source, key, family, int(d), weight), int(d)
 
 
-def _dominates_sql(a: str, b: str, d: int) -> str:
+def dominates_sql(a: str, b: str, d: int) -> str:
     return " AND ".join(f"{a}.x{i + 1} <= {b}.x{i + 1}" for i in range(d)) + " AND (" + " OR ".join(f"{a}.x{i + 1} < {b}.x{i + 1}" for i in range(d)) + ")"
 
 
 def scores_sql(name: str, consumers: str | None = None, agg: str = "count(b.pid)") -> str:
     """WITH clauses `p` (points) and `scored` (pid, score)."""
-    points, d = _points_sql(name)
-    other = f", c AS MATERIALIZED ({_points_sql(consumers)[0]})" if consumers else ""
-    return f"WITH p AS MATERIALIZED ({points}){other}, scored AS (SELECT a.pid, CAST({agg} AS BIGINT) AS score FROM p a LEFT JOIN {'c' if consumers else 'p'} b ON {_dominates_sql('a', 'b', d)} GROUP BY a.pid)"
+    points, d = points_sql(name)
+    other = f", c AS MATERIALIZED ({points_sql(consumers)[0]})" if consumers else ""
+    return f"WITH p AS MATERIALIZED ({points}){other}, scored AS (SELECT a.pid, CAST({agg} AS BIGINT) AS score FROM p a LEFT JOIN {'c' if consumers else 'p'} b ON {dominates_sql('a', 'b', d)} GROUP BY a.pid)"
 
 
 def top_sql(name: str, k: int, **opts) -> str:
-    return f"{scores_sql(name, **opts)} {_RANK} LIMIT {k}"
+    return f"{scores_sql(name, **opts)} {RANK_SQL} LIMIT {k}"
 
 
-def _top(name, k, method="traverse_level", agg="count", consumers=None, **opts):
+def top_query(name, k, method="traverse_level", agg="count", consumers=None, **opts):
     def run(spark, sf):
         points, d = named_points(spark, sf, name)
         needs = method not in ("nested_loop", "grid", "dyadic", "skyline_scan")
@@ -144,8 +143,8 @@ def _sky(name):
     def run(spark, sf):
         points, d = named_points(spark, sf, name)
         return skyline(points, d).select("pid")
-    points, d = _points_sql(name)
-    return run, f"WITH p AS MATERIALIZED ({points}) SELECT pid FROM p b WHERE NOT EXISTS (SELECT 1 FROM p a WHERE {_dominates_sql('a', 'b', d)})"
+    points, d = points_sql(name)
+    return run, f"WITH p AS MATERIALIZED ({points}) SELECT pid FROM p b WHERE NOT EXISTS (SELECT 1 FROM p a WHERE {dominates_sql('a', 'b', d)})"
 
 
 UI3 = "orders:ui:3"
@@ -161,32 +160,32 @@ def _add(name, run, sql=None):
 
 for _f in FAMILIES:
     for _d in (2, 3, 4, 5):
-        _add(f"topdom_{_f}_d{_d}", _top(f"orders:{_f}:{_d}", 16), top_sql(f"orders:{_f}:{_d}", 16))
+        _add(f"topdom_{_f}_d{_d}", top_query(f"orders:{_f}:{_d}", 16), top_sql(f"orders:{_f}:{_d}", 16))
     run_, sql_ = _sky(f"orders:{_f}:3")
     _add(f"skyline_{_f}", run_, sql_)
 for _k in (1, 4, 16, 64, 256):
-    _add(f"topdom_ui_k{_k}", _top(UI3, _k), top_sql(UI3, _k))
+    _add(f"topdom_ui_k{_k}", top_query(UI3, _k), top_sql(UI3, _k))
 _METHODS = {
     "nested_loop": ("nested_loop", {}), "guided_exact": ("guided_exact", {}), "guided_exact_pruned": ("guided_exact", {"pruner": True}), "guided_exact_lazy": ("guided_exact", {"lazy": True}),
     "guided_light": ("guided_light", {}), "traverse_bound": ("traverse_bound", {}), "traverse_level": ("traverse_level", {}), "bulk_traverse": ("bulk_traverse", {}), "grid": ("grid", {}), "dyadic": ("dyadic", {}),
 }
 for _n, (_m, _o) in _METHODS.items():
-    _add(f"m_{_n}", _top(UI3, 16, _m, **_o), top_sql(UI3, 16))
+    _add(f"m_{_n}", top_query(UI3, 16, _m, **_o), top_sql(UI3, 16))
 for _f in ("ac", "co"):
     for _m in ("guided_light", "traverse_bound"):
-        _add(f"m_{_m}_{_f}", _top(f"orders:{_f}:3", 16, _m), top_sql(f"orders:{_f}:3", 16))
+        _add(f"m_{_m}_{_f}", top_query(f"orders:{_f}:3", 16, _m), top_sql(f"orders:{_f}:3", 16))
 for _m in ("skyline_batch", "skyline_scan"):
-    _add(f"m_{_m}", _top(UI3, 2, _m), top_sql(UI3, 2))
-_add("m_skyline_batch_whole", _top(UI3, 2, "skyline_batch", constrained=False), top_sql(UI3, 2))
-_add("m_skyline_single_users", _top("users", 1, "skyline_single"), top_sql("users", 1))
-_add("m_skyline_batch_co", _top("orders:co:3", 2, "skyline_batch"), top_sql("orders:co:3", 2))
+    _add(f"m_{_m}", top_query(UI3, 2, _m), top_sql(UI3, 2))
+_add("m_skyline_batch_whole", top_query(UI3, 2, "skyline_batch", constrained=False), top_sql(UI3, 2))
+_add("m_skyline_single_users", top_query("users", 1, "skyline_single"), top_sql("users", 1))
+_add("m_skyline_batch_co", top_query("orders:co:3", 2, "skyline_batch"), top_sql("orders:co:3", 2))
 _add("scores_all_nested", lambda s, f: nested_loop_scores(*named_points(s, f, UI3)), f"{scores_sql(UI3)} SELECT pid, score FROM scored")
 _add("scores_all_dyadic", lambda s, f: dyadic_scores(*named_points(s, f, UI3)), f"{scores_sql(UI3)} SELECT pid, score FROM scored")
-_add("batch_scores_skyline", lambda s, f: score_small(skyline(*named_points(s, f, UI3)), named_index(s, f, UI3)), f"{scores_sql(UI3)} SELECT pid, score FROM scored JOIN (SELECT pid FROM p b WHERE NOT EXISTS (SELECT 1 FROM p a WHERE {_dominates_sql('a', 'b', 3)})) USING (pid)")
+_add("batch_scores_skyline", lambda s, f: score_small(skyline(*named_points(s, f, UI3)), named_index(s, f, UI3)), f"{scores_sql(UI3)} SELECT pid, score FROM scored JOIN (SELECT pid FROM p b WHERE NOT EXISTS (SELECT 1 FROM p a WHERE {dominates_sql('a', 'b', 3)})) USING (pid)")
 run_, sql_ = _sky("part")
 _add("skyline_part", run_, sql_)
-_add("topdom_sum", _top(UI3, 16, agg="sum"), top_sql(UI3, 16, agg="coalesce(sum(b.w), 0)"))
-_add("topdom_max", _top(UI3, 16, agg="max"), f"{scores_sql(UI3, agg='max(b.w)')} SELECT CAST(row_number() OVER (ORDER BY score DESC, pid) AS INTEGER) AS rank, pid, score FROM scored WHERE score IS NOT NULL ORDER BY score DESC, pid LIMIT 16")
+_add("topdom_sum", top_query(UI3, 16, agg="sum"), top_sql(UI3, 16, agg="coalesce(sum(b.w), 0)"))
+_add("topdom_max", top_query(UI3, 16, agg="max"), f"{scores_sql(UI3, agg='max(b.w)')} SELECT CAST(row_number() OVER (ORDER BY score DESC, pid) AS INTEGER) AS rank, pid, score FROM scored WHERE score IS NOT NULL ORDER BY score DESC, pid LIMIT 16")
 
 
 def _topdom_min(spark, sf):
@@ -198,14 +197,14 @@ def _topdom_min(spark, sf):
 _add("topdom_min", _topdom_min, f"{scores_sql(UI3, agg='min(b.w)')} SELECT CAST(row_number() OVER (ORDER BY score, pid) AS INTEGER) AS rank, pid, score FROM scored WHERE score IS NOT NULL ORDER BY score, pid LIMIT 16")
 for _p in FAMILIES:
     for _a in FAMILIES:
-        _add(f"bichromatic_{_p}_{_a}", _top(f"orders:{_p}:3", 16, consumers=f"customer:{_a}:3"), top_sql(f"orders:{_p}:3", 16, consumers=f"customer:{_a}:3"))
-_add("bichromatic_sum", _top(UI3, 16, agg="sum", consumers="customer:ui:3"), top_sql(UI3, 16, consumers="customer:ui:3", agg="coalesce(sum(b.w), 0)"))
-_add("bichromatic_part_lineitem", _top("part", 16, consumers="unit_price"), top_sql("part", 16, consumers="unit_price"))
+        _add(f"bichromatic_{_p}_{_a}", top_query(f"orders:{_p}:3", 16, consumers=f"customer:{_a}:3"), top_sql(f"orders:{_p}:3", 16, consumers=f"customer:{_a}:3"))
+_add("bichromatic_sum", top_query(UI3, 16, agg="sum", consumers="customer:ui:3"), top_sql(UI3, 16, consumers="customer:ui:3", agg="coalesce(sum(b.w), 0)"))
+_add("bichromatic_part_lineitem", top_query("part", 16, consumers="unit_price"), top_sql("part", 16, consumers="unit_price"))
 for _n, _k in (("customer_year", 5), ("supplier_year", 5), ("users", 5), ("texts", 16), ("part", 5), ("recency", 16), ("mixed", 16)):
-    _add({"customer_year": "customer_year_top5", "supplier_year": "supplier_year_top5", "users": "event_user_top5", "texts": "text_dims", "part": "part_top5", "recency": "rank_encoded_dates", "mixed": "orient_mixed"}[_n], _top(_n, _k), top_sql(_n, _k))
-_add("lineitem4_top16", _top("lineitem4", 16))
+    _add({"customer_year": "customer_year_top5", "supplier_year": "supplier_year_top5", "users": "event_user_top5", "texts": "text_dims", "part": "part_top5", "recency": "rank_encoded_dates", "mixed": "orient_mixed"}[_n], top_query(_n, _k), top_sql(_n, _k))
+_add("lineitem4_top16", top_query("lineitem4", 16))
 for _d in (2, 3, 4, 5):
-    _add(f"embeddings_d{_d}", _top(f"embeddings{_d}", 16), top_sql(f"embeddings{_d}", 16))
+    _add(f"embeddings_d{_d}", top_query(f"embeddings{_d}", 16), top_sql(f"embeddings{_d}", 16))
 
 
 def _constrained(spark, sf):
@@ -215,7 +214,7 @@ def _constrained(spark, sf):
     return skyline_within(points, d, [corner.x1, corner.x2], skyline(points, d).where(F.col("pid") != best.pid)).select("pid")
 
 
-_D2 = _dominates_sql("a", "b", 2)
+_D2 = dominates_sql("a", "b", 2)
 _add("skyline_constrained", _constrained, f"{scores_sql('part')}, best AS (SELECT p.* FROM p JOIN scored USING (pid) ORDER BY score DESC, pid LIMIT 1), sky AS (SELECT * FROM p b WHERE NOT EXISTS (SELECT 1 FROM p a WHERE {_D2}) AND pid NOT IN (SELECT pid FROM best)), region AS (SELECT b.* FROM p b, best a WHERE {_D2}), open AS (SELECT * FROM region b WHERE NOT EXISTS (SELECT 1 FROM sky a WHERE {_D2})) SELECT pid FROM open b WHERE NOT EXISTS (SELECT 1 FROM open a WHERE {_D2})")
 _add("duplicate_groups", lambda s, f: named_points(s, f, "part")[0].groupBy("x1", "x2").agg(F.count("*").alias("n")).where("n > 1"), f"SELECT x1, x2, count(*) AS n FROM ({SQL_POINTS['part'][0]}) GROUP BY x1, x2 HAVING count(*) > 1")
 _add("dominance_pairs_supplier", lambda s, f: _pairs(s, f), "WITH p AS (SELECT s_suppkey AS pid, s_acctbal AS x1, s_nationkey AS x2 FROM supplier) SELECT a.pid AS pid, b.pid AS other FROM p a JOIN p b ON " + _D2)
@@ -235,14 +234,14 @@ def _array_form(spark, sf):
 
 _add("array_form_dominance", _array_form, f"{scores_sql('users')} SELECT pid, score FROM scored WHERE score > 0")
 _add("score_ranks", lambda s, f: nested_loop_scores(*named_points(s, f, "users")).select("pid", "score", F.rank().over(Window.orderBy(F.desc("score"))).alias("r"), F.dense_rank().over(Window.orderBy(F.desc("score"))).alias("dr"), F.ntile(4).over(Window.orderBy(F.desc("score"), "pid")).alias("q")), f"{scores_sql('users')} SELECT pid, score, CAST(rank() OVER (ORDER BY score DESC) AS INTEGER) AS r, CAST(dense_rank() OVER (ORDER BY score DESC) AS INTEGER) AS dr, CAST(ntile(4) OVER (ORDER BY score DESC, pid) AS INTEGER) AS q FROM scored")
-_add("score_gaps", lambda s, f: _top("part", 64)(s, f).select("rank", "pid", (F.lag("score").over(Window.orderBy("rank")) - F.col("score")).alias("gap")), f"WITH t AS ({top_sql('part', 64)}) SELECT rank, pid, lag(score) OVER (ORDER BY rank) - score AS gap FROM t")
+_add("score_gaps", lambda s, f: top_query("part", 64)(s, f).select("rank", "pid", (F.lag("score").over(Window.orderBy("rank")) - F.col("score")).alias("gap")), f"WITH t AS ({top_sql('part', 64)}) SELECT rank, pid, lag(score) OVER (ORDER BY rank) - score AS gap FROM t")
 _add("score_histogram", lambda s, f: nested_loop_scores(*named_points(s, f, "part")).groupBy(F.floor(F.col("score") / 100).alias("bin")).agg(F.count("*").alias("n")), f"{scores_sql('part')} SELECT CAST(floor(score / 100) AS BIGINT) AS bin, count(*) AS n FROM scored GROUP BY 1")
 _add("topdom_ties", lambda s, f: nested_loop_scores(*named_points(s, f, "part")).withColumn("r", F.rank().over(Window.orderBy(F.desc("score")))).where("r <= 16").select("pid", "score"), f"{scores_sql('part')} SELECT pid, score FROM scored QUALIFY rank() OVER (ORDER BY score DESC) <= 16")
 for _n, _q in (("sum", "x1 + x2 + x3"), ("weighted", "x1 * 3 + x2 * 2 + x3"), ("max", "greatest(x1, x2, x3)")):
-    _add(f"topk_ranked_{_n}", lambda s, f, e=_q: topk_ranked(named_points(s, f, UI3)[0], F.expr(e), 16), f"SELECT pid, {_q} AS value FROM ({_points_sql(UI3)[0]}) ORDER BY value, pid LIMIT 16")
-_add("nonskyline_results", lambda s, f: _top(UI3, 64)(s, f).join(skyline(*named_points(s, f, UI3)).select("pid"), "pid", "left_anti").select("rank", "pid", "score"), f"WITH t AS ({top_sql(UI3, 64)}), p AS MATERIALIZED ({_points_sql(UI3)[0]}) SELECT t.* FROM t WHERE EXISTS (SELECT 1 FROM p a, p b WHERE b.pid = t.pid AND {_dominates_sql('a', 'b', 3)})")
+    _add(f"topk_ranked_{_n}", lambda s, f, e=_q: topk_ranked(named_points(s, f, UI3)[0], F.expr(e), 16), f"SELECT pid, {_q} AS value FROM ({points_sql(UI3)[0]}) ORDER BY value, pid LIMIT 16")
+_add("nonskyline_results", lambda s, f: top_query(UI3, 64)(s, f).join(skyline(*named_points(s, f, UI3)).select("pid"), "pid", "left_anti").select("rank", "pid", "score"), f"WITH t AS ({top_sql(UI3, 64)}), p AS MATERIALIZED ({points_sql(UI3)[0]}) SELECT t.* FROM t WHERE EXISTS (SELECT 1 FROM p a, p b WHERE b.pid = t.pid AND {dominates_sql('a', 'b', 3)})")
 _add("area_shortlist", lambda s, f: area_shortlist(*named_points(s, f, UI3), 16, 64, DOMAIN).select("pid", "score"), f"{scores_sql(UI3)}, few AS (SELECT pid FROM p ORDER BY ((1.0::DOUBLE - x1 / {DOMAIN}.0::DOUBLE) * (1.0::DOUBLE - x2 / {DOMAIN}.0::DOUBLE)) * (1.0::DOUBLE - x3 / {DOMAIN}.0::DOUBLE) DESC, pid LIMIT 64) SELECT pid, score FROM scored JOIN few USING (pid) ORDER BY score DESC, pid LIMIT 16")
-_add("sampled_topk", lambda s, f: topk_approx(*named_points(s, f, UI3), 16, F.conv(F.substring(F.md5(F.col("pid").cast("string")), 1, 8), 16, 10).cast("long") % 10 == 0).select("pid", "score"), f"WITH p AS MATERIALIZED ({_points_sql(UI3)[0]}), m AS MATERIALIZED (SELECT * FROM p WHERE ('0x' || substr(md5(CAST(pid AS VARCHAR)), 1, 8))::BIGINT % 10 = 0), h AS (SELECT a.pid, count(b.pid) AS c FROM p a LEFT JOIN m b ON {_dominates_sql('a', 'b', 3)} GROUP BY a.pid) SELECT pid, CAST(floor(c * (SELECT count(*) FROM p) / (SELECT count(*) FROM m)::DOUBLE) AS BIGINT) AS score FROM h ORDER BY score DESC, pid LIMIT 16")
+_add("sampled_topk", lambda s, f: topk_approx(*named_points(s, f, UI3), 16, F.conv(F.substring(F.md5(F.col("pid").cast("string")), 1, 8), 16, 10).cast("long") % 10 == 0).select("pid", "score"), f"WITH p AS MATERIALIZED ({points_sql(UI3)[0]}), m AS MATERIALIZED (SELECT * FROM p WHERE ('0x' || substr(md5(CAST(pid AS VARCHAR)), 1, 8))::BIGINT % 10 = 0), h AS (SELECT a.pid, count(b.pid) AS c FROM p a LEFT JOIN m b ON {dominates_sql('a', 'b', 3)} GROUP BY a.pid) SELECT pid, CAST(floor(c * (SELECT count(*) FROM p) / (SELECT count(*) FROM m)::DOUBLE) AS BIGINT) AS score FROM h ORDER BY score DESC, pid LIMIT 16")
 
 
 def _maintained(spark, sf, deletes):
@@ -263,7 +262,7 @@ def _grouped(spark, sf):
     return topk_grouped(points, 3, 4, "segment").withColumn("rank", F.col("rank").cast("int"))
 
 
-_add("grouped_topdom_by_segment", _grouped, f"WITH p AS MATERIALIZED (SELECT q.*, c_mktsegment AS segment FROM ({family_sql('customer', 'c_custkey', 'ui', 3)}) q JOIN customer ON pid = c_custkey), s AS (SELECT a.segment, a.pid, count(b.pid) AS score FROM p a LEFT JOIN p b ON a.segment = b.segment AND {_dominates_sql('a', 'b', 3)} GROUP BY a.segment, a.pid), r AS (SELECT segment, CAST(row_number() OVER (PARTITION BY segment ORDER BY score DESC, pid) AS INTEGER) AS rank, pid, score FROM s) SELECT * FROM r WHERE rank <= 4")
+_add("grouped_topdom_by_segment", _grouped, f"WITH p AS MATERIALIZED (SELECT q.*, c_mktsegment AS segment FROM ({family_sql('customer', 'c_custkey', 'ui', 3)}) q JOIN customer ON pid = c_custkey), s AS (SELECT a.segment, a.pid, count(b.pid) AS score FROM p a LEFT JOIN p b ON a.segment = b.segment AND {dominates_sql('a', 'b', 3)} GROUP BY a.segment, a.pid), r AS (SELECT segment, CAST(row_number() OVER (PARTITION BY segment ORDER BY score DESC, pid) AS INTEGER) AS rank, pid, score FROM s) SELECT * FROM r WHERE rank <= 4")
 
 
 def _null_policy(spark, sf):
@@ -271,23 +270,14 @@ def _null_policy(spark, sf):
     return topk(totals, DominanceSpec([Pref("c_acctbal"), Pref("n", nulls="worst")], "c_custkey"), 16, "nested_loop")
 
 
-_add("null_policy", _null_policy, f"WITH t AS (SELECT c_custkey AS pid, c_acctbal AS x1, n FROM customer LEFT JOIN (SELECT o_custkey, count(*) AS n FROM orders GROUP BY 1) ON c_custkey = o_custkey), p AS MATERIALIZED (SELECT pid, x1, coalesce(n, (SELECT max(n) FROM t) + 1) AS x2 FROM t), scored AS (SELECT a.pid, count(b.pid) AS score FROM p a LEFT JOIN p b ON {_D2} GROUP BY a.pid) {_RANK} LIMIT 16")
-
-
-def _analytic(spark, sf):
-    rows = [(i, v := i / 10, int(analytic.score_exact(v, 1_000_000, 3)), int(analytic.score_light(v, 1_000_000, 100, 3)), int(analytic.accesses_exact(v, 1e6, 100, 3)), int(analytic.accesses_light(v, 1e6, 100, 3))) for i in range(10)]
-    return spark.createDataFrame([(i, a, b, c, d) for i, _, a, b, c, d in rows], "step int, exact long, light long, reads_exact long, reads_light long")
-
-
-_add("analytic_scores", _analytic)
-_add("page_costs", lambda s, f: s.createDataFrame([(n, int(analytic.pages_nested_loop(n, 100, 50)), int(analytic.pages_bulk_load(n, 100, 50))) for n in (250_000, 500_000, 1_000_000, 2_000_000, 4_000_000)], "n long, nested_loop long, bulk_load long"))
+_add("null_policy", _null_policy, f"WITH t AS (SELECT c_custkey AS pid, c_acctbal AS x1, n FROM customer LEFT JOIN (SELECT o_custkey, count(*) AS n FROM orders GROUP BY 1) ON c_custkey = o_custkey), p AS MATERIALIZED (SELECT pid, x1, coalesce(n, (SELECT max(n) FROM t) + 1) AS x2 FROM t), scored AS (SELECT a.pid, count(b.pid) AS score FROM p a LEFT JOIN p b ON {_D2} GROUP BY a.pid) {RANK_SQL} LIMIT 16")
 
 
 def _measured(spark, sf, what):
     runs = {}
     for m in ("traverse_level", "traverse_bound", "guided_light"):
         stats = RunStats()
-        _top(UI3, 16, m, stats=stats)(spark, sf).collect()
+        top_query(UI3, 16, m, stats=stats)(spark, sf).collect()
         runs[m] = stats
     index = named_index(spark, sf, UI3)
     if what == "faults":

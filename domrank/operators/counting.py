@@ -38,6 +38,18 @@ def score_scan(batch: DataFrame, points: DataFrame, d: int, mem_rows: int = 100_
     return batch.select("pid").join(out, F.col("pid") == F.col("v"), "left").select("pid", F.coalesce("score", F.lit(0).cast("long")).alias("score"))
 
 
+def grouped_scores(points: DataFrame, d: int, by: str, slices: int = 32) -> DataFrame:
+    """(by, pid, score) of every point within its group. Pairs meet by group and by a slice of the first dimension: a point's
+    own slice, and all later slices of its group."""
+    names = [f"x{i + 1}" for i in range(d)]
+    edges = sorted(set(points.agg(F.percentile_approx("x1", [i / slices for i in range(1, slices)])).first()[0] or []))
+    slice_of = sum((F.when(F.col("x1") >= F.lit(e), 1).otherwise(0) for e in edges), F.lit(0))
+    held = points.select(by, slice_of.alias("_s"), *(F.col(x).alias(f"y{i + 1}") for i, x in enumerate(names)))
+    asked = points.select(by, "pid", *names, F.explode(F.sequence(slice_of, F.lit(len(edges)))).alias("_s"))
+    counts = asked.join(held, [by, "_s"]).where(dominates(columns("x", d), columns("y", d))).groupBy(by, "pid").agg(F.count("*").alias("n"))
+    return points.select(by, "pid").join(counts, [by, "pid"], "left").select(by, "pid", F.coalesce("n", F.lit(0).cast("long")).alias("score"))
+
+
 def _dyadic_nodes(r, bits: int):
     """(all intervals that hold r, r itself, the intervals that make up all above r) as arrays of (level, number)."""
     levels = F.sequence(F.lit(0), F.lit(bits))

@@ -31,31 +31,46 @@ def skyline_rows(x: np.ndarray) -> np.ndarray:
     return out
 
 
-def _local(d: int):
+def _local(d: int, by: str | None = None):
     names = [f"x{i + 1}" for i in range(d)]
 
+    def best(rows: pd.DataFrame) -> pd.DataFrame:
+        if by is None:
+            return rows[skyline_rows(rows[names].to_numpy())]
+        groups = [part[skyline_rows(part[names].to_numpy())] for _, part in rows.groupby(by, dropna=False, sort=False)]
+        return pd.concat(groups) if groups else rows
+
     def run(frames):
         kept: pd.DataFrame | None = None
         for frame in frames:
-            kept = frame if kept is None else pd.concat([kept, frame])
-            kept = kept[skyline_rows(kept[names].to_numpy())]
+            kept = best(frame if kept is None else pd.concat([kept, frame]))
         if kept is not None:
             yield kept
 
     return run
 
 
+def _merged(points: DataFrame, d: int, by: str | None = None) -> DataFrame:
+    """Skylines of partitions, then of ever fewer of them together."""
+    local = points.mapInPandas(_local(d, by), points.schema)
+    parts = points.rdd.getNumPartitions()
+    while parts > 1:
+        parts = -(-parts // MERGE)
+        local = local.coalesce(parts).mapInPandas(_local(d, by), points.schema)
+    return local
+
+
+def skyline_grouped(points: DataFrame, d: int, by: str) -> DataFrame:
+    """The skyline of each group: no group is gathered, only what stays of it in each partition is merged."""
+    return _merged(points, d, by)
+
+
 def skyline(points: DataFrame, d: int, method: str = "merge") -> DataFrame:
     """The points that no other dominates, duplicates included."""
     if method == "anti":
         other = points.select(*(F.col(f"x{i + 1}").alias(f"y{i + 1}") for i in range(d))).distinct()
         return points.join(other, dominates(columns("y", d), columns("x", d)), "left_anti")
-    local = points.mapInPandas(_local(d), points.schema)
-    parts = points.rdd.getNumPartitions()
-    while parts > 1:
-        parts = -(-parts // MERGE)
-        local = local.coalesce(parts).mapInPandas(_local(d), points.schema)
-    return local
+    return _merged(points, d)
 
 
 def skyline_filtered(points: DataFrame, d: int, first: int = 64) -> DataFrame:

@@ -8,8 +8,7 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from ..functions.analytic import p_partial, tree_shape
-from ..functions.dominance import columns, dominates
-from ..operators.counting import dyadic_scores, nested_loop_scores
+from ..operators.counting import dyadic_scores, grouped_scores, nested_loop_scores
 from ..operators.frontier import RunStats
 from ..operators.grid import grid_topk
 from ..operators.index import BlockIndex, build_index
@@ -110,17 +109,9 @@ def topk(df: DataFrame, spec: DominanceSpec, k: int, method: str = "auto", consu
 
 
 def topk_grouped(points: DataFrame, d: int, k: int, by: str, slices: int = 32) -> DataFrame:
-    """(by, rank, pid, score) of the k best of each group, all groups in one job. Pairs meet by group and by a slice of the
-    first dimension: a point's own slice, and all later slices of its group, which a salt spreads over tasks."""
-    names = [f"x{i + 1}" for i in range(d)]
-    edges = sorted(set(points.agg(F.percentile_approx("x1", [i / slices for i in range(1, slices)])).first()[0] or []))
-    slice_of = sum((F.when(F.col("x1") >= F.lit(e), 1).otherwise(0) for e in edges), F.lit(0))
-    held = points.select(by, slice_of.alias("_s"), *(F.col(x).alias(f"y{i + 1}") for i, x in enumerate(names)))
-    asked = points.select(by, "pid", *names, F.explode(F.sequence(slice_of, F.lit(len(edges)))).alias("_s"))
-    counts = asked.join(held, [by, "_s"]).where(dominates(columns("x", d), columns("y", d))).groupBy(by, "pid").agg(F.count("*").alias("n"))
-    scored = points.select(by, "pid").join(counts, [by, "pid"], "left").select(by, "pid", F.coalesce("n", F.lit(0).cast("long")).alias("score"))
+    """(by, rank, pid, score) of the k best of each group, all groups in one job."""
     order = Window.partitionBy(by).orderBy(F.desc("score"), "pid")
-    return scored.withColumn("rank", F.row_number().over(order)).where(F.col("rank") <= k).select(by, "rank", "pid", "score")
+    return grouped_scores(points, d, by, slices).withColumn("rank", F.row_number().over(order)).where(F.col("rank") <= k).select(by, "rank", "pid", "score")
 
 
 def top_dominating(spec: DominanceSpec, k: int, **opts):
