@@ -38,9 +38,9 @@ def _kept(spark: SparkSession, key: tuple, make):
 
 
 def leaf_rows_for(n: int) -> int:
-    """Rows of a leaf: about 1,024 leaves (the last step pairs a candidate with every row of its pending leaves), full leaves
+    """Rows of a leaf: about 4,096 leaves (the last step pairs a candidate with every row of its pending leaves), full leaves
     of a large table."""
-    return min(65536, max(64, n // 1024))
+    return min(65536, max(64, n // 4096))
 
 
 def named_points(spark, sf, name) -> tuple[DataFrame, int]:
