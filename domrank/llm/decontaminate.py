@@ -1,12 +1,14 @@
-"""Benchmark decontamination: rare word n-gram seeds, then Smith-Waterman alignment.
-
-1. One pass over all whole texts finds, by word ids of the benchmark, each place where a word trigram of an item occurs.
-   Nearby places of an item form a cluster; its region of word ids (words no item uses are 0, which matches nothing) is
-   kept, so texts aren't read or moved again.
-2. Document frequencies of the trigrams are counted over all documents. An item's seeds are the rarer half of its
-   trigrams (frequency at most the item's median), at every input size.
-3. Clusters that hold a seed, and share enough words to reach the threshold at all, are aligned with the item word by
-   word; the score is the best local alignment over that of the item with itself.
+"""Benchmark decontamination: rare word seeds, then Smith-Waterman alignment.
+
+1. An alignment of the least score `score` or more matches at least `need` of the item's n words, half that score, within
+   `reach` words of a text, 3n less that score. A foreign word after each word of a copy leaves no two neighbours together and
+   a score over 0.5, so seeds are single words: longer n-grams would lose such copies. An item's seeds are its words
+   without those that more than `COMMON` items of the block use, the commonest left out first and at most `need` - 1
+   words, so that each qualifying alignment holds `need` less the words left out, one at least.
+2. One pass over all whole texts finds, by word ids of the benchmark, the places where so many seeds of an item stand within
+   its reach. Such places with the reach on both sides are a region (words no item uses are 0, which matches nothing).
+3. Stretches of a region whose words could reach the threshold at all are aligned with the item word by word; the score is the best
+   local alignment over that of the item with itself. No pair that reaches the threshold is left out.
 
 The benchmark is taken in blocks of `BLOCK_ITEMS` items, each small enough to send to every executor.
 
@@ -17,7 +19,9 @@ be seeded and never match; repeated documents are each reported; an empty table
 from __future__ import annotations
 
 import itertools
+import math
 import re
+from collections import Counter
 
 import numpy as np
 import pyarrow as pa
@@ -26,10 +30,11 @@ from pyspark.sql import functions as F
 
 from .common import narrowed, resident, stored
 
-GRAM = 3
+LEAST_WORDS = 3
 MATCH, MISMATCH, GAP = 2, -1, -1
 THRESHOLD = 0.5
 BLOCK_ITEMS = 20_000
+COMMON = 32
 _WORDS = re.compile(r"\w+").findall
 
 
@@ -56,83 +61,103 @@ def alignment(item: np.ndarray, region: np.ndarray) -> tuple[int, int]:
 
 
 class _Block:
-    """Word ids and trigrams of a block of items."""
+    """Word ids of a block of items, and for each word the items that it is a seed of."""
 
-    def __init__(self, items: list[tuple[int, str]]):
+    def __init__(self, items: list[tuple[int, str]], threshold: float):
         self.vocabulary: dict[str, int] = {}
-        self.items = {}
-        grams: dict[int, list[tuple[int, int]]] = {}
-        ids = [(i, np.array([self.vocabulary.setdefault(w, len(self.vocabulary) + 1) for w in words_of(t)], np.int64)) for i, t in items]
-        self.base = len(self.vocabulary) + 1
-        for i, words in ids:
-            self.items[i] = words.astype(np.int32)
-            for place, code in enumerate(self.codes(words).tolist()):
-                grams.setdefault(code, []).append((i, place))
-        self.grams = np.array(sorted(grams), np.int64)
-        self.holders = [grams[c] for c in self.grams.tolist()]
-
-    def codes(self, ids: np.ndarray) -> np.ndarray:
-        ids = ids.astype(np.int64)
-        return (ids[:-2] * self.base + ids[1:-1]) * self.base + ids[2:]
-
-    def found(self, ids: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-        """(places in ids, index of the trigram there)."""
-        known = ids > 0
-        places = np.flatnonzero(known[:-2] & known[1:-1] & known[2:]) if len(ids) >= GRAM else np.zeros(0, np.int64)
-        wide = ids.astype(np.int64)
-        codes = (wide[places] * self.base + wide[places + 1]) * self.base + wide[places + 2]
-        at = np.minimum(np.searchsorted(self.grams, codes), max(0, len(self.grams) - 1))
-        hit = self.grams[at] == codes if len(self.grams) else np.zeros(len(codes), bool)
-        return places[hit], at[hit]
-
-
-def _cluster_batches(block: _Block):
+        texts = [(key, words) for key, text in items if len(words := words_of(text)) >= LEAST_WORDS]
+        self.keys = [key for key, _ in texts]
+        self.items = [np.array([self.vocabulary.setdefault(w, len(self.vocabulary) + 1) for w in words], np.int32) for _, words in texts]
+        users = Counter(w for words in self.items for w in set(words.tolist()))
+        self.score, self.need, self.least, self.reach = np.zeros((4, len(self.items)), np.int64)
+        held: list[list[int]] = [[] for _ in range(len(self.vocabulary) + 1)]
+        for i, words in enumerate(self.items):
+            self.score[i] = score = max(1, math.ceil(threshold * MATCH * len(words) - 1e-9))
+            self.need[i] = need = -(-score // MATCH)
+            self.reach[i] = 3 * len(words) - score
+            spare = need - 1
+            for word, times in sorted(Counter(words.tolist()).items(), key=lambda x: (-users[x[0]], x[0])):
+                if users[word] > COMMON and times <= spare:
+                    spare -= times
+                else:
+                    held[word].append(i)
+            self.least[i] = spare + 1
+        self.starts = np.cumsum([0, *map(len, held)])
+        self.holders = np.array([i for h in held for i in h], np.int32)
+
+    def regions(self, ids: np.ndarray):
+        """(item, first, last, words of seeds) of each region of ids with as many seeds of an item as an alignment must hold."""
+        places = np.flatnonzero(ids)
+        words = ids[places]
+        counts = self.starts[words + 1] - self.starts[words]
+        ends = np.cumsum(counts)
+        if not len(ends) or not ends[-1]:
+            return
+        items = self.holders[np.arange(ends[-1]) + np.repeat(self.starts[words] - ends + counts, counts)]
+        order = np.argsort(items, kind="stable")
+        items, places, words = items[order], np.repeat(places, counts)[order], np.repeat(words, counts)[order]
+        last = np.arange(len(items)) + self.least[items] - 1
+        inside = np.minimum(last, len(items) - 1)
+        full = np.flatnonzero((last < len(items)) & (items[inside] == items) & (places[inside] - places < self.reach[items]))
+        if not len(full):
+            return
+        item = items[full]
+        low, high = places[full] - self.reach[item], places[last[full]] + self.reach[item] + 1
+        fresh = (item[1:] != item[:-1]) | (low[1:] > high[:-1])
+        first, final = np.flatnonzero(np.append(True, fresh)), np.flatnonzero(np.append(fresh, True))
+        for f, e in zip(first.tolist(), final.tolist(), strict=True):
+            yield int(item[f]), max(0, int(low[f])), int(high[e]), words[full[f] : last[full[e]] + 1]
+
+    def leaks(self, text: str | None, present: np.ndarray):
+        """(item, score, seeds, end_word) of each region whose alignment reaches the threshold; `present` is a free mark for each word."""
+        words = words_of(text)
+        ids = np.fromiter(map(self.vocabulary.get, words, itertools.repeat(0)), np.int32, len(words))
+        for item, first, last, seeds in self.regions(ids):
+            mine, least = self.items[item], self.score[item]
+            present[mine] = True
+            gains = np.where(present[ids[first:last]], MATCH, -1)
+            present[mine] = False
+            able = _able(gains, least)
+            if not able.any():
+                continue
+            edges = np.flatnonzero(np.diff(able, prepend=False, append=False)).tolist()
+            for low, high in zip(edges[::2], edges[1::2], strict=True):
+                region = ids[first + low : first + high]
+                present[region] = True
+                present[0] = False
+                shared = int(present[mine].sum())
+                present[region] = False
+                if shared >= self.need[item]:
+                    score, end = alignment(mine, region)
+                    if score >= least:
+                        yield item, score / (MATCH * len(mine)), len(np.unique(seeds)), first + low + end
+
+
+def _able(gains: np.ndarray, least: int) -> np.ndarray:
+    """The places in some stretch of gains whose sum is the least score or more: a word of a text that an alignment takes in gains
+    `MATCH` at most, and one that the item lacks costs one."""
+    sums = np.cumsum(gains)
+    before = sums - gains
+    onward = sums - np.minimum.accumulate(before)
+    if onward.max() < least:
+        return np.zeros(len(gains), bool)
+    back = np.maximum.accumulate(sums[::-1])[::-1] - before
+    return onward + back - gains >= least
+
+
+def _leaked(block: _Block):
     def run(batches):
         resident()
-        get, none = block.vocabulary.get, itertools.repeat(0)
-        for batch in batches:
-            rows = []
-            for doc, text in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), strict=True):
-                words = words_of(text)
-                ids = np.fromiter(map(get, words, none), np.int32, len(words))
-                places, grams = block.found(ids)
-                if not len(places):
-                    continue
-                by_item: dict[int, list[tuple[int, int]]] = {}
-                for place, gram in zip(places.tolist(), grams.tolist(), strict=True):
-                    for item, _ in block.holders[gram]:
-                        by_item.setdefault(item, []).append((place, gram))
-                for item, hits in by_item.items():
-                    size = len(block.items[item])
-                    hits.sort()
-                    cut = [0, *(k for k in range(1, len(hits)) if hits[k][0] - hits[k - 1][0] > size), len(hits)]
-                    for a, b in zip(cut[:-1], cut[1:], strict=True):
-                        first, last = max(0, hits[a][0] - size), min(len(ids), hits[b - 1][0] + GRAM + size)
-                        rows.append((doc, item, first, sorted({g for _, g in hits[a:b]}), ids[first:last].tobytes()))
-            cols = zip(*rows, strict=True) if rows else ([],) * 5
-            kinds = (pa.int64(), pa.int64(), pa.int64(), pa.list_(pa.int32()), pa.binary())
-            yield pa.RecordBatch.from_arrays([pa.array(x, t) for x, t in zip(cols, kinds, strict=True)], names=["doc_id", "item_id", "first_word", "grams", "region"])
-
-    return run
-
-
-def _aligned(block: _Block, rare: dict[int, set[int]], threshold: float):
-    def run(batches):
+        present = np.zeros(len(block.vocabulary) + 1, bool)
         for batch in batches:
-            rows = []
-            for doc, item, first, grams, region in zip(*(c.to_pylist() for c in batch.columns), strict=True):
-                seeds = len(rare[item].intersection(grams))
-                if not seeds:
-                    continue
-                words, ids = block.items[item], np.frombuffer(region, np.int32)
-                need = threshold * MATCH * len(words)
-                if np.isin(words, ids).sum() * MATCH < need:
-                    continue
-                score, end = alignment(words, ids)
-                if score >= need:
-                    rows.append((doc, item, score / (MATCH * len(words)), seeds, first + end))
+            rows = [
+                (doc, block.keys[item], score, seeds, end)
+                for doc, text in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), strict=True)
+                for item, score, seeds, end in block.leaks(text, present)
+            ]
             cols = zip(*rows, strict=True) if rows else ([],) * 5
-            yield pa.RecordBatch.from_arrays([pa.array(x, t) for x, t in zip(cols, (pa.int64(), pa.int64(), pa.float64(), pa.int64(), pa.int64()), strict=True)], names=["doc_id", "item_id", "score", "seeds", "end_word"])
+            kinds = (pa.int64(), pa.int64(), pa.float64(), pa.int64(), pa.int64())
+            yield pa.RecordBatch.from_arrays([pa.array(x, t) for x, t in zip(cols, kinds, strict=True)], names=["doc_id", "item_id", "score", "seeds", "end_word"])
 
     return run
 
@@ -149,20 +174,8 @@ def leaks(docs: DataFrame, benchmark: DataFrame, threshold: float = THRESHOLD, b
     """(doc_id, item_id, score, seeds, end_word) of each document and item whose best alignment reaches the threshold."""
     out = None
     for items in _blocks(benchmark, block_items):
-        block = _Block(items)
         texts = narrowed(docs, "doc_id", "text").where(F.col("doc_id").isNotNull())
-        clusters = stored(texts.mapInArrow(_cluster_batches(block), "doc_id long, item_id long, first_word long, grams array<int>, region binary"), "leak-clusters")
-        each = clusters.select("doc_id", F.explode("grams").alias("gram")).distinct()
-        frequency = {r.gram: r["count"] for r in each.groupBy("gram").count().collect()}  # at most the block's trigrams
-        mine: dict[int, list[int]] = {}
-        for gram, holders in enumerate(block.holders):
-            for item in {i for i, _ in holders}:
-                mine.setdefault(item, []).append(gram)
-        rare = {}
-        for item, grams in mine.items():
-            counts = sorted(frequency.get(g, 0) for g in grams)
-            rare[item] = {g for g in grams if frequency.get(g, 0) <= counts[(len(counts) - 1) // 2]}
-        found = clusters.mapInArrow(_aligned(block, rare, threshold), "doc_id long, item_id long, score double, seeds long, end_word long")
+        found = texts.mapInArrow(_leaked(_Block(items, threshold)), "doc_id long, item_id long, score double, seeds long, end_word long")
         out = found if out is None else out.union(found)
     best = out.groupBy("doc_id", "item_id").agg(F.max(F.struct("score", "seeds", "end_word")).alias("b"))
     return best.select("doc_id", "item_id", "b.score", "b.seeds", "b.end_word")

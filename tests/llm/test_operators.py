@@ -166,6 +166,26 @@ def test_decontamination(spark):
     assert got == {(2, 0), (3, 2)}
 
 
+def test_decontamination_finds_all_above_the_threshold(spark):
+    items = [(i, " ".join(f"{w}{100 * i + k}" if k % 4 else w for k, w in enumerate((WORDS * 3)[: 40 - i]))) for i in range(20)] + [(90, "alpha beta gamma"), (91, "the rho the tau the mu")]
+    words = items[3][1].split()
+    half = len(words) // 2 + 1
+    edits = [" ".join(w if (k + 1) % n else "changed" for k, w in enumerate(words)) for n in (2, 3, 4, 5, 6)]
+    edits += [" ".join(words[:half]), " ".join(words[-half:]), " ".join(f"{w} foreign{k}" for k, w in enumerate(words)), " ".join(words[:half] + ["between"] * 34 + words[half:]), " ".join(words[:9]), "beta gamma"]
+    texts = [prose(800 + k, 50 * (k % 3)) + " " + e + " " + prose(900 + k, 50) for k, e in enumerate(edits)]
+    benchmark = spark.createDataFrame(items, "item_id long, text string")
+    codes = {}
+    ids = lambda t: np.array([codes.setdefault(w, len(codes) + 1) for w in decontaminate.words_of(t)])
+    scores = {(k, i): decontaminate.alignment(ids(x), ids(t))[0] / (2 * len(x.split())) for k, t in enumerate(texts) for i, x in items}
+    want = {pair: s for pair, s in scores.items() if s >= decontaminate.THRESHOLD}
+    assert {(k, 3) for k in (1, 2, 3, 4, 5, 6, 7, 8)} <= set(want)
+    for copies in (0, 200):
+        rows = [*enumerate(texts), *((1000 + c, items[3][1]) for c in range(copies))]
+        got = {(r.doc_id, r.item_id): r.score for r in decontaminate.leaks(spark.createDataFrame(rows, "doc_id long, text string"), benchmark).collect()}
+        assert {p: s for p, s in got.items() if p[0] < 1000} == want
+        assert sum(p[0] >= 1000 and p[1] == 3 for p in got) == copies
+
+
 def test_alignment_scores():
     a = np.array([1, 2, 3, 4, 5])
     assert decontaminate.alignment(a, np.array([0, 1, 2, 3, 4, 5, 0]))[0] == 10
