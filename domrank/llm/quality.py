@@ -19,6 +19,7 @@ import itertools
 import math
 import zlib
 from collections import Counter
+from collections.abc import Iterator
 from operator import and_, eq
 
 import numpy as np
@@ -38,13 +39,20 @@ RATE = 0.5
 THRESHOLD = 0.3
 FOLDS = 5
 MEMO_WORDS = 400_000
+LONG = 64
+SLICE = 1 << 16
 
 
-def word_parts(word: str) -> list[str]:
-    """A word with border marks and its character n-grams; of a very long word, n-grams at both ends and in steps."""
+def word_parts(word: str) -> Iterator[list[str]]:
+    """A word with border marks and all its character n-grams, in lists of a bounded size."""
     data = f"<{word}>"
-    starts = range(len(data)) if len(data) <= 66 else [*range(32), *range(32, len(data) - 32, 7), *range(len(data) - 32, len(data))]
-    return [data, *(data[i : i + n] for n in GRAMS for i in starts if i + n <= len(data))]
+    if len(data) <= LONG + 2:
+        yield [data, *(data[i : i + n] for n in GRAMS for i in range(len(data) - n + 1))]
+        return
+    yield [data]
+    for n in GRAMS:
+        for at in range(0, len(data) - n + 1, SLICE):
+            yield [data[i : i + n] for i in range(at, min(at + SLICE, len(data) - n + 1))]
 
 
 def bucket(part: str) -> int:
@@ -58,11 +66,15 @@ def repeats(words: list[str]) -> tuple[int, int]:
 
 
 class _Words(dict):
+    """A bounded memo; words of more than `LONG` characters are made anew each time."""
+
     def __init__(self, make):
         super().__init__()
         self.make = make
 
     def __missing__(self, word):
+        if len(word) > LONG + 2:
+            return self.make(word)
         if len(self) >= MEMO_WORDS:
             self.clear()
         self[word] = value = self.make(word)
@@ -71,15 +83,26 @@ class _Words(dict):
 
 def _counted(batches):
     spots_of = _Words(bucket)
-    words = _Words(lambda w: np.array([spots_of[p] for p in word_parts(w)], np.int64))
+    words = _Words(lambda w: [np.array([spots_of[p] for p in some], np.int64) for some in word_parts(w)])
+
+    def spotted(seen) -> np.ndarray:
+        """How often each bucket occurs; at most about `SLICE` spots wait to be added."""
+        total, parts, times, waiting = np.zeros(BUCKETS), [], [], 0
+        for w, count in seen.items():
+            for spots in words[w] if len(w) <= LONG else (np.array([bucket(p) for p in some], np.int64) for some in word_parts(w)):
+                parts.append(spots)
+                times.append(count)
+                waiting += len(spots)
+                if waiting >= SLICE:
+                    total += np.bincount(np.concatenate(parts), np.repeat(np.array(times, float), list(map(len, parts))), BUCKETS)
+                    parts, times, waiting = [], [], 0
+        return total + np.bincount(np.concatenate(parts), np.repeat(np.array(times, float), list(map(len, parts))), BUCKETS) if parts else total
+
     for batch in batches:
         docs, spots, counts = [], [], []
         for doc, text in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), strict=True):
             run = (text or "").split()
-            seen = Counter(run)
-            parts = [words[w] for w in seen]
-            times = np.repeat(np.fromiter(seen.values(), np.float64, len(seen)), [len(p) for p in parts]) if parts else np.zeros(0)
-            total = np.bincount(np.concatenate(parts), times, BUCKETS) if parts else np.zeros(BUCKETS)
+            total = spotted(Counter(run))
             total[list(REPEATS)] += repeats(run)
             at = np.flatnonzero(total)
             docs.append(doc)
@@ -104,8 +127,12 @@ class Model:
         parts = _Words(lambda p: logits[bucket(p)])
 
         def weighed(word: str) -> tuple[float, int]:
-            found = [parts[p] for p in word_parts(word)]
-            return sum(found), len(found)
+            made = parts.__getitem__ if len(word) <= LONG else lambda p: logits[bucket(p)]
+            total, count = 0.0, 0
+            for some in word_parts(word):
+                total += sum(map(made, some))
+                count += len(some)
+            return total, count
 
         words = _Words(weighed)
         twice, thrice = (logits[r] for r in REPEATS)

@@ -6,6 +6,7 @@ import random
 import zlib
 
 import numpy as np
+import pyarrow as pa
 from domrank import _tokenizer_assets
 import pytest
 import tiktoken
@@ -203,3 +204,22 @@ def test_quality(spark):
     assert held and all(got[i].predicted == int(i < 100) for i in held)
     assert 0 <= got[500].score <= 1
     assert {r.score for r in quality.scored(docs, quality.train(docs, labels.limit(0))).collect()} == {0.5}
+
+
+def test_long_words_give_all_their_grams(monkeypatch):
+    monkeypatch.setattr(quality, "SLICE", 50, raising=False)
+    word = "".join(chr(0x4E00 + k * 37 % 5000) for k in range(300))
+    data = f"<{word}>"
+    want = [data, *(data[i : i + n] for n in quality.GRAMS for i in range(len(data) - n + 1))]
+    parts = [p for some in quality.word_parts(word) for p in ([some] if isinstance(some, str) else some)]
+    assert sorted(parts) == sorted(want)
+    counts = np.bincount([quality.bucket(p) for p in want], minlength=quality.BUCKETS) * 2.0
+    batch = pa.RecordBatch.from_arrays([pa.array([1], pa.int64()), pa.array([f"{word} x {word}"])], names=["doc_id", "text"])
+    counts[quality.bucket("<x>")] += 2  # the word and its one 3-gram
+    (got,) = quality._counted([batch])
+    seen = np.zeros(quality.BUCKETS)
+    seen[np.frombuffer(got.column(1)[0].as_py(), np.int32)] = np.frombuffer(got.column(2)[0].as_py(), np.float32)
+    assert (seen == counts).all()
+    logits = np.random.default_rng(1).normal(size=quality.BUCKETS)
+    score = quality.Model(logits, 0.25)._fresh_scorer()(f"{word} x {word}")
+    assert score == pytest.approx(1 / (1 + np.exp(-(logits @ counts / counts.sum() + 0.25))))
