@@ -5,6 +5,11 @@ tag-class path (class names sorted, digits replaced, positions dropped); votes a
 container counting one and the rest their share of it. The host's winning path then re-extracts each of its pages;
 a page that lacks it uses its own best container.
 
+Boilerplate, which is left out: elements of `SKIPPED` tags, hidden ones and those with a role of `ROLES`; and block elements
+(not text ones such as p, span or h1, nor html, body, article and main) with a class or id whose parts are all words of
+`BOILERPLATE`, as "sidebar" or "cookie-banner" but not "with-sidebar". The latter stay where they hold over half of the
+page's text, links counting a tenth.
+
 Defined results: null or empty html gives an empty text; a null url has the empty host, whose pages vote together;
 broken markup is closed the way browsers close it (implied ends of p, li, td and the like); white space is what
 str.split takes for it; repeated rows give repeated results; an empty table gives an empty result.
@@ -30,6 +35,7 @@ INLINE = frozenset("a abbr acronym b bdi bdo big cite code data del dfn em font
 SKIPPED = frozenset("head script style noscript template nav header footer aside form button select textarea title iframe svg math menu dialog object canvas option xmp noembed noframes input video audio".split())
 CONTAINERS = frozenset("article main section div td body center blockquote".split())
 PARAGRAPHS = frozenset("p pre blockquote li h1 h2 h3 h4 h5 h6 dd dt td th figcaption".split())
+WRITTEN = frozenset("p pre h1 h2 h3 h4 h5 h6 dt dd figcaption".split())
 BOILERPLATE = frozenset(
     "ad ads advert adverts advertisement sponsor sponsored promo promotion banner cookie cookies consent gdpr notice notices alert sidebar menu nav navbar navigation breadcrumb breadcrumbs header masthead footer comment comments reply replies respond "
     "disqus share sharing social related recommended newsletter subscribe signup popup modal overlay widget toolbar pagination pager skip".split()
@@ -42,12 +48,11 @@ _CAMEL = re.compile(r"(?<=[a-z])(?=[A-Z])")
 
 
 class Node:
-    __slots__ = ("tag", "parent", "kids", "skip", "mark", "score", "length", "linked")
+    __slots__ = ("tag", "parent", "kids", "skip", "named", "mark", "score", "weight")
 
     def __init__(self, tag: str, parent: Node | None, skip: bool, mark: str):
         self.tag, self.parent, self.kids, self.skip, self.mark = tag, parent, [], skip, mark
-        self.score = 0.0
-        self.length = self.linked = 0
+        self.named, self.score, self.weight = False, 0.0, 0.0
 
 
 def _skips(tag: str, attributes: dict[str, str]) -> bool:
@@ -55,13 +60,46 @@ def _skips(tag: str, attributes: dict[str, str]) -> bool:
         return True
     if "display:none" in attributes.get("style", "").replace(" ", "").lower():
         return True
-    names = attributes.get("class", "") + " " + attributes.get("id", "")
-    return tag not in ("html", "body", "article", "main") and any(p in BOILERPLATE for p in _PARTS.findall(_CAMEL.sub(" ", names).lower()))
+    return False
+
+
+def _named(tag: str, attributes: dict[str, str]) -> bool:
+    """Whether a class or the id of a block element is made of boilerplate words alone."""
+    if tag in INLINE or tag in WRITTEN or tag in ("html", "body", "article", "main"):
+        return False
+    names = (attributes.get("class", "") + " " + attributes.get("id", "")).split()
+    return any((parts := _PARTS.findall(_CAMEL.sub(" ", n).lower())) and all(p in BOILERPLATE for p in parts) for n in names)
+
+
+def _settled(root: Node) -> Node:
+    """The tree with named elements skipped, but those that hold over half of the page's text."""
+    order: list[tuple[Node, bool]] = []
+    stack = [(root, False)]
+    while stack:
+        node, link = stack.pop()
+        link = link or node.tag == "a"
+        order.append((node, link))
+        stack.extend((k, link) for k in node.kids if isinstance(k, Node) and not k.skip)
+    for node, link in reversed(order):
+        node.weight += sum(len(k.strip()) for k in node.kids if isinstance(k, str)) * (0.1 if link else 1.0)
+        if node.parent is not None:
+            node.parent.weight += node.weight
+    for node, _ in order:
+        node.skip = node.named and node.weight * 2 <= root.weight
+    stack = [root]
+    while stack:
+        node = stack.pop()
+        for k in node.kids:
+            if isinstance(k, Node):
+                k.skip = k.skip or node.skip
+                stack.append(k)
+    return root
 
 
 def parse(source: str) -> Node:
     """The tree of a page; kids are nodes and decoded strings in order."""
     root = here = Node("", None, False, "")
+    named = False
     at, size = 0, len(source)
     while at < size:
         found = TOKEN.search(source, at)
@@ -98,6 +136,8 @@ def parse(source: str) -> Node:
         attributes = {k.lower(): v.strip("\"'") for k, v in ATTRIBUTE.findall(found[3])} if found[3].strip(" /\n\t") else {}
         names = sorted(set(re.sub(r"\d+", "#", attributes["class"].lower()).split())) if attributes.get("class") else ()
         node = Node(tag, here, here.skip or _skips(tag, attributes), ".".join((tag, *names)))
+        if not node.skip and attributes and _named(tag, attributes):
+            node.named = named = True
         here.kids.append(node)
         if tag in VOID or found[3].endswith("/") and tag not in CONTAINERS and tag not in PARAGRAPHS and tag not in INLINE:
             continue
@@ -110,7 +150,7 @@ def parse(source: str) -> Node:
         if tag == "plaintext":
             break
         here = node
-    return root
+    return _settled(root) if named else root
 
 
 def path_of(node: Node) -> str:

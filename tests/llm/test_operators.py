@@ -134,6 +134,12 @@ def test_html():
     assert html_text.main_text(None) == "" and html_text.main_text("<") == "<"
 
 
+def test_html_names():
+    page = "<html><body><div {}><p>The whole article, at some length.</p><p class='notice'>A note <span class='comment'>aside</span></p><div class='cookie-banner'>Agree</div></div><div class='sidebar'><p>Other</p></div></body></html>"
+    for name in ("class='content with-sidebar'", "class='no-sidebar'", "class='elementor-widget'", "id='page-widget'", "class='post-header'", "class='widget'"):
+        assert html_text.main_text(page.format(name)) == "The whole article, at some length.\nA note aside"
+
+
 def test_html_votes(spark):
     body = "<html><body><div class='post'><p>{}</p></div><div class='box'><p>{}</p></div></body></html>"
     rows = [(i, f"http://a.b/{i}", body.format("long text here " * 9, "short"), "e") for i in range(4)] + [(9, "http://a.b/9", body.format("brief", "noise " * 90), "e"), (10, None, None, "e")]
