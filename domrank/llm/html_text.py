@@ -43,6 +43,8 @@ BOILERPLATE = frozenset(
 ROLES = frozenset("navigation banner contentinfo complementary search form menu menubar toolbar dialog alert alertdialog".split())
 _CLOSES = {"li": {"li"}, "dt": {"dt", "dd"}, "dd": {"dt", "dd"}, "tr": {"tr", "td", "th"}, "td": {"td", "th"}, "th": {"td", "th"}, "option": {"option"}, "thead": {"tr", "td", "th"}, "tbody": {"thead", "tr", "td", "th"}, "tfoot": {"tbody", "tr", "td", "th"}}
 _WALLS = {"li": {"ul", "ol", "menu"}, "dt": {"dl"}, "dd": {"dl"}, "tr": {"table"}, "td": {"table"}, "th": {"table"}, "thead": {"table"}, "tbody": {"table"}, "tfoot": {"table"}, "option": {"select"}}
+#: Votes of a page's best container.
+SHARE = 1_000_000
 _PARTS = re.compile(r"[a-z]+")
 _CAMEL = re.compile(r"(?<=[a-z])(?=[A-Z])")
 
@@ -242,14 +244,14 @@ def main_text(source: str | None, path: str | None = None) -> str:
 
 def _votes(batches):
     for batch in batches:
-        totals: dict[tuple[str, str], float] = {}
+        totals: dict[tuple[str, str], int] = {}
         for host, source in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), strict=True):
-            best = scored_containers(parse(source or ""))[:5]
+            best = scored_containers(parse(source or ""))
             for node, score in best:
                 if best[0][1] > 0:
                     key = (host, path_of(node))
-                    totals[key] = totals.get(key, 0.0) + round(score / best[0][1], 3)
-        cols = zip(*((h, p, int(v * 1000)) for (h, p), v in totals.items()), strict=True) if totals else ([],) * 3
+                    totals[key] = totals.get(key, 0) + round(score / best[0][1] * SHARE)
+        cols = zip(*((h, p, v) for (h, p), v in totals.items()), strict=True) if totals else ([],) * 3
         yield pa.RecordBatch.from_arrays([pa.array(x, t) for x, t in zip(cols, (pa.string(), pa.string(), pa.int64()), strict=True)], names=["host", "path", "votes"])
 
 

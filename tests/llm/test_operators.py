@@ -140,6 +140,13 @@ def test_html_names():
         assert html_text.main_text(page.format(name)) == "The whole article, at some length.\nA note aside"
 
 
+def test_html_all_containers_vote():
+    page = "<html><body><article>" + "".join(f"<section><p>{'words ' * 5}{k:02}</p></section>" for k in range(12)) + "</article></body></html>"
+    (got,) = html_text._votes([pa.RecordBatch.from_arrays([pa.array(["h"]), pa.array([page])], names=["host", "html"])])
+    votes = {r["path"]: r["votes"] for r in got.to_pylist()}
+    assert votes["html/body/article/section"] > votes["html/body/article"]
+
+
 def test_html_votes(spark):
     body = "<html><body><div class='post'><p>{}</p></div><div class='box'><p>{}</p></div></body></html>"
     rows = [(i, f"http://a.b/{i}", body.format("long text here " * 9, "short"), "e") for i in range(4)] + [(9, "http://a.b/9", body.format("brief", "noise " * 90), "e"), (10, None, None, "e")]
