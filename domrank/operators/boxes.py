@@ -9,6 +9,7 @@ may dominate in part.
 from __future__ import annotations
 
 from dataclasses import dataclass
+from decimal import Decimal
 
 import numpy as np
 from pyspark.sql import DataFrame
@@ -19,7 +20,12 @@ from .frontier import VALUES, RunStats
 from .index import BlockIndex
 
 MAX_BOXES = 200_000
+#: Pairs of boxes that the driver holds at once.
+MAX_PAIRS = 20_000_000
+#: Corners that descend a catalog together.
+CORNERS = 1024
 BELOW = float("-inf")
+NO_WHOLE = -(1 << 63)
 
 
 def _dominates(a: np.ndarray, b: np.ndarray) -> np.ndarray:
@@ -48,6 +54,22 @@ class Level:
         return np.repeat(np.arange(len(ids)), n), np.arange(n.sum()) - np.repeat(np.cumsum(n) - n, n) + np.repeat(a, n)
 
 
+def exact(columns: list[list]) -> np.ndarray:
+    """Columns as a matrix that compares as the values do: floats where none loses a digit, else whole numbers or objects."""
+    columns = [[float(v) if isinstance(v, Decimal) and len(v.as_tuple().digits) <= 15 else v for v in c] for c in columns]
+    whole = all(isinstance(v, int) for c in columns for v in c)
+    if whole and all(-(1 << 62) < v < 1 << 62 for c in columns for v in c):
+        kind = np.int64
+    elif all(isinstance(v, float) or isinstance(v, int) and abs(v) <= 1 << 53 for c in columns for v in c):
+        kind = np.float64
+    else:
+        kind = object
+    out = np.empty((len(columns[0]) if columns else 0, len(columns)), kind)
+    for i, c in enumerate(columns):
+        out[:, i] = c
+    return out
+
+
 def catalog(index: BlockIndex) -> list[Level | None]:
     """Levels 1.. of an index as arrays (level 0 stays in Spark)."""
     kept = getattr(index, "_catalog", None)
@@ -55,17 +77,33 @@ def catalog(index: BlockIndex) -> list[Level | None]:
         kept = [None]
         for entries in index.levels[1:]:
             rows = sorted(entries.collect(), key=lambda r: r.id)
-            pick = lambda c, rows=rows: np.array([float(r[c]) for r in rows])
-            corner = lambda p, rows=rows: np.array([[float(r[f"{p}{i + 1}"]) for i in range(index.d)] for r in rows]).reshape(len(rows), index.d)
-            kept.append(Level(np.array([r.id for r in rows], np.int64), np.array([r.parent for r in rows], np.int64), corner("lo"), corner("hi"), pick("cnt"), {c: pick(c) for c in VALUES.values()}))
+            corner = lambda p, rows=rows: exact([[r[f"{p}{i + 1}"] for r in rows] for i in range(index.d)])
+            values = {c: _values([r[c] for r in rows]) for c in VALUES.values()}
+            kept.append(Level(np.array([r.id for r in rows], np.int64), np.array([r.parent for r in rows], np.int64), corner("lo"), corner("hi"), np.array([r.cnt for r in rows], np.int64), values))
         index._catalog = kept
     return kept
 
 
+def _values(found: list) -> np.ndarray:
+    """Whole numbers below 2^62 and floats as such, decimals as objects."""
+    if all(isinstance(v, int) and abs(v) < 1 << 62 for v in found):
+        return np.array(found, np.int64)
+    return np.array(found, np.float64 if all(isinstance(v, float) for v in found) else object)
+
+
 def small(*indexes: BlockIndex) -> bool:
     return all(getattr(i, "boxes", MAX_BOXES + 1) <= MAX_BOXES for i in indexes)
 
 
+class TooManyPairs(Exception):
+    """The pairs of boxes of a search outgrow the driver: the search goes on by joins."""
+
+
+def _checked(pairs: int) -> None:
+    if pairs > MAX_PAIRS:
+        raise TooManyPairs(pairs)
+
+
 class Boxes:
     """Live candidates of one level against counters of one level."""
 
@@ -73,11 +111,20 @@ class Boxes:
         self.p, self.a, self.agg, self.value = catalog(index), catalog(other), agg, VALUES[agg]
         self.c, self.t = len(self.p) - 1, len(self.a) - 1
         n, m = len(self.p[-1].ids), len(self.a[-1].ids)
-        self.cand = np.arange(n)
-        self.base = np.full(n, BELOW if agg == "max" else 0.0)
+        self.cand, self.base = np.arange(n), self._unsure(n)
         self.pair_c, self.pair_t = np.repeat(np.arange(n), m), np.tile(np.arange(m), n)
         self._classify()
 
+    def _unsure(self, n: int) -> np.ndarray:
+        """Lower bounds before anything is compared: zero, and below any value for a maximum."""
+        kind = self.a[1].values[self.value].dtype
+        if self.agg != "max":
+            return np.zeros(n, kind)
+        return np.full(n, NO_WHOLE if kind == np.int64 else BELOW, kind)
+
+    def unsure(self, value) -> bool:
+        return self.agg == "max" and (value == NO_WHOLE or value == BELOW)
+
     def _classify(self) -> None:
         p, a = self.p[self.c], self.a[self.t]
         e, f = self.cand[self.pair_c], self.pair_t
@@ -98,10 +145,12 @@ class Boxes:
         self.cand, self.lb, self.ub, self.base = self.cand[alive], self.lb[alive], self.ub[alive], self.base[alive]
         return self
 
-    def gamma(self, k: int) -> float:
-        order = np.argsort(-self.lb, kind="stable")
+    def gamma(self, k: int):
+        order = np.argsort(self.lb, kind="stable")[::-1]
         reach = np.searchsorted(np.cumsum(self.p[self.c].cnt[self.cand[order]]), k)
-        return float(self.lb[order[reach]]) if reach < len(order) else BELOW
+        if reach >= len(order) or self.unsure(self.lb[order[reach]]):
+            return BELOW
+        return plain(self.lb[order[reach]])
 
     def part(self, chosen: np.ndarray) -> Boxes:
         twin = object.__new__(Boxes)
@@ -114,13 +163,17 @@ class Boxes:
         by_parent = np.argsort(self.pair_c, kind="stable")
         starts, ends = np.searchsorted(self.pair_c[by_parent], parent, "left"), np.searchsorted(self.pair_c[by_parent], parent, "right")
         n = ends - starts
+        _checked(int(n.sum()))
         at = by_parent[np.arange(n.sum()) - np.repeat(np.cumsum(n) - n, n) + np.repeat(starts, n)]
         self.pair_c, self.pair_t = np.repeat(np.arange(len(kid)), n), self.pair_t[at]
         self.base, self.cand, self.c = self.lb[parent], kid, self.c - 1
         self._classify()
 
     def open_counters(self) -> None:
-        which, kid = self.a[self.t - 1].children(self.a[self.t].ids[self.pair_t])
+        ids = self.a[self.t].ids[self.pair_t]
+        parents = self.a[self.t - 1].parents
+        _checked(int((np.searchsorted(parents, ids, "right") - np.searchsorted(parents, ids, "left")).sum()))
+        which, kid = self.a[self.t - 1].children(ids)
         self.pair_c, self.pair_t, self.base, self.t = self.pair_c[which], kid, self.lb, self.t - 1
         self._classify()
 
@@ -130,21 +183,25 @@ class Boxes:
             stats.log += [(len(stats.rounds), role, self.c if role == "candidate" else self.t, int(i)) for i in ids]
 
 
-def note(stats: RunStats | None, step: str, gamma: float, frontier: int, pending: int) -> None:
+def plain(value):
+    return value.item() if isinstance(value, np.generic) else value
+
+
+def note(stats: RunStats | None, step: str, gamma, frontier: int, pending: int) -> None:
     if stats is not None:
         stats.rounds.append({"round": len(stats.rounds), "step": step, "gamma": None if gamma == BELOW else gamma, "frontier": int(frontier), "pending": int(pending)})
 
 
-def point_scores(index: BlockIndex, other: BlockIndex, leaves: Boxes, gamma: float, k: int, stats: RunStats | None = None) -> list[tuple[int, object]]:
+def point_scores(index: BlockIndex, other: BlockIndex, leaves: Boxes, gamma, k: int, stats: RunStats | None = None) -> list[tuple[int, object]]:
     """The k best points of the leaves in `leaves` (both sides at leaf level), exact.
 
     Points are first compared with the boxes of their leaf's pending counters, which raises the k-th sure score; what is
     left meets counter points in an equi-join on the counter's leaf."""
     d, agg, spark = index.d, leaves.agg, index.levels[0].sparkSession
     p, a = leaves.p[1], leaves.a[1]
-    kind = other.levels[0].schema[leaves.a and VALUES[agg]].dataType.simpleString()
+    kind = value_kind(other, agg)
     leaves.read(stats, "candidate")
-    heads = spark.createDataFrame([(int(p.ids[c]), None if b == BELOW else float(b)) for c, b in zip(leaves.cand, leaves.lb, strict=True)], "parent long, base double")
+    heads = spark.createDataFrame([(int(p.ids[c]), None if leaves.unsure(b) else lift(plain(b), kind)) for c, b in zip(leaves.cand, leaves.lb, strict=True)], f"parent long, base {kind}")
     pairs = spark.createDataFrame([(int(p.ids[leaves.cand[c]]), int(a.ids[t])) for c, t in zip(leaves.pair_c, leaves.pair_t, strict=True)], "parent long, ctr long")
     points = index.levels[0].select("parent", F.col("id").alias("pid"), *(F.col(f"lo{i + 1}").alias(f"a{i + 1}") for i in range(d))).join(F.broadcast(heads), "parent").persist()
     boxes = other.levels[1].select(F.col("id").alias("ctr"), *(F.col(f"{s}{i + 1}").alias(f"{t}{i + 1}") for s, t in (("lo", "p"), ("hi", "q")) for i in range(d)), F.col(VALUES[agg]).alias("val"))
@@ -152,13 +209,13 @@ def point_scores(index: BlockIndex, other: BlockIndex, leaves: Boxes, gamma: flo
     gather = F.max if agg == "max" else F.sum
     bounds = near.groupBy("pid").agg(gather(F.when(F.col("sure"), F.col("val"))).alias("_f"), gather(F.when(~F.col("sure"), F.col("val"))).alias("_p"))
     if agg == "max":
-        lower, upper = F.greatest("base", F.col("_f").cast("double")), F.greatest("base", F.col("_f").cast("double"), F.col("_p").cast("double"))
+        lower, upper = F.greatest("base", F.col("_f").cast(kind)), F.greatest("base", F.col("_f").cast(kind), F.col("_p").cast(kind))
     else:
-        lower = F.col("base") + F.coalesce("_f", F.lit(0))
-        upper = lower + F.coalesce("_p", F.lit(0))
+        lower = (F.col("base") + F.coalesce(F.col("_f").cast(kind), F.lit(0).cast(kind))).cast(kind)
+        upper = (lower + F.coalesce(F.col("_p").cast(kind), F.lit(0).cast(kind))).cast(kind)
     bounded = points.join(bounds, "pid", "left").select("pid", lower.alias("lb"), upper.alias("ub")).persist()
     tops = [r.lb for r in bounded.where("lb IS NOT NULL").orderBy(F.desc("lb")).limit(k).select("lb").collect()]
-    gamma = max(gamma, float(tops[k - 1])) if len(tops) >= k else gamma
+    gamma = max(gamma, tops[k - 1]) if len(tops) >= k else gamma
     live = bounded if gamma == BELOW else bounded.where(F.col("ub") >= gamma)
     rest = near.where(~F.col("sure")).join(live.select("pid", "lb"), "pid")
     if agg == "max":
@@ -170,12 +227,23 @@ def point_scores(index: BlockIndex, other: BlockIndex, leaves: Boxes, gamma: flo
         note(stats, "points", gamma, live.count(), rest.count())
     held = other.levels[0].select(F.col("parent").alias("ctr"), *(F.col(f"lo{i + 1}").alias(f"x{i + 1}") for i in range(d)), F.col(VALUES[agg]).alias("w0"))
     hits = rest.join(held, "ctr").where(dominates(columns("a", d), columns("x", d))).groupBy("pid").agg(gather("w0").alias("_h"))
-    score = F.greatest("lb", F.col("_h").cast("double")) if agg == "max" else F.col("lb") + F.coalesce("_h", F.lit(0))
+    score = F.greatest("lb", F.col("_h").cast(kind)) if agg == "max" else F.col("lb") + F.coalesce(F.col("_h").cast(kind), F.lit(0).cast(kind))
     found = live.join(hits, "pid", "left").select("pid", score.alias("score")).where("score IS NOT NULL").orderBy(F.desc("score"), "pid").limit(k).collect()
     for df in (points, near, bounded):
         df.unpersist()
-    whole = kind in ("bigint", "int", "smallint", "tinyint")
-    return [(r.pid, int(r.score) if whole else r.score) for r in found]
+    return [(r.pid, r.score) for r in found]
+
+
+def value_kind(index: BlockIndex, agg: str) -> str:
+    """The type that scores are added up in: long, double, or a decimal of the weight's scale."""
+    kind = index.levels[0].schema[VALUES[agg]].dataType
+    if kind.typeName() == "decimal":
+        return f"decimal(38,{kind.scale})"
+    return "double" if kind.typeName() in ("double", "float") else "long"
+
+
+def lift(value, kind: str):
+    return Decimal(value) if kind.startswith("decimal") else float(value) if kind == "double" else int(value)
 
 
 def score_small(points: DataFrame, index: BlockIndex, agg: str = "count") -> DataFrame:
@@ -191,9 +259,37 @@ def score_small(points: DataFrame, index: BlockIndex, agg: str = "count") -> Dat
     return out if agg == "max" else out.withColumn("score", F.coalesce("score", F.lit(0).cast(scores.schema["score"].dataType)))
 
 
-def light_bounds(low: np.ndarray, other: list[Level | None], agg: str = "count") -> np.ndarray:
-    """Upper bounds of lower corners that read no leaf: what a corner may dominate in part counts in full."""
-    leaf = other[1]
-    hit = _dominates(low[:, None, :], leaf.high[None])
-    values = leaf.values[VALUES[agg]]
-    return np.where(hit, values, BELOW).max(1, initial=BELOW) if agg == "max" else (hit * values).sum(1)
+def light_bounds(low: np.ndarray, other: list[Level | None], agg: str = "count", stats: RunStats | None = None, leaves: bool = False) -> np.ndarray:
+    """Upper bounds of lower corners that read no leaf: what a corner may dominate in part counts in full.
+
+    Corners descend the catalog together, a level at a time; a node is read where a corner may dominate it in part, and
+    with `leaves` the leaves that an exact bound would read are noted as well."""
+    parts = [_descended(low[at : at + CORNERS], other, agg, stats, leaves) for at in range(0, len(low), CORNERS)]
+    return np.concatenate(parts) if parts else np.zeros(0, other[1].values[VALUES[agg]].dtype)
+
+
+def _descended(low: np.ndarray, other: list[Level | None], agg: str, stats: RunStats | None, leaves: bool) -> np.ndarray:
+    level, gather, kind = len(other) - 1, np.maximum if agg == "max" else np.add, other[1].values[VALUES[agg]].dtype
+    total = np.full(len(low), (NO_WHOLE if kind == np.int64 else BELOW) if agg == "max" else 0, kind)
+    m = len(other[level].ids)
+    row, node = np.repeat(np.arange(len(low)), m), np.tile(np.arange(m), len(low))
+    while True:
+        a = other[level]
+        full, part = relation(low[row], low[row], a.low[node], a.high[node])
+        counts = full | part if level == 1 else full
+        gather.at(total, row[counts], a.values[VALUES[agg]][node[counts]])
+        row, node = row[part], node[part]
+        if stats is not None and (level > 1 or leaves):
+            stats.log += [(len(stats.rounds), "counter", level, int(i)) for i in a.ids[np.unique(node)]]
+        if level == 1:
+            return total
+        which, node = other[level - 1].children(a.ids[node])
+        row, level = row[which], level - 1
+
+
+def log_reads(rows: list, index: BlockIndex, stats: RunStats) -> None:
+    """Note the nodes that one descent for the exact scores of a batch of points reads."""
+    levels = catalog(index)
+    for at in range(0, len(rows), CORNERS):
+        low = exact([[r[i] for r in rows[at : at + CORNERS]] for i in range(index.d)])
+        light_bounds(low, levels, stats=stats, leaves=True)

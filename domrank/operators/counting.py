@@ -2,13 +2,15 @@
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from ..functions.dominance import columns, dominates
 from ..points import rank_encode
 
 MAX_PAIRS = 50_000_000_000
+#: Ranks of the last dimension that one task sums up.
+STRETCH = 4096
 
 
 def nested_loop_scores(points: DataFrame, d: int, consumers: DataFrame | None = None, agg: str = "count", max_pairs: int = MAX_PAIRS) -> DataFrame:
@@ -26,16 +28,28 @@ def nested_loop_scores(points: DataFrame, d: int, consumers: DataFrame | None =
     return whole if agg == "max" else whole.fillna(0, "score") if agg == "count" else whole.withColumn("score", F.coalesce("score", F.lit(0).cast(whole.schema["score"].dataType)))
 
 
-def score_scan(batch: DataFrame, points: DataFrame, d: int, mem_rows: int = 100_000) -> DataFrame:
+def gathered(agg: str, value: str = "w") -> Column:
+    """How values of dominated rows become a score."""
+    return {"count": F.count("*"), "sum": F.sum(value), "max": F.max(value)}[agg]
+
+
+def settled(score: Column, agg: str, kind) -> Column:
+    """A row that dominates nothing scores zero, but has no maximum."""
+    return score if agg == "max" else F.coalesce(score, F.lit(0).cast(kind))
+
+
+def score_scan(batch: DataFrame, points: DataFrame, d: int, mem_rows: int = 100_000, agg: str = "count") -> DataFrame:
     """Scores of a batch by scans of the points, a block of `mem_rows` batch points sent to every task at a time."""
     names = [f"x{i + 1}" for i in range(d)]
     blocks = max(1, -(-batch.count() // mem_rows))
     out = None
     for b in range(blocks):
         part = batch.where(F.pmod(F.xxhash64("pid"), F.lit(blocks)) == b).select(F.col("pid").alias("v"), *(F.col(x).alias(f"v{i + 1}") for i, x in enumerate(names)))
-        counts = points.select(*names).join(F.broadcast(part), dominates(columns("v", d), columns("x", d))).groupBy("v").agg(F.count("*").alias("score"))
+        held = points.select(*names, *(["w"] if agg != "count" else []))
+        counts = held.join(F.broadcast(part), dominates(columns("v", d), columns("x", d))).groupBy("v").agg(gathered(agg).alias("score"))
         out = counts if out is None else out.union(counts)
-    return batch.select("pid").join(out, F.col("pid") == F.col("v"), "left").select("pid", F.coalesce("score", F.lit(0).cast("long")).alias("score"))
+    kind = out.schema["score"].dataType
+    return batch.select("pid").join(out, F.col("pid") == F.col("v"), "left").select("pid", settled(F.col("score"), agg, kind).alias("score"))
 
 
 def grouped_scores(points: DataFrame, d: int, by: str, slices: int = 32) -> DataFrame:
@@ -59,17 +73,26 @@ def _dyadic_nodes(r, bits: int):
     return up, own, F.filter(after, lambda s: (s["v"] % 2 == 1) & (s["b"] < bits))
 
 
-def dyadic_scores(points: DataFrame, d: int) -> DataFrame:
-    """Exact scores of all points: ranks of the first d - 1 dimensions meet in dyadic intervals, the last is a running sum.
+def dyadic_scores(points: DataFrame, d: int, consumers: DataFrame | None = None, agg: str = "count") -> DataFrame:
+    """Exact counts or sums of all points: ranks of the first d - 1 dimensions meet in dyadic intervals, the last is a running
+    sum of two levels (stretches of `STRETCH` ranks, and all of them), so that a wide interval isn't one task.
 
-    Score = points at or above in every dimension, less the equal ones (the point itself among them)."""
+    Score = rows at or above in every dimension, less the equal ones (the point itself among them); a maximum can't be
+    taken apart like that and is refused."""
+    if agg not in ("count", "sum"):
+        raise ValueError("dyadic counting takes equal rows off again, which a maximum doesn't allow")
     names = [f"x{i + 1}" for i in range(d)]
-    ranked = points.select("pid", *names)
+    value = F.lit(1).cast("long") if agg == "count" else F.col("w")
+    if consumers is None:
+        ranked = points.select("pid", *names, value.alias("v"))
+    else:
+        held = consumers.select(*names, value.alias("v"))
+        ranked = points.select("pid", *names, F.lit(None).cast(held.schema["v"].dataType).alias("v")).unionByName(held.select(F.lit(None).cast("long").alias("pid"), *names, "v"))
     for i, x in enumerate(names):
         ranked = rank_encode(ranked, x, f"r{i + 1}")
-    ranked = ranked.select("pid", *(f"r{i + 1}" for i in range(d))).persist()
+    ranked = ranked.select("pid", "v", *(f"r{i + 1}" for i in range(d))).persist()
     tops = ranked.agg(*(F.max(f"r{i + 1}") for i in range(d))).first()
-    ancestors, covers = ranked, ranked
+    ancestors, covers = ranked.where("v IS NOT NULL"), ranked.where("pid IS NOT NULL")
     for i in range(d - 1):
         bits = max(1, int(tops[i] or 0).bit_length())
         r = F.col(f"r{i + 1}").cast("long")
@@ -78,11 +101,12 @@ def dyadic_scores(points: DataFrame, d: int) -> DataFrame:
         covers = covers.withColumn(f"k{i + 1}", F.explode(F.concat(own, right)))
     keys = [f"k{i + 1}" for i in range(d - 1)]
     last = F.col(f"r{d}")
-    rows = ancestors.groupBy(*keys, last.alias("z")).agg(F.count("*").alias("n")).select(*keys, "z", "n", F.lit(None).cast("long").alias("pid"))
-    rows = rows.union(covers.select(*keys, last.alias("z"), F.lit(0).cast("long").alias("n"), "pid"))
-    from pyspark.sql import Window
-
-    above = Window.partitionBy(*keys).orderBy(F.desc("z")).rangeBetween(Window.unboundedPreceding, Window.currentRow) if keys else Window.orderBy(F.desc("z")).rangeBetween(Window.unboundedPreceding, Window.currentRow)
-    got = rows.withColumn("s", F.sum("n").over(above)).where("pid IS NOT NULL").groupBy("pid").agg(F.sum("s").alias("s"))
-    equal = ranked.groupBy(*(f"r{i + 1}" for i in range(d))).agg(F.count("*").alias("e"))
-    return ranked.join(equal, [f"r{i + 1}" for i in range(d)]).join(got, "pid").select("pid", (F.col("s") - F.col("e")).alias("score"))
+    rows = ancestors.groupBy(*keys, last.alias("z")).agg(F.sum("v").alias("n")).select(*keys, "z", "n", F.lit(None).cast("long").alias("pid"))
+    rows = rows.unionByName(covers.select(*keys, last.alias("z"), F.lit(0).cast(rows.schema["n"].dataType).alias("n"), "pid")).withColumn("zb", F.floor(F.col("z") / STRETCH))
+    inside = Window.partitionBy(*keys, "zb").orderBy(F.desc("z")).rangeBetween(Window.unboundedPreceding, Window.currentRow)
+    later = Window.partitionBy(*keys).orderBy(F.desc("zb")).rowsBetween(Window.unboundedPreceding, -1)
+    stretches = rows.groupBy(*keys, "zb").agg(F.sum("n").alias("t")).withColumn("above", F.coalesce(F.sum("t").over(later), F.lit(0))).drop("t")
+    got = rows.withColumn("s", F.sum("n").over(inside)).where("pid IS NOT NULL").join(stretches, [*keys, "zb"]).groupBy("pid").agg(F.sum(F.col("s") + F.col("above")).alias("s"))
+    ranks = [f"r{i + 1}" for i in range(d)]
+    equal = ranked.where("v IS NOT NULL").groupBy(*ranks).agg(F.sum("v").alias("e"))
+    return ranked.where("pid IS NOT NULL").select("pid", *ranks).join(equal, ranks, "left").join(got, "pid").select("pid", (F.col("s") - F.coalesce("e", F.lit(0))).alias("score"))

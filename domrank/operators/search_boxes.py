@@ -11,26 +11,32 @@ import numpy as np
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .boxes import BELOW, Boxes, catalog, light_bounds, note, point_scores, score_small
+from .boxes import BELOW, Boxes, _checked, catalog, light_bounds, note, point_scores, score_small, value_kind
 from .frontier import RunStats
 from .index import BlockIndex
 
 
-def _frame(index: BlockIndex, best: list) -> DataFrame:
-    kind = "long" if all(isinstance(s, int) for _, s in best) else "double"
-    return index.levels[0].sparkSession.createDataFrame(best, f"pid long, score {kind}")
+def _frame(index: BlockIndex, other: BlockIndex, agg: str, best: list) -> DataFrame:
+    return index.levels[0].sparkSession.createDataFrame(best, f"pid long, score {value_kind(other, agg)}")
 
 
 def _merged(best: list, more: list, k: int) -> list:
     return sorted(best + more, key=lambda r: (-r[1], r[0]))[:k]
 
 
-def _leaf_pairs(state: Boxes, gamma: float, k: int, stats: RunStats | None) -> Boxes:
-    while state.t > 1:
-        state.read(stats, "counter")
-        state.open_counters()
-        state.keep(state.ub >= max(gamma, state.gamma(k)) if k else state.ub >= gamma)
-    return state
+def _seeded(index: BlockIndex, other: BlockIndex, leaves: Boxes, gamma, k: int) -> float:
+    """A better threshold before all live leaves are read: the k-th score of the points of the most promising ones, those with
+    the highest middle of their bounds."""
+    if leaves.agg == "max" or len(leaves.cand) < 8:
+        return gamma
+    order = np.argsort(leaves.lb + leaves.ub, kind="stable")[::-1]
+    few = int(np.searchsorted(np.cumsum(leaves.p[1].cnt[leaves.cand[order]]), k)) + 1
+    if few * 4 > len(order):
+        return gamma
+    chosen = np.zeros(len(leaves.cand), bool)
+    chosen[order[:few]] = True
+    best = point_scores(index, other, leaves.part(chosen), gamma, k)
+    return max(gamma, best[k - 1][1]) if len(best) >= k else gamma
 
 
 def traverse_level(index: BlockIndex, k: int, agg: str = "count", consumers: BlockIndex | None = None, stats: RunStats | None = None) -> DataFrame:
@@ -41,7 +47,9 @@ def traverse_level(index: BlockIndex, k: int, agg: str = "count", consumers: Blo
         state.keep(state.ub >= gamma)
         note(stats, f"levels {state.c}, {state.t}", gamma, len(state.cand), len(state.pair_c))
         if state.c == 1 and state.t == 1:
-            return _frame(index, point_scores(index, other, state, gamma, k, stats))
+            gamma = _seeded(index, other, state, gamma, k)
+            state.keep(state.ub >= gamma)
+            return _frame(index, other, agg, point_scores(index, other, state, gamma, k, stats))
         if state.c >= state.t and state.c > 1:
             state.read(stats, "candidate")
             state.open_candidates()
@@ -82,7 +90,7 @@ def traverse_bound(index: BlockIndex, k: int, agg: str = "count", wave: int = 16
                 continue
             fresh.append(opened)
         states = fresh
-    return _frame(index, best)
+    return _frame(index, other, agg, best)
 
 
 def _opened(index: BlockIndex, other: BlockIndex, agg: str, leaves: np.ndarray) -> Boxes:
@@ -91,7 +99,8 @@ def _opened(index: BlockIndex, other: BlockIndex, agg: str, leaves: np.ndarray)
     state.p, state.a, state.agg, state.value = catalog(index), catalog(other), agg, "cnt" if agg == "count" else "wsum" if agg == "sum" else "wmax"
     state.c = state.t = 1
     n, m = len(leaves), len(state.a[1].ids)
-    state.cand, state.base = leaves, np.full(n, BELOW if agg == "max" else 0.0)
+    _checked(n * m)
+    state.cand, state.base = leaves, state._unsure(n)
     state.pair_c, state.pair_t = np.repeat(np.arange(n), m), np.tile(np.arange(m), n)
     state._classify()
     return state
@@ -102,16 +111,19 @@ def guided(index: BlockIndex, k: int, bound: str = "exact", pruner: bool = False
     `lazy`: leaves wait until `batch` of them are read together."""
     other, levels = consumers or index, catalog(index)
     pruner = pruner and agg != "max" and consumers is None
-    spark, d = index.levels[0].sparkSession, index.d
+    d = index.d
     best, losers, waiting = [], np.zeros((0, d)), np.zeros(0, np.int64)
 
     def bounds(level: int, rows: np.ndarray) -> np.ndarray:
         low = levels[level].low[rows]
         if bound == "light":
-            return light_bounds(low, catalog(other), agg)
-        frame = spark.createDataFrame([(int(i), *map(float, x)) for i, x in enumerate(low)], "pid long, " + ", ".join(f"x{i + 1} double" for i in range(d)))
-        got = {r.pid: r.score for r in score_small(frame, other, agg).collect()}
-        return np.array([BELOW if got[i] is None else float(got[i]) for i in range(len(low))])
+            return light_bounds(low, catalog(other), agg, stats)
+        if stats is not None:
+            light_bounds(low, catalog(other), stats=stats, leaves=True)
+        ids = levels[level].ids[rows].tolist()
+        corners = index.levels[level].where(F.col("id").isin(ids)).select(F.col("id").alias("pid"), *(F.col(f"lo{i + 1}").alias(f"x{i + 1}") for i in range(d)))
+        got = {r.pid: r.score for r in score_small(corners, other, agg).collect()}
+        return np.array([BELOW if got[i] is None else got[i] for i in ids])
 
     def live(level: int, rows: np.ndarray) -> np.ndarray:
         if not len(losers):
@@ -128,8 +140,8 @@ def guided(index: BlockIndex, k: int, bound: str = "exact", pruner: bool = False
             reach = light_bounds(leaf.low, catalog(other), agg)
             losers = leaf.high[np.flatnonzero(reach < gamma())[:256]]
 
-    def gamma() -> float:
-        return float(best[k - 1][1]) if len(best) >= k else BELOW
+    def gamma():
+        return best[k - 1][1] if len(best) >= k else BELOW
 
     top = len(levels) - 1
     rows = np.arange(len(levels[top].ids))
@@ -151,4 +163,4 @@ def guided(index: BlockIndex, k: int, bound: str = "exact", pruner: bool = False
         if len(waiting) and (not lazy or not taken or len(waiting) >= batch or len(best) < k):
             count(live(1, waiting) if lazy else waiting)
             waiting = np.zeros(0, np.int64)
-    return _frame(index, best)
+    return _frame(index, other, agg, best)

@@ -1,87 +1,155 @@
-"""Top-k by peeling skylines: the best point is on the skyline; once reported, only what it alone dominated can follow."""
+"""Top-k by peeling skylines: the best point is on the skyline; once reported, only what it alone dominated can follow.
+
+Points of one score leave together, as a tier. Where dominance doesn't lower the score strictly (maxima, two tables, weights
+of zero), points under the last tier may tie with it; those with a smaller pid than the k-th known are scored as well."""
 
 from __future__ import annotations
 
+from functools import partial
+
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .boxes import score_small, small
+from ..plans.storage import stored
+from ..points import dense_numbers
+from .boxes import log_reads, score_small, small
 from .counting import score_scan
 from .frontier import RunStats
 from .frontier import score_batch as score_joined
 from .index import BlockIndex
-from .skyline import skyline, skyline_filtered, skyline_indexed, skyline_within
+from .skyline import index_points, skyline, skyline_filtered, skyline_indexed, skyline_within
+
+#: Skyline points that one descent counts together.
+BATCH = 8192
+#: Corners of a tier that are sent as literals.
+FEW = 16
 
 
 def score_batch(points: DataFrame, index: BlockIndex, agg: str = "count", stats: RunStats | None = None) -> DataFrame:
-    return score_small(points, index, agg) if small(index) else score_joined(points, index, agg, stats)
+    if not small(index):
+        return score_joined(points, index, agg, stats)
+    if stats is not None:
+        rows = points.select(*(f"x{i + 1}" for i in range(index.d))).collect()
+        stats.scored += len(rows)
+        log_reads(rows, index, stats)
+    return score_small(points, index, agg)
+
+
+def batches(points: DataFrame, size: int, key: str = "leaf") -> list[DataFrame]:
+    """Parts of about `size` points each in the order of a curve key."""
+    n = points.count()
+    if n <= size:
+        return [points] if n else []
+    placed = dense_numbers(points, [key, "pid"], "_n").persist()
+    return [placed.where(F.floor(F.col("_n") / size) == b).drop("_n") for b in range(-(-n // size))]
 
 
-def _points(index: BlockIndex) -> DataFrame:
-    return index.levels[0].select(F.col("id").alias("pid"), *(F.col(f"lo{i + 1}").alias(f"x{i + 1}") for i in range(index.d)), F.col("wsum").alias("w"))
+def _in_batches(points: DataFrame, size: int, score) -> DataFrame:
+    parts = [score(b) for b in batches(points, size)] or [score(points)]
+    out = parts[0]
+    for p in parts[1:]:
+        out = out.unionByName(p)
+    return out
 
 
-def _peel(points: DataFrame, first: DataFrame, d: int, k: int, score, agg: str, constrained: bool, whole, stats: RunStats | None) -> list[tuple[int, object]]:
+def _peel(points: DataFrame, first: DataFrame, d: int, k: int, score, constrained: bool, strict: bool, stats: RunStats | None) -> list[tuple[int, object]]:
     names = [f"x{i + 1}" for i in range(d)]
-    pool = first.join(score(first), "pid").select("pid", *names, "score").persist()
-    taken: list[tuple[int, object]] = []
+    keep = [c for c in points.columns if c in ("pid", *names, "leaf")]
+
+    def scored(rows: DataFrame) -> DataFrame:
+        return rows.select(*keep).join(score(rows).where("score IS NOT NULL"), "pid").select(*keep, "score")
+
+    # Each round's pool and region are stored: both feed the next round several times over.
+    pool, taken, gone, tier = stored(scored(first), "pool"), [], None, None
     while len(taken) < k:
+        top = pool.agg(F.max("score")).first()[0]
         if stats is not None:
-            stats.rounds.append({"round": len(taken), "step": "peel", "gamma": taken[-1][1] if taken else None, "frontier": pool.count(), "pending": 0})
-        best = pool.orderBy(F.desc_nulls_last("score"), "pid").first()
-        if best is None or (agg == "max" and best.score is None):
+            stats.rounds.append({"round": len(stats.rounds), "step": "peel", "gamma": taken[-1][1] if taken else None, "frontier": pool.count(), "pending": 0})
+        if top is None:
             break
-        taken.append((best.pid, best.score))
-        rest = pool.where(F.col("pid") != best.pid)
-        if len(taken) == k:
+        if taken and top < taken[-1][1]:
+            tier = None
+        tier = pool.where(F.col("score") == F.lit(top)) if tier is None else tier.union(pool.where(F.col("score") == F.lit(top)))
+        best = pool.where(F.col("score") == F.lit(top))
+        rows = best.orderBy("pid").limit(max(k, FEW + 1)).collect()
+        taken = sorted([*taken, *((r.pid, r.score) for r in rows)], key=lambda r: (-r[1], r[0]))
+        if len(taken) >= k:
             break
-        gone = [t[0] for t in taken]
+        rest = pool.where(F.col("score") != F.lit(top))
+        corners = [r[n] for r in rows for n in names] if len(rows) == 1 else best
         if constrained:
-            fresh = skyline_within(points.where(~F.col("pid").isin(gone)), d, [best[n] for n in names], rest)
+            fresh = skyline_within(points, d, corners, rest)
         else:
-            fresh = whole(points.where(~F.col("pid").isin(gone)))
-        fresh = fresh.join(rest.select("pid"), "pid", "left_anti").persist()
-        more = fresh.join(score(fresh), "pid").select("pid", *names, "score") if fresh.take(1) else None
-        pool = (rest if more is None else rest.union(more)).persist()
-    return taken
+            gone = best.select("pid") if gone is None else gone.union(best.select("pid"))
+            fresh = skyline(points.join(gone, "pid", "left_anti"), d)
+        fresh = stored(fresh.join(rest.select("pid"), "pid", "left_anti").select(*points.columns), "region")
+        pool = stored(rest.unionByName(scored(fresh)).coalesce(8), "pool") if fresh.take(1) else rest
+    if len(taken) < k or strict:
+        return taken[:k]
+    gamma, last = taken[k - 1][1], taken[k - 1][0]
+    known = pool.select("pid").union(F.broadcast(tier.select("pid")))
+    corners = tier.where(F.col("score") == F.lit(gamma)).select(*names).distinct()
+    under = skyline_corners(corners, d)
+    more = points.where(F.col("pid") < F.lit(last)).join(known, "pid", "left_anti").join(F.broadcast(under), _under(d), "left_semi")
+    if more.take(1):
+        ties = scored(more).where(F.col("score") == F.lit(gamma)).orderBy("pid").limit(k).collect()
+        taken = sorted({*taken, *((r.pid, r.score) for r in ties)}, key=lambda r: (-r[1], r[0]))
+    return taken[:k]
 
 
-def _answer(spark, taken, like: DataFrame) -> DataFrame:
-    kind = dict(like.dtypes)["score"]
-    return spark.createDataFrame(taken, f"pid long, score {kind}")
+def skyline_corners(corners: DataFrame, d: int) -> DataFrame:
+    """The corners that no other corner dominates, as y1..yd: what lies under any of them lies under one of these."""
+    return skyline(corners.coalesce(1), d).select(*(F.col(f"x{i + 1}").alias(f"y{i + 1}") for i in range(d)))
 
 
-def skyline_batch(index: BlockIndex, k: int, agg: str = "count", consumers: BlockIndex | None = None, constrained: bool = True, stats: RunStats | None = None) -> DataFrame:
-    """All unscored skyline points in one descent; they come clustered along the curve, as the index stores them."""
-    points, other = _points(index), consumers or index
+def _under(d: int):
+    from ..functions.dominance import columns, dominates
 
-    def score(v):
-        if stats is not None:
-            stats.scored += v.count()
-        return score_batch(v, other, agg, stats)
+    return dominates(columns("y", d), columns("x", d))
 
-    taken = _peel(points, skyline_indexed(index).persist(), index.d, k, score, agg, constrained, lambda p: skyline(p, index.d), stats)
+
+def _strict(points: DataFrame, agg: str, two_tables: bool) -> bool:
+    """Whether a dominated point's score is always lower than its dominator's."""
+    return not two_tables and (agg == "count" or agg == "sum" and not points.where("w <= 0").take(1))
+
+
+def _answer(spark, taken, like: DataFrame) -> DataFrame:
+    kind = like.schema["score"].dataType.simpleString()
+    return spark.createDataFrame(taken, f"pid long, score {kind}")
+
+
+def skyline_batch(index: BlockIndex, k: int, agg: str = "count", consumers: BlockIndex | None = None, constrained: bool = True, batch: int = BATCH, stats: RunStats | None = None) -> DataFrame:
+    """The unscored skyline points in batches of `batch` along the curve, each batch in one descent."""
+    points, other = index_points(index), consumers or index
+    score = partial(_in_batches, size=batch, score=lambda v: score_batch(v, other, agg, stats))
+    taken = _peel(points, skyline_indexed(index).persist(), index.d, k, score, constrained, _strict(points, agg, consumers is not None), stats)
     return _answer(points.sparkSession, taken, score_batch(points.limit(0), other, agg))
 
 
-def skyline_single(index: BlockIndex, k: int, agg: str = "count", constrained: bool = True, stats: RunStats | None = None) -> DataFrame:
+def skyline_single(index: BlockIndex, k: int, agg: str = "count", consumers: BlockIndex | None = None, constrained: bool = True, stats: RunStats | None = None) -> DataFrame:
     """The baseline: a range count of its own for each skyline point."""
-    points = _points(index)
+    points, other = index_points(index), consumers or index
+    shape = points.select("pid", *(f"x{i + 1}" for i in range(index.d)))
+    like = score_batch(points.limit(0), other, agg)
 
-    def score(v):
-        out = None
-        for row in v.select("pid", *(f"x{i + 1}" for i in range(index.d))).toLocalIterator():
-            one = v.sparkSession.createDataFrame([tuple(row)], v.select("pid", *(f"x{i + 1}" for i in range(index.d))).schema)
-            got = score_batch(one, index, agg, stats).first()
-            out = (out or []) + [(got.pid, got.score)]
-        return v.sparkSession.createDataFrame(out or [], "pid long, score long" if agg == "count" else "pid long, score decimal(38,6)")
+    def score(v: DataFrame) -> DataFrame:
+        found = []
+        for row in v.select(*shape.columns).toLocalIterator():
+            one = score_batch(v.sparkSession.createDataFrame([tuple(row)], shape.schema), other, agg, stats).first()
+            found.append((one.pid, one.score))
+        return v.sparkSession.createDataFrame(found, like.schema)
 
-    taken = _peel(points, skyline_indexed(index).persist(), index.d, k, score, agg, constrained, lambda p: skyline(p, index.d), stats)
-    return points.sparkSession.createDataFrame(taken, "pid long, score long" if agg == "count" else "pid long, score decimal(38,6)")
+    taken = _peel(points, skyline_indexed(index).persist(), index.d, k, score, constrained, _strict(points, agg, consumers is not None), stats)
+    return _answer(points.sparkSession, taken, like)
 
 
-def skyline_scan(points: DataFrame, d: int, k: int, mem_rows: int = 100_000, stats: RunStats | None = None) -> DataFrame:
-    """Without any index: skylines by a filter pass, scores by scanning the points against blocks of the batch."""
+def skyline_scan(points: DataFrame, d: int, k: int, agg: str = "count", consumers: DataFrame | None = None, mem_rows: int = 100_000, stats: RunStats | None = None) -> DataFrame:
+    """Without any index: skylines by a filter pass, scores by scanning the rows against blocks of the batch."""
     points = points.persist()
-    taken = _peel(points, skyline_filtered(points, d).persist(), d, k, lambda v: score_scan(v, points, d, mem_rows), "count", True, lambda p: skyline(p, d), stats)
-    return points.sparkSession.createDataFrame(taken, "pid long, score long")
+    other = points if consumers is None else consumers
+
+    def score(v: DataFrame) -> DataFrame:
+        return score_scan(v, other, d, mem_rows, agg)
+
+    taken = _peel(points, skyline_filtered(points, d).persist(), d, k, score, True, _strict(points, agg, consumers is not None), stats)
+    return _answer(points.sparkSession, taken, score(points.limit(0)))

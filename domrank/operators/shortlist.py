@@ -1,4 +1,4 @@
-"""Inexact or partial answers: the dominating-area shortlist, sampled scores with bounds, monotone functions, batches."""
+"""Inexact or partial answers: the dominating-area shortlist, sampled scores with bounds, monotone functions."""
 
 from __future__ import annotations
 
@@ -12,6 +12,8 @@ from pyspark.sql import functions as F
 from ..functions.dominance import columns, dominates
 from .counting import score_scan
 
+MAX_SAMPLE = 1_000_000
+
 
 def area_shortlist(points: DataFrame, d: int, k: int, shortlist: int, domain: int) -> DataFrame:
     """(pid, score): exact counts of the `shortlist` points with the largest dominating area, coordinates in 0..domain."""
@@ -31,14 +33,22 @@ def sample_size(n: int, eps: float, delta: float) -> int:
     return math.ceil(math.log(2 * max(n, 1) / delta) / (2 * eps * eps))
 
 
-def topk_approx(points: DataFrame, d: int, k: int, keep: Column, eps: float = 0.1) -> DataFrame:
-    """(pid, score, score_lo, score_hi) by counting against the sample that `keep` selects: scaled counts, and eps bounds."""
+def topk_approx(points: DataFrame, d: int, k: int, keep: Column | None = None, eps: float = 0.05, delta: float = 0.01, seed: int = 0) -> DataFrame:
+    """(pid, score, score_lo, score_hi): scaled counts against a sample, and bounds that hold for all points together with a
+    probability of 1 - delta. The sample is the rows of least hash, as many as `eps` and `delta` need; or the rows that `keep`
+    selects, whose number then sets the width of the bounds."""
     n = points.count()
-    sample = points.where(keep).select(*(F.col(f"x{i + 1}").alias(f"y{i + 1}") for i in range(d)))
+    if keep is None:
+        chosen = points.orderBy(F.xxhash64("pid", F.lit(seed)), "pid").limit(sample_size(n, eps, delta))
+    else:
+        chosen = points.where(keep)
+    sample = chosen.select(*(F.col(f"x{i + 1}").alias(f"y{i + 1}") for i in range(d))).persist()
     m = sample.count()
+    if m > MAX_SAMPLE:
+        raise ValueError("the sample is too large to send to every task")
     hits = points.join(F.broadcast(sample), dominates(columns("x", d), columns("y", d)), "inner").groupBy("pid").agg(F.count("*").alias("c"))
     scored = points.select("pid").join(hits, "pid", "left").select("pid", F.floor(F.coalesce("c", F.lit(0)) * n / max(m, 1)).cast("long").alias("score"))
-    slack = math.ceil(eps * n)
+    slack = 0 if m >= n else math.ceil(n * math.sqrt(math.log(2 * max(n, 1) / delta) / (2 * max(m, 1)))) + 1
     return scored.orderBy(F.desc("score"), "pid").limit(k).select("pid", "score", F.greatest(F.col("score") - slack, F.lit(0)).alias("score_lo"), F.least(F.col("score") + slack, F.lit(n)).alias("score_hi"))
 
 
@@ -46,10 +56,3 @@ def topk_ranked(df: DataFrame, expr: Column, k: int, pid: str = "pid") -> DataFr
     """The k rows with the least value of a monotone expression."""
     return df.select(F.col(pid).alias("pid"), expr.alias("value")).orderBy("value", "pid").limit(k)
 
-
-def batches(points: DataFrame, size: int, key: Column | None = None) -> DataFrame:
-    """Points with a batch number of `size` rows each, in the order of a curve key (None: by pid)."""
-    from ..points import dense_numbers
-
-    placed = dense_numbers(points.withColumn("_k", key if key is not None else F.lit(0)), ["_k", "pid"], "_n")
-    return placed.withColumn("batch", F.floor(F.col("_n") / size)).drop("_k", "_n")

@@ -11,33 +11,51 @@ from ..functions.dominance import columns, dominates
 from .index import BlockIndex
 
 MERGE = 8
+BLOCK = 512
 
 
-def skyline_rows(x: np.ndarray) -> np.ndarray:
-    """Which rows no other dominates; equal rows stay together. Rows are taken by rising sum, so a kept row stays kept."""
-    if not len(x):
+def dense(columns: list[np.ndarray]) -> np.ndarray:
+    """Rows of dense ranks, column by column: exact for whole numbers and decimals of any size."""
+    return np.stack([np.unique(c, return_inverse=True)[1].reshape(-1) for c in columns], 1) if columns else np.zeros((0, 0), np.int64)
+
+
+def skyline_rows(x: np.ndarray | list[np.ndarray]) -> np.ndarray:
+    """Which rows no other dominates; equal rows stay together. Rows are taken by rising sum of ranks, so a kept row stays
+    kept, in blocks: a block is held against what is kept, then against itself. `x` are rows, or a list of columns."""
+    ranks = dense(list(x.T) if isinstance(x, np.ndarray) else x)
+    if not len(ranks):
         return np.zeros(0, bool)
-    whole = np.array([[float(v) for v in row] for row in x]) if x.dtype == object else x.astype(float)
-    order = np.lexsort((*whole.T, whole.sum(axis=1)))
-    kept = np.empty_like(whole)
-    n, out = 0, np.zeros(len(x), bool)
-    for i in order:
-        row = whole[i]
-        near = kept[:n]
-        if not ((near <= row).all(axis=1) & (near < row).any(axis=1)).any():
-            kept[n] = row
-            n += 1
-            out[i] = True
+    order = np.argsort(ranks.sum(axis=1), kind="stable")
+    ranks, kept, out = ranks[order], np.zeros((0, ranks.shape[1]), np.int64), np.zeros(len(ranks), bool)
+    for at in range(0, len(ranks), BLOCK):
+        block = ranks[at : at + BLOCK]
+        alive = np.ones(len(block), bool)
+        for some in np.array_split(kept, -(-len(kept) // BLOCK)) if len(kept) else ():
+            rest = np.flatnonzero(alive)
+            alive[rest] = ~_beaten(some, block[rest])
+        block, place = block[alive], np.flatnonzero(alive) + at
+        stays = ~_beaten(block, block)
+        kept = np.concatenate((kept, block[stays]))
+        out[order[place[stays]]] = True
     return out
 
 
+def _beaten(a: np.ndarray, b: np.ndarray) -> np.ndarray:
+    """Which rows of b some row of a dominates."""
+    covered, equal = np.ones((len(a), len(b)), bool), np.ones((len(a), len(b)), bool)
+    for i in range(a.shape[1]):
+        covered &= a[:, i, None] <= b[None, :, i]
+        equal &= a[:, i, None] == b[None, :, i]
+    return (covered & ~equal).any(axis=0)
+
+
 def _local(d: int, by: str | None = None):
     names = [f"x{i + 1}" for i in range(d)]
 
     def best(rows: pd.DataFrame) -> pd.DataFrame:
         if by is None:
-            return rows[skyline_rows(rows[names].to_numpy())]
-        groups = [part[skyline_rows(part[names].to_numpy())] for _, part in rows.groupby(by, dropna=False, sort=False)]
+            return rows[skyline_rows([rows[n].to_numpy() for n in names])]
+        groups = [part[skyline_rows([part[n].to_numpy() for n in names])] for _, part in rows.groupby(by, dropna=False, sort=False)]
         return pd.concat(groups) if groups else rows
 
     def run(frames):
@@ -87,15 +105,29 @@ def skyline_indexed(index: BlockIndex, first: int = 256) -> DataFrame:
     few = leaves.orderBy(total).limit(first).select(*(F.col(f"hi{i + 1}").alias(f"y{i + 1}") for i in range(d)))
     alive = leaves.join(F.broadcast(few), dominates(columns("y", d), columns("lo", d)), "left_anti")
     points = index.levels[0].join(alive.select(F.col("id").alias("parent")), "parent", "left_semi")
-    return skyline(points.select(F.col("id").alias("pid"), *(F.col(f"lo{i + 1}").alias(f"x{i + 1}") for i in range(d)), F.col("wsum").alias("w")), d)
-
-
-def skyline_within(points: DataFrame, d: int, corner: list, against: DataFrame | None = None) -> DataFrame:
-    """The skyline of what `corner` dominates and no point of the small set `against` does."""
-    from pyspark.sql.functions import lit
-
-    inside = points.where(dominates([lit(v) for v in corner], columns("x", d)))
-    if against is not None:
-        few = against.select(*(F.col(f"x{i + 1}").alias(f"y{i + 1}") for i in range(d))).distinct()
-        inside = inside.join(few, dominates(columns("y", d), columns("x", d)), "left_anti")
-    return skyline(inside, d)
+    return skyline(index_points(index, points), d)
+
+
+def index_points(index: BlockIndex, rows: DataFrame | None = None) -> DataFrame:
+    """(pid, x1..xd, w, leaf): the points of an index; leaf numbers follow the curve."""
+    rows = index.levels[0] if rows is None else rows
+    return rows.select(F.col("id").alias("pid"), *(F.col(f"lo{i + 1}").alias(f"x{i + 1}") for i in range(index.d)), F.col("wsum").alias("w"), F.col("parent").alias("leaf"))
+
+
+def skyline_within(points: DataFrame, d: int, corners: list | DataFrame, against: DataFrame | None = None) -> DataFrame:
+    """The skyline of what a corner (a list of values, or any row of a small table) dominates and no row of `against` does.
+
+    What `against` dominates is taken off the region's skyline, not off the region: dominance is transitive, and only the
+    region's skyline is sent to every task."""
+    if isinstance(corners, DataFrame):
+        few = corners.select(*(F.col(f"x{i + 1}").alias(f"y{i + 1}") for i in range(d))).distinct()
+        inside = points.join(F.broadcast(few), dominates(columns("y", d), columns("x", d)), "left_semi")
+    else:
+        inside = points.where(dominates([F.lit(v) for v in corners], columns("x", d)))
+    found = skyline(inside, d)
+    if against is None:
+        return found
+    found = found.persist()
+    mine = found.select("pid", *(F.col(f"x{i + 1}").alias(f"y{i + 1}") for i in range(d)))
+    beaten = against.select(*(f"x{i + 1}" for i in range(d))).join(F.broadcast(mine), dominates(columns("x", d), columns("y", d))).select("pid").distinct()
+    return found.join(beaten, "pid", "left_anti")

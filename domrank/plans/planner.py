@@ -13,7 +13,7 @@ from ..operators.frontier import RunStats
 from ..operators.grid import grid_topk
 from ..operators.index import BlockIndex, build_index
 from ..operators import search_boxes, search_guided, traverse
-from ..operators.boxes import small
+from ..operators.boxes import TooManyPairs, small
 from ..operators.search_skyline import skyline_batch, skyline_scan, skyline_single
 from ..points import to_points
 from ..spec import DominanceSpec
@@ -46,44 +46,51 @@ def topk_points(points: DataFrame, d: int, k: int, method: str = "auto", agg: st
         _weights_checked(points if consumers is None else consumers)
     if method == "auto":
         method = choose(points.count(), d, leaf_rows, fanout)
-        if agg != "count" or consumers is not None:
-            method = "nested_loop" if method == "nested_loop" else "traverse_level"
+        if method == "dyadic" and agg == "max":
+            method = "traverse_level"
     if method == "nested_loop":
         whole = nested_loop_scores(points, d, consumers, agg)
         return _ranked(whole.where("score IS NOT NULL").orderBy(F.desc("score"), "pid").limit(k))
     if method == "dyadic":
-        return _ranked(dyadic_scores(points, d).orderBy(F.desc("score"), "pid").limit(k))
-    if method == "grid":
-        return _ranked(grid_topk(points, d, k, **opts))
-    if method == "skyline_scan":
-        return _ranked(skyline_scan(points, d, k, stats=stats, **opts))
-    if method not in INDEXED:
+        return _ranked(dyadic_scores(points, d, consumers, agg).orderBy(F.desc("score"), "pid").limit(k))
+    if method not in (*INDEXED, "grid", "skyline_scan"):
         raise ValueError(f"unknown method {method}")
     if not points.take(1):
         return _ranked(points.select("pid", F.lit(0).cast("long").alias("score")))
+    if consumers is not None and not consumers.take(1):
+        return _ranked(points.orderBy("pid").limit(0 if agg == "max" else k).select("pid", F.lit(0).cast("long").alias("score")))
+    if method == "grid":
+        return _ranked(grid_topk(points, d, k, agg=agg, consumers=consumers, **opts))
+    if method == "skyline_scan":
+        return _ranked(skyline_scan(points, d, k, agg, consumers, stats=stats, **opts))
     index = index or build_index(points, d, leaf_rows, fanout)
     other = consumer_index
     if consumers is not None and other is None:
-        if not consumers.take(1):
-            return _ranked(points.orderBy("pid").limit(k).select("pid", F.lit(None if agg == "max" else 0).cast("long").alias("score")))
         other = build_index(consumers, d, leaf_rows, fanout)
-    args = {"agg": agg, "stats": stats, **opts}
-    on_driver = small(index, other or index)
-    guided = search_boxes.guided if on_driver else search_guided.guided
-    by_bound, by_level = ((m.traverse_bound, m.traverse_level) for m in [search_boxes if on_driver else traverse]).__next__()
+    args = {"agg": agg, "stats": stats, "consumers": other, **opts}
     if method == "skyline_single":
-        found = skyline_single(index, k, **args)
-    elif method == "skyline_batch":
-        found = skyline_batch(index, k, consumers=other, **args)
-    elif method == "guided_exact":
-        found = guided(index, k, "exact", consumers=other, **args)
-    elif method == "guided_light":
-        found = guided(index, k, "light", consumers=other, **{"pruner": True, "lazy": True, **args})
-    elif method == "traverse_bound":
-        found = by_bound(index, k, consumers=other, **args)
-    else:
-        found = by_level(index, k, consumers=other, **args)
-    return _ranked(found)
+        return _ranked(skyline_single(index, k, **args))
+    if method == "skyline_batch":
+        return _ranked(skyline_batch(index, k, **args))
+    if small(index, other or index):
+        try:
+            return _ranked(_searched(search_boxes.guided, search_boxes, method, index, k, args))
+        except TooManyPairs:
+            if stats is not None:
+                stats.rounds.clear()
+                stats.log.clear()
+    return _ranked(_searched(search_guided.guided, traverse, method, index, k, args))
+
+
+def _searched(guided, traversals, method: str, index: BlockIndex, k: int, args: dict) -> DataFrame:
+    """A search over the catalog on the driver, or over the same tables by joins."""
+    if method == "guided_exact":
+        return guided(index, k, "exact", **args)
+    if method == "guided_light":
+        return guided(index, k, "light", **{"pruner": True, "lazy": True, **args})
+    if method == "traverse_bound":
+        return traversals.traverse_bound(index, k, **args)
+    return traversals.traverse_level(index, k, **args)
 
 
 def _ranked(found: DataFrame) -> DataFrame:

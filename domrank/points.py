@@ -45,9 +45,9 @@ def _oriented(value: Column, kind: str, pref: Pref) -> Column:
 
 
 def to_points(df: DataFrame, spec: DominanceSpec) -> DataFrame:
-    """(pid, x1..xd, w). Null and NaN dimensions follow their policy; a null weight is an error; pid is a bigint key, or a
-    hash of the row where no key is named (equal rows are then numbered apart)."""
-    d = spec.d
+    """(pid, x1..xd, w). Null and NaN dimensions follow their policy; a null weight is an error; pid is a bigint key, or the
+    row's place in the order of all its columns where no key is named (equal rows are numbered apart)."""
+    d, own = spec.d, df.columns
     df = df.select("*", *(F.col(p.expr).alias(f"_e{i}") if isinstance(p.expr, str) and p.expr in df.columns else (F.expr(p.expr) if isinstance(p.expr, str) else p.expr).alias(f"_e{i}") for i, p in enumerate(spec.prefs)))
     kinds = dict(df.dtypes)
     dims = []
@@ -59,13 +59,14 @@ def to_points(df: DataFrame, spec: DominanceSpec) -> DataFrame:
             value = _oriented(F.col(f"_e{i}"), kinds[f"_e{i}"], p)
             dims.append(F.when(F.isnan(value), None).otherwise(value) if kinds[f"_e{i}"] in ("double", "float") else value)
     if spec.id_col is None:
-        base = [c for c in df.columns if not c.startswith("_e") and not c.startswith("_r")]
-        pid = dense_numbers(df, base, "_pid")
+        pid = dense_numbers(df, own, "_pid")
         df, pid = pid, F.col("_pid")
     else:
         pid = F.col(spec.id_col).cast("long")
     weight = F.lit(1).cast("long") if spec.weight is None else F.expr(spec.weight)
     out = df.select(pid.alias("pid"), *(x.alias(f"x{i + 1}") for i, x in enumerate(dims)), weight.alias("w"))
+    if spec.weight is not None:
+        out = out.where(F.when(F.col("w").isNull(), F.raise_error(F.lit("a weight is null"))).otherwise(F.lit(True)))
     missing = [F.col(f"x{i + 1}").isNull() for i in range(d)]
     if any(p.nulls == "error" for p in spec.prefs):
         bad = reduce(or_, (m for m, p in zip(missing, spec.prefs, strict=True) if p.nulls == "error"))
