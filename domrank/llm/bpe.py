@@ -107,11 +107,11 @@ class Coder:
 
     def joined(self, text: str) -> str:
         """Decimal ids joined by commas."""
-        return ",".join(map(self.text_memo.bounded().__getitem__, self.pieces(text)))
+        return ",".join(map(self.text_memo.__getitem__, self.pieces(text)))
 
     def flat(self, text: str) -> bytes:
         """Ids as little-endian integers of fixed width."""
-        return b"".join(map(self.flat_memo.bounded().__getitem__, self.pieces(text)))
+        return b"".join(map(self.flat_memo.__getitem__, self.pieces(text)))
 
     def decode(self, ids) -> bytes:
         return b"".join(map(self.tokens.__getitem__, ids))
@@ -122,14 +122,11 @@ class _Memo(dict):
         super().__init__()
         self.coder, self.most, self.form = coder, most, form
 
-    def bounded(self) -> _Memo:
-        if len(self) > self.most:
-            self.clear()
-        return self
-
     def __missing__(self, piece: str):
         form = self.form(merged_ids(piece.encode(), self.coder.ranks))
         if len(piece) < 64:
+            if len(self) >= self.most:
+                self.clear()
             self[piece] = form
         return form
 

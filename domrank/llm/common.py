@@ -55,6 +55,14 @@ def narrowed(df: DataFrame, *columns: str) -> DataFrame:
     return df.select(*[F.col(c) for c in columns])
 
 
+def fresh_name(df: DataFrame, base: str) -> str:
+    """A column name that no column of `df` has, in whatever case."""
+    taken = {c.lower() for c in df.columns}
+    while base.lower() in taken:
+        base += "_"
+    return base
+
+
 def text_bytes(column: pa.Array) -> tuple[np.ndarray, np.ndarray]:
     """(all bytes, n+1 offsets) of a string column; a null is an empty text."""
     values = column.fill_null("").cast(pa.large_string())

@@ -17,10 +17,10 @@ from __future__ import annotations
 import numpy as np
 import pyarrow as pa
 import xxhash
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import narrowed, resident, stored
+from .common import fresh_name, narrowed, resident, stored
 
 SHINGLE = 3
 RADIUS = 2
@@ -123,10 +123,8 @@ def op6_simhash_links(spark, sf_dir: str) -> DataFrame:
 
 def stage_simhash(spark, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Keep, of each component, the document with the smallest doc_id (one row of it); rows without doc_id stay."""
-    from pyspark.sql import Window
-
-    found = near_duplicates(docs)
+    found, copy = near_duplicates(docs), fresh_name(docs, "copy")
     keep = found.where(F.col("doc_id") == F.col("component_id")).select("doc_id").distinct()
     named = docs.where(F.col("doc_id").isNotNull()).join(keep, "doc_id", "left_semi").select(*docs.columns)
-    one = named.withColumn("_copy", F.row_number().over(Window.partitionBy("doc_id").orderBy(F.xxhash64("text")))).where("_copy = 1").drop("_copy")
+    one = named.withColumn(copy, F.row_number().over(Window.partitionBy("doc_id").orderBy(F.xxhash64("text"), "text"))).where(F.col(copy) == 1).drop(copy)
     return one.union(docs.where(F.col("doc_id").isNull()))

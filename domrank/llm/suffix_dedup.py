@@ -10,10 +10,12 @@ equal windows have equal anchors, and the anchor's hash names the bucket.
    are passed on directly. A hash held by a third of all rows costs its bucket two entries a batch.
 2. `_shared_anchors` keeps hashes that two documents hold.
 3. `_snippet_batches` cuts the windows of shared anchors out of the texts. Equal snippets of a batch send the smallest
-   doc_id only; the batch's later holders are already decided.
-4. `_suffix_order` sorts the suffixes of a bucket's snippets to LENGTH bytes, ties by document and position. In this
-   order the previous smaller position of a suffix is its predecessor if both share LENGTH bytes, so its longest
-   previous factor reaches LENGTH exactly if it isn't the first of its run; its earliest holder is the run's first.
+   doc_id only; the batch's later holders are already decided
+   (those have a previous factor as long as themselves; the batch sends less).
+4. `_suffix_order` sorts the suffixes of a bucket's snippets to LENGTH bytes, ties by document and position, and takes the
+   common lengths of neighbours. `previous_factors` walks from each suffix to the previous and the next one of a smaller
+   document in this order: the longest previous factor is the longer of the two least common lengths on the way. It is
+   taken up to LENGTH bytes, as all that removal asks is whether it reaches LENGTH.
 5. Spans are merged per document.
 
 `longest_previous_factors` is the full array for one text (previous and next smaller positions, exact lengths).
@@ -32,7 +34,7 @@ import zstandard
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import buckets_for, narrowed, resident, stored, text_bytes
+from .common import buckets_for, fresh_name, narrowed, resident, stored, text_bytes
 
 LENGTH = 50
 GRAM = 24
@@ -41,6 +43,7 @@ _POSITION_BITS = 20
 _STEP = (1 << _POSITION_BITS) - 128
 _ODD = [np.uint64(x) for x in (0x9E3779B97F4A7C15, 0xC2B2AE3D27D4EB4F, 0x165667B19E3779F9, 0xD6E8FEB86659FD93)]
 _ENTRIES_A_BATCH = 2_000_000
+_BLOCK = 1 << 14
 
 
 def _words_at(data: np.ndarray) -> np.ndarray:
@@ -244,21 +247,47 @@ def _pieces(kind, doc, start, end, bucket, payload) -> pa.RecordBatch:
     )
 
 
-def repeated_suffixes(text: np.ndarray, at: np.ndarray, owner: np.ndarray, place: np.ndarray, length: int = LENGTH) -> np.ndarray:
-    """Which of the suffixes text[at:] start with `length` bytes that an owner with a smaller number starts too.
-
-    Suffixes are sorted to `length` bytes, ties by owner and place; the predecessor in a run of equal prefixes is the
-    previous smaller position, and the run's first gives the earliest owner."""
-    prefix = np.lib.stride_tricks.sliding_window_view(text, length)[at].view(f"S{length}").ravel()
-    order = np.argsort(prefix, kind="stable")
-    ranked = prefix[order]
-    run = np.cumsum(np.concatenate(([0], ranked[1:] != ranked[:-1])))
-    ties = np.lexsort((place[order], owner[order], run))
-    order, run = order[ties], run[ties]
-    heads = np.flatnonzero(np.concatenate(([True], run[1:] != run[:-1])))
-    earliest = owner[order][heads][run]
-    out = np.zeros(len(at), bool)
-    out[order] = owner[order] > earliest
+def _previous_smaller(owner: np.ndarray, common: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """For each rank, the nearest earlier rank with a smaller owner (-1: none), and the least of the common lengths on the way.
+
+    common[r] is what the suffixes of ranks r - 1 and r share. A rank points to the one before it; while its target's owner
+    isn't smaller it takes over its target's pointer, all ranks in step, so that pointers double. A way whose common length
+    is down to zero leads nowhere and ends."""
+    at, share = np.arange(-1, len(owner) - 1), common.copy()
+    share[:1] = 0
+    live = np.flatnonzero(share > 0)
+    live = live[owner[at[live]] >= owner[live]]
+    while len(live):
+        over = at[live]
+        share[live], at[live] = np.minimum(share[live], share[over]), at[over]
+        live = live[share[live] > 0]
+        live = live[owner[at[live]] >= owner[live]]
+    at[share == 0] = -1
+    return at, share
+
+
+def previous_factors(text: np.ndarray, at: np.ndarray, owner: np.ndarray, place: np.ndarray, length: int = LENGTH) -> np.ndarray:
+    """For each suffix text[at:], the longest factor, up to `length` bytes, that a suffix of a smaller owner starts with too.
+
+    Suffixes are sorted to `length` bytes, ties by owner and place. In this order only the previous and the next smaller
+    owner can give the best earlier match, with the least common length of neighbours on the way."""
+    if not len(at):
+        return np.zeros(0, np.int64)
+    prefix = np.lib.stride_tricks.sliding_window_view(text, length)[at]
+    order = np.argsort(prefix.view(f"S{length}").ravel(), kind="stable")
+    common = np.zeros(len(at), np.int64)
+    for low in range(0, len(at) - 1, _BLOCK):
+        some = prefix[order[low : low + _BLOCK + 1]]
+        differ = some[1:] != some[:-1]
+        common[low + 1 : low + len(some)] = np.where(differ.any(axis=1), differ.argmax(axis=1), length)
+    del prefix
+    ties = np.lexsort((place[order], owner[order], np.cumsum(common < length)))
+    order = order[ties]
+    mine = owner[order]
+    _, before = _previous_smaller(mine, common)
+    _, after = _previous_smaller(mine[::-1], np.concatenate(([0], common[:0:-1])))
+    out = np.empty(len(at), np.int64)
+    out[order] = np.maximum(before, after[::-1])
     return out
 
 
@@ -277,7 +306,7 @@ def _suffix_order(key, table):
     entry = np.repeat(np.arange(len(docs)), count)
     step = np.arange(len(entry)) - np.repeat(np.cumsum(count) - count, count)
     place = local[entry] + step
-    gone = np.flatnonzero(repeated_suffixes(text, base[entry] + step, docs[entry], place))
+    gone = np.flatnonzero(previous_factors(text, base[entry] + step, docs[entry], place) >= LENGTH)
     cut = np.flatnonzero(np.concatenate(([True], (np.diff(gone) != 1) | (entry[gone[1:]] != entry[gone[:-1]])))) if len(gone) else gone
     last = np.append(cut[1:], len(gone)) - 1 if len(gone) else gone
     return pa.table({"doc_id": pa.array(docs[entry[gone[cut]]], pa.int64()), "start": pa.array(place[gone[cut]], pa.int64()), "end": pa.array(place[gone[last]] + LENGTH, pa.int64())})
@@ -361,11 +390,11 @@ def _kept_batches(batches):
     resident()
     for batch in batches:
         texts = []
-        for text, spans in zip(batch.column("text").to_pylist(), batch.column("_spans").to_pylist(), strict=True):
+        for text, spans in zip(batch.column("text").to_pylist(), batch.column(batch.num_columns - 1).to_pylist(), strict=True):
             data = (text or "").encode()
             texts.append(_without(data, whole_characters(data, _merged(spans, len(data)))).decode() if spans else text)
         text = pa.array(texts, pa.string())
-        names = [x for x in batch.schema.names if x != "_spans"]
+        names = batch.schema.names[:-1]
         cols = [text if x == "text" else batch.column(x) for x in names]
         yield pa.RecordBatch.from_arrays(cols, names=names)
 
@@ -378,9 +407,11 @@ def op10_suffix_dedup(spark, sf_dir: str) -> DataFrame:
 
 def stage_suffix_dedup(spark, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Documents with the repeated spans cut out of their texts at whole characters; n_chars follows; no row goes."""
-    spans = repeated_spans(docs).withColumnRenamed("spans", "_spans")
-    joined = docs.join(spans, "doc_id", "left").select(*docs.columns, "_spans")
+    name = fresh_name(docs, "spans")
+    joined = docs.join(repeated_spans(docs).withColumnRenamed("spans", name), "doc_id", "left").select(*docs.columns, name)
     kept = joined.mapInArrow(_kept_batches, docs.schema)
+    if "n_chars" not in docs.columns:
+        return kept
     return kept.withColumn("n_chars", F.length(F.coalesce("text", F.lit(""))).cast(docs.schema["n_chars"].dataType)).select(*docs.columns)
 
 

@@ -53,6 +53,44 @@ def test_suffix_dedup(spark, docs):
     assert suffix_dedup.repeated_spans(docs.limit(0)).count() == 0
 
 
+def test_suffix_dedup_query_columns(spark, docs, tmp_path):
+    docs.where("doc_id IS NOT NULL").write.parquet(str(tmp_path / "documents.parquet"))
+    rows = sorted(r for r in local(docs) if r[0] is not None)
+    first = {}
+    for i, t in rows:
+        for p in range(len(t.encode()) - 49):
+            first.setdefault(t.encode()[p : p + 50], i)
+    got = {r.doc_id: r for r in suffix_dedup.op10_suffix_dedup(spark, str(tmp_path)).collect()}
+    assert len(got) == len(rows)
+    for i, t in rows:
+        data, mask = t.encode(), bytearray(len(t.encode()))
+        for p in range(len(data) - 49):
+            if first[data[p : p + 50]] < i:
+                mask[p : p + 50] = b"\1" * 50
+        kept = bytes(c for c, m in zip(data, mask, strict=True) if not m)
+        runs = sum(m and not before for before, m in zip(b"\0" + bytes(mask), mask))
+        assert (got[i].n_bytes, got[i].n_removed, got[i].n_spans, got[i].kept_sha256) == (len(data), sum(mask), runs, hashlib.sha256(kept).hexdigest())
+
+
+def test_factors_of_smaller_owners():
+    rnd = random.Random(1)
+    for _ in range(60):
+        n, length = rnd.randint(6, 60), rnd.choice([2, 3, 5])
+        data = bytes(rnd.choice(b"ab") for _ in range(n))
+        at = np.array(sorted(rnd.sample(range(n - length + 1), rnd.randint(1, n - length + 1))))
+        owner = np.array([rnd.randint(0, 4) for _ in at])
+        want = [max([0] + [next((k for k in range(length) if data[a + k] != data[b + k]), length) for b, p in zip(at, owner) if p < o]) for a, o in zip(at, owner)]
+        assert suffix_dedup.previous_factors(np.frombuffer(data, np.uint8), at, owner, at, length).tolist() == want
+    assert len(suffix_dedup.previous_factors(np.zeros(9, np.uint8), np.zeros(0, np.int64), np.zeros(0, np.int64), np.zeros(0, np.int64))) == 0
+
+
+def test_stages_with_clashing_names(spark, docs):
+    clashing = docs.withColumn("n_chars", docs.doc_id * 0).withColumn("spans", docs.extra).withColumn("copy", docs.extra).withColumn("fp", docs.extra)
+    for stage in (suffix_dedup.stage_suffix_dedup, simhash.stage_simhash):
+        out = stage(spark, clashing, "")
+        assert out.columns == clashing.columns and {r.spans for r in out.collect()} == {"e"}
+
+
 def test_previous_factors():
     rnd = random.Random(0)
     for _ in range(50):
