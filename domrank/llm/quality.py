@@ -1,16 +1,17 @@
 """Quality classifier: supervised subword embeddings.
 
 A word (a run of non-blanks, case and marks kept) has hashed features: itself and its character n-grams with border marks.
-Word bigrams and trigrams count where they repeat one word, whichever it is: "w w" and "w w w" are a bucket each.
+Its word bigrams and trigrams are features too, in a half of the table of their own; those that repeat one word, "w w" and
+"w w w", also share a bucket each whichever the word is, as a word that training never saw is spam as well when it repeats.
 A document is the mean of the learned vectors of all its words' features; a softmax over two classes follows. numpy
 stochastic gradient descent trains it on at most `SAMPLE` labelled documents, taken by the least hash of doc_id among
 rows of `labels` that are not held out; a sampled document travels to the driver as hashed feature counts, whose number
-`BUCKETS` bounds. All documents are scored whole. As the output is linear in the mean, each bucket's vector is folded to
+`TABLE` bounds, once for a doc_id (of repeated rows that with the least counts, byte by byte). All documents are scored whole. As the output is linear in the mean, each bucket's vector is folded to
 one logit, and a worker keeps a bounded memo of words.
 
 Defined results: null and empty texts score as the bias alone; without usable labels every score is 0.5; labels other
 than 0 and 1 and null ids are left out of training; of repeated labels for a doc_id the greatest counts; equal texts get
-equal scores.
+equal scores; an empty table gives an empty result; a text of one long word is a document like any other.
 """
 
 from __future__ import annotations
@@ -31,6 +32,8 @@ from .common import narrowed, resident
 
 SAMPLE = 3000
 BUCKETS = 1 << 16
+TABLE = 2 * BUCKETS
+MIXERS = np.array([0x9E3779B97F4A7C15, 0xC2B2AE3D27D4EB4F], np.uint64)
 GRAMS = (3, 4)
 REPEATS = (zlib.crc32(b"= =") % BUCKETS, zlib.crc32(b"= = =") % BUCKETS)
 DIMENSIONS = 12
@@ -65,6 +68,14 @@ def repeats(words: list[str]) -> tuple[int, int]:
     return sum(same), sum(map(and_, same, itertools.islice(same, 1, None)))
 
 
+def word_grams(codes: list[int]) -> np.ndarray:
+    """Buckets of the bigrams and trigrams of a run of word codes, in the upper half of the table."""
+    h = np.array(codes, np.uint64)
+    two = (h[:-1] * MIXERS[0] + h[1:]) * MIXERS[1]
+    three = (two[:-1] * MIXERS[0] + h[2:]) * MIXERS[1]
+    return BUCKETS + (np.concatenate((two, three)) >> np.uint64(48)).astype(np.int64) % BUCKETS
+
+
 class _Words(dict):
     """A bounded memo; words of more than `LONG` characters are made anew each time."""
 
@@ -87,16 +98,16 @@ def _counted(batches):
 
     def spotted(seen) -> np.ndarray:
         """How often each bucket occurs; at most about `SLICE` spots wait to be added."""
-        total, parts, times, waiting = np.zeros(BUCKETS), [], [], 0
+        total, parts, times, waiting = np.zeros(TABLE), [], [], 0
         for w, count in seen.items():
             for spots in words[w] if len(w) <= LONG else (np.array([bucket(p) for p in some], np.int64) for some in word_parts(w)):
                 parts.append(spots)
                 times.append(count)
                 waiting += len(spots)
                 if waiting >= SLICE:
-                    total += np.bincount(np.concatenate(parts), np.repeat(np.array(times, float), list(map(len, parts))), BUCKETS)
+                    total += np.bincount(np.concatenate(parts), np.repeat(np.array(times, float), list(map(len, parts))), TABLE)
                     parts, times, waiting = [], [], 0
-        return total + np.bincount(np.concatenate(parts), np.repeat(np.array(times, float), list(map(len, parts))), BUCKETS) if parts else total
+        return total + np.bincount(np.concatenate(parts), np.repeat(np.array(times, float), list(map(len, parts))), TABLE) if parts else total
 
     for batch in batches:
         docs, spots, counts = [], [], []
@@ -104,6 +115,7 @@ def _counted(batches):
             run = (text or "").split()
             total = spotted(Counter(run))
             total[list(REPEATS)] += repeats(run)
+            total += np.bincount(word_grams([zlib.crc32(w.encode()) for w in run]), minlength=TABLE)
             at = np.flatnonzero(total)
             docs.append(doc)
             spots.append(at.astype(np.int32).tobytes())
@@ -123,35 +135,41 @@ class Model:
         return resident(("quality", self.mark), self._fresh_scorer)
 
     def _fresh_scorer(self):
-        logits, bias = self.logits.tolist(), self.bias
+        logits, bias, table = self.logits[:BUCKETS].tolist(), self.bias, self.logits
         parts = _Words(lambda p: logits[bucket(p)])
 
-        def weighed(word: str) -> tuple[float, int]:
+        def weighed(word: str) -> tuple[float, int, int]:
             made = parts.__getitem__ if len(word) <= LONG else lambda p: logits[bucket(p)]
             total, count = 0.0, 0
             for some in word_parts(word):
                 total += sum(map(made, some))
                 count += len(some)
-            return total, count
+            return total, count, zlib.crc32(word.encode())
 
         words = _Words(weighed)
         twice, thrice = (logits[r] for r in REPEATS)
 
         def score(text: str | None) -> float:
             run = (text or "").split()
-            pairs = list(map(words.__getitem__, run))
+            if not run:
+                return logistic(bias)
+            sums, counts, codes = zip(*map(words.__getitem__, run), strict=True)
+            grams = word_grams(codes)
             two, three = repeats(run)
-            count = sum([n for _, n in pairs]) + two + three
-            z = ((sum([s for s, _ in pairs]) + two * twice + three * thrice) / count if count else 0.0) + bias
-            return 1 / (1 + math.exp(-z)) if z >= 0 else math.exp(z) / (1 + math.exp(z))
+            z = (sum(sums) + two * twice + three * thrice + float(table[grams].sum())) / (sum(counts) + two + three + len(grams)) + bias
+            return logistic(z)
 
         return score
 
 
+def logistic(z: float) -> float:
+    return 1 / (1 + math.exp(-z)) if z >= 0 else math.exp(z) / (1 + math.exp(z))
+
+
 def fit(rows: list[tuple[np.ndarray, np.ndarray, int]], seed: int = 1) -> Model:
     """Train on (buckets, counts, label) rows in the given order."""
     rng = np.random.default_rng(seed)
-    vectors = rng.uniform(-1 / DIMENSIONS, 1 / DIMENSIONS, (BUCKETS, DIMENSIONS)).astype(np.float32)
+    vectors = rng.uniform(-1 / DIMENSIONS, 1 / DIMENSIONS, (TABLE, DIMENSIONS)).astype(np.float32)
     output, bias = np.zeros((2, DIMENSIONS), np.float32), np.zeros(2, np.float32)
     rows = [(s, c / c.sum(), y) for s, c, y in rows if len(s)]
     steps, step = EPOCHS * len(rows), 0
@@ -179,10 +197,11 @@ def train(docs: DataFrame, labels: DataFrame, sample: int = SAMPLE) -> Model:
     usable = narrowed(labels, "doc_id", "quality").where(F.col("doc_id").isNotNull() & F.col("quality").isin(0, 1) & ~held_out)
     chosen = usable.groupBy("doc_id").agg(F.max("quality").alias("label")).orderBy(F.xxhash64("doc_id"), "doc_id").limit(sample).collect()
     if not chosen:
-        return Model(np.zeros(BUCKETS), 0.0)
+        return Model(np.zeros(TABLE), 0.0)
     ids = docs.sparkSession.createDataFrame([(r.doc_id,) for r in chosen], "doc_id long")
     texts = narrowed(docs, "doc_id", "text").join(F.broadcast(ids), "doc_id", "left_semi")
-    found = {r.doc_id: r for r in texts.mapInArrow(_counted, "doc_id long, spots binary, counts binary").collect()}
+    counted = texts.mapInArrow(_counted, "doc_id long, spots binary, counts binary").groupBy("doc_id").agg(F.min(F.struct("spots", "counts")).alias("f"))
+    found = {r.doc_id: r.f for r in counted.collect()}
     rows = [(np.frombuffer(found[r.doc_id].spots, np.int32), np.frombuffer(found[r.doc_id].counts, np.float32), r.label) for r in chosen if r.doc_id in found]
     return fit(rows)
 
