@@ -12,8 +12,11 @@
 
 The benchmark is taken in blocks of `BLOCK_ITEMS` items, each small enough to send to every executor.
 
-Defined results: words are runs of letters and digits, lower-cased; null texts have none; items under three words can't
-be seeded and never match; repeated documents are each reported; an empty table gives an empty result.
+Defined results: words are runs of letters and digits, lower-cased; null texts have none; items under three words match the
+texts that consist of their words alone; different texts of one item_id are searched each, and the best is reported;
+items and documents without an id are searched too and reported under null; of equally good alignments of a pair that with
+most seeds, then the last, is reported; repeated documents of an id are reported once; texts of any length are searched
+whole, by their seeds' places; extra columns are not read; an empty table gives an empty result.
 """
 
 from __future__ import annotations
@@ -28,7 +31,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import narrowed, resident, stored
+from .common import narrowed, resident
 
 LEAST_WORDS = 3
 MATCH, MISMATCH, GAP = 2, -1, -1
@@ -63,8 +66,12 @@ def alignment(item: np.ndarray, region: np.ndarray) -> tuple[int, int]:
 class _Block:
     """Word ids of a block of items, and for each word the items that it is a seed of."""
 
-    def __init__(self, items: list[tuple[int, str]], threshold: float):
+    def __init__(self, items: list[tuple[int | None, str]], threshold: float):
         self.vocabulary: dict[str, int] = {}
+        self.short: dict[tuple[str, ...], list[int | None]] = {}
+        for key, text in items:
+            if 0 < len(words := words_of(text)) < LEAST_WORDS:
+                self.short.setdefault(tuple(words), []).append(key)
         texts = [(key, words) for key, text in items if len(words := words_of(text)) >= LEAST_WORDS]
         self.keys = [key for key, _ in texts]
         self.items = [np.array([self.vocabulary.setdefault(w, len(self.vocabulary) + 1) for w in words], np.int32) for _, words in texts]
@@ -109,8 +116,11 @@ class _Block:
             yield int(item[f]), max(0, int(low[f])), int(high[e]), words[full[f] : last[full[e]] + 1]
 
     def leaks(self, text: str | None, present: np.ndarray):
-        """(item, score, seeds, end_word) of each region whose alignment reaches the threshold; `present` is a free mark for each word."""
+        """(item_id, score, seeds, end_word) of each region whose alignment reaches the threshold; `present` is a free mark for each word."""
         words = words_of(text)
+        if len(words) < LEAST_WORDS:
+            for key in self.short.get(tuple(words), ()):
+                yield key, 1.0, len(set(words)), len(words)
         ids = np.fromiter(map(self.vocabulary.get, words, itertools.repeat(0)), np.int32, len(words))
         for item, first, last, seeds in self.regions(ids):
             mine, least = self.items[item], self.score[item]
@@ -130,7 +140,7 @@ class _Block:
                 if shared >= self.need[item]:
                     score, end = alignment(mine, region)
                     if score >= least:
-                        yield item, score / (MATCH * len(mine)), len(np.unique(seeds)), first + low + end
+                        yield self.keys[item], score / (MATCH * len(mine)), len(np.unique(seeds)), first + low + end
 
 
 def _able(gains: np.ndarray, least: int) -> np.ndarray:
@@ -150,11 +160,7 @@ def _leaked(block: _Block):
         resident()
         present = np.zeros(len(block.vocabulary) + 1, bool)
         for batch in batches:
-            rows = [
-                (doc, block.keys[item], score, seeds, end)
-                for doc, text in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), strict=True)
-                for item, score, seeds, end in block.leaks(text, present)
-            ]
+            rows = [(doc, *found) for doc, text in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), strict=True) for found in block.leaks(text, present)]
             cols = zip(*rows, strict=True) if rows else ([],) * 5
             kinds = (pa.int64(), pa.int64(), pa.float64(), pa.int64(), pa.int64())
             yield pa.RecordBatch.from_arrays([pa.array(x, t) for x, t in zip(cols, kinds, strict=True)], names=["doc_id", "item_id", "score", "seeds", "end_word"])
@@ -162,20 +168,30 @@ def _leaked(block: _Block):
     return run
 
 
+def _clean(block: _Block):
+    def run(batches):
+        resident()
+        present = np.zeros(len(block.vocabulary) + 1, bool)
+        for batch in batches:
+            keep = [next(block.leaks(t, present), None) is None for t in batch.column("text").to_pylist()]
+            yield batch.filter(pa.array(keep, pa.bool_()))
+
+    return run
+
+
 def _blocks(benchmark: DataFrame, size: int):
-    items = narrowed(benchmark, "item_id", "text").where("item_id IS NOT NULL AND text IS NOT NULL")
-    items = items.groupBy("item_id").agg(F.max("text").alias("text"))
+    """Lists of about `size` distinct (item_id, text), each small enough to send to every executor."""
+    items = narrowed(benchmark, "item_id", "text").where("text IS NOT NULL").select(F.col("item_id").cast("long").alias("item_id"), "text").distinct()
     count = max(1, -(-items.count() // size))
     for k in range(count):
-        yield [(r.item_id, r.text) for r in items.where(F.pmod(F.xxhash64("item_id"), F.lit(count)) == k).collect()]
+        yield sorted(((r.item_id, r.text) for r in items.where(F.pmod(F.xxhash64("item_id", "text"), F.lit(count)) == k).collect()), key=lambda x: (x[0] is None, x[0] or 0, x[1]))
 
 
 def leaks(docs: DataFrame, benchmark: DataFrame, threshold: float = THRESHOLD, block_items: int = BLOCK_ITEMS) -> DataFrame:
     """(doc_id, item_id, score, seeds, end_word) of each document and item whose best alignment reaches the threshold."""
     out = None
     for items in _blocks(benchmark, block_items):
-        texts = narrowed(docs, "doc_id", "text").where(F.col("doc_id").isNotNull())
-        found = texts.mapInArrow(_leaked(_Block(items, threshold)), "doc_id long, item_id long, score double, seeds long, end_word long")
+        found = narrowed(docs, "doc_id", "text").mapInArrow(_leaked(_Block(items, threshold)), "doc_id long, item_id long, score double, seeds long, end_word long")
         out = found if out is None else out.union(found)
     best = out.groupBy("doc_id", "item_id").agg(F.max(F.struct("score", "seeds", "end_word")).alias("b"))
     return best.select("doc_id", "item_id", "b.score", "b.seeds", "b.end_word")
@@ -186,6 +202,7 @@ def op5_decontamination(spark, sf_dir: str) -> DataFrame:
 
 
 def stage_decontaminate(spark, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Documents without a copied or edited benchmark item."""
-    found = leaks(docs, spark.read.parquet(f"{sf_dir}/benchmark.parquet")).select("doc_id").distinct()
-    return docs.join(stored(found, "leaked"), "doc_id", "left_anti").select(*docs.columns)
+    """Documents without a copied or edited benchmark item, judged row by row, so that ids don't matter."""
+    for items in _blocks(spark.read.parquet(f"{sf_dir}/benchmark.parquet"), BLOCK_ITEMS):
+        docs = docs.mapInArrow(_clean(_Block(items, THRESHOLD)), docs.schema)
+    return docs

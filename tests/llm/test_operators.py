@@ -218,6 +218,17 @@ def test_decontamination(spark):
     assert got == {(2, 0), (3, 2)}
 
 
+def test_decontamination_keys_and_short_items(spark):
+    items = [(1, prose(300, 30)), (1, prose(301, 30)), (None, prose(302, 30)), (5, "Two words"), (5, "Two words")]
+    rows = [(1, prose(300, 30)), (2, "x " + prose(301, 30)), (3, prose(302, 30) + " y"), (4, "two, words!"), (5, "two words more"), (None, prose(301, 30)), (6, ""), (7, None), (6, prose(1, 9))]
+    docs = spark.createDataFrame([(*r, "e") for r in rows], "doc_id long, text string, item_id string")
+    benchmark = spark.createDataFrame([(*r, 1) for r in items], "item_id long, text string, doc_id long")
+    got = {(r.doc_id, r.item_id): (r.score, r.seeds, r.end_word) for r in decontaminate.leaks(docs, benchmark, block_items=2).collect()}
+    assert set(got) == {(1, 1), (2, 1), (3, None), (4, 5), (None, 1)}
+    assert got[2, 1][0] == got[4, 5][0] == 1.0 and got[2, 1][2] == 31 and got[4, 5][1:] == (2, 2)
+    assert decontaminate.leaks(docs.limit(0), benchmark).count() == decontaminate.leaks(docs, benchmark.limit(0)).count() == 0
+
+
 def test_decontamination_finds_all_above_the_threshold(spark):
     items = [(i, " ".join(f"{w}{100 * i + k}" if k % 4 else w for k, w in enumerate((WORDS * 3)[: 40 - i]))) for i in range(20)] + [(90, "alpha beta gamma"), (91, "the rho the tau the mu")]
     words = items[3][1].split()
@@ -255,6 +266,9 @@ def test_quality(spark):
     assert held and all(got[i].predicted == int(i < 100) for i in held)
     assert 0 <= got[500].score <= 1
     assert {r.score for r in quality.scored(docs, quality.train(docs, labels.limit(0))).collect()} == {0.5}
+    assert quality.scored(docs.limit(0), model).count() == 0
+    twice = quality.train(docs.union(docs.where("doc_id < 3")), labels.union(labels.limit(5)))
+    assert (twice.logits == model.logits).all()
 
 
 def test_long_words_give_all_their_grams(monkeypatch):
@@ -264,13 +278,15 @@ def test_long_words_give_all_their_grams(monkeypatch):
     want = [data, *(data[i : i + n] for n in quality.GRAMS for i in range(len(data) - n + 1))]
     parts = [p for some in quality.word_parts(word) for p in ([some] if isinstance(some, str) else some)]
     assert sorted(parts) == sorted(want)
-    counts = np.bincount([quality.bucket(p) for p in want], minlength=quality.BUCKETS) * 2.0
+    counts = np.bincount([quality.bucket(p) for p in want], minlength=quality.TABLE) * 2.0
+    counts += np.bincount(quality.word_grams([zlib.crc32(w.encode()) for w in (word, "x", word)]), minlength=quality.TABLE)
+    assert counts[quality.BUCKETS :].sum() == 3
     batch = pa.RecordBatch.from_arrays([pa.array([1], pa.int64()), pa.array([f"{word} x {word}"])], names=["doc_id", "text"])
     counts[quality.bucket("<x>")] += 2  # the word and its one 3-gram
     (got,) = quality._counted([batch])
-    seen = np.zeros(quality.BUCKETS)
+    seen = np.zeros(quality.TABLE)
     seen[np.frombuffer(got.column(1)[0].as_py(), np.int32)] = np.frombuffer(got.column(2)[0].as_py(), np.float32)
     assert (seen == counts).all()
-    logits = np.random.default_rng(1).normal(size=quality.BUCKETS)
+    logits = np.random.default_rng(1).normal(size=quality.TABLE)
     score = quality.Model(logits, 0.25)._fresh_scorer()(f"{word} x {word}")
     assert score == pytest.approx(1 / (1 + np.exp(-(logits @ counts / counts.sum() + 0.25))))
