@@ -1,25 +1,29 @@
 """License scans with DataFrame functions only: MinHash bands over overlapping windows, then exact containment.
 
-Words are runs of a-z and 0-9 after A-Z are lower-cased; a shingle is five words. Text windows are 8 shingles in steps
-of 4, so that two windows overlap at any place; templates are cut into windows of `TEMPLATE_WINDOW` shingles at most.
-The signature of a window is its one-permutation MinHash: hash values fall into `BINS` bins by their low bits, and the
-least value of a bin is one row, a band by itself. Windows collide if they agree in any bin. A template window that is
-contained to 0.8 shares its only shingle, all of two to four, or four of five with some text window; a shared shingle
-agrees unless another of the window's seven falls below it in its bin, which has a probability of 7 / (2 * BINS). So a
-template of one shingle is retrieved with a probability of 0.9995 at least, all others with over 0.999999.
-
-Retrieved windows are verified: the distinct template shingles that occur in a document's retrieved windows, over all
-the template's shingles, must reach 0.8. Window rows stay in generated code: each
-window looks up its first four shingles (its others are the first of the next), and only what is found there has its
-bins compared. The template tables are literals of a bounded size.
-
-Defined results: a null text has no words and no row; templates under five words are rejected; a repeated document row
-gives its rows once for each doc_id; null doc_ids are one document; ties don't occur (each document and template is a
-row); an empty table gives an empty result.
+Words are runs of a-z and 0-9 after A-Z are lower-cased; a shingle is five words. Text windows are `WINDOW` shingles in
+steps of `STEP`, so that any five neighbouring shingles lie in one; templates are cut into windows of `TEMPLATE_WINDOW`
+shingles at most. A window's signature is the least of its shingle codes (31 bits) under `BANDS` multiplications by odd
+constants modulo 2^31; a band is one row, so that windows of similarity s share a band with a probability of
+1 - (1 - s)^BANDS. A band has one row as a notice may be a single shingle, a similarity of 1/8 with its text window, and is
+still retrieved with a probability of over 0.9998. A template that is contained to 0.8 has a whole window in the text
+(similarity 1/2, missed once in 10^19); a lone shingle of a window of four counts with 0.9978 from each window it lies in.
+
+Text windows are spread to a row for each band and joined with the template bands by (band, value), which names the
+template. The shingles of a window retrieved for a template are then joined with that template's: the distinct ones that
+occur in a document, over all of the template's, must reach 0.8.
+
+The template tables are bounded by `MAX_SHINGLES` shingles, which is checked; they are sent to every task. Texts are read
+whole; a long text is many windows, none of which knows its length.
+
+Defined results: a null or empty text has no words and no row; templates under five words are rejected; rows that repeat a
+doc_id count as one document, null doc_ids too; ties don't occur (each document and template is a row); extra columns are
+not read; an empty table or no templates give an empty result.
 """
 
 from __future__ import annotations
 
+import re
+
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -27,10 +31,12 @@ from .common import narrowed
 
 WIDTH = 5
 CONTAINED = 0.8
-TEMPLATE_WINDOW = 5
+TEMPLATE_WINDOW = 4
 WINDOW, STEP = 8, 4
-BINS = 8192
-#: Notices of public licenses (fixed values).
+BANDS = 64
+CODE_BITS = 31
+MAX_SHINGLES = 50_000
+#: Notices and texts of public licenses (fixed values).
 TEMPLATES = {
     "Apache-2.0": "Licensed under the Apache License, Version 2.0.",
     "MIT": "Released under the MIT License.",
@@ -42,13 +48,30 @@ TEMPLATES = {
     "ISC-grant": "Permission to use, copy, modify, and/or distribute this software for any purpose with or without fee is hereby granted",
     "MPL-2.0-header": "This Source Code Form is subject to the terms of the Mozilla Public License, v. 2.0.",
     "GPL-header": "This program is free software: you can redistribute it and/or modify it under the terms of the GNU General Public License as published by the Free Software Foundation",
+    "MIT-text": (
+        "Permission is hereby granted, free of charge, to any person obtaining a copy of this software and associated documentation files (the \"Software\"), to deal in the Software without restriction, including without limitation the rights to use, "
+        "copy, modify, merge, publish, distribute, sublicense, and/or sell copies of the Software, and to permit persons to whom the Software is furnished to do so, subject to the following conditions: "
+        "The above copyright notice and this permission notice shall be included in all copies or substantial portions of the Software. "
+        "THE SOFTWARE IS PROVIDED \"AS IS\", WITHOUT WARRANTY OF ANY KIND, EXPRESS OR IMPLIED, INCLUDING BUT NOT LIMITED TO THE WARRANTIES OF MERCHANTABILITY, FITNESS FOR A PARTICULAR PURPOSE AND NONINFRINGEMENT. "
+        "IN NO EVENT SHALL THE AUTHORS OR COPYRIGHT HOLDERS BE LIABLE FOR ANY CLAIM, DAMAGES OR OTHER LIABILITY, WHETHER IN AN ACTION OF CONTRACT, TORT OR OTHERWISE, ARISING FROM, OUT OF OR IN CONNECTION WITH THE SOFTWARE OR THE USE OR OTHER DEALINGS IN THE SOFTWARE."
+    ),
+    "ISC-text": (
+        "Permission to use, copy, modify, and/or distribute this software for any purpose with or without fee is hereby granted, provided that the above copyright notice and this permission notice appear in all copies. "
+        "THE SOFTWARE IS PROVIDED \"AS IS\" AND THE AUTHOR DISCLAIMS ALL WARRANTIES WITH REGARD TO THIS SOFTWARE INCLUDING ALL IMPLIED WARRANTIES OF MERCHANTABILITY AND FITNESS. "
+        "IN NO EVENT SHALL THE AUTHOR BE LIABLE FOR ANY SPECIAL, DIRECT, INDIRECT, OR CONSEQUENTIAL DAMAGES OR ANY DAMAGES WHATSOEVER RESULTING FROM LOSS OF USE, DATA OR PROFITS, "
+        "WHETHER IN AN ACTION OF CONTRACT, NEGLIGENCE OR OTHER TORTIOUS ACTION, ARISING OUT OF OR IN CONNECTION WITH THE USE OR PERFORMANCE OF THIS SOFTWARE."
+    ),
+    "BSD-2-Clause-text": (
+        "Redistribution and use in source and binary forms, with or without modification, are permitted provided that the following conditions are met: "
+        "1. Redistributions of source code must retain the above copyright notice, this list of conditions and the following disclaimer. "
+        "2. Redistributions in binary form must reproduce the above copyright notice, this list of conditions and the following disclaimer in the documentation and/or other materials provided with the distribution. "
+        "THIS SOFTWARE IS PROVIDED BY THE COPYRIGHT HOLDERS AND CONTRIBUTORS \"AS IS\" AND ANY EXPRESS OR IMPLIED WARRANTIES, INCLUDING, BUT NOT LIMITED TO, THE IMPLIED WARRANTIES OF MERCHANTABILITY AND FITNESS FOR A PARTICULAR PURPOSE ARE DISCLAIMED."
+    ),
 }
 UPPER, LOWER = "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz"
 
 
 def _words(text: str) -> list[str]:
-    import re
-
     return re.findall("[a-z0-9]+", text.translate(str.maketrans(UPPER, LOWER)))
 
 
@@ -59,6 +82,17 @@ def template_shingles(templates: dict[str, str]) -> dict[str, list[str]]:
         if len(words) < WIDTH:
             raise ValueError(f"template {name} has under {WIDTH} words")
         out[name] = list(dict.fromkeys(" ".join(words[i : i + WIDTH]) for i in range(len(words) - WIDTH + 1)))
+    if sum(map(len, out.values())) > MAX_SHINGLES:
+        raise ValueError(f"templates of over {MAX_SHINGLES} shingles: scan them in several parts")
+    return out
+
+
+def band_factors(bands: int = BANDS) -> list[int]:
+    """Odd constants of the bands, from a rule: steps of a linear congruential sequence, its upper bits, made odd."""
+    out, x = [], 1
+    for _ in range(bands):
+        x = (x * 6364136223846793005 + 1442695040888963407) % (1 << 64)
+        out.append(x >> 33 | 1)
     return out
 
 
@@ -69,39 +103,49 @@ def _hashes(spark, shingles: list[str]) -> dict[str, int]:
     return {r.s: r.h for r in frame.select("s", F.xxhash64(*(F.xxhash64(f"w{i}") for i in range(WIDTH))).alias("h")).collect()}
 
 
-def license_matches(docs: DataFrame, templates: dict[str, str] | None = None) -> DataFrame:
-    """(doc_id, license, found, total): templates whose shingles a document contains to 0.8 or more."""
-    spark = docs.sparkSession
-    shingles = template_shingles(TEMPLATES if templates is None else templates)
-    hashes = _hashes(spark, [s for x in shingles.values() for s in x])
-    sets = {name: [hashes[s] for s in x] for name, x in shingles.items()}
-    keys: set[int] = set()
-    for x in sets.values():
+def template_bands(sets: dict[str, list[int]], factors: list[int]) -> list[tuple[int, str]]:
+    """(band and value as one key, template) of each template window."""
+    rows, mask = set(), (1 << CODE_BITS) - 1
+    for name, x in sets.items():
         count = -(-len(x) // TEMPLATE_WINDOW)
         for k in range(count):
-            least: dict[int, int] = {}
-            for h in x[k * len(x) // count : (k + 1) * len(x) // count]:
-                least[h & BINS - 1] = min(h, least.get(h & BINS - 1, h))
-            keys.update(least.values())
-    known = sorted(keys)
+            part = x[k * len(x) // count : (k + 1) * len(x) // count]
+            rows.update((j << CODE_BITS | min((h & mask) * f & mask for h in part), name) for j, f in enumerate(factors))
+    return sorted(rows)
+
 
+def text_windows(docs: DataFrame) -> DataFrame:
+    """(doc_id, h0..): the shingle hashes of each text window, null beyond a text's end."""
     words = F.filter(F.split(F.translate("text", UPPER, LOWER), "[^a-z0-9]+"), lambda w: w != "")
     texts = narrowed(docs, "doc_id", "text").select("doc_id", F.transform(words, lambda w: F.xxhash64(w)).alias("w")).where(F.size("w") >= WIDTH)
     cut = F.transform(F.sequence(F.lit(0), F.floor((F.size("w") - WIDTH) / STEP).cast("int")), lambda i: F.slice("w", i * STEP + 1, WINDOW + WIDTH - 1))
-    windows = texts.select("doc_id", F.explode(cut).alias("w"))
-    shingle = lambda i: F.xxhash64(*(F.get("w", i + k) for k in range(WIDTH)))
-    seen = F.lit(False)
-    for i in range(STEP):
-        seen = seen | F.coalesce(F.get("w", F.lit(i + WIDTH - 1)).isNotNull() & shingle(F.lit(i)).isin(*known), F.lit(False))
-    found = windows.where(seen).select("doc_id", F.transform(F.sequence(F.lit(0), F.size("w") - WIDTH), shingle).alias("h"))
-    same_bin = lambda x, y: x.bitwiseXOR(y).bitwiseAND(F.lit(BINS - 1)) == 0
-    band = lambda x: F.array_contains(F.array(*map(F.lit, known)), x) & ~F.exists("h", lambda y: same_bin(x, y) & (y < x))
-    retrieved = found.where(F.exists(F.slice("h", 1, STEP), band))
-
-    every = F.array(*(F.struct(F.lit(name).alias("license"), F.array(*map(F.lit, sets[name])).alias("s")) for name in sorted(sets))) if sets else None
-    named = retrieved.select("doc_id", "h", F.explode(every).alias("t"))
-    hits = named.select("doc_id", "t.license", F.size("t.s").alias("total"), F.explode(F.array_intersect("h", "t.s")).alias("shingle"))
-    counted = hits.groupBy("doc_id", "license").agg(F.count_distinct("shingle").alias("found"), F.max("total").cast("long").alias("total"))
+    rows = texts.select("doc_id", F.explode(cut).alias("w")).select("doc_id", *(F.get("w", F.lit(i)).alias(f"w{i}") for i in range(WINDOW + WIDTH - 1)))
+    shingle = lambda i: F.when(F.col(f"w{i + WIDTH - 1}").isNotNull(), F.xxhash64(*(F.col(f"w{i + k}") for k in range(WIDTH))))
+    return rows.select("doc_id", *(shingle(i).alias(f"h{i}") for i in range(WINDOW)))
+
+
+def band_keys(windows: DataFrame, factors: list[int]) -> DataFrame:
+    """The windows once for each band, with its key: the band's number, and the least code under its factor.
+
+    Spreading first keeps the generated code one short loop over the bands of a window."""
+    mask = F.lit((1 << CODE_BITS) - 1)
+    dealt = windows.select("*", F.explode(F.array(*(F.lit(j << 32 | f) for j, f in enumerate(factors)))).alias("band"))
+    factor = F.col("band").bitwiseAND(F.lit((1 << 32) - 1))
+    least = F.least(*((F.col(f"h{i}").bitwiseAND(mask) * factor).bitwiseAND(mask) for i in range(WINDOW)))
+    return dealt.withColumn("key", F.shiftright("band", 32 - CODE_BITS).bitwiseAND(F.lit(-1 << CODE_BITS)) + least)
+
+
+def license_matches(docs: DataFrame, templates: dict[str, str] | None = None) -> DataFrame:
+    """(doc_id, license, found, total): templates whose shingles a document contains to 0.8 or more."""
+    spark, factors = docs.sparkSession, band_factors()
+    shingles = template_shingles(TEMPLATES if templates is None else templates)
+    hashes = _hashes(spark, [s for x in shingles.values() for s in x]) if shingles else {}
+    sets = {name: [hashes[s] for s in x] for name, x in shingles.items()}
+    bands = spark.createDataFrame(template_bands(sets, factors), "key long, license string")
+    known = spark.createDataFrame([(name, h, len(x)) for name, x in sets.items() for h in x], "license string, shingle long, total long")
+    retrieved = band_keys(text_windows(docs), factors).join(F.broadcast(bands), "key").select("doc_id", "license", F.array(*(f"h{i}" for i in range(WINDOW))).alias("h")).distinct()
+    hits = retrieved.select("doc_id", "license", F.explode("h").alias("shingle")).join(F.broadcast(known), ["license", "shingle"])
+    counted = hits.groupBy("doc_id", "license").agg(F.count_distinct("shingle").alias("found"), F.max("total").alias("total"))
     return counted.where(F.col("found") >= F.col("total") * CONTAINED).select("doc_id", "license", "found", "total")
 
 

@@ -209,6 +209,35 @@ def test_licenses(spark):
     assert got == {(1, "ISC-grant"), (2, "MIT")}
 
 
+def test_licenses_against_plain_containment(spark):
+    rnd = random.Random(6)
+    rows = [(1, None, "e"), (2, "", "e"), (None, licenses.TEMPLATES["MIT-grant"], "e"), (3, "a b c", "e")]
+    for i in range(40):
+        name = rnd.choice(sorted(licenses.TEMPLATES))
+        words = licenses.TEMPLATES[name].split()
+        for _ in range(rnd.choice([0, 0, 1, 3])):
+            words[rnd.randrange(len(words))] = "other"
+        rows.append((10 + i % 35, prose(i, rnd.choice([0, 3, 400])) + " " + " ".join(words) + " " + prose(50 + i, 5), "e"))
+    docs = spark.createDataFrame(rows, "doc_id long, text string, license string")
+    texts = {}
+    for i, t, _ in rows:
+        words = licenses._words(t or "")
+        texts.setdefault(i, set()).update(" ".join(words[k : k + 5]) for k in range(len(words) - 4))
+    want = {(i, n, len(set(x) & held), len(x)) for i, held in texts.items() for n, x in licenses.template_shingles(licenses.TEMPLATES).items() if len(set(x) & held) >= 0.8 * len(x)}
+    assert len(want) > 30
+    assert {tuple(r) for r in licenses.license_matches(docs).collect()} == want
+    assert licenses.license_matches(docs.limit(0)).count() == licenses.license_matches(docs, {}).count() == 0
+
+
+def test_license_bands_collide_as_stated():
+    rnd, factors, mask = random.Random(7), licenses.band_factors(), (1 << licenses.CODE_BITS) - 1
+    missed = 0
+    for _ in range(3000):
+        window = [rnd.getrandbits(31) for _ in range(licenses.WINDOW)]
+        missed += not any(min(c * f & mask for c in window) == window[0] * f & mask for f in factors)
+    assert missed <= 5
+
+
 def test_decontamination(spark):
     items = [(i, prose(100 + i, 40)) for i in range(6)] + [(7, None), (8, "one two")]
     words = items[2][1].split()
