@@ -12,22 +12,27 @@ page's text, links counting a tenth.
 
 Defined results: null or empty html gives an empty text; a null url has the empty host, whose pages vote together;
 broken markup is closed the way browsers close it (implied ends of p, li, td and the like); white space is what
-str.split takes for it; repeated rows give repeated results; an empty table gives an empty result.
+str.split takes for it; a `<` whose tag has no end is text; pages of any length are parsed whole, in time that grows with
+their length (a path is held as a 64-bit key, so that deep nesting costs no more); repeated rows give repeated results and
+repeated votes; equal votes of a host go to the greater key; extra columns are not read; an empty table gives an empty result.
 """
 
 from __future__ import annotations
 
 import html
 import re
+from bisect import bisect_left, bisect_right
 
 import pyarrow as pa
+import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .common import stored
 from .url_filter import url_parts
 
-TOKEN = re.compile(r"<!--.*?(?:-->|\Z)|<![^>]*>|<\?[^>]*>|<(/?)([a-zA-Z][^\s/>]*)((?:[^>\"']|\"[^\"]*\"|'[^']*')*)>", re.S)
+TAG = re.compile(r"<(/?)([a-zA-Z][^\s/>]*)", re.S)
+REST = re.compile(r"(?:[^>\"']++|\"[^\"]*+\"|'[^']*+')*+>", re.S)
 ATTRIBUTE = re.compile(r"([^\s=/\"'>]+)(?:\s*=\s*(\"[^\"]*\"|'[^']*'|[^\s\"'>]+))?")
 VOID = frozenset("area base br col embed hr img input link meta param source track wbr".split())
 RAW = frozenset("script style textarea title noscript xmp iframe noembed noframes".split())
@@ -50,11 +55,80 @@ _CAMEL = re.compile(r"(?<=[a-z])(?=[A-Z])")
 
 
 class Node:
-    __slots__ = ("tag", "parent", "kids", "skip", "named", "mark", "score", "weight")
+    __slots__ = ("tag", "parent", "kids", "skip", "named", "mark", "key", "score", "weight")
 
     def __init__(self, tag: str, parent: Node | None, skip: bool, mark: str):
         self.tag, self.parent, self.kids, self.skip, self.mark = tag, parent, [], skip, mark
         self.named, self.score, self.weight = False, 0.0, 0.0
+        self.key = 0 if parent is None else _path_key(parent.key, mark)
+
+
+def _path_key(above: int, mark: str) -> int:
+    """64 bits that stand for a generalised path: those of the path above, and a mark."""
+    return xxhash.xxh64_intdigest(mark, above & 0xFFFFFFFFFFFFFFFF)
+
+
+class _Open:
+    """The open elements, with the places of each tag, so that what a tag closes is found without walking up."""
+
+    def __init__(self, root: Node):
+        self.nodes, self.of, self.hard = [root], {}, [0]
+
+    def push(self, node: Node) -> None:
+        self.of.setdefault(node.tag, []).append(len(self.nodes))
+        if node.tag != "p" and node.tag not in INLINE:
+            self.hard.append(len(self.nodes))
+        self.nodes.append(node)
+
+    def cut(self, place: int) -> None:
+        """Close all elements from a place on."""
+        while len(self.nodes) > place:
+            self.of[self.nodes.pop().tag].pop()
+        while self.hard[-1] >= place:
+            self.hard.pop()
+
+    def close(self, tag: str) -> None:
+        if self.of.get(tag):
+            self.cut(self.of[tag][-1])
+
+    def imply(self, tag: str) -> None:
+        """Close what the start of a block ends: an open p, and for items, cells and the like their forerunners within the
+        nearest list or table."""
+        closes = _CLOSES.get(tag, ())
+        wall = max((self.of[w][-1] for w in _WALLS.get(tag, ()) if self.of.get(w)), default=0) if closes else self.hard[-1]
+        first = [places[k] for t in ("p", *closes) if (places := self.of.get(t)) and (k := bisect_right(places, wall)) < len(places)]
+        if first:
+            self.cut(min(first))
+
+
+class _Ends:
+    """Where tags end: by a pattern, and once a tag has no end, by a table of all ends made from the back in one pass."""
+
+    def __init__(self, source: str):
+        self.source, self.table = source, None
+
+    def end(self, at: int) -> int:
+        """The place after the `>` that ends a tag whose name ends at `at`, quoted ones aside; 0 where there is none."""
+        if self.table is None:
+            if found := REST.match(self.source, at):
+                return found.end()
+            self._make()
+        places, ends = self.table
+        k = bisect_left(places, at)
+        return ends[k] if k < len(places) else 0
+
+    def _make(self) -> None:
+        places = [m.start() for m in re.finditer("[>\"']", self.source)]
+        ends, after = [0] * len(places), {}
+        for k in range(len(places) - 1, -1, -1):
+            mark = self.source[places[k]]
+            if mark == ">":
+                ends[k] = places[k] + 1
+            else:
+                if mark in after and after[mark] + 1 < len(places):
+                    ends[k] = ends[after[mark] + 1]
+                after[mark] = k
+        self.table = places, ends
 
 
 def _skips(tag: str, attributes: dict[str, str]) -> bool:
@@ -99,59 +173,61 @@ def _settled(root: Node) -> Node:
 
 
 def parse(source: str) -> Node:
-    """The tree of a page; kids are nodes and decoded strings in order."""
-    root = here = Node("", None, False, "")
-    named = False
-    at, size = 0, len(source)
-    while at < size:
-        found = TOKEN.search(source, at)
-        if not found:
-            here.kids.append(source[at:])
+    """The tree of a page; kids are nodes and decoded strings in order. Time grows with the page's length, whatever it holds."""
+    root = Node("", None, False, "")
+    stack, ends, last = _Open(root), _Ends(source), source.rfind(">")
+    named, at, text, size = False, 0, 0, len(source)
+    closers: dict[str, re.Pattern] = {}
+
+    def flush(end: int) -> None:
+        if end > text:
+            stack.nodes[-1].kids.append(source[text:end])
+
+    while (start := source.find("<", at)) >= 0:
+        if source.startswith("<!--", start):
+            flush(start)
+            close = source.find("-->", start + 4)
+            at = text = close + 3 if close >= 0 else size
+            continue
+        if start > last:
             break
-        if found.start() > at:
-            here.kids.append(source[at : found.start()])
-        at = found.end()
-        if not (name := found[2]):
+        if source.startswith(("<!", "<?"), start):
+            flush(start)
+            at = text = source.find(">", start) + 1
+            continue
+        found = TAG.match(source, start)
+        over = ends.end(found.end()) if found else 0
+        if not over:
+            at = start + 1
             continue
-        tag = name.lower()
+        flush(start)
+        at = text = over
+        tag, rest = found[2].lower(), source[found.end() : over - 1]
         if found[1]:
-            node = here
-            while node.parent is not None and node.tag != tag:
-                node = node.parent
-            if node.parent is not None:
-                here = node.parent
-            elif tag == "p":
-                pass
+            stack.close(tag)
             continue
         if tag not in INLINE and tag not in VOID:
-            node, walls = here, _WALLS.get(tag, ())
-            closes = _CLOSES.get(tag, ())
-            target = None
-            while node.parent is not None and node.tag not in walls:
-                if node.tag == "p" or node.tag in closes:
-                    target = node
-                elif not closes and node.tag not in INLINE:
-                    break
-                node = node.parent
-            if target is not None:
-                here = target.parent
-        attributes = {k.lower(): v.strip("\"'") for k, v in ATTRIBUTE.findall(found[3])} if found[3].strip(" /\n\t") else {}
+            stack.imply(tag)
+        here = stack.nodes[-1]
+        attributes = {k.lower(): v.strip("\"'") for k, v in ATTRIBUTE.findall(rest)} if rest.strip(" /\n\t") else {}
         names = sorted(set(re.sub(r"\d+", "#", attributes["class"].lower()).split())) if attributes.get("class") else ()
         node = Node(tag, here, here.skip or _skips(tag, attributes), ".".join((tag, *names)))
         if not node.skip and attributes and _named(tag, attributes):
             node.named = named = True
         here.kids.append(node)
-        if tag in VOID or found[3].endswith("/") and tag not in CONTAINERS and tag not in PARAGRAPHS and tag not in INLINE:
+        if tag in VOID or rest.endswith("/") and tag not in CONTAINERS and tag not in PARAGRAPHS and tag not in INLINE:
             continue
         if tag in RAW:
-            close = re.compile(rf"</{re.escape(tag)}[\s/>]", re.I).search(source, at)
-            at = close.start() if close else size
-            if close:
-                at = source.find(">", close.start()) + 1 or size
+            if tag not in closers:
+                closers[tag] = re.compile(rf"</{re.escape(tag)}[\s/>]", re.I)
+            close = closers[tag].search(source, at)
+            at = text = (source.find(">", close.start()) + 1 or size) if close else size
             continue
         if tag == "plaintext":
+            at = text = size
             break
-        here = node
+        stack.push(node)
+    flush(size)
     return _settled(root) if named else root
 
 
@@ -166,26 +242,23 @@ def path_of(node: Node) -> str:
 def scored_containers(root: Node) -> list[tuple[Node, float]]:
     """Containers with a score, best first. A paragraph gives its text to its nearest container, and half to the next."""
     found: dict[int, Node] = {}
-    stack: list[tuple[Node, Node | None, bool]] = [(root, None, False)]
+    stack: list[tuple[Node, Node | None, Node | None, bool]] = [(root, None, None, False)]
     while stack:
-        node, holder, link = stack.pop()
+        node, holder, above, link = stack.pop()
         link = link or node.tag == "a"
         if node.tag in CONTAINERS:
-            holder = node
+            holder, above = node, holder
         for kid in node.kids:
             if isinstance(kid, Node):
                 if not kid.skip:
-                    stack.append((kid, holder, link))
+                    stack.append((kid, holder, above, link))
             elif holder is not None and (n := len(kid.strip())):
                 weight = n * (0.1 if link else 1.0)
                 found[id(holder)] = holder
                 holder.score += weight
-                up = holder.parent
-                while up is not None and up.tag not in CONTAINERS:
-                    up = up.parent
-                if up is not None:
-                    found[id(up)] = up
-                    up.score += weight / 2
+                if above is not None:
+                    found[id(above)] = above
+                    above.score += weight / 2
     for node in found.values():
         node.score *= 1.5 if node.tag in ("article", "main") else 1.0
     return sorted(((n, n.score) for n in found.values()), key=lambda x: -x[1])
@@ -224,57 +297,81 @@ def block_texts(node: Node) -> list[str]:
     return blocks
 
 
-def at_path(root: Node, path: str) -> list[Node]:
-    """Outermost nodes with a generalised path, in page order."""
-    parts, level = path.split("/"), [root]
-    for mark in parts:
-        level = [k for n in level for k in n.kids if isinstance(k, Node) and k.mark == mark and not k.skip]
-    return level
+def key_of(path: str) -> int:
+    """The key of a generalised path such as html/body/div.post."""
+    key = 0
+    for mark in path.split("/"):
+        key = _path_key(key, mark)
+    return key
 
 
-def main_text(source: str | None, path: str | None = None) -> str:
+def at_key(root: Node, key: int) -> list[Node]:
+    """Outermost nodes with a path's key, in page order."""
+    out, stack = [], [root]
+    while stack:
+        node = stack.pop()
+        if node.key == key and node.parent is not None:
+            out.append(node)
+        else:
+            stack.extend(k for k in reversed(node.kids) if isinstance(k, Node) and not k.skip)
+    return out
+
+
+def main_nodes(source: str | None, key: int | None = None) -> list[Node]:
+    """The nodes that hold the main text: those at the host's path, else the page's own best container, else the root."""
     root = parse(source or "")
-    nodes = at_path(root, path) if path else []
-    blocks = [b for n in nodes for b in block_texts(n)]
-    if not blocks:
-        best = scored_containers(root)
-        blocks = block_texts(best[0][0] if best else root)
-    return "\n".join(blocks)
+    nodes = at_key(root, key) if key is not None else []
+    if any(block_texts(n) for n in nodes):
+        return nodes
+    best = scored_containers(root)
+    return [best[0][0] if best else root]
+
+
+def main_text(source: str | None, path: str | None = None) -> str:
+    return "\n".join(b for n in main_nodes(source, key_of(path) if path else None) for b in block_texts(n))
+
+
+def _signed(key: int) -> int:
+    return key - (1 << 64) if key >> 63 else key
 
 
 def _votes(batches):
     for batch in batches:
-        totals: dict[tuple[str, str], int] = {}
+        totals: dict[tuple[str, int], int] = {}
         for host, source in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), strict=True):
             best = scored_containers(parse(source or ""))
             for node, score in best:
                 if best[0][1] > 0:
-                    key = (host, path_of(node))
+                    key = (host, _signed(node.key))
                     totals[key] = totals.get(key, 0) + round(score / best[0][1] * SHARE)
         cols = zip(*((h, p, v) for (h, p), v in totals.items()), strict=True) if totals else ([],) * 3
-        yield pa.RecordBatch.from_arrays([pa.array(x, t) for x, t in zip(cols, (pa.string(), pa.string(), pa.int64()), strict=True)], names=["host", "path", "votes"])
+        yield pa.RecordBatch.from_arrays([pa.array(x, t) for x, t in zip(cols, (pa.string(), pa.int64(), pa.int64()), strict=True)], names=["host", "path_key", "votes"])
 
 
 def host_paths(pages: DataFrame) -> DataFrame:
-    """(host, path): the winning generalised path of each host, ties by path."""
+    """(host, path_key): the winning generalised path of each host, ties by key."""
     host, _ = url_parts(F.col("url"))
-    votes = pages.select(F.coalesce(host, F.lit("")).alias("host"), "html").mapInArrow(_votes, "host string, path string, votes long")
-    totals = votes.groupBy("host", "path").agg(F.sum("votes").alias("votes"))
-    return totals.groupBy("host").agg(F.max(F.struct("votes", "path")).alias("best")).select("host", F.col("best.path").alias("path"))
+    votes = pages.select(F.coalesce(host, F.lit("")).alias("host"), "html").mapInArrow(_votes, "host string, path_key long, votes long")
+    totals = votes.groupBy("host", "path_key").agg(F.sum("votes").alias("votes"))
+    return totals.groupBy("host").agg(F.max(F.struct("votes", "path_key")).alias("best")).select("host", F.col("best.path_key").alias("path_key"))
 
 
 def _extracted(batches):
     for batch in batches:
-        texts = [main_text(s, p) for s, p in zip(batch.column(2).to_pylist(), batch.column(3).to_pylist(), strict=True)]
-        yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), pa.array(texts, pa.string()), pa.array(map(len, texts), pa.int64())], names=["page_id", "url", "text", "n_chars"])
+        texts, paths = [], []
+        for source, key in zip(batch.column(2).to_pylist(), batch.column(3).to_pylist(), strict=True):
+            nodes = main_nodes(source, None if key is None else key & 0xFFFFFFFFFFFFFFFF)
+            texts.append("\n".join(b for n in nodes for b in block_texts(n)))
+            paths.append(path_of(nodes[0]))
+        yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), pa.array(texts, pa.string()), pa.array(map(len, texts), pa.int64()), pa.array(paths, pa.string())], names=["page_id", "url", "text", "n_chars", "path"])
 
 
 def extracted(pages: DataFrame) -> DataFrame:
-    """(page_id, url, text, n_chars) of every row."""
+    """(page_id, url, text, n_chars, path) of every row; path is the generalised path of the container that was taken."""
     winners = stored(host_paths(pages), "host-paths")
     host, _ = url_parts(F.col("url"))
     rows = pages.select(F.col("page_id").cast("long").alias("page_id"), "url", "html", F.coalesce(host, F.lit("")).alias("host"))
-    return rows.join(winners, "host", "left").select("page_id", "url", "html", "path").mapInArrow(_extracted, "page_id long, url string, text string, n_chars long")
+    return rows.join(winners, "host", "left").select("page_id", "url", "html", "path_key").mapInArrow(_extracted, "page_id long, url string, text string, n_chars long, path string")
 
 
 def op3_html_text(spark, sf_dir: str) -> DataFrame:

@@ -3,6 +3,7 @@
 import base64
 import hashlib
 import random
+import time
 import zlib
 
 import numpy as np
@@ -181,8 +182,31 @@ def test_html_names():
 def test_html_all_containers_vote():
     page = "<html><body><article>" + "".join(f"<section><p>{'words ' * 5}{k:02}</p></section>" for k in range(12)) + "</article></body></html>"
     (got,) = html_text._votes([pa.RecordBatch.from_arrays([pa.array(["h"]), pa.array([page])], names=["host", "html"])])
-    votes = {r["path"]: r["votes"] for r in got.to_pylist()}
-    assert votes["html/body/article/section"] > votes["html/body/article"]
+    votes = {r["path_key"] % (1 << 64): r["votes"] for r in got.to_pylist()}
+    assert votes[html_text.key_of("html/body/article/section")] > votes[html_text.key_of("html/body/article")]
+
+
+def test_html_odd_markup():
+    for page, want in (
+        ("<p>a<p>b</p>c<x y", "a\nb\nc<x y"), ("<ul><li>a<ul><li>b</ul><li>c</ul>", "a\nb\nc"), ("<table><tr><td>a<td>b<tr><td>c</table>d", "a\nb\nc\nd"), ("a<!-- x > y -->b<!doctype z>c<? d ?>e", "abce"),
+        ("<b><p>x</b>y</p>z", "x\nyz"), ("<a title='1 > 0'>t</a> <i x=\"it's\">u</i>", "t u"), ("<p x=\">lost <p>kept</p>", "<p x=\">lost\nkept"), ("<dl><dt>a<dd>b<dt>c</dl>", "a\nb\nc"), ("</div></p>x", "x"), ("1 < 2 <3", "1 < 2 <3"), ("<textarea>a</textarea>b<title>c", "b"), ("", ""),
+    ):
+        assert "\n".join(html_text.block_texts(html_text.parse(page))) == want, page
+
+
+def test_html_time_grows_with_length():
+    for part in ("<a ", '<p x="', "<div>t", "<!", "<b><div></div>", "<li><div>", "</x><i>", "<p \"'", "<!--", "<p>"):
+        began = time.process_time()
+        html_text.main_text(part * (300_000 // len(part)))
+        assert time.process_time() - began < 20, part
+
+
+def test_html_edges(spark):
+    schema = "page_id long, url string, html string, path string, host string"
+    pages = spark.createDataFrame([(1, "http://a/1", "<p>x</p>", "p", "h"), (1, "http://a/1", "<p>x</p>", "p", "h"), (None, None, None, None, None), (2, "no url", "", "p", "h")], schema)
+    got = sorted((r.page_id or 0, r.text, r.n_chars) for r in html_text.extracted(pages).collect())
+    assert got == [(0, "", 0), (1, "x", 1), (1, "x", 1), (2, "", 0)]
+    assert html_text.extracted(pages.limit(0)).count() == 0
 
 
 def test_html_votes(spark):
