@@ -2,11 +2,14 @@
 
 A payload is stored as uncompressed 8-bit video: frames of 8 x 8 pixels of three bytes, 192 bytes a sample, a sync sample
 every `KEY_EVERY` frames. `boxes` walks nested boxes (32-bit, 64-bit and to-the-end sizes); `track_tables` decodes
-stsd, mdhd, stts, stss, stsc, stsz and stco or co64, from which `media_columns` gives codec, duration and the byte ranges
-of keyframes. Only headers and tables are read; sample bytes are touched only when a caller asks for them.
-
-Defined results: null text is empty and stores one frame of blanks; a box that claims more than its parent holds, or a
-missing table, raises ValueError in the parser and gives null columns in `media_columns`; equal texts give equal bytes.
+stsd, mdhd, stts, stss, stsc, stsz and stco or co64, and the runs of fragments (trex, tfhd, trun), from which
+`media_columns` gives codec, duration and the byte ranges of keyframes, of each track and of the main one (the first video
+track, else the first). Only headers and tables are read; sample bytes are touched only when a caller asks for them.
+
+Defined results: null text is empty and stores one frame of blanks; a file that can't be read (a box that claims more than its
+parent holds, boxes nested deeper than `MAX_DEPTH`, a missing or contradictory table, no track, null) raises ValueError in
+the parser and gives null columns in `media_columns`; equal texts give equal bytes; repeated rows give repeated results;
+a text of any length up to Spark's 2 GB a value is one file; extra columns are not read; an empty table gives an empty result.
 """
 
 from __future__ import annotations
@@ -27,6 +30,8 @@ SIDE = 8
 RATE = 25
 KEY_EVERY = 12
 CHUNK_FRAMES = 64
+MAX_DEPTH = 32
+NOT_SYNC = 0x10000
 HOLDERS = frozenset((b"moov", b"trak", b"edts", b"mdia", b"minf", b"dinf", b"stbl", b"mvex", b"moof", b"traf", b"udta"))
 _UNITY = struct.pack(">9I", 0x10000, 0, 0, 0, 0x10000, 0, 0, 0, 0x40000000)
 
@@ -76,10 +81,13 @@ def container(payload: bytes) -> bytes:
     return b"".join((ftyp, moov(base, wide), mdat, payload))
 
 
-def boxes(data, start: int = 0, end: int | None = None, path: tuple[bytes, ...] = ()) -> Iterator[tuple[tuple[bytes, ...], int, int]]:
-    """(path of kinds, body start, body end) of each box, holders before what they hold."""
-    end = len(data) if end is None else end
-    while start < end:
+def boxes(data) -> Iterator[tuple[tuple[bytes, ...], int, int, int]]:
+    """(path of kinds, box start, body start, end) of each box, holders before what they hold."""
+    stack: list[tuple[int, int, tuple[bytes, ...]]] = [(0, len(data), ())]
+    while stack:
+        start, end, path = stack.pop()
+        if start >= end:
+            continue
         if end - start < 8:
             raise ValueError("a box header is cut short")
         size, kind = struct.unpack_from(">I4s", data, start)
@@ -94,10 +102,12 @@ def boxes(data, start: int = 0, end: int | None = None, path: tuple[bytes, ...]
         if size < body - start or start + size > end:
             raise ValueError("a box doesn't fit its parent")
         here = (*path, kind)
-        yield here, body, start + size
+        yield here, start, body, start + size
+        stack.append((start + size, end, path))
         if kind in HOLDERS:
-            yield from boxes(data, body, start + size, here)
-        start += size
+            if len(here) >= MAX_DEPTH:
+                raise ValueError("boxes nest too deeply")
+            stack.append((body, start + size, here))
 
 
 def _numbers(data, at: int, count: int, kind: str, end: int) -> np.ndarray:
@@ -106,16 +116,80 @@ def _numbers(data, at: int, count: int, kind: str, end: int) -> np.ndarray:
     return np.frombuffer(data, kind, count, at).astype(np.int64)
 
 
+def _fields(data, at: int, end: int, flags: int, masks: tuple[tuple[int, str], ...]) -> dict[int, int]:
+    """The optional fields whose flags are set, in their order."""
+    out = {}
+    for mask, kind in masks:
+        if flags & mask:
+            if at + struct.calcsize(kind) > end:
+                raise ValueError("a fragment header is cut short")
+            (out[mask],) = struct.unpack_from(kind, data, at)
+            at += struct.calcsize(kind)
+    out[0] = at
+    return out
+
+
+def _same(n: int, size: int, most: int) -> np.ndarray:
+    """n samples of one size, no more than the file has bytes for."""
+    if n * max(size, 1) > most:
+        raise ValueError("more samples than the file holds")
+    return np.full(n, size, np.int64)
+
+
+class _Fragments:
+    """Runs of samples of movie fragments, by track id."""
+
+    def __init__(self):
+        self.defaults: dict[int, tuple[int, int, int]] = {}
+        self.runs: dict[int, list[tuple[np.ndarray, ...]]] = {}
+        self.moof = self.after = 0
+
+    def header(self, data, a: int, b: int) -> None:
+        flags, self.track = struct.unpack_from(">II", data, a)
+        got = _fields(data, a + 8, b, flags, ((0x1, ">Q"), (0x2, ">I"), (0x8, ">I"), (0x10, ">I"), (0x20, ">I")))
+        known = self.defaults.get(self.track, (0, 0, 0))
+        self.own = tuple(got.get(m, k) for m, k in zip((0x8, 0x10, 0x20), known, strict=True))
+        self.base = got.get(0x1, self.moof)
+        self.after = self.base
+
+    def run(self, data, a: int, b: int) -> None:
+        flags, n = struct.unpack_from(">II", data, a)
+        got = _fields(data, a + 8, b, flags, ((0x1, ">i"), (0x4, ">I")))
+        columns = [m for m in (0x100, 0x200, 0x400, 0x800) if flags & m]
+        table = _numbers(data, got[0], n * len(columns), ">u4", b).reshape(n, len(columns)) if columns else None
+        column = lambda mask, default: table[:, columns.index(mask)] if mask in columns else _same(n, default, max(len(data), n * default))
+        sizes = column(0x200, self.own[1]) if 0x200 in columns else _same(n, self.own[1], len(data))
+        marks = column(0x400, self.own[2]).copy()
+        if 0x4 in got and n:
+            marks[0] = got[0x4]
+        start = self.base + got[0x1] if 0x1 in got else self.after
+        ends = start + np.cumsum(sizes)
+        self.after = int(ends[-1]) if n else start
+        self.runs.setdefault(self.track, []).append((ends - sizes, sizes, column(0x100, self.own[0]), (marks & NOT_SYNC) == 0))
+
+
 def track_tables(data) -> list[dict]:
-    """For each track: codec, timescale, duration, sample sizes, offsets and durations, and its sync samples."""
-    tracks: list[dict] = []
-    for path, a, b in boxes(data):
-        if path[-1] == b"trak":
+    """For each track: codec, handler, timescale, duration, sample sizes, offsets and durations, and its sync samples."""
+    tracks, fragments = [], _Fragments()
+    for path, start, a, b in boxes(data):
+        kind = path[-1]
+        if kind == b"trak":
             tracks.append({})
+        elif kind == b"moof":
+            fragments.moof = start
+        elif kind == b"tfhd":
+            fragments.header(data, a, b)
+        elif kind == b"trun" and hasattr(fragments, "track"):
+            fragments.run(data, a, b)
+        elif kind == b"trex":
+            track, _, *defaults = struct.unpack_from(">5I", data, a + 4)
+            fragments.defaults[track] = tuple(defaults)
         if path[:2] != (b"moov", b"trak"):
             continue
-        t, kind = tracks[-1], path[-1]
-        if kind == b"mdhd":
+        t = tracks[-1]
+        if kind == b"tkhd":
+            (t["id"],) = struct.unpack_from(">I", data, a + (20 if data[a] else 12))
+        elif kind == b"mdhd":
             t["timescale"], t["duration"] = struct.unpack_from(">IQ", data, a + 20) if data[a] else struct.unpack_from(">II", data, a + 12)
         elif kind == b"hdlr":
             t["handler"] = bytes(data[a + 8 : a + 12]).decode("latin-1")
@@ -129,26 +203,41 @@ def track_tables(data) -> list[dict]:
             t["keys"] = _numbers(data, a + 8, struct.unpack_from(">I", data, a + 4)[0], ">u4", b) - 1
         elif kind == b"stsz":
             size, n = struct.unpack_from(">II", data, a + 4)
-            t["sizes"] = np.full(n, size, np.int64) if size else _numbers(data, a + 12, n, ">u4", b)
+            t["sizes"] = _same(n, size, len(data)) if size else _numbers(data, a + 12, n, ">u4", b)
         elif kind in (b"stco", b"co64"):
             t["chunks"] = _numbers(data, a + 8, struct.unpack_from(">I", data, a + 4)[0], ">u4" if kind == b"stco" else ">u8", b)
+    if not tracks:
+        raise ValueError("a file without tracks")
     for t in tracks:
-        if missing := {"timescale", "codec", b"stts", b"stsc", "sizes", "chunks"} - set(t):
-            raise ValueError(f"a track lacks {sorted(map(str, missing))}")
-        runs, chunks, sizes = t[b"stsc"], t["chunks"], t["sizes"]
-        spans = np.diff(np.append(runs[:, 0], len(chunks) + 1)) if len(runs) else np.zeros(0, np.int64)
-        per_chunk = np.repeat(runs[:, 1], spans)
-        if per_chunk.sum() != len(sizes):
-            raise ValueError("chunks and samples disagree")
-        total = np.cumsum(sizes) - sizes
-        first = np.cumsum(per_chunk) - per_chunk
-        inside = total - np.repeat(total[first] if len(sizes) else total, per_chunk)
-        t["offsets"] = np.repeat(chunks, per_chunk) + inside
-        t["durations"] = np.repeat(t[b"stts"][:, 1], t[b"stts"][:, 0])
-        t.setdefault("keys", np.arange(len(sizes)))
+        _sampled(t, fragments.runs.get(t.get("id"), []))
     return tracks
 
 
+def _sampled(t: dict, runs: list[tuple[np.ndarray, ...]]) -> None:
+    """Offsets, sizes, durations and sync samples of a track, its fragments' last."""
+    if missing := {"timescale", "codec", b"stts", b"stsc", "sizes", "chunks"} - set(t):
+        raise ValueError(f"a track lacks {sorted(map(str, missing))}")
+    places, chunks, sizes, spent = t[b"stsc"], t["chunks"], t["sizes"], t[b"stts"]
+    spans = np.diff(np.append(places[:, 0], len(chunks) + 1)) if len(places) else np.zeros(0, np.int64)
+    if (spans < 0).any():
+        raise ValueError("chunks and samples disagree")
+    per_chunk = np.repeat(places[:, 1], spans)
+    if per_chunk.sum() != len(sizes) or spent[:, 0].sum() != len(sizes):
+        raise ValueError("chunks and samples disagree")
+    total = np.cumsum(sizes) - sizes
+    held = per_chunk > 0
+    first = (np.cumsum(per_chunk) - per_chunk)[held]
+    t["offsets"] = np.repeat(chunks[: len(per_chunk)], per_chunk) + total - np.repeat(total[first], per_chunk[held])
+    t["durations"] = np.repeat(spent[:, 1], spent[:, 0])
+    keys = t.get("keys", np.arange(len(sizes)))
+    if len(keys) and (keys.min() < 0 or keys.max() >= len(sizes)):
+        raise ValueError("a sync sample that isn't there")
+    for offsets, more, times, sync in runs:
+        keys = np.concatenate((keys, len(t["sizes"]) + np.flatnonzero(sync)))
+        t["offsets"], t["sizes"], t["durations"] = (np.concatenate(x) for x in ((t["offsets"], offsets), (t["sizes"], more), (t["durations"], times)))
+    t["keys"] = keys
+
+
 def sample_bytes(data: bytes, track: dict) -> bytes:
     """The stored samples in order, read by their table; neighbours are read together."""
     offsets, sizes = track["offsets"], track["sizes"]
@@ -165,28 +254,36 @@ def _described(track: dict) -> tuple[str, float, np.ndarray]:
     return track["codec"], float(track["durations"].sum()) / max(1, track["timescale"]), np.stack((track["offsets"][keys], track["sizes"][keys]), axis=1)
 
 
+_RANGES = "array<struct<start:long,size:long>>"
+_RANGE_TYPE = pa.list_(pa.struct([("start", pa.int64()), ("size", pa.int64())]))
+_TRACK_TYPE = pa.list_(pa.struct([("handler", pa.string()), ("codec", pa.string()), ("seconds", pa.float64()), ("samples", pa.int64()), ("keyframes", _RANGE_TYPE)]))
+
+
+def _tracks(data) -> list[dict] | None:
+    """What each track of a file is, the main one first; None where the file can't be read."""
+    try:
+        tracks = track_tables(data)
+        out = []
+        for t in sorted(tracks, key=lambda t: t.get("handler") != "vide"):
+            codec, seconds, ranges = _described(t)
+            out.append({"handler": t.get("handler"), "codec": codec, "seconds": seconds, "samples": len(t["sizes"]), "keyframes": [{"start": a, "size": b} for a, b in ranges.tolist()]})
+        return out
+    except (ValueError, struct.error, IndexError, OverflowError, MemoryError):
+        return None
+
+
 def media_columns(files: DataFrame, key: str = "doc_id", column: str = "media") -> DataFrame:
-    """(key, codec, seconds, samples, keyframes array of {start, size}) of a binary column, without its payloads."""
-    kind = pa.list_(pa.struct([("start", pa.int64()), ("size", pa.int64())]))
+    """(key, codec, seconds, samples, keyframes array of {start, size}, tracks) of a binary column, without its payloads."""
 
     def run(batches):
         for batch in batches:
-            rows = []
-            for data in batch.column(1):
-                try:
-                    track = track_tables(data.as_buffer() and memoryview(data.as_buffer()))[0] if data.is_valid else None
-                except (ValueError, struct.error, IndexError):
-                    track = None
-                if track is None:
-                    rows.append((None, None, None, None))
-                else:
-                    codec, seconds, ranges = _described(track)
-                    rows.append((codec, seconds, len(track["sizes"]), [{"start": a, "size": b} for a, b in ranges.tolist()]))
-            cols = zip(*rows, strict=True) if rows else ([],) * 4
-            yield pa.RecordBatch.from_arrays([batch.column(0), *(pa.array(x, t) for x, t in zip(cols, (pa.string(), pa.float64(), pa.int64(), kind), strict=True))], names=[key, "codec", "seconds", "samples", "keyframes"])
+            found = [_tracks(memoryview(d.as_buffer())) if d.is_valid else None for d in batch.column(1)]
+            main = lambda name: [None if f is None else f[0][name] for f in found]
+            kinds = (pa.string(), pa.float64(), pa.int64(), _RANGE_TYPE)
+            yield pa.RecordBatch.from_arrays([batch.column(0), *(pa.array(main(n), t) for n, t in zip(("codec", "seconds", "samples", "keyframes"), kinds, strict=True)), pa.array(found, _TRACK_TYPE)], names=[key, "codec", "seconds", "samples", "keyframes", "tracks"])
 
     table = narrowed(files, key, column)
-    return table.mapInArrow(run, f"{key} {table.schema[key].dataType.simpleString()}, codec string, seconds double, samples long, keyframes array<struct<start:long,size:long>>")
+    return table.mapInArrow(run, f"{key} {table.schema[key].dataType.simpleString()}, codec string, seconds double, samples long, keyframes {_RANGES}, tracks array<struct<handler:string,codec:string,seconds:double,samples:long,keyframes:{_RANGES}>>")
 
 
 def stored_media(docs: DataFrame) -> DataFrame:
@@ -202,7 +299,7 @@ def stored_media(docs: DataFrame) -> DataFrame:
 
 
 def _digests(batches):
-    kinds = (pa.int64(), pa.int64(), pa.int64(), pa.string(), pa.int64(), pa.int64(), pa.string(), pa.string())
+    kinds = (pa.int64(), pa.int64(), pa.int64(), pa.string(), pa.int64(), pa.int64(), pa.string(), pa.string(), _RANGE_TYPE)
     for batch in batches:
         rows = []
         for doc, n, media in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), batch.column(2), strict=True):
@@ -212,11 +309,11 @@ def _digests(batches):
             back = sample_bytes(data, track)
             ends = f"{ranges[0, 0]}+{ranges[0, 1]}..{ranges[-1, 0]}+{ranges[-1, 1]}"
             feature = f"codec={codec};seconds={seconds:.2f};samples={len(track['sizes'])};keyframes={len(ranges)};ranges={ends};crc={zlib.crc32(ranges.tobytes()):08x}"
-            rows.append((doc, n, len(back), hashlib.sha256(back).hexdigest(), zlib.crc32(back[-16:]), len(data), hashlib.sha256(data).hexdigest(), feature))
+            rows.append((doc, n, len(back), hashlib.sha256(back).hexdigest(), zlib.crc32(back[-16:]), len(data), hashlib.sha256(data).hexdigest(), feature, [{"start": a, "size": b} for a, b in ranges.tolist()]))
         cols = zip(*rows, strict=True) if rows else ([],) * len(kinds)
-        yield pa.RecordBatch.from_arrays([pa.array(x, t) for x, t in zip(cols, kinds, strict=True)], names=["doc_id", "n_bytes", "payload_bytes", "payload_sha256", "tail_crc32", "media_bytes", "media_sha256", "feature"])
+        yield pa.RecordBatch.from_arrays([pa.array(x, t) for x, t in zip(cols, kinds, strict=True)], names=["doc_id", "n_bytes", "payload_bytes", "payload_sha256", "tail_crc32", "media_bytes", "media_sha256", "feature", "keyframes"])
 
 
 def op2_media_columns(spark, sf_dir: str) -> DataFrame:
     files = stored_media(spark.read.parquet(f"{sf_dir}/documents.parquet"))
-    return files.mapInArrow(_digests, "doc_id long, n_bytes long, payload_bytes long, payload_sha256 string, tail_crc32 long, media_bytes long, media_sha256 string, feature string")
+    return files.mapInArrow(_digests, "doc_id long, n_bytes long, payload_bytes long, payload_sha256 string, tail_crc32 long, media_bytes long, media_sha256 string, feature string, keyframes " + _RANGES)

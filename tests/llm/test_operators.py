@@ -3,6 +3,7 @@
 import base64
 import hashlib
 import random
+import struct
 import time
 import zlib
 
@@ -166,6 +167,44 @@ def test_media(docs):
     assert got[4].samples == 1 and got[4].codec == "raw "
 
 
+def test_media_query_columns(spark, docs, tmp_path):
+    docs.write.parquet(str(tmp_path / "documents.parquet"))
+    got = {r.doc_id: r for r in media.op2_media_columns(spark, str(tmp_path)).collect()}
+    for i, t in [(r.doc_id, r.text or "") for r in docs.collect()]:
+        data = t.encode()
+        payload = data + b" " * (max(1, -(-len(data) // 192)) * 192 - len(data))
+        stored, r = media.container(payload), got[i]
+        assert (r.n_bytes, r.payload_bytes, r.payload_sha256, r.tail_crc32) == (len(data), len(payload), hashlib.sha256(payload).hexdigest(), zlib.crc32(payload[-16:]))
+        assert (r.media_bytes, r.media_sha256) == (len(stored), hashlib.sha256(stored).hexdigest())
+        assert [stored[k.start : k.start + k.size] for k in r.keyframes] == [payload[k : k + 192] for k in range(0, len(payload), 192 * media.KEY_EVERY)]
+    assert media.media_columns(media.stored_media(docs.limit(0))).count() == 0
+
+
+def test_media_odd_files(spark):
+    box, full = media._box, media._full
+    good = media.container(b"x" * 192 * 30)
+    table = lambda sync, n, size=192: box(b"stbl", full(b"stsd", 0, b"\0\0\0\1" + box(b"raw ", b"\0" * 8)), full(b"stts", 0, struct.pack(">III", 1, n, 1)), full(b"stss", 0, struct.pack(">II", 1, sync)), full(b"stsc", 0, struct.pack(">IIII", 1, 1, n, 1)), full(b"stsz", 0, struct.pack(">II", size, n)), full(b"stco", 0, struct.pack(">II", 1, 100)))
+    track = lambda body, number=1, handler=b"vide": box(b"trak", full(b"tkhd", 0, struct.pack(">III", 0, 0, number)), box(b"mdia", full(b"mdhd", 0, struct.pack(">IIII", 0, 0, 10, 0)), full(b"hdlr", 0, struct.pack(">I4s", 0, handler)), box(b"minf", body)))
+    deep = b""
+    for _ in range(3000):
+        deep = box(b"moov", deep)
+    empty = box(b"stbl", full(b"stsd", 0, b"\0\0\0\1" + box(b"avc1", b"\0" * 8)), full(b"stts", 0, b"\0" * 4), full(b"stsc", 0, b"\0" * 4), full(b"stsz", 0, b"\0" * 8), full(b"stco", 0, b"\0" * 4))
+    moov = box(b"moov", track(empty, 7), box(b"mvex", full(b"trex", 0, struct.pack(">5I", 7, 1, 5, 0, media.NOT_SYNC))))
+    run = lambda at: box(b"moof", box(b"traf", full(b"tfhd", 0x20000, struct.pack(">I", 7)), full(b"trun", 0x205, struct.pack(">IiIIII", 3, at, 0, 4, 5, 6)), full(b"trun", 0x200, struct.pack(">II", 1, 2))))
+    moof = run(len(run(0)) + 8)
+    pieces = moov + moof + box(b"mdat", b"AAAABBBBBCCCCCCDD")
+    two = box(b"moov", track(table(1, 2), 1, b"soun"), track(table(2, 3), 2)) + b"\0\0\0\0mdat" + b"z" * 900
+    files = [good, box(b"moov", track(table(9, 2))) + bytes(600), deep, box(b"moov", track(table(1, 1 << 31))), b"", b"abc", None, pieces, two, box(b"moov")]
+    got = {r.doc_id: r for r in media.media_columns(spark.createDataFrame([(i, f, "e") for i, f in enumerate(files)], "doc_id long, media binary, codec string")).collect()}
+    assert [i for i in got if got[i].codec is None] == [1, 2, 3, 4, 5, 6, 9]
+    assert got[0].samples == 30 and len(got[0].keyframes) == 3
+    assert (got[7].codec, got[7].samples, got[7].seconds) == ("avc1", 4, 2.0)
+    start = len(moov) + len(moof) + 8
+    assert [(k.start, k.size) for k in got[7].keyframes] == [(start, 4)]
+    assert media.sample_bytes(pieces, media.track_tables(pieces)[0]) == b"AAAABBBBBCCCCCCDD"
+    assert [t.handler for t in got[8].tracks] == ["vide", "soun"] and got[8].keyframes[0].start == 100 + 192 and got[8].samples == 3
+
+
 def test_html():
     page = "<html><body><nav><a>Menu</a></nav><div class='ad'>Buy</div><article><h1>A &amp; B</h1><p>one<br>two<p><b>three</b> four</p><div class='comments'><p>nice</p></div></article><footer>x</footer>"
     assert html_text.main_text(page) == "A & B\none two\nthree four"
