@@ -6,7 +6,8 @@ merge; a merge changes three leaves (the pair, its swallowed right half, the pai
 so a piece of n bytes takes O(n log n) whatever its length. Pieces repeat, so each worker keeps a bounded memo of them.
 
 Defined results: null text is empty; an empty text has no ids (their digest is that of the empty string); no special
-tokens; repeated rows give repeated results.
+tokens; repeated rows give repeated results; pairs of one rank merge leftmost first; a long text is split into pieces like
+any other, and a long piece costs n log n; extra columns are not read; an empty table gives an empty result.
 """
 
 from __future__ import annotations

@@ -10,7 +10,9 @@ file is not one task.
 manifest of the order of documents; `read_flat_files` takes files from any store that Spark reads.
 
 Defined results: null or empty text: 0 tokens; ids after the last separator are a document with terminated = false;
-a payload must be a whole number of ids; empty tables give empty results.
+a payload must be a whole number of ids; repeated rows and null doc_ids are counted row by row; a text of any length runs
+over as many blocks as it needs; equal lengths aren't told apart by anything but place; extra columns are not read; empty
+tables give empty results.
 """
 
 from __future__ import annotations
@@ -58,11 +60,12 @@ def token_blocks(docs: DataFrame, rank_file: str | None = None, block_ids: int =
 
 
 def read_flat_files(spark, path: str, block_bytes: int = BLOCK_IDS * 2) -> DataFrame:
-    """(file, place, payload) blocks of flat files under `path`, cut by Spark's binary file source."""
-    files = spark.read.format("binaryFile").load(path).select(F.xxhash64("path").alias("file"), "content", "length")
-    blocks = F.sequence(F.lit(0).cast("long"), F.floor((F.col("length") - 1) / block_bytes))
-    cut = files.where("length > 0").select("file", "content", F.explode(blocks).alias("place"))
-    return cut.select("file", "place", F.expr(f"substring(content, cast(place * {block_bytes} + 1 as int), {block_bytes})").alias("payload"))
+    """(file, place, payload) blocks of flat files under `path`, cut by Spark's binary file source: a file is read by one task
+    and is under 2 GB, Spark's bound for a value; its blocks are slices, so that its content isn't copied for each."""
+    files = spark.read.format("binaryFile").load(path).where("length > 0").select(F.xxhash64("path").alias("file"), "content", "length")
+    places = F.sequence(F.lit(0), F.floor((F.col("length") - 1) / block_bytes).cast("int"))
+    blocks = F.transform(places, lambda k: F.struct(k.cast("long").alias("place"), F.substring(F.col("content"), k * block_bytes + 1, F.lit(block_bytes)).alias("payload")))
+    return files.select("file", F.explode(blocks).alias("b")).select("file", "b.place", "b.payload")
 
 
 def _scan_blocks(width, end):

@@ -146,6 +146,9 @@ def test_token_counts(spark, docs):
     assert sorted(r.n_tokens for r in token_counts.document_lengths(blocks, span_blocks=2).collect()) == want
     assert sorted(r.n_tokens for r in token_counts.token_counts(docs).collect()) == want
     assert token_counts.token_counts(docs.limit(0)).count() == 0
+    many = spark.createDataFrame([(i % 50, prose(i, i % 50 * 7), "e") for i in range(100)] + [(99, "word " * 30_000, "e")], "doc_id long, text string, n_tokens string").repartition(3)
+    got = sorted((r.doc_id, r.n_tokens) for r in token_counts.token_counts(many).collect())
+    assert got == sorted((r.doc_id, len(c.encode(r.text))) for r in many.collect())
 
 
 def test_flat_files(spark, tmp_path):
