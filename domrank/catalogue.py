@@ -22,7 +22,7 @@ from .plans.metrics import faults_table, round_table
 from .plans.planner import topk, topk_grouped, topk_points
 from .plans.storage import shared_dir
 from .points import to_points
-from .sources.generators import DOMAIN, FAMILIES, family_points, family_sql
+from .sources.generators import DOMAIN, FAMILIES, family_points, family_sql, uniform, uniform_sql
 from .sources.tables import load, load_points, save_points
 from .spec import DominanceSpec, Pref
 from .streaming.streams import event_times, run_windows, stream_table, user_points, windowed_topk, windows
@@ -50,9 +50,9 @@ def named_points(spark, sf, name) -> tuple[DataFrame, int]:
         if name in POINTS:
             points, d = POINTS[name](table)
         else:
-            source, family, d = name.split(":")
-            key, weight = {"orders": ("o_orderkey", F.floor("o_totalprice").cast("long")), "customer": ("c_custkey", F.floor(F.abs("c_acctbal")).cast("long"))}[source]
-            points, d = family_points(table(source), key, family, int(d), weight), int(d)
+            source, family, d, *shift = name.split(":")
+            key, weight, _ = SOURCES[source]
+            points, d = family_points(table(source), key, family, int(d), weight(), int(*shift)), int(d)
         return points.persist(), d
     return _kept(spark, (sf, "points", name), make)
 
@@ -80,6 +80,12 @@ def _embedding(d):
 
 
 EMB_KEY = "vec_id"
+#: Tables that give point families: key, weight, and the weight in SQL.
+SOURCES = {
+    "orders": ("o_orderkey", lambda: F.floor("o_totalprice").cast("long"), "CAST(floor(o_totalprice) AS BIGINT)"),
+    "customer": ("c_custkey", lambda: F.floor(F.abs("c_acctbal")).cast("long"), "CAST(floor(abs(c_acctbal)) AS BIGINT)"),
+    "supplier": ("s_suppkey", lambda: F.floor(F.abs("s_acctbal")).cast("long"), "CAST(floor(abs(s_acctbal)) AS BIGINT)"),
+}
 POINTS = {
     "part": lambda t: (to_points(t("part"), DominanceSpec([Pref("p_size"), Pref("p_retailprice")], "p_partkey")), 2),
     "customer_year": lambda t: _season(t, "customer", "o_orderdate"),
@@ -89,6 +95,7 @@ POINTS = {
     "users": lambda t: (to_points(t("events").groupBy("user_id").agg(F.count("*").alias("n"), F.sum(F.round(F.col("value") * 100).cast("long")).alias("c"), F.count_distinct(F.to_date("ts")).alias("days")), DominanceSpec([Pref(c, "max") for c in ("n", "c", "days")], "user_id")), 3),
     "texts": lambda t: (to_points(t("documents").join(t("labels"), "doc_id"), DominanceSpec([Pref("n_chars", "max"), Pref("size(split(text, ' '))", "max"), Pref("quality", "max")], "doc_id")), 3),
     "recency": lambda t: (to_points(t("orders"), DominanceSpec([Pref("o_totalprice"), Pref("o_orderdate", "max", encode="rank"), Pref("o_orderpriority", encode="rank")], "o_orderkey")), 3),
+    "ties": lambda t: (t("customer").select(F.col("c_custkey").cast("long").alias("pid"), *((uniform(F.col("c_custkey"), j) % 40).alias(f"x{j}") for j in (1, 2)), (F.col("c_custkey") % 3).cast("long").alias("w")), 2),
     "mixed": lambda t: (to_points(t("orders"), DominanceSpec([Pref("o_totalprice", "min"), Pref("year(o_orderdate)", "max")], "o_orderkey")), 2),
     **{f"embeddings{d}": _embedding(d) for d in (2, 3, 4, 5)},
 }
@@ -102,6 +109,8 @@ SQL_POINTS = {
     "texts": ("SELECT doc_id AS pid, -n_chars AS x1, -len(string_split(text, ' ')) AS x2, -quality AS x3, 1 AS w FROM documents JOIN labels USING (doc_id)", 3),
     "recency": ("SELECT o_orderkey AS pid, o_totalprice AS x1, -epoch(o_orderdate) AS x2, dense_rank() OVER (ORDER BY o_orderpriority) AS x3, 1 AS w FROM orders", 3),
     "mixed": ("SELECT o_orderkey AS pid, o_totalprice AS x1, -year(o_orderdate) AS x2, 1 AS w FROM orders", 2),
+    "ties": (f"SELECT c_custkey AS pid, {', '.join(f'{uniform_sql("c_custkey", j)} % 40 AS x{j}' for j in (1, 2))}, c_custkey % 3 AS w FROM customer", 2),
+    "lineitem4": ("SELECT row_number() OVER (ORDER BY l_orderkey, l_partkey, l_suppkey, l_linenumber, l_quantity, l_extendedprice, l_discount, l_tax, l_returnflag, l_linestatus, l_shipdate) - 1 AS pid, l_quantity AS x1, l_extendedprice AS x2, l_discount AS x3, l_tax AS x4, 1 AS w FROM lineitem", 4),
     **{f"embeddings{d}": (f"SELECT {EMB_KEY} AS pid, {', '.join(f'embedding[{i + 1}] AS x{i + 1}' for i in range(d))}, 1 AS w FROM embeddings", d) for d in (2, 3, 4, 5)},
 }
 
@@ -109,9 +118,9 @@ SQL_POINTS = {
 def points_sql(name: str) -> tuple[str, int]:
     if name in SQL_POINTS:
         return SQL_POINTS[name]
-    source, family, d = name.split(":")
-    key, weight = {"orders": ("o_orderkey", "CAST(floor(o_totalprice) AS BIGINT)"), "customer": ("c_custkey", "CAST(floor(abs(c_acctbal)) AS BIGINT)")}[source]
-    return family_sql(source, key, family, int(d), weight), int(d)
+    source, family, d, *shift = name.split(":")
+    key, _, weight = SOURCES[source]
+    return family_sql(source, key, family, int(d), weight, int(*shift)), int(d)
 
 
 def dominates_sql(a: str, b: str, d: int) -> str:
@@ -198,12 +207,12 @@ def _topdom_min(spark, sf):
 _add("topdom_min", _topdom_min, f"{scores_sql(UI3, agg='min(b.w)')} SELECT CAST(row_number() OVER (ORDER BY score, pid) AS INTEGER) AS rank, pid, score FROM scored WHERE score IS NOT NULL ORDER BY score, pid LIMIT 16")
 for _p in FAMILIES:
     for _a in FAMILIES:
-        _add(f"bichromatic_{_p}_{_a}", top_query(f"orders:{_p}:3", 16, consumers=f"customer:{_a}:3"), top_sql(f"orders:{_p}:3", 16, consumers=f"customer:{_a}:3"))
+        _add(f"bichromatic_{_p}_{_a}", top_query(f"orders:{_p}:3", 16, consumers=f"orders:{_a}:3:10"), top_sql(f"orders:{_p}:3", 16, consumers=f"orders:{_a}:3:10"))
 _add("bichromatic_sum", top_query(UI3, 16, agg="sum", consumers="customer:ui:3"), top_sql(UI3, 16, consumers="customer:ui:3", agg="coalesce(sum(b.w), 0)"))
 _add("bichromatic_part_lineitem", top_query("part", 16, consumers="unit_price"), top_sql("part", 16, consumers="unit_price"))
 for _n, _k in (("customer_year", 5), ("supplier_year", 5), ("users", 5), ("texts", 16), ("part", 5), ("recency", 16), ("mixed", 16)):
     _add({"customer_year": "customer_year_top5", "supplier_year": "supplier_year_top5", "users": "event_user_top5", "texts": "text_dims", "part": "part_top5", "recency": "rank_encoded_dates", "mixed": "orient_mixed"}[_n], top_query(_n, _k), top_sql(_n, _k))
-_add("lineitem4_top16", top_query("lineitem4", 16))
+_add("lineitem4_top16", top_query("lineitem4", 16), top_sql("lineitem4", 16))
 for _d in (2, 3, 4, 5):
     _add(f"embeddings_d{_d}", top_query(f"embeddings{_d}", 16), top_sql(f"embeddings{_d}", 16))
 

@@ -38,8 +38,8 @@ def _weights_checked(points: DataFrame) -> None:
         raise ValueError("a sum needs weights of zero or more")
 
 
-def topk_points(points: DataFrame, d: int, k: int, method: str = "auto", agg: str = "count", consumers: DataFrame | None = None, index: BlockIndex | None = None, consumer_index: BlockIndex | None = None, leaf_rows: int = 65536, fanout: int = 256, stats: RunStats | None = None, **opts) -> DataFrame:
-    """(rank, pid, score) of the k best points, by (score desc, pid)."""
+def topk_points(points: DataFrame, d: int, k: int, method: str = "auto", agg: str = "count", consumers: DataFrame | None = None, index: BlockIndex | None = None, consumer_index: BlockIndex | None = None, leaf_rows: int = 65536, fanout: int = 256, stats: RunStats | None = None, route: str = "auto", **opts) -> DataFrame:
+    """(rank, pid, score) of the k best points, by (score desc, pid). `route`: "joined" keeps even a small catalog in Spark."""
     if k <= 0:
         return _ranked(points.select("pid", F.lit(0).cast("long").alias("score")).limit(0))
     if agg == "sum":
@@ -72,7 +72,7 @@ def topk_points(points: DataFrame, d: int, k: int, method: str = "auto", agg: st
         return _ranked(skyline_single(index, k, **args))
     if method == "skyline_batch":
         return _ranked(skyline_batch(index, k, **args))
-    if small(index, other or index):
+    if route != "joined" and small(index, other or index):
         try:
             return _ranked(_searched(search_boxes.guided, search_boxes, method, index, k, args))
         except TooManyPairs:

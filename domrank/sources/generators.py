@@ -14,9 +14,9 @@ def uniform(key: Column, j: int) -> Column:
     return F.conv(F.substring(F.md5(F.concat(key.cast("string"), F.lit(f"-{j}"))), 1, 8), 16, 10).cast("long") % DOMAIN
 
 
-def family_points(df: DataFrame, key: str, family: str, d: int, weight: Column | None = None) -> DataFrame:
-    """(pid, x1..xd, w) for every row of a table with a unique key."""
-    u = [uniform(F.col(key), j) for j in range(d + 1)]
+def family_points(df: DataFrame, key: str, family: str, d: int, weight: Column | None = None, shift: int = 0) -> DataFrame:
+    """(pid, x1..xd, w) for every row of a table with a unique key; another `shift` gives other points of the same keys."""
+    u = [uniform(F.col(key), j + shift) for j in range(d + 1)]
     if family == "ui":
         dims = u[1:]
     elif family == "co":
@@ -29,9 +29,13 @@ def family_points(df: DataFrame, key: str, family: str, d: int, weight: Column |
     return df.select(F.col(key).cast("long").alias("pid"), *(x.alias(f"x{i + 1}") for i, x in enumerate(dims)), (F.lit(1).cast("long") if weight is None else weight).alias("w"))
 
 
-def family_sql(source: str, key: str, family: str, d: int, weight: str = "1") -> str:
+def uniform_sql(key: str, j: int) -> str:
+    return f"(('0x' || substr(md5(concat({key}, '-{j}')), 1, 8))::BIGINT % {DOMAIN})"
+
+
+def family_sql(source: str, key: str, family: str, d: int, weight: str = "1", shift: int = 0) -> str:
     """The SELECT that DuckDB runs for the same points."""
-    u = [f"(('0x' || substr(md5(concat({key}, '-{j}')), 1, 8))::BIGINT % {DOMAIN})" for j in range(d + 1)]
+    u = [uniform_sql(key, j + shift) for j in range(d + 1)]
     total = " + ".join(u[1:])
     dims = {"ui": u[1:], "co": [f"9 * {u[0]} + {x}" for x in u[1:]], "ac": [f"9 * ({d} * {x} - ({total})) + {u[0]}" for x in u[1:]]}[family]
     return f"SELECT {key} AS pid, {', '.join(f'{x} AS x{i + 1}' for i, x in enumerate(dims))}, {weight} AS w FROM {source}"
