@@ -200,8 +200,9 @@ _add("topdom_max", top_query(UI3, 16, agg="max"), f"{scores_sql(UI3, agg='max(b.
 
 def _topdom_min(spark, sf):
     points, d = named_points(spark, sf, UI3)
-    flipped = points.withColumn("w", F.lit(1_000_000) - F.col("w"))
-    return topk_points(flipped, d, 16, "traverse_level", "max", leaf_rows=leaf_rows_for(points.count()), fanout=8).select("rank", "pid", (1_000_000 - F.col("score")).cast("long").alias("score"))
+    most, n = points.agg(F.max("w"), F.count("*")).first()
+    flipped = points.withColumn("w", F.lit(most) - F.col("w"))
+    return topk_points(flipped, d, 16, "traverse_level", "max", leaf_rows=leaf_rows_for(n), fanout=8).select("rank", "pid", (F.lit(most) - F.col("score")).cast("long").alias("score"))
 
 
 _add("topdom_min", _topdom_min, f"{scores_sql(UI3, agg='min(b.w)')} SELECT CAST(row_number() OVER (ORDER BY score, pid) AS INTEGER) AS rank, pid, score FROM scored WHERE score IS NOT NULL ORDER BY score, pid LIMIT 16")

@@ -1,7 +1,10 @@
-"""Skylines: local skylines of clustered partitions merged in rounds, theta anti-joins, block and first-pass filters."""
+"""Skylines: local skylines of clustered partitions, merged by pairs of blocks; theta anti-joins, block and first-pass filters."""
 
 from __future__ import annotations
 
+from functools import reduce
+from operator import and_
+
 import numpy as np
 import pandas as pd
 from pyspark.sql import DataFrame
@@ -10,7 +13,9 @@ from pyspark.sql import functions as F
 from ..functions.dominance import columns, dominates
 from .index import BlockIndex
 
-MERGE = 8
+#: Rows that one task merges; beyond them any two blocks of about as many rows meet, in at most MAX_BLOCKS blocks.
+MERGE_ROWS = 16384
+MAX_BLOCKS = 256
 BLOCK = 512
 
 
@@ -68,27 +73,58 @@ def _local(d: int, by: str | None = None):
     return run
 
 
-def _merged(points: DataFrame, d: int, by: str | None = None) -> DataFrame:
-    """Skylines of partitions, then of ever fewer of them together."""
-    local = points.mapInPandas(_local(d, by), points.schema)
-    parts = points.rdd.getNumPartitions()
-    while parts > 1:
-        parts = -(-parts // MERGE)
-        local = local.coalesce(parts).mapInPandas(_local(d, by), points.schema)
-    return local
+def _merged(points: DataFrame, d: int, by: str | None = None, merge_rows: int = MERGE_ROWS) -> DataFrame:
+    """Skylines of the partitions, side by side; what stays of them is merged by one task while it is short, else by blocks."""
+    local = points.mapInPandas(_local(d, by), points.schema).persist()
+    n = local.count()
+    if n <= merge_rows:
+        return local.coalesce(1).mapInPandas(_local(d, by), points.schema)
+    return _less_beaten(local, d, by, min(MAX_BLOCKS, max(2, -(-n // merge_rows))))
+
+
+def _less_beaten(rows: DataFrame, d: int, by: str | None, blocks: int) -> DataFrame:
+    """The skyline of `rows`: their distinct coordinates are dealt over blocks by hash, any two blocks meet in one task, and
+    what is beaten in some task goes."""
+    keys = [f"x{i + 1}" for i in range(d)] + ([by] if by else [])
+    best = _local(d, by)
+    corners = rows.select(*keys).distinct().withColumn("_b", F.pmod(F.xxhash64(*keys), F.lit(blocks)).cast("int"))
+    others = corners.withColumn("_o", F.explode(F.sequence(F.lit(0), F.lit(blocks - 1)))).where("_o <> _b")
+    meets = others.select(*keys, F.least("_b", "_o").alias("_p"), F.greatest("_b", "_o").alias("_q"))
+
+    def beaten(frame: pd.DataFrame) -> pd.DataFrame:
+        frame = frame[keys].reset_index(drop=True)
+        stays = next(best(iter([frame])))
+        return frame.drop(stays.index)
+
+    gone = meets.groupBy("_p", "_q").applyInPandas(beaten, rows.select(*keys).schema).distinct()
+    same = reduce(and_, (rows[k].eqNullSafe(gone[k]) for k in keys))
+    return rows.join(gone, same, "left_anti")
 
 
-def skyline_grouped(points: DataFrame, d: int, by: str) -> DataFrame:
+def skyline_grouped(points: DataFrame, d: int, by: str, merge_rows: int = MERGE_ROWS) -> DataFrame:
     """The skyline of each group: no group is gathered, only what stays of it in each partition is merged."""
-    return _merged(points, d, by)
+    return _merged(points, d, by, merge_rows)
+
+
+def _size_of(d: int):
+    @F.pandas_udf("long")
+    def size(*columns: pd.Series) -> int:
+        return int(skyline_rows([c.to_numpy() for c in columns]).sum())
+
+    return size(*(f"x{i + 1}" for i in range(d)))
+
+
+def skyline_sizes(points: DataFrame, d: int, by: str) -> DataFrame:
+    """(by, size): a grouped aggregate over what the partitions leave of each group."""
+    return points.mapInPandas(_local(d, by), points.schema).groupBy(by).agg(_size_of(d).alias("size"))
 
 
-def skyline(points: DataFrame, d: int, method: str = "merge") -> DataFrame:
+def skyline(points: DataFrame, d: int, method: str = "merge", merge_rows: int = MERGE_ROWS) -> DataFrame:
     """The points that no other dominates, duplicates included."""
     if method == "anti":
         other = points.select(*(F.col(f"x{i + 1}").alias(f"y{i + 1}") for i in range(d))).distinct()
         return points.join(other, dominates(columns("y", d), columns("x", d)), "left_anti")
-    return _merged(points, d)
+    return _merged(points, d, None, merge_rows)
 
 
 def skyline_filtered(points: DataFrame, d: int, first: int = 64) -> DataFrame:

@@ -204,13 +204,14 @@ def _rollup(spark, sf):
 
 
 _add("score_rollup_region_nation", _rollup, f"WITH p AS MATERIALIZED ({_CUSTOMERS}), {SCORED.format(D3)} SELECT r_name, n_name, count(*) AS n, CAST(sum(score) AS BIGINT) AS total, max(score) AS best FROM scored JOIN p USING (pid) JOIN nation ON c_nationkey = n_nationkey JOIN region ON n_regionkey = r_regionkey GROUP BY ROLLUP (r_name, n_name)")
+#: Years of the given tables, for the SQL; the query takes the years that it finds.
 YEARS = range(1995, 2002)
 
 
 def _pivot(spark, sf):
     points, d = named_points(spark, sf, "supplier_year")
     scored = score_small(points, named_index(spark, sf, "supplier_year")).select(F.floor(F.col("pid") / 10000).alias("supplier"), F.concat(F.lit("y"), (F.col("pid") % 10000).cast("string")).alias("y"), F.col("score").cast("long").alias("score"))
-    return scored.groupBy("supplier").pivot("y", [f"y{y}" for y in YEARS]).agg(F.max("score"))
+    return scored.groupBy("supplier").pivot("y").agg(F.max("score"))
 
 
 _add("topdom_pivot_year", _pivot, f"{scores_sql('supplier_year')} SELECT pid // 10000 AS supplier, {', '.join(f'max(score) FILTER (pid % 10000 = {y}) AS y{y}' for y in YEARS)} FROM scored GROUP BY 1")
@@ -230,8 +231,9 @@ _add("dominated_part", _dominated, f"WITH p AS MATERIALIZED ({SQL_POINTS['part']
 def _dominators(spark, sf):
     p = load(spark, sf, "supplier").select(F.col("s_suppkey").alias("pid"), F.col("s_acctbal").alias("x1"), F.col("s_nationkey").alias("x2"))
     q = p.select(F.col("pid").alias("other"), F.col("x1").alias("y1"), F.col("x2").alias("y2"))
-    found = p.join(q, dominates(columns("y", 2), columns("x", 2)))
-    return found.withColumn("place", F.row_number().over(Window.partitionBy("pid").orderBy("y1", "other"))).where("place <= 3").select("pid", "place", "other")
+    best = q.where(dominates(columns("y", 2), [F.col("x1").outer(), F.col("x2").outer()])).orderBy("y1", "other").limit(3)
+    found = p.lateralJoin(best).select("pid", "y1", "other")
+    return found.withColumn("place", F.row_number().over(Window.partitionBy("pid").orderBy("y1", "other"))).select("pid", "place", "other")
 
 
 _add("lateral_dominators", _dominators, f"WITH p AS (SELECT s_suppkey AS pid, s_acctbal AS x1, s_nationkey AS x2 FROM supplier) SELECT b.pid AS pid, CAST(row_number() OVER (PARTITION BY b.pid ORDER BY a.x1, a.pid) AS INTEGER) AS place, a.pid AS other FROM p b JOIN p a ON {D2} QUALIFY place <= 3")

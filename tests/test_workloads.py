@@ -8,7 +8,7 @@ import __spark_entry__ as entry
 from domrank import workloads
 from domrank.operators.counting import grouped_scores
 from domrank.operators.shortlist import topk_ranked
-from domrank.operators.skyline import skyline, skyline_grouped
+from domrank.operators.skyline import skyline, skyline_grouped, skyline_sizes
 from domrank.operators.store import ScoreStore
 from domrank.plans.planner import topk_points
 from domrank.sources.tables import save_catalog_table
@@ -38,6 +38,17 @@ def test_grouped_skylines_and_scores(spark):
     assert skyline_grouped(points.limit(0), 2, "grp").count() == grouped_scores(points.limit(0), 2, "grp").count() == 0
 
 
+def test_skylines_merged_by_blocks(spark):
+    rows = [(r[0], r[1], r[2], 20 - r[2] + r[3] // 9, 1) for r in grouped_rows(5, 300)]
+    points = spark.createDataFrame(rows, SCHEMA).repartition(6)
+    own = {r[1] for r in rows if not any(o[0] == r[0] and beats(o, r) for o in rows)}
+    assert {r.pid for r in skyline_grouped(points, 2, "grp", merge_rows=20).collect()} == own
+    assert {r.grp: r.size for r in skyline_sizes(points, 2, "grp").collect()} == {g: sum(r[0] == g and r[1] in own for r in rows) for g in ("a", "b", None)}
+    whole = {r[1] for r in rows if not any(beats(o, r) for o in rows)}
+    for merge_rows in (30, 10_000):
+        assert {r.pid for r in skyline(points.drop("grp"), 2, merge_rows=merge_rows).collect()} == whole
+
+
 def test_best_of_every_monotone_function_is_in_the_skyline(spark):
     points = spark.createDataFrame(grouped_rows(7), SCHEMA).drop("grp").persist()
     sky = {r.pid for r in skyline(points, 2).collect()}
