@@ -4,17 +4,26 @@ accesses, the joined route, sampled bounds, and windows in days."""
 from __future__ import annotations
 
 import time
+import uuid
+from functools import reduce
 
 import numpy as np
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from .catalogue import UI3, dominates_sql, named_index, named_points, scores_sql, top_query, top_sql
+from .catalogue import RANK_SQL, UI3, dominates_sql, named_index, named_points, points_sql, scores_sql, top_query, top_sql
+from .functions import analytic
+from .functions.dominance import columns, full, none, partial
 from .operators.boxes import catalog, light_bounds
 from .operators.counting import nested_loop_scores
 from .operators.frontier import RunStats
-from .operators.shortlist import topk_approx
-from .plans.metrics import COST_SCHEMA, cost_rows
+from .operators.index import BlockIndex
+from .operators.shortlist import topk_approx, topk_ranked
+from .operators.skyline import skyline, skyline_sizes
+from .plans.metrics import COST_SCHEMA, cost_rows, work_done
+from .plans.planner import topk, topk_points
+from .plans.storage import shared_dir
+from .spec import DominanceSpec, Pref
 from .sources.generators import DOMAIN, FAMILIES
 from .sources.tables import load
 from .streaming.streams import user_points, windowed_topk, windows
@@ -63,10 +72,13 @@ for _m in ("traverse_level", "traverse_bound", "guided_light"):
 def _costs(spark, sf, runs: list[tuple[str, str, int]]) -> DataFrame:
     rows = []
     for name, method, k in runs:
-        index, stats, began = named_index(spark, sf, name), RunStats(), time.process_time()
+        index, points = named_index(spark, sf, name), named_points(spark, sf, name)[0]
+        entries, stats = index.boxes + points.count(), RunStats()
+        before, began = work_done(spark), time.process_time()
         top_query(name, k, method, stats=stats)(spark, sf).collect()
-        entries = index.boxes + named_points(spark, sf, name)[0].count()
-        rows += cost_rows((name.split(":")[1], method, k), stats, index.boxes, entries, time.process_time() - began)
+        spent = time.process_time() - began
+        tasks, shuffled = (b - a for a, b in zip(before, work_done(spark), strict=True))
+        rows += cost_rows((name.split(":")[1], method, k), stats, index.boxes, entries, spent, tasks, shuffled)
     return spark.createDataFrame(rows, "family string, method string, k int, " + COST_SCHEMA)
 
 
@@ -119,12 +131,76 @@ _add("score_percent_rank", lambda s, f: nested_loop_scores(*named_points(s, f, "
 _add("score_quantiles", lambda s, f: nested_loop_scores(*named_points(s, f, "part")).agg(*(F.expr(f"percentile_disc({q}) WITHIN GROUP (ORDER BY score)").cast("long").alias(f"q{int(q * 100)}") for q in (0.25, 0.5, 0.75))), f"{scores_sql('part')} SELECT {', '.join(f'quantile_disc(score, {q}) AS q{int(q * 100)}' for q in (0.25, 0.5, 0.75))} FROM scored")
 
 
-def _cube(spark, sf) -> DataFrame:
+def _branded(spark, sf) -> DataFrame:
     brands = load(spark, sf, "part").select(F.col("p_partkey").cast("long").alias("pid"), "p_brand", "p_type")
-    return nested_loop_scores(*named_points(spark, sf, "part")).join(brands, "pid").cube("p_brand", "p_type").agg(F.count("*").alias("n"), F.max("score").alias("best"))
+    return nested_loop_scores(*named_points(spark, sf, "part")).join(brands, "pid")
 
 
-_add("score_cube", _cube, f"{scores_sql('part')} SELECT p_brand, p_type, count(*) AS n, max(score) AS best FROM scored JOIN part ON pid = p_partkey GROUP BY CUBE (p_brand, p_type)")
+_add("score_cube", lambda s, f: _branded(s, f).cube("p_brand", "p_type").agg(F.count("*").alias("n"), F.max("score").alias("best")), f"{scores_sql('part')} SELECT p_brand, p_type, count(*) AS n, max(score) AS best FROM scored JOIN part ON pid = p_partkey GROUP BY CUBE (p_brand, p_type)")
+
+
+_add("score_grouping_sets", lambda s, f: _branded(s, f).groupingSets([["p_brand"], ["p_type"], []], "p_brand", "p_type").agg(F.count("*").alias("n"), F.max("score").alias("best")), f"{scores_sql('part')} SELECT p_brand, p_type, count(*) AS n, max(score) AS best FROM scored JOIN part ON pid = p_partkey GROUP BY GROUPING SETS ((p_brand), (p_type), ())")
+
+# Sizes of group skylines by a grouped aggregate.
+_SEGMENTS = f"SELECT q.*, c_mktsegment AS segment FROM ({points_sql('customer:ui:3')[0]}) q JOIN customer ON pid = c_custkey"
+
+
+def _segments(spark, sf) -> DataFrame:
+    rows = load(spark, sf, "customer").select(F.col("c_custkey").cast("long").alias("pid"), F.col("c_mktsegment").alias("segment"))
+    return skyline_sizes(named_points(spark, sf, "customer:ui:3")[0].join(rows, "pid"), 3, "segment")
+
+
+_add("skyline_sizes_by_segment", _segments, f"WITH p AS MATERIALIZED ({_SEGMENTS}) SELECT segment, count(*) AS size FROM p b WHERE NOT EXISTS (SELECT 1 FROM p a WHERE a.segment = b.segment AND {dominates_sql('a', 'b', 3)}) GROUP BY segment")
+
+
+# Points against boxes: what a part dominates of the boxes around brands.
+def _point_boxes(spark, sf) -> DataFrame:
+    points, d = named_points(spark, sf, "part")
+    brands = load(spark, sf, "part").select(F.col("p_partkey").cast("long").alias("pid"), "p_brand")
+    boxes = points.join(brands, "pid").groupBy("p_brand").agg(*(F.min(f"x{i}").alias(f"lo{i}") for i in (1, 2)), *(F.max(f"x{i}").alias(f"hi{i}") for i in (1, 2)))
+    p, low, high = columns("x", d), columns("lo", d), columns("hi", d)
+    return points.join(F.broadcast(boxes)).groupBy("p_brand").agg(*(F.count_if(test).alias(name) for name, test in (("whole", full(p, low)), ("part", partial(p, low, high)), ("nothing", none(p, high)))))
+
+
+_LOW, _HIGH = ("x1 <= {0}1 AND x2 <= {0}2 AND (x1 < {0}1 OR x2 < {0}2)".format(e) for e in ("lo", "hi"))
+_add("point_box_relations", _point_boxes, f"WITH p AS MATERIALIZED ({points_sql('part')[0]}), b AS (SELECT p_brand, min(x1) AS lo1, min(x2) AS lo2, max(x1) AS hi1, max(x2) AS hi2 FROM p JOIN part ON pid = p_partkey GROUP BY p_brand) SELECT p_brand, count(*) FILTER ({_LOW}) AS whole, count(*) FILTER (({_HIGH}) AND NOT ({_LOW})) AS part, count(*) FILTER (NOT ({_HIGH})) AS nothing FROM p, b GROUP BY p_brand")
+
+# The best point of any rising function lies in the skyline.
+RISING = {"sum": "x1 + x2 + x3", "weighted": "5 * x1 + 2 * x2 + x3", "largest": "greatest(x1, x2, x3) * 4 + x1 + x2 + x3"}
+
+
+def _rising(spark, sf) -> DataFrame:
+    points, d = named_points(spark, sf, UI3)
+    best = [topk_ranked(points, F.expr(e), 1).select(F.lit(name).alias("f"), "pid") for name, e in RISING.items()]
+    return reduce(DataFrame.unionAll, best).join(F.broadcast(skyline(points, d).select("pid")), "pid", "left_semi").select("f", "pid")
+
+
+_add("skyline_holds_best", _rising, f"WITH p AS MATERIALIZED ({points_sql(UI3)[0]}) " + " UNION ALL ".join(f"(SELECT '{name}' AS f, pid FROM p ORDER BY {e}, pid LIMIT 1)" for name, e in RISING.items()))
+
+# One join under each hint.
+for _hint in ("merge", "shuffle_hash", "broadcast"):
+    _add(f"join_hint_{_hint}", lambda s, f, h=_hint: load(s, f, "orders").join(load(s, f, "customer").hint(h), F.col("o_custkey") == F.col("c_custkey")).groupBy("c_mktsegment").agg(F.count("*").alias("n")), "SELECT c_mktsegment, count(*) AS n FROM orders JOIN customer ON o_custkey = c_custkey GROUP BY 1")
+
+# The model's ratio of both bounds, and how often boxes of two extents meet.
+_CASES = [(v, n, d) for v in (0.1, 0.5) for n in (10_000, 1_000_000) for d in (2, 4)]
+_add("analytic_ratio", lambda s, f: s.createDataFrame([(v, n, d, analytic.light_ratio(v, n, 100, d) >= 1, analytic.light_ratio(v, 100 * n, 100, d) <= analytic.light_ratio(v, n, 100, d)) for v, n, d in _CASES], "v double, n long, d int, looser boolean, falls_with_n boolean"), "SELECT v::DOUBLE AS v, n::BIGINT AS n, d::INTEGER AS d, true AS looser, true AS falls_with_n FROM (VALUES (0.1), (0.5)) a(v), (VALUES (10000), (1000000)) b(n), (VALUES (2), (4)) c(d)")
+_add("analytic_partial", lambda s, f: s.createDataFrame([(i, j, d, round(1e6 * analytic.p_partial(i / 10, j / 10, d))) for i in range(0, 8, 2) for j in range(0, 8, 2) for d in (2, 3)], "a long, b long, d int, share long"), "SELECT a, b, d::INTEGER AS d, CAST(round(1e6 * (1 - pow(greatest(0, 1 - (a + b) / 10.0::DOUBLE), d))) AS BIGINT) AS share FROM range(0, 8, 2) x(a), range(0, 8, 2) y(b), (VALUES (2), (3)) z(d)")
+
+
+# An index written and read again answers as before.
+def _index_trip(spark, sf) -> DataFrame:
+    index, path = named_index(spark, sf, UI3), f"{shared_dir(spark)}/index-{uuid.uuid4().hex}"
+    index.save(path)
+    again = BlockIndex.load(spark, path, index.d, len(index.levels), index.leaf_rows, index.fanout)
+    return topk_points(named_points(spark, sf, UI3)[0], 3, 16, "traverse_level", index=again).withColumn("score", F.col("score").cast("long"))
+
+
+_add("io_index_trip", _index_trip, top_sql(UI3, 16))
+
+# Maps and shapes of texts as preference columns.
+_add("map_dims", lambda s, f: load(s, f, "events").groupBy("user_id").agg(F.count_if(F.col("event_type") == "error").alias("errors"), F.count("*").alias("n")).select("user_id", F.map_from_arrays(F.array(F.lit("errors"), F.lit("n")), F.array("errors", "n")).alias("m")).transform(lambda df: topk(df, DominanceSpec([Pref("element_at(m, 'errors')"), Pref("element_at(m, 'n')", "max")], "user_id"), 16, "nested_loop")), f"WITH p AS MATERIALIZED (SELECT user_id AS pid, count(*) FILTER (event_type = 'error') AS x1, -count(*) AS x2 FROM events GROUP BY user_id), scored AS (SELECT a.pid, count(b.pid) AS score FROM p a LEFT JOIN p b ON {dominates_sql('a', 'b', 2)} GROUP BY a.pid) {RANK_SQL} LIMIT 16")
+_add("json_struct_dims", lambda s, f: topk(load(s, f, "events").withColumn("j", F.from_json("props", "k long")).groupBy("user_id").agg(F.sum("j.k").alias("k"), F.max("j.k").alias("top")), DominanceSpec([Pref("k", "max"), Pref("top")], "user_id"), 16, "nested_loop"), f"WITH p AS MATERIALIZED (SELECT user_id AS pid, -sum(k) AS x1, max(k) AS x2 FROM (SELECT user_id, CAST(json_extract_string(props, '$.k') AS BIGINT) AS k FROM events) GROUP BY user_id), scored AS (SELECT a.pid, count(b.pid) AS score FROM p a LEFT JOIN p b ON {dominates_sql('a', 'b', 2)} GROUP BY a.pid) {RANK_SQL} LIMIT 16")
+_add("text_shape_dims", lambda s, f: topk(load(s, f, "documents"), DominanceSpec([Pref("size(split(text, '\n'))", "max"), Pref("regexp_count(text, '[0-9]')"), Pref("length(text)", "max")], "doc_id"), 16, "nested_loop"), f"WITH p AS MATERIALIZED (SELECT doc_id AS pid, -len(string_split(text, chr(10))) AS x1, len(regexp_extract_all(text, '[0-9]')) AS x2, -length(text) AS x3 FROM documents), scored AS (SELECT a.pid, count(b.pid) AS score FROM p a LEFT JOIN p b ON {dominates_sql('a', 'b', 3)} GROUP BY a.pid) {RANK_SQL} LIMIT 16")
 
 
 # Windows of events by their first day.

@@ -230,7 +230,7 @@ _add("dominated_part", _dominated, f"WITH p AS MATERIALIZED ({SQL_POINTS['part']
 
 def _dominators(spark, sf):
     p = load(spark, sf, "supplier").select(F.col("s_suppkey").alias("pid"), F.col("s_acctbal").alias("x1"), F.col("s_nationkey").alias("x2"))
-    q = p.select(F.col("pid").alias("other"), F.col("x1").alias("y1"), F.col("x2").alias("y2"))
+    q = load(spark, sf, "supplier").select(F.col("s_suppkey").alias("other"), F.col("s_acctbal").alias("y1"), F.col("s_nationkey").alias("y2"))
     best = q.where(dominates(columns("y", 2), [F.col("x1").outer(), F.col("x2").outer()])).orderBy("y1", "other").limit(3)
     found = p.lateralJoin(best).select("pid", "y1", "other")
     return found.withColumn("place", F.row_number().over(Window.partitionBy("pid").orderBy("y1", "other"))).select("pid", "place", "other")
