@@ -50,3 +50,14 @@ def curve_key(names: list[str], edges: list[list[float]], bits: int, kind: str =
         return pd.Series(hilbert_numbers(cells, bits) if kind == "hilbert" else interleaved(cells, bits) if kind == "zorder" else np.zeros(len(frame), np.int64))
 
     return F.pandas_udf(key, "long")(F.struct(*names))
+
+
+def zorder_column(names: list[str], edges: list[list[float]], bits: int) -> Column:
+    """The bit-interleaved key as one Column, without Python workers."""
+    cells = [sum((F.when(F.col(n).cast("double") >= F.lit(e), 1).otherwise(0) for e in grid), F.lit(0)) for n, grid in zip(names, edges, strict=True)]
+    cells = [F.least(c, F.lit((1 << bits) - 1)).cast("long") for c in cells]
+    d, parts = len(cells), []
+    for b in range(bits):
+        for i, c in enumerate(cells):
+            parts.append(F.shiftleft(F.shiftright(c, b).bitwiseAND(F.lit(1).cast("long")), b * d + d - 1 - i))
+    return sum(parts[1:], parts[0])

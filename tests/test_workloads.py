@@ -1,19 +1,25 @@
 """Grouped skylines and scores, properties that any answer has, streams that keep state, SQL forms, registered names."""
 
+import glob
+import os
 import random
+from datetime import datetime, timedelta
 
 from pyspark.sql import functions as F
 
 import __spark_entry__ as entry
 from domrank import workloads
+from domrank.functions.curve import curve_key, edges_of, zorder_column
 from domrank.operators.counting import grouped_scores
 from domrank.operators.shortlist import topk_ranked
 from domrank.operators.skyline import skyline, skyline_grouped, skyline_sizes
 from domrank.operators.store import ScoreStore
-from domrank.plans.planner import topk_points
+from domrank.plans.planner import explain_topk, top_dominating, topk, topk_points
+from domrank.points import to_points
 from domrank.sources.tables import save_catalog_table
+from domrank.spec import DominanceSpec, Pref
 from domrank.sqlapi import register
-from domrank.streaming.streams import keep_scores, keep_skyline, stream_table
+from domrank.streaming.streams import keep_scores, keep_skyline, run_windows, stream_table, user_points, windowed_topk, windows
 
 SCHEMA = "grp string, pid long, x1 long, x2 long, w long"
 
@@ -80,6 +86,53 @@ def test_streams_keep_scores_and_skylines(spark, tmp_path):
     assert {r.pid for r in sky.collect()} == {r.pid for r in skyline(source.drop("op"), 2).collect()}
 
 
+def test_late_and_repeated_rows(spark, tmp_path):
+    schema = "event_id long, user_id long, ts timestamp, value double"
+    start = datetime(2020, 1, 2)
+    first = [(i, i % 7, start + timedelta(hours=5 * i), float(i % 11)) for i in range(120)]
+    late = [(900 + i, 1, start + timedelta(hours=i), 50.0) for i in range(5)]
+    on_time, beyond = (998, 2, start + timedelta(hours=601), 1.0), (999, 3, start + timedelta(days=90), 1.0)
+    # A batch drops what was late for the batch before it, so late rows come two batches on.
+    for at, rows in enumerate((first, [first[-1], on_time], [*late, on_time, beyond])):
+        spark.createDataFrame(rows, schema).coalesce(1).write.parquet(str(tmp_path / "in" / f"part{at}"))
+        for name in glob.glob(str(tmp_path / "in" / f"part{at}" / "*.parquet")):
+            os.utime(name, (1_600_000_000 + at * 10,) * 2)
+    got = run_windows(spark, stream_table(spark, str(tmp_path / "in" / "*"), spark.createDataFrame(first, schema).schema), "tumbling", 3, unique=["event_id"])
+    want = windowed_topk(user_points(spark.createDataFrame([*first, on_time], schema), windows("tumbling")), 3)
+    assert sorted(map(tuple, got.collect())) == sorted(map(tuple, want.collect()))
+
+
+def test_transform_and_explain(spark):
+    rows = grouped_rows(12, 60)
+    table = spark.createDataFrame(rows, SCHEMA)
+    spec = DominanceSpec([Pref("x1"), Pref("x2")], "pid")
+    assert table.transform(top_dominating(spec, 5, method="nested_loop")).collect() == topk(table, spec, 5, "nested_loop").collect()
+    found = explain_topk(table.drop("grp").persist(), 2, 3, method="traverse_level", leaf_rows=8, fanout=4)
+    assert found["method"] == "traverse_level" and found["n"] == 60 and found["rounds"] > 0 and found["reads"] > 0
+
+
+def plan_of(df):
+    return df._jdf.queryExecution().executedPlan().toString()
+
+
+def test_plans(spark, tmp_path):
+    spark.createDataFrame(grouped_rows(13), SCHEMA).write.parquet(str(tmp_path / "t"))
+    a, b = (spark.read.parquet(str(tmp_path / "t")) for _ in range(2))
+    for hint, node in (("merge", "SortMergeJoin"), ("shuffle_hash", "ShuffledHashJoin"), ("broadcast", "BroadcastHashJoin")):
+        assert node in plan_of(a.join(b.hint(hint), "pid"))
+    scan = plan_of(to_points(a.where("x1 < 5"), DominanceSpec([Pref("x1"), Pref("x2")], "pid")))
+    assert "LessThan(x1,5)" in scan.split("PushedFilters")[1] and "grp" not in scan.split("ReadSchema")[1]
+    grouped = plan_of(grouped_scores(a, 2, "grp"))
+    assert "NestedLoop" not in grouped and "Cartesian" not in grouped
+
+
+def test_curve_keys_agree(spark):
+    points = spark.createDataFrame(grouped_rows(14), SCHEMA)
+    edges = edges_of(points, 2, 3)
+    keys = points.select(curve_key(["x1", "x2"], edges, 3, "zorder").alias("a"), zorder_column(["x1", "x2"], edges, 3).alias("b")).collect()
+    assert all(r.a == r.b for r in keys) and len({r.a for r in keys}) > 20
+
+
 def test_table_function(spark):
     register(spark)
     rows = [(r[1], r[2], r[3], 0 if r[0] == "a" else 1) for r in grouped_rows(10)]
