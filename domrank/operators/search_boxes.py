@@ -87,6 +87,7 @@ def traverse_bound(index: BlockIndex, k: int, agg: str = "count", wave: int = 16
                 opened.open_counters()
             else:
                 best = _merged(best, point_scores(index, other, opened, gamma, k, stats), k)
+                wave *= 2  # each such step is a job: where little is pruned, their number stays logarithmic
                 continue
             fresh.append(opened)
         states = fresh
