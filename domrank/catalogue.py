@@ -138,6 +138,15 @@ def top_sql(name: str, k: int, **opts) -> str:
     return f"{scores_sql(name, **opts)} {RANK_SQL} LIMIT {k}"
 
 
+def bounded_top_sql(name: str, k: int) -> str:
+    """The k best by SQL that counts only for rows whose bound reaches the k-th score of the k best-bounded rows; a row
+    dominates no more rows than lie at or above it in any one dimension."""
+    points, d = points_sql(name)
+    bound = "least(" + ", ".join(f"count(*) OVER (ORDER BY x{i + 1} DESC)" for i in range(d)) + ")"
+    counted = lambda of: f"(SELECT a.pid, count(b.pid) AS score FROM {of} a LEFT JOIN p b ON {dominates_sql('a', 'b', d)} GROUP BY a.pid)"
+    return f"WITH p AS MATERIALIZED ({points}), u AS MATERIALIZED (SELECT *, {bound} AS ub FROM p), f AS MATERIALIZED (SELECT * FROM u ORDER BY ub DESC, pid LIMIT {k}), g AS (SELECT min(score) AS least FROM {counted('f')}), m AS MATERIALIZED (SELECT * FROM u WHERE ub >= (SELECT least FROM g)), scored AS {counted('m')} {RANK_SQL} LIMIT {k}"
+
+
 def top_query(name, k, method="traverse_level", agg="count", consumers=None, **opts):
     def run(spark, sf):
         points, d = named_points(spark, sf, name)
@@ -213,7 +222,7 @@ _add("bichromatic_sum", top_query(UI3, 16, agg="sum", consumers="customer:ui:3")
 _add("bichromatic_part_lineitem", top_query("part", 16, consumers="unit_price"), top_sql("part", 16, consumers="unit_price"))
 for _n, _k in (("customer_year", 5), ("supplier_year", 5), ("users", 5), ("texts", 16), ("part", 5), ("recency", 16), ("mixed", 16)):
     _add({"customer_year": "customer_year_top5", "supplier_year": "supplier_year_top5", "users": "event_user_top5", "texts": "text_dims", "part": "part_top5", "recency": "rank_encoded_dates", "mixed": "orient_mixed"}[_n], top_query(_n, _k), top_sql(_n, _k))
-_add("lineitem4_top16", top_query("lineitem4", 16), top_sql("lineitem4", 16))
+_add("lineitem4_top16", top_query("lineitem4", 16), bounded_top_sql("lineitem4", 16))
 for _d in (2, 3, 4, 5):
     _add(f"embeddings_d{_d}", top_query(f"embeddings{_d}", 16), top_sql(f"embeddings{_d}", 16))
 

@@ -11,7 +11,7 @@ import numpy as np
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from .catalogue import RANK_SQL, UI3, dominates_sql, named_index, named_points, points_sql, scores_sql, top_query, top_sql
+from .catalogue import RANK_SQL, UI3, bounded_top_sql, dominates_sql, named_index, named_points, points_sql, scores_sql, top_query, top_sql
 from .functions import analytic
 from .functions.dominance import columns, full, none, partial
 from .operators.boxes import catalog, light_bounds
@@ -68,6 +68,13 @@ for _m in ("traverse_level", "traverse_bound", "guided_light"):
     _add(f"joined_{_m}", top_query("users", 5, _m, route="joined"), top_sql("users", 5))
 
 
+# Real data by k: three methods, small-preferred line items and large-preferred supplier years.
+for _n, _whole in (("lineitem4", (1, 4)), ("supplier_year", (1, 4, 16))):
+    for _k in (1, 4, 16, 64, 256):
+        for _m in ("guided_light", "traverse_level", *(["skyline_batch"] if _k in _whole else [])):
+            _add(f"real_{_n}_{_m}_k{_k}", top_query(_n, _k, _m), bounded_top_sql(_n, _k))
+
+
 # Costs.
 def _costs(spark, sf, runs: list[tuple[str, str, int]]) -> DataFrame:
     rows = []
