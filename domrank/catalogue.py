@@ -4,7 +4,7 @@ Points and indexes of a session are kept, so that queries over the same points s
 
 from __future__ import annotations
 
-from functools import partial
+from functools import partial, reduce
 
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
@@ -44,15 +44,16 @@ def leaf_rows_for(n: int) -> int:
 
 
 def named_points(spark, sf, name) -> tuple[DataFrame, int]:
-    """(points, d) of a named point set."""
+    """(points, d) of a named point set: a name of POINTS, or source:family:d with one shift for each copy of the keys."""
     table = partial(load, spark, sf)
     def make():
         if name in POINTS:
             points, d = POINTS[name](table)
         else:
-            source, family, d, *shift = name.split(":")
+            source, family, d, *shifts = name.split(":")
             key, weight, _ = SOURCES[source]
-            points, d = family_points(table(source), key, family, int(d), weight(), int(*shift)), int(d)
+            copies = [family_points(table(source), key, family, int(d), weight(), int(s)) for s in shifts or (0,)]
+            points, d = reduce(DataFrame.unionAll, (p.withColumn("pid", F.col("pid") * len(copies) + i) for i, p in enumerate(copies))), int(d)
         return points.persist(), d
     return _kept(spark, (sf, "points", name), make)
 
@@ -118,9 +119,10 @@ SQL_POINTS = {
 def points_sql(name: str) -> tuple[str, int]:
     if name in SQL_POINTS:
         return SQL_POINTS[name]
-    source, family, d, *shift = name.split(":")
+    source, family, d, *shifts = name.split(":")
     key, _, weight = SOURCES[source]
-    return family_sql(source, key, family, int(d), weight, int(*shift)), int(d)
+    copies = [family_sql(source, key, family, int(d), weight, int(s)) for s in shifts or (0,)]
+    return copies[0] if len(copies) == 1 else " UNION ALL ".join(f"SELECT * REPLACE (pid * {len(copies)} + {i} AS pid) FROM ({c})" for i, c in enumerate(copies)), int(d)
 
 
 def dominates_sql(a: str, b: str, d: int) -> str:

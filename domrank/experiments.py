@@ -11,7 +11,7 @@ import numpy as np
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from .catalogue import RANK_SQL, UI3, bounded_top_sql, dominates_sql, named_index, named_points, points_sql, scores_sql, top_query, top_sql
+from .catalogue import RANK_SQL, UI3, _kept, bounded_top_sql, dominates_sql, named_index, named_points, points_sql, scores_sql, top_query, top_sql
 from .functions import analytic
 from .functions.dominance import columns, full, none, partial
 from .operators.boxes import catalog, light_bounds
@@ -68,6 +68,12 @@ for _m in ("traverse_level", "traverse_bound", "guided_light"):
     _add(f"joined_{_m}", top_query("users", 5, _m, route="joined"), top_sql("users", 5))
 
 
+# One table's points once, twice and four times over (further copies lie elsewhere).
+SIZES = {f"x{c}": "orders:ui:3" + (":" + ":".join(str(10 * i) for i in range(c)) if c > 1 else "") for c in (1, 2, 4)}
+for _c in ("x2", "x4"):
+    for _m in ("guided_light", "traverse_bound", "traverse_level"):
+        _add(f"size_{_c}_{_m}", top_query(SIZES[_c], 16, _m), bounded_top_sql(SIZES[_c], 16))
+
 # Real data by k: three methods, small-preferred line items and large-preferred supplier years.
 for _n, _whole in (("lineitem4", (1, 4)), ("supplier_year", (1, 4, 16))):
     for _k in (1, 4, 16, 64, 256):
@@ -76,7 +82,7 @@ for _n, _whole in (("lineitem4", (1, 4)), ("supplier_year", (1, 4, 16))):
 
 
 # Costs.
-def _costs(spark, sf, runs: list[tuple[str, str, int]]) -> DataFrame:
+def _costs(spark, sf, runs: list[tuple[str, str, int]], of: str = "family string", label=lambda name, n: name.split(":")[1]) -> DataFrame:
     rows = []
     for name, method, k in runs:
         index, points = named_index(spark, sf, name), named_points(spark, sf, name)[0]
@@ -85,16 +91,40 @@ def _costs(spark, sf, runs: list[tuple[str, str, int]]) -> DataFrame:
         top_query(name, k, method, stats=stats)(spark, sf).collect()
         spent = time.process_time() - began
         tasks, shuffled = (b - a for a, b in zip(before, work_done(spark), strict=True))
-        rows += cost_rows((name.split(":")[1], method, k), stats, index.boxes, entries, spent, tasks, shuffled)
-    return spark.createDataFrame(rows, "family string, method string, k int, " + COST_SCHEMA)
+        rows += cost_rows((label(name, points.count()), method, k), stats, index.boxes, entries, spent, tasks, shuffled)
+    return spark.createDataFrame(rows, f"{of}, method string, k int, {COST_SCHEMA}")
+
+
+def _kept_costs(spark, sf, runs) -> DataFrame:
+    """Cost rows of a session are measured once."""
+    return _kept(spark, (sf, "costs", tuple(runs)), lambda: _costs(spark, sf, runs))
 
 
 LAZY = ("guided_light", "traverse_bound", "traverse_level")
-_add("cost_by_method", lambda s, f: _costs(s, f, [(f"customer:{x}:3", m, 16) for x in FAMILIES for m in ("guided_exact", *LAZY)] + [("customer:co:3", "skyline_batch", 16)]))
+BY_METHOD = [(f"customer:{x}:3", m, 16) for x in FAMILIES for m in ("guided_exact", *LAZY, "skyline_batch")]
+_add("cost_by_method", lambda s, f: _kept_costs(s, f, BY_METHOD))
+_add("cost_by_n", lambda s, f: _costs(s, f, [(n, m, 16) for m in LAZY for n in ("customer:ui:3", *SIZES.values())], "n long", lambda name, n: n))
+_add("cost_by_data", lambda s, f: _costs(s, f, [(n, m, k) for n in ("lineitem4", "supplier_year") for k in (1, 4, 16, 64, 256) for m in ("guided_light", "traverse_level")] + [("lineitem4", "skyline_batch", 1), ("lineitem4", "skyline_batch", 4)] + [("supplier_year", "skyline_batch", k) for k in (1, 4, 16)], "data string", lambda name, n: name))
 _add("cost_by_k", lambda s, f: _costs(s, f, [(UI3, m, k) for m in LAZY for k in (1, 16, 256)]))
 _add("cost_by_d", lambda s, f: _costs(s, f, [(f"customer:ui:{d}", m, 16) for m in LAZY for d in (2, 3, 4, 5)]))
 
 
+#: (method that should read less, the other).
+CLAIMS = (("guided_light", "guided_exact"), ("traverse_level", "traverse_bound"), ("guided_light", "skyline_batch"), ("traverse_level", "skyline_batch"))
+
+
+def _claims(spark, sf) -> DataFrame:
+    """(family, cheaper, dearer, faults_cheaper, faults_dearer, holds): the orderings reported for a buffer of 5 % of the tree."""
+    rows = _kept_costs(spark, sf, BY_METHOD).where("buffer_pct = 5").select("family", "method", "faults")
+    pairs = F.broadcast(spark.createDataFrame(list(CLAIMS), "cheaper string, dearer string"))
+    left = rows.select("family", F.col("method").alias("cheaper"), F.col("faults").alias("faults_cheaper"))
+    right = rows.select("family", F.col("method").alias("dearer"), F.col("faults").alias("faults_dearer"))
+    return left.join(pairs, "cheaper").join(right, ["family", "dearer"]).withColumn("holds", F.col("faults_cheaper") < F.col("faults_dearer"))
+
+
+_add("claims_by_method", _claims)
+
+
 def _level_once(spark, sf) -> DataFrame:
     """The level order reads a node at most once for each role, so its faults don't depend on the buffer."""
     rows = []
