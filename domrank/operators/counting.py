@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import math
+
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
@@ -52,16 +54,26 @@ def score_scan(batch: DataFrame, points: DataFrame, d: int, mem_rows: int = 100_
     return batch.select("pid").join(out, F.col("pid") == F.col("v"), "left").select("pid", settled(F.col("score"), agg, kind).alias("score"))
 
 
-def grouped_scores(points: DataFrame, d: int, by: str, slices: int = 32) -> DataFrame:
-    """(by, pid, score) of every point within its group. Pairs meet by group and by a slice of the first dimension: a point's
-    own slice, and all later slices of its group."""
+def grouped_scores(points: DataFrame, d: int, by: str, slices: int = 32, method: str = "auto") -> DataFrame:
+    """(by, pid, score) of every point within its group; a null is a group like any other.
+
+    "slices": pairs meet by group and by a slice of the first dimension, a point's own and all later ones of its group.
+    "dyadic": intervals and running sums keyed by group, so that a hot group isn't paired with itself. "auto" counts the
+    pairs of the slices and takes them while they are fewer than the rows that dyadic counting makes."""
     names = [f"x{i + 1}" for i in range(d)]
-    edges = sorted(set(points.agg(F.percentile_approx("x1", [i / slices for i in range(1, slices)])).first()[0] or []))
+    keyed = points.select(F.struct(by).alias("_g"), "pid", *names)
+    edges = [] if method == "dyadic" else sorted(set(points.agg(F.percentile_approx("x1", [i / slices for i in range(1, slices)])).first()[0] or []))
     slice_of = sum((F.when(F.col("x1") >= F.lit(e), 1).otherwise(0) for e in edges), F.lit(0))
-    held = points.select(by, slice_of.alias("_s"), *(F.col(x).alias(f"y{i + 1}") for i, x in enumerate(names)))
-    asked = points.select(by, "pid", *names, F.explode(F.sequence(slice_of, F.lit(len(edges)))).alias("_s"))
-    counts = asked.join(held, [by, "_s"]).where(dominates(columns("x", d), columns("y", d))).groupBy(by, "pid").agg(F.count("*").alias("n"))
-    return points.select(by, "pid").join(counts, [by, "pid"], "left").select(by, "pid", F.coalesce("n", F.lit(0).cast("long")).alias("score"))
+    if method == "auto":
+        after = Window.partitionBy("_g").orderBy(F.desc("_s")).rowsBetween(Window.unboundedPreceding, Window.currentRow)
+        n, pairs = keyed.groupBy("_g", slice_of.alias("_s")).agg(F.count("*").cast("double").alias("n")).withColumn("later", F.sum("n").over(after)).agg(F.sum("n"), F.sum(F.col("n") * F.col("later"))).first()
+        method = "dyadic" if n and pairs > 2 * n * (1 + math.log2(n)) ** (d - 1) else "slices"
+    if method == "dyadic":
+        return dyadic_scores(keyed.withColumn("w", F.lit(1).cast("long")), d, by="_g").select(F.col("_g")[by].alias(by), "pid", "score")
+    held = keyed.select("_g", slice_of.alias("_s"), *(F.col(x).alias(f"y{i + 1}") for i, x in enumerate(names)))
+    asked = keyed.select("_g", "pid", *names, F.explode(F.sequence(slice_of, F.lit(len(edges)))).alias("_s"))
+    counts = asked.join(held, ["_g", "_s"]).where(dominates(columns("x", d), columns("y", d))).groupBy("_g", "pid").agg(F.count("*").alias("n"))
+    return keyed.select("_g", "pid").join(counts, ["_g", "pid"], "left").select(F.col("_g")[by].alias(by), "pid", F.coalesce("n", F.lit(0).cast("long")).alias("score"))
 
 
 def _dyadic_nodes(r, bits: int):
@@ -73,24 +85,25 @@ def _dyadic_nodes(r, bits: int):
     return up, own, F.filter(after, lambda s: (s["v"] % 2 == 1) & (s["b"] < bits))
 
 
-def dyadic_scores(points: DataFrame, d: int, consumers: DataFrame | None = None, agg: str = "count") -> DataFrame:
+def dyadic_scores(points: DataFrame, d: int, consumers: DataFrame | None = None, agg: str = "count", by: str | None = None) -> DataFrame:
     """Exact counts or sums of all points: ranks of the first d - 1 dimensions meet in dyadic intervals, the last is a running
     sum of two levels (stretches of `STRETCH` ranks, and all of them), so that a wide interval isn't one task.
 
     Score = rows at or above in every dimension, less the equal ones (the point itself among them); a maximum can't be
-    taken apart like that and is refused."""
+    taken apart like that and is refused. With `by` (never null, of one table) rows count within their group: (by, pid, score)."""
     if agg not in ("count", "sum"):
         raise ValueError("dyadic counting takes equal rows off again, which a maximum doesn't allow")
     names = [f"x{i + 1}" for i in range(d)]
+    g = [by] if by else []
     value = F.lit(1).cast("long") if agg == "count" else F.col("w")
     if consumers is None:
-        ranked = points.select("pid", *names, value.alias("v"))
+        ranked = points.select(*g, "pid", *names, value.alias("v"))
     else:
         held = consumers.select(*names, value.alias("v"))
         ranked = points.select("pid", *names, F.lit(None).cast(held.schema["v"].dataType).alias("v")).unionByName(held.select(F.lit(None).cast("long").alias("pid"), *names, "v"))
     for i, x in enumerate(names):
         ranked = rank_encode(ranked, x, f"r{i + 1}")
-    ranked = ranked.select("pid", "v", *(f"r{i + 1}" for i in range(d))).persist()
+    ranked = ranked.select(*g, "pid", "v", *(f"r{i + 1}" for i in range(d))).persist()
     tops = ranked.agg(*(F.max(f"r{i + 1}") for i in range(d))).first()
     ancestors, covers = ranked.where("v IS NOT NULL"), ranked.where("pid IS NOT NULL")
     for i in range(d - 1):
@@ -99,14 +112,14 @@ def dyadic_scores(points: DataFrame, d: int, consumers: DataFrame | None = None,
         up, own, right = _dyadic_nodes(r, bits)
         ancestors = ancestors.withColumn(f"k{i + 1}", F.explode(up))
         covers = covers.withColumn(f"k{i + 1}", F.explode(F.concat(own, right)))
-    keys = [f"k{i + 1}" for i in range(d - 1)]
+    keys = g + [f"k{i + 1}" for i in range(d - 1)]
     last = F.col(f"r{d}")
     rows = ancestors.groupBy(*keys, last.alias("z")).agg(F.sum("v").alias("n")).select(*keys, "z", "n", F.lit(None).cast("long").alias("pid"))
     rows = rows.unionByName(covers.select(*keys, last.alias("z"), F.lit(0).cast(rows.schema["n"].dataType).alias("n"), "pid")).withColumn("zb", F.floor(F.col("z") / STRETCH))
     inside = Window.partitionBy(*keys, "zb").orderBy(F.desc("z")).rangeBetween(Window.unboundedPreceding, Window.currentRow)
     later = Window.partitionBy(*keys).orderBy(F.desc("zb")).rowsBetween(Window.unboundedPreceding, -1)
     stretches = rows.groupBy(*keys, "zb").agg(F.sum("n").alias("t")).withColumn("above", F.coalesce(F.sum("t").over(later), F.lit(0))).drop("t")
-    got = rows.withColumn("s", F.sum("n").over(inside)).where("pid IS NOT NULL").join(stretches, [*keys, "zb"]).groupBy("pid").agg(F.sum(F.col("s") + F.col("above")).alias("s"))
-    ranks = [f"r{i + 1}" for i in range(d)]
+    got = rows.withColumn("s", F.sum("n").over(inside)).where("pid IS NOT NULL").join(stretches, [*keys, "zb"]).groupBy(*g, "pid").agg(F.sum(F.col("s") + F.col("above")).alias("s"))
+    ranks = g + [f"r{i + 1}" for i in range(d)]
     equal = ranked.where("v IS NOT NULL").groupBy(*ranks).agg(F.sum("v").alias("e"))
-    return ranked.where("pid IS NOT NULL").select("pid", *ranks).join(equal, ranks, "left").join(got, "pid").select("pid", (F.col("s") - F.coalesce("e", F.lit(0))).alias("score"))
+    return ranked.where("pid IS NOT NULL").select("pid", *ranks).join(equal, ranks, "left").join(got, [*g, "pid"]).select(*g, "pid", (F.col("s") - F.coalesce("e", F.lit(0))).alias("score"))

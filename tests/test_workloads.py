@@ -44,6 +44,20 @@ def test_grouped_skylines_and_scores(spark):
     assert skyline_grouped(points.limit(0), 2, "grp").count() == grouped_scores(points.limit(0), 2, "grp").count() == 0
 
 
+def test_grouped_scores_of_a_hot_group(spark):
+    rnd = random.Random(8)
+    rows = [("hot" if i < 900 else rnd.choice(["b", "c", None]), i % 800, rnd.randint(0, 30), rnd.randint(0, 30), 1) for i in range(1000)]
+    rows = [r for i, r in enumerate(rows) if r[:2] not in {o[:2] for o in rows[:i]}]
+    points = spark.createDataFrame(rows, SCHEMA).repartition(5)
+    want = {(a[0], a[1]): sum(a[0] == b[0] and beats(a, b) for b in rows) for a in rows}
+    for method in ("auto", "slices", "dyadic"):
+        assert {(r.grp, r.pid): r.score for r in grouped_scores(points, 2, "grp", slices=4, method=method).collect()} == want
+    line = {(a[0], a[1]): sum(a[0] == b[0] and a[2] < b[2] for b in rows) for a in rows}
+    assert {(r.grp, r.pid): r.score for r in grouped_scores(points, 1, "grp", method="dyadic").collect()} == line
+    assert grouped_scores(points.limit(0), 2, "grp", method="dyadic").count() == 0
+    assert plan_of(grouped_scores(points, 2, "grp", slices=4)).count("Window") > 0  # the hot group isn't paired with itself
+
+
 def test_skylines_merged_by_blocks(spark):
     rows = [(r[0], r[1], r[2], 20 - r[2] + r[3] // 9, 1) for r in grouped_rows(5, 300)]
     points = spark.createDataFrame(rows, SCHEMA).repartition(6)
