@@ -2,8 +2,6 @@
 
 from __future__ import annotations
 
-import shutil
-import tempfile
 import uuid
 
 from pyspark.sql import DataFrame, SparkSession, Window
@@ -11,7 +9,7 @@ from pyspark.sql import functions as F
 
 from ..operators.store import ScoreStore
 from ..plans.planner import topk_grouped
-from ..plans.storage import shared_dir, stored
+from ..plans.storage import removed, shared_dir, stored
 
 
 def stream_table(spark: SparkSession, path: str, schema, files_per_batch: int = 1) -> DataFrame:
@@ -44,11 +42,11 @@ def run_windows(spark: SparkSession, stream: DataFrame, kind: str, k: int, laten
     events = event_times(stream).withWatermark("ts", lateness)
     if unique:
         events = events.dropDuplicatesWithinWatermark(unique)
-    out, place = f"{shared_dir(spark)}/windows-{uuid.uuid4().hex}", tempfile.mkdtemp(prefix="stream_") if spark.conf.get("spark.checkpoint.dir", None) is None else f"{shared_dir(spark)}/offsets-{uuid.uuid4().hex}"
+    out, place = (f"{shared_dir(spark)}/{kept}-{uuid.uuid4().hex}" for kept in ("windows", "offsets"))
     points = user_points(events, windows(kind))
     query = points.writeStream.outputMode("append").format("parquet").option("path", out).option("checkpointLocation", place).trigger(availableNow=True).start()
     query.awaitTermination()
-    shutil.rmtree(place, ignore_errors=True)
+    removed(spark, place)
     return windowed_topk(spark.read.schema(points.schema).parquet(out), k)
 
 

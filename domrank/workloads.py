@@ -3,8 +3,6 @@ over whole tables, and the DuckDB SQL that gives the same rows."""
 
 from __future__ import annotations
 
-import shutil
-import tempfile
 import uuid
 from functools import reduce
 from operator import mul
@@ -23,7 +21,7 @@ from .operators.skyline import skyline, skyline_grouped
 from .operators.store import ScoreStore
 from .plans.metrics import score_curves
 from .plans.planner import topk, topk_grouped, topk_points
-from .plans.storage import shared_dir
+from .plans.storage import removed, shared_dir
 from .sources import datasource
 from .sources.generators import DOMAIN, family_points, family_sql
 from .sources.tables import load
@@ -267,12 +265,11 @@ def _part_stream(spark: SparkSession, sf: str) -> DataFrame:
 
 
 def _with_offsets(spark: SparkSession, run):
-    shared = spark.conf.get("spark.checkpoint.dir", None)
-    place = f"{shared_dir(spark)}/offsets-{uuid.uuid4().hex}" if shared else tempfile.mkdtemp(prefix="stream_")
+    place = f"{shared_dir(spark)}/offsets-{uuid.uuid4().hex}"
     try:
         return run(place)
     finally:
-        shutil.rmtree(place, ignore_errors=True)
+        removed(spark, place)
 
 
 def _stream_scores(spark, sf):

@@ -15,6 +15,7 @@ from domrank.operators.shortlist import topk_ranked
 from domrank.operators.skyline import skyline, skyline_grouped, skyline_sizes
 from domrank.operators.store import ScoreStore
 from domrank.plans.planner import explain_topk, top_dominating, topk, topk_points
+from domrank.plans.storage import settled, shared_dir, stored
 from domrank.points import to_points
 from domrank.sources.tables import save_catalog_table
 from domrank.spec import DominanceSpec, Pref
@@ -129,6 +130,13 @@ def plan_of(df):
     return df._jdf.queryExecution().executedPlan().toString()
 
 
+def test_tables_on_the_way_are_deleted(spark):
+    before = set(os.listdir(shared_dir(spark).removeprefix("file:")))
+    out = settled(spark, lambda: stored(settled(spark, lambda: stored(spark.range(5), "a"), "b").where("id > 1"), "c"), "d")
+    assert sorted(r.id for r in out.collect()) == [2, 3, 4]
+    assert [n[0] for n in set(os.listdir(shared_dir(spark).removeprefix("file:"))) - before] == ["d"]
+
+
 def test_plans(spark, tmp_path):
     spark.createDataFrame(grouped_rows(13), SCHEMA).write.parquet(str(tmp_path / "t"))
     a, b = (spark.read.parquet(str(tmp_path / "t")) for _ in range(2))
