@@ -6,10 +6,12 @@ one's documents. All but the last return the columns of `documents`.
 
 from __future__ import annotations
 
+from functools import partial
+
 from pyspark.sql import DataFrame, SparkSession
 
 from domrank.llm.bpe import stage_bpe
-from domrank.llm.common import stored
+from domrank.llm.common import settled
 from domrank.llm.decontaminate import stage_decontaminate
 from domrank.llm.quality import stage_quality
 from domrank.llm.simhash import stage_simhash
@@ -30,5 +32,5 @@ ORACLE_SQL = None
 def run(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = spark.read.parquet(f"{sf_dir}/documents.parquet")
     for name, stage in STAGES[:-1]:
-        docs = stored(stage(spark, docs, sf_dir), f"pipeline-{name}")
+        docs = settled(spark, partial(stage, spark, docs, sf_dir), f"pipeline-{name}")
     return STAGES[-1][1](spark, docs, sf_dir)
