@@ -4,15 +4,20 @@ from __future__ import annotations
 
 import math
 
+import numpy as np
+import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from ..functions.dominance import columns, dominates
-from ..points import rank_encode
+from ..functions.intervals import sums_above
+from ..points import dense_numbers
 
 MAX_PAIRS = 50_000_000_000
-#: Ranks of the last dimension that one task sums up.
-STRETCH = 4096
+#: Numbers of a dimension that one task sums up, while a table has at most so many cells of slabs.
+SLAB = 32768
+CELLS = 1 << 18
 
 
 def nested_loop_scores(points: DataFrame, d: int, consumers: DataFrame | None = None, agg: str = "count", max_pairs: int = MAX_PAIRS) -> DataFrame:
@@ -76,50 +81,87 @@ def grouped_scores(points: DataFrame, d: int, by: str, slices: int = 32, method:
     return keyed.select("_g", "pid").join(counts, ["_g", "pid"], "left").select(F.col("_g")[by].alias(by), "pid", F.coalesce("n", F.lit(0).cast("long")).alias("score"))
 
 
-def _dyadic_nodes(r, bits: int):
-    """(all intervals that hold r, r itself, the intervals that make up all above r) as arrays of (level, number)."""
-    levels = F.sequence(F.lit(0), F.lit(bits))
-    up = F.transform(levels, lambda b: F.struct(b.alias("b"), F.call_function("shiftright", r, b).alias("v")))
-    own = F.array(F.struct(F.lit(0).alias("b"), r.alias("v")))
-    after = F.transform(levels, lambda b: F.struct(b.alias("b"), (F.call_function("shiftright", r, b) + 1).alias("v")))
-    return up, own, F.filter(after, lambda s: (s["v"] % 2 == 1) & (s["b"] < bits))
-
-
-def dyadic_scores(points: DataFrame, d: int, consumers: DataFrame | None = None, agg: str = "count", by: str | None = None) -> DataFrame:
-    """Exact counts or sums of all points: ranks of the first d - 1 dimensions meet in dyadic intervals, the last is a running
-    sum of two levels (stretches of `STRETCH` ranks, and all of them), so that a wide interval isn't one task.
-
-    Score = rows at or above in every dimension, less the equal ones (the point itself among them); a maximum can't be
-    taken apart like that and is refused. With `by` (never null, of one table) rows count within their group: (by, pid, score)."""
+def _slab_parts(i: int, d: int, width: int, above: dict, kind):
+    """Sums of what lies strictly above within a slab of dimension i, and for i = 0 of the cells above in all dimensions."""
+    typed = pa.int64() if kind == "bigint" else pa.float64() if kind == "double" else None
+
+    def run(table: pa.Table) -> tuple[np.ndarray, np.ndarray]:
+        column = lambda name: table.column(name).to_numpy()
+        order = np.argsort(-column(f"r{i + 1}"), kind="stable")
+        ranks, first = [column(f"r{j + 1}")[order] for j in range(d)], column("g0")[order]
+        v = np.array(pc.fill_null(table.column("v"), 0)) if typed else np.array([x or 0 for x in table.column("v").to_pylist()], object)
+        v, slabs = v[order], [(r - first) // width for r in ranks]
+        heads = np.flatnonzero(np.diff(first + slabs[i] * width, prepend=-1))
+        start = np.repeat(heads, np.diff(np.append(heads, len(order))))
+        places = [np.argsort(np.argsort(ranks[j])) for j in range(i + 1, d)]
+        got = sums_above(start, places + slabs[:i], v)
+        for g in np.unique(first) if i == 0 else ():
+            if int(g) in above:
+                mine = np.flatnonzero(first == g)
+                got[mine] += above[int(g)][tuple(s[mine] + 1 for s in slabs)]
+        asked = column("a")[order] & (got != 0)
+        return ranks[0][asked], got[asked]
+
+    return run
+
+
+def _cells_above(cells: pa.Table, d: int, width: int) -> dict:
+    """For each group of several slabs, the sums of all cells at or above a cell; a cell past the last one is empty."""
+    firsts, sizes, sums = cells.column("g0").to_numpy(), cells.column("m").to_numpy(), np.array(cells.column("v").to_pylist())
+    at, out = [cells.column(f"s{j + 1}").to_numpy() for j in range(d)], {}
+    for g in np.unique(firsts):
+        mine = np.flatnonzero(firsts == g)
+        grid = np.zeros((int(-(-sizes[mine[0]] // width)) + 1,) * d, sums.dtype)
+        grid[tuple(s[mine] for s in at)] = sums[mine]
+        for axis in range(d):
+            grid = np.flip(np.cumsum(np.flip(grid, axis), axis), axis)
+        out[int(g)] = grid
+    return out
+
+
+def dyadic_scores(points: DataFrame, d: int, consumers: DataFrame | None = None, agg: str = "count", by: str | None = None, slab: int = SLAB) -> DataFrame:
+    """Exact counts or sums of all points; a maximum is refused, as running sums are taken off each other. With `by` (never
+    null, of one table) rows count within their group: (by, pid, score).
+
+    Distinct rows are numbered in each dimension, ties by the other dimensions, so that a row dominates another if all its
+    numbers are smaller. Each dimension is cut into slabs of as many numbers, each group by itself. What lies above in all
+    slab numbers is summed up by cells; else there is a first dimension in which both lie in one slab, and a task sums up
+    that slab by dyadic intervals. So a row is sent d times, however many rows there are, and no value is too frequent."""
     if agg not in ("count", "sum"):
-        raise ValueError("dyadic counting takes equal rows off again, which a maximum doesn't allow")
-    names = [f"x{i + 1}" for i in range(d)]
-    g = [by] if by else []
+        raise ValueError("dyadic counting takes running sums off each other, which a maximum doesn't allow")
+    names, g = [f"x{i + 1}" for i in range(d)], [by] if by else []
     value = F.lit(1).cast("long") if agg == "count" else F.col("w")
     if consumers is None:
-        ranked = points.select(*g, "pid", *names, value.alias("v"))
+        rows = points.select(*g, *names, F.lit(True).alias("a"), value.alias("v"))
     else:
-        held = consumers.select(*names, value.alias("v"))
-        ranked = points.select("pid", *names, F.lit(None).cast(held.schema["v"].dataType).alias("v")).unionByName(held.select(F.lit(None).cast("long").alias("pid"), *names, "v"))
+        held = consumers.select(*names, F.lit(False).alias("a"), value.alias("v"))
+        rows = points.select(*names, F.lit(True).alias("a"), F.lit(None).cast(held.schema["v"].dataType).alias("v")).unionByName(held)
+    ranked, kept = rows.dropna(subset=names).groupBy(*g, *names).agg(F.max("a").alias("a"), F.sum("v").alias("v")), []
     for i, x in enumerate(names):
-        ranked = rank_encode(ranked, x, f"r{i + 1}")
-    ranked = ranked.select(*g, "pid", "v", *(f"r{i + 1}" for i in range(d))).persist()
-    tops = ranked.agg(*(F.max(f"r{i + 1}") for i in range(d))).first()
-    ancestors, covers = ranked.where("v IS NOT NULL"), ranked.where("pid IS NOT NULL")
-    for i in range(d - 1):
-        bits = max(1, int(tops[i] or 0).bit_length())
-        r = F.col(f"r{i + 1}").cast("long")
-        up, own, right = _dyadic_nodes(r, bits)
-        ancestors = ancestors.withColumn(f"k{i + 1}", F.explode(up))
-        covers = covers.withColumn(f"k{i + 1}", F.explode(F.concat(own, right)))
-    keys = g + [f"k{i + 1}" for i in range(d - 1)]
-    last = F.col(f"r{d}")
-    rows = ancestors.groupBy(*keys, last.alias("z")).agg(F.sum("v").alias("n")).select(*keys, "z", "n", F.lit(None).cast("long").alias("pid"))
-    rows = rows.unionByName(covers.select(*keys, last.alias("z"), F.lit(0).cast(rows.schema["n"].dataType).alias("n"), "pid")).withColumn("zb", F.floor(F.col("z") / STRETCH))
-    inside = Window.partitionBy(*keys, "zb").orderBy(F.desc("z")).rangeBetween(Window.unboundedPreceding, Window.currentRow)
-    later = Window.partitionBy(*keys).orderBy(F.desc("zb")).rowsBetween(Window.unboundedPreceding, -1)
-    stretches = rows.groupBy(*keys, "zb").agg(F.sum("n").alias("t")).withColumn("above", F.coalesce(F.sum("t").over(later), F.lit(0))).drop("t")
-    got = rows.withColumn("s", F.sum("n").over(inside)).where("pid IS NOT NULL").join(stretches, [*keys, "zb"]).groupBy(*g, "pid").agg(F.sum(F.col("s") + F.col("above")).alias("s"))
-    ranks = g + [f"r{i + 1}" for i in range(d)]
-    equal = ranked.where("v IS NOT NULL").groupBy(*ranks).agg(F.sum("v").alias("e"))
-    return ranked.where("pid IS NOT NULL").select("pid", *ranks).join(equal, ranks, "left").join(got, [*g, "pid"]).select(*g, "pid", (F.col("s") - F.coalesce("e", F.lit(0))).alias("score"))
+        ranked = dense_numbers(ranked, [*g, x, *(["r1"] if i else names[1:])], f"r{i + 1}", kept)
+        for old in kept[:-1]:
+            old.unpersist()
+    n, kind = ranked.count(), ranked.schema["v"].dataType.simpleString()
+    width = max(1, -(-n // max(1, min(-(-n // slab), int(CELLS ** (1 / d))))))
+    if by:
+        before = Window.orderBy(by).rowsBetween(Window.unboundedPreceding, -1)
+        groups = ranked.groupBy(by).agg(F.count("*").alias("m")).withColumn("g0", F.coalesce(F.sum("m").over(before), F.lit(0).cast("long")))
+        placed = ranked.join(groups, by)
+    else:
+        placed = ranked.withColumn("m", F.lit(n).cast("long")).withColumn("g0", F.lit(0).cast("long"))
+    numbers = [f"r{i + 1}" for i in range(d)]
+    several = placed.where((F.col("m") > width) & F.col("v").isNotNull()).groupBy("g0", "m", *(F.floor((F.col(r) - F.col("g0")) / width).cast("long").alias(f"s{i + 1}") for i, r in enumerate(numbers))).agg(F.sum("v").cast(kind).alias("v"))
+    above = _cells_above(several.toArrow(), d, width) if n > width else {}
+    runs = [_slab_parts(i, d, width, above, kind) for i in range(d)]
+    tasks = [F.struct(F.lit(i).alias("i"), F.floor((F.col(r) - F.pmod(F.col(r) - F.col("g0"), F.lit(width))) / width).cast("long").alias("t")) for i, r in enumerate(numbers)]
+    sent = placed.select(*numbers, "g0", "v", "a", F.explode(F.when(F.col("m") > width, F.array(*tasks)).otherwise(F.array(tasks[0]))).alias("_t")).select("_t.i", "_t.t", *numbers, "g0", "v", "a")
+    out = pa.schema([("r1", pa.int64()), ("s", pa.int64() if kind == "bigint" else pa.float64() if kind == "double" else pa.decimal128(38, ranked.schema["v"].dataType.scale))])
+
+    def parts(key, table):
+        ids, sums = runs[key[0].as_py()](table)
+        return pa.table([pa.array(ids, out.field(0).type), pa.array(sums if out.field(1).type != pa.decimal128 else list(sums), out.field(1).type)], schema=out)
+
+    spread = sent.repartition(min(4096, max(4, 2 * d * (n // width))), "i", "t")
+    sums = spread.groupBy("i", "t").applyInArrow(parts, f"r1 long, s {'long' if kind == 'bigint' else 'double' if kind == 'double' else out.field(1).type.__str__().replace('128', '')}").groupBy("r1").agg(F.sum("s").alias("s"))
+    scores = ranked.where("a").select(*g, *names, "r1").join(sums, "r1").select(*g, *names, F.col("s").cast(kind).alias("score"))
+    return points.select(*g, "pid", *names).join(scores, [*g, *names], "left").select(*g, "pid", F.coalesce("score", F.lit(0).cast(kind)).alias("score"))

@@ -13,9 +13,12 @@ from .spec import DominanceSpec, Pref
 _SPAN = 33
 
 
-def dense_numbers(df: DataFrame, order: list[str], name: str) -> DataFrame:
-    """Numbers 0.. in the given order without a global window: range partitions, and offsets of their row counts."""
+def dense_numbers(df: DataFrame, order: list[str], name: str, held: list | None = None) -> DataFrame:
+    """Numbers 0.. in the given order without a global window: range partitions, and offsets of their row counts. What is
+    persisted for it is added to `held`."""
     placed = df.repartitionByRange(*order).sortWithinPartitions(*order).withColumn("_m", F.monotonically_increasing_id()).persist()
+    if held is not None:
+        held.append(placed)
     part = F.shiftright("_m", _SPAN)
     sizes = sorted((r.p, r.n) for r in placed.groupBy(part.alias("p")).agg(F.count("*").alias("n")).collect())
     offsets, total = {}, 0
