@@ -29,3 +29,8 @@ def test_dyadic_counting_sends_a_row_once_for_each_dimension(spark):
     found = dyadic_scores(points, 3, slab=40)
     assert scores(found) == truth(rows, rows, 3)
     assert found._jdf.queryExecution().optimizedPlan().toString().count("Generate ") == 1
+
+
+def test_dyadic_counting_of_two_tables_by_slabs(spark):
+    (rows, points), (others, held) = made(spark, 2, 250, 3, 8), made(spark, 3, 120, 3, 8)
+    assert scores(dyadic_scores(points, 3, held, "sum", slab=25)) == truth(rows, others, 3, "sum")
