@@ -34,3 +34,10 @@ def test_dyadic_counting_sends_a_row_once_for_each_dimension(spark):
 def test_dyadic_counting_of_two_tables_by_slabs(spark):
     (rows, points), (others, held) = made(spark, 2, 250, 3, 8), made(spark, 3, 120, 3, 8)
     assert scores(dyadic_scores(points, 3, held, "sum", slab=25)) == truth(rows, others, 3, "sum")
+
+
+def test_dyadic_counting_of_decimals_and_of_one_value(spark):
+    rows, points = made(spark, 4, 200, 4, 5, "decimal(20,2)")
+    assert scores(dyadic_scores(points, 4, agg="sum", slab=30)) == truth(rows, rows, 4, "sum")
+    rows, points = made(spark, 5, 100, 2, 0)
+    assert scores(dyadic_scores(points, 2, slab=10)) == dict.fromkeys(range(100), 0)
