@@ -41,3 +41,10 @@ def test_dyadic_counting_of_decimals_and_of_one_value(spark):
     assert scores(dyadic_scores(points, 4, agg="sum", slab=30)) == truth(rows, rows, 4, "sum")
     rows, points = made(spark, 5, 100, 2, 0)
     assert scores(dyadic_scores(points, 2, slab=10)) == dict.fromkeys(range(100), 0)
+
+
+def test_dyadic_counting_by_groups_of_several_slabs(spark):
+    rows, points = made(spark, 6, 400, 3, 9)
+    keyed = points.withColumn("_g", F.struct("grp"))
+    assert scores(dyadic_scores(keyed, 3, by="_g", slab=30)) == truth(rows, rows, 3, by=True)
+    assert scores(grouped_scores(points, 3, "grp", method="dyadic")) == truth(rows, rows, 3, by=True)
