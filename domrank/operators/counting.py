@@ -15,13 +15,16 @@ from ..functions.intervals import sums_above
 from ..points import dense_numbers
 
 MAX_PAIRS = 50_000_000_000
+#: Pairs that scans compare.
+SCAN_PAIRS = 5_000_000_000
 #: Numbers of a dimension that one task sums up, while a table has at most so many cells of slabs.
 SLAB = 32768
 CELLS = 1 << 18
 
 
 def nested_loop_scores(points: DataFrame, d: int, consumers: DataFrame | None = None, agg: str = "count", max_pairs: int = MAX_PAIRS) -> DataFrame:
-    """(pid, score) of every point from all pairs, equal points collapsed first; refuses more than `max_pairs` pairs."""
+    """(pid, score) of every point from all pairs, equal points collapsed first. Counts and sums of more than `max_pairs`
+    pairs come from dyadic counting; a maximum over more is refused."""
     other = points if consumers is None else consumers
     names = [f"x{i + 1}" for i in range(d)]
     some = points.groupBy(*names).agg(F.count("*").alias("n")).select(*names)
@@ -29,7 +32,10 @@ def nested_loop_scores(points: DataFrame, d: int, consumers: DataFrame | None =
     right = other.groupBy(*(F.col(x).alias(f"y{i + 1}") for i, x in enumerate(names))).agg(F.count("*").alias("n"), F.sum("w").alias("ws"), F.max("w").alias("wm")).persist()
     left = some.persist()
     if left.count() * right.count() > max_pairs:
-        raise ValueError("too many pairs for a nested loop")
+        left.unpersist(), right.unpersist()
+        if agg == "max":
+            raise ValueError("too many pairs for a nested loop")
+        return dyadic_scores(points, d, consumers, agg)
     scores = left.join(right, dominates(columns("x", d), columns("y", d))).groupBy(*names).agg(gather.alias("score"))
     whole = points.join(scores, names, "left").select("pid", "score")
     return whole if agg == "max" else whole.fillna(0, "score") if agg == "count" else whole.withColumn("score", F.coalesce("score", F.lit(0).cast(whole.schema["score"].dataType)))
@@ -45,10 +51,14 @@ def settled(score: Column, agg: str, kind) -> Column:
     return score if agg == "max" else F.coalesce(score, F.lit(0).cast(kind))
 
 
-def score_scan(batch: DataFrame, points: DataFrame, d: int, mem_rows: int = 100_000, agg: str = "count") -> DataFrame:
-    """Scores of a batch by scans of the points, a block of `mem_rows` batch points sent to every task at a time."""
+def score_scan(batch: DataFrame, points: DataFrame, d: int, mem_rows: int = 100_000, agg: str = "count", max_pairs: int = SCAN_PAIRS) -> DataFrame:
+    """Scores of a batch by scans of the points, a block of `mem_rows` batch points sent to every task at a time. Counts and
+    sums of more than `max_pairs` pairs come from dyadic counting."""
     names = [f"x{i + 1}" for i in range(d)]
-    blocks = max(1, -(-batch.count() // mem_rows))
+    n = batch.count()
+    if agg != "max" and n * points.count() > max_pairs:
+        return dyadic_scores(batch, d, points, agg)
+    blocks = max(1, -(-n // mem_rows))
     out = None
     for b in range(blocks):
         part = batch.where(F.pmod(F.xxhash64("pid"), F.lit(blocks)) == b).select(F.col("pid").alias("v"), *(F.col(x).alias(f"v{i + 1}") for i, x in enumerate(names)))

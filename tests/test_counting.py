@@ -3,9 +3,21 @@
 import random
 from decimal import Decimal
 
+import numpy as np
 from pyspark.sql import functions as F
 
-from domrank.operators.counting import dyadic_scores, grouped_scores
+from domrank.operators import shortlist, store
+from domrank.operators import skyline as skyline_module
+from domrank.operators.boxes import score_points
+from domrank.operators.counting import dyadic_scores, grouped_scores, nested_loop_scores, score_scan
+from domrank.operators.frontier import RunStats
+from domrank.operators.index import build_index
+from domrank.operators.search_skyline import score_batch
+from domrank.operators.shortlist import topk_approx
+from domrank.operators.skyline import skyline_rows
+from domrank.plans.planner import topk_points
+from domrank.points import to_points
+from domrank.spec import DominanceSpec, Pref
 
 
 def made(spark, seed, n, d, top, weight="long"):
@@ -20,6 +32,10 @@ def truth(rows, others, d, agg="count", by=False):
     return {a[0]: sum(b[d + 1] if agg == "sum" else 1 for b in others if beats(a, b)) for a in rows}
 
 
+def plan(df):
+    return df._jdf.queryExecution().optimizedPlan().toString() + df._jdf.queryExecution().executedPlan().toString()
+
+
 def scores(df):
     return {r.pid: r.score for r in df.collect()}
 
@@ -48,3 +64,8 @@ def test_dyadic_counting_by_groups_of_several_slabs(spark):
     keyed = points.withColumn("_g", F.struct("grp"))
     assert scores(dyadic_scores(keyed, 3, by="_g", slab=30)) == truth(rows, rows, 3, by=True)
     assert scores(grouped_scores(points, 3, "grp", method="dyadic")) == truth(rows, rows, 3, by=True)
+
+
+def test_nested_loops_over_too_many_pairs_go_on_by_counting(spark):
+    rows, points = made(spark, 7, 150, 3, 9)
+    assert scores(nested_loop_scores(points, 3, max_pairs=100)) == truth(rows, rows, 3)
