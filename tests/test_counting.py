@@ -69,3 +69,8 @@ def test_dyadic_counting_by_groups_of_several_slabs(spark):
 def test_nested_loops_over_too_many_pairs_go_on_by_counting(spark):
     rows, points = made(spark, 7, 150, 3, 9)
     assert scores(nested_loop_scores(points, 3, max_pairs=100)) == truth(rows, rows, 3)
+
+
+def test_all_nested_scores_of_two_tables(spark):
+    (rows, points), (others, held) = made(spark, 8, 120, 3, 6), made(spark, 9, 80, 3, 6)
+    assert scores(nested_loop_scores(points, 3, held, "sum", max_pairs=100)) == truth(rows, others, 3, "sum")
