@@ -74,3 +74,10 @@ def test_nested_loops_over_too_many_pairs_go_on_by_counting(spark):
 def test_all_nested_scores_of_two_tables(spark):
     (rows, points), (others, held) = made(spark, 8, 120, 3, 6), made(spark, 9, 80, 3, 6)
     assert scores(nested_loop_scores(points, 3, held, "sum", max_pairs=100)) == truth(rows, others, 3, "sum")
+
+
+def test_worst_nulls_over_too_many_pairs(spark):
+    table = spark.createDataFrame([(i, float(i % 7), None if i % 3 else i % 5) for i in range(60)], "id long, a double, b long")
+    points = to_points(table, DominanceSpec([Pref("a"), Pref("b", nulls="worst")], "id"))
+    rows = [(r.pid, r.x1, r.x2) for r in points.collect()]
+    assert scores(nested_loop_scores(points, 2, max_pairs=10)) == truth([(*r, 0, 0) for r in rows], [(*r, 0, 0) for r in rows], 2)
