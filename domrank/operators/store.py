@@ -7,7 +7,7 @@ from pyspark.sql import functions as F
 
 from ..functions.dominance import columns, dominates
 from ..plans.storage import stored
-from .counting import nested_loop_scores, score_scan
+from .counting import SCAN_PAIRS, dyadic_scores, nested_loop_scores, score_scan
 
 
 class ScoreStore:
@@ -19,6 +19,10 @@ class ScoreStore:
         return cls(stored(points.join(nested_loop_scores(points, d), "pid"), "scores"), d)
 
     def _moved(self, delta: DataFrame, step: int) -> DataFrame:
+        """The rows with scores changed by what they dominate of the delta: a small one is sent to every task."""
+        if self.rows.count() * delta.count() > SCAN_PAIRS:
+            hits = dyadic_scores(self.rows, self.d, delta).withColumnRenamed("score", "_n")
+            return self.rows.join(hits, "pid").withColumn("score", F.col("score") + step * F.col("_n")).drop("_n")
         few = delta.select(*(F.col(f"x{i + 1}").alias(f"y{i + 1}") for i in range(self.d)))
         hits = self.rows.join(F.broadcast(few), dominates(columns("x", self.d), columns("y", self.d))).groupBy("pid").agg(F.count("*").alias("_n"))
         return self.rows.join(hits, "pid", "left").withColumn("score", F.col("score") + step * F.coalesce("_n", F.lit(0))).drop("_n")

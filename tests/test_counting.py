@@ -81,3 +81,11 @@ def test_worst_nulls_over_too_many_pairs(spark):
     points = to_points(table, DominanceSpec([Pref("a"), Pref("b", nulls="worst")], "id"))
     rows = [(r.pid, r.x1, r.x2) for r in points.collect()]
     assert scores(nested_loop_scores(points, 2, max_pairs=10)) == truth([(*r, 0, 0) for r in rows], [(*r, 0, 0) for r in rows], 2)
+
+
+def test_deletes_of_many_points(spark, monkeypatch):
+    monkeypatch.setattr(store, "SCAN_PAIRS", 10)
+    rows, points = made(spark, 11, 90, 2, 9)
+    kept = store.ScoreStore.create(points.drop("grp"), 2).delete(points.where("pid % 2 = 1"))
+    left = [r for r in rows if r[0] % 2 == 0]
+    assert scores(kept.rows) == truth(left, left, 2) and plan(kept._moved(points.drop("grp"), 1)).count("NestedLoop") == 0
