@@ -89,3 +89,12 @@ def test_deletes_of_many_points(spark, monkeypatch):
     kept = store.ScoreStore.create(points.drop("grp"), 2).delete(points.where("pid % 2 = 1"))
     left = [r for r in rows if r[0] % 2 == 0]
     assert scores(kept.rows) == truth(left, left, 2) and plan(kept._moved(points.drop("grp"), 1)).count("NestedLoop") == 0
+
+
+def test_inserts_of_many_points(spark, monkeypatch):
+    monkeypatch.setattr(store, "SCAN_PAIRS", 10)
+    rows, points = made(spark, 12, 90, 2, 9)
+    points = points.drop("grp")
+    whole = store.ScoreStore.create(points.where("pid % 2 = 0"), 2).insert(points.where("pid % 2 = 1"))
+    assert scores(whole.rows) == truth(rows, rows, 2)
+    assert plan(score_scan(points, points, 2, max_pairs=10)).count("NestedLoop") == 0
