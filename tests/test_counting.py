@@ -98,3 +98,9 @@ def test_inserts_of_many_points(spark, monkeypatch):
     whole = store.ScoreStore.create(points.where("pid % 2 = 0"), 2).insert(points.where("pid % 2 = 1"))
     assert scores(whole.rows) == truth(rows, rows, 2)
     assert plan(score_scan(points, points, 2, max_pairs=10)).count("NestedLoop") == 0
+
+
+def test_a_first_batch_of_many_points(spark):
+    rows, points = made(spark, 13, 90, 2, 9)
+    points = points.drop("grp")
+    assert scores(score_scan(points, points, 2, max_pairs=10)) == truth(rows, rows, 2)
