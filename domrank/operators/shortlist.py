@@ -10,9 +10,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from ..functions.dominance import columns, dominates
-from .counting import score_scan
-
-MAX_SAMPLE = 1_000_000
+from .counting import SCAN_PAIRS, dyadic_scores, score_scan
 
 
 def area_shortlist(points: DataFrame, d: int, k: int, shortlist: int, domain: int) -> DataFrame:
@@ -42,11 +40,13 @@ def topk_approx(points: DataFrame, d: int, k: int, keep: Column | None = None, e
         chosen = points.orderBy(F.xxhash64("pid", F.lit(seed)), "pid").limit(sample_size(n, eps, delta))
     else:
         chosen = points.where(keep)
-    sample = chosen.select(*(F.col(f"x{i + 1}").alias(f"y{i + 1}") for i in range(d))).persist()
+    sample = chosen.select(*(f"x{i + 1}" for i in range(d))).persist()
     m = sample.count()
-    if m > MAX_SAMPLE:
-        raise ValueError("the sample is too large to send to every task")
-    hits = points.join(F.broadcast(sample), dominates(columns("x", d), columns("y", d)), "inner").groupBy("pid").agg(F.count("*").alias("c"))
+    if n * m > SCAN_PAIRS:
+        hits = dyadic_scores(points, d, sample).withColumnRenamed("score", "c")
+    else:
+        few = sample.select(*(F.col(f"x{i + 1}").alias(f"y{i + 1}") for i in range(d)))
+        hits = points.join(F.broadcast(few), dominates(columns("x", d), columns("y", d)), "inner").groupBy("pid").agg(F.count("*").alias("c"))
     scored = points.select("pid").join(hits, "pid", "left").select("pid", F.floor(F.coalesce("c", F.lit(0)) * n / max(m, 1)).cast("long").alias("score"))
     slack = 0 if m >= n else math.ceil(n * math.sqrt(math.log(2 * max(n, 1) / delta) / (2 * max(m, 1)))) + 1
     return scored.orderBy(F.desc("score"), "pid").limit(k).select("pid", "score", F.greatest(F.col("score") - slack, F.lit(0)).alias("score_lo"), F.least(F.col("score") + slack, F.lit(n)).alias("score_hi"))

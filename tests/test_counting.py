@@ -104,3 +104,11 @@ def test_a_first_batch_of_many_points(spark):
     rows, points = made(spark, 13, 90, 2, 9)
     points = points.drop("grp")
     assert scores(score_scan(points, points, 2, max_pairs=10)) == truth(rows, rows, 2)
+
+
+def test_large_samples_are_counted(spark, monkeypatch):
+    rows, points = made(spark, 14, 200, 3, 9)
+    plain = topk_approx(points, 3, 9, F.col("pid") % 3 == 0).collect()
+    monkeypatch.setattr(shortlist, "SCAN_PAIRS", 10)
+    counted = topk_approx(points, 3, 9, F.col("pid") % 3 == 0)
+    assert counted.collect() == plain and plan(counted).count("NestedLoop") == 0
