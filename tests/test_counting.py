@@ -112,3 +112,10 @@ def test_large_samples_are_counted(spark, monkeypatch):
     monkeypatch.setattr(shortlist, "SCAN_PAIRS", 10)
     counted = topk_approx(points, 3, 9, F.col("pid") % 3 == 0)
     assert counted.collect() == plain and plan(counted).count("NestedLoop") == 0
+
+
+def test_sampled_bounds_hold_against_counted_scores(spark):
+    rows, points = made(spark, 10, 300, 2, 50)
+    least = nested_loop_scores(points, 2, max_pairs=100).withColumnRenamed("score", "truth")
+    got = topk_approx(points, 2, 16, eps=0.2, delta=0.01).join(least, "pid").collect()
+    assert len(got) == 16 and all(r.score_lo <= r.truth <= r.score_hi for r in got)
