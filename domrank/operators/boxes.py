@@ -16,6 +16,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..functions.dominance import columns, dominates
+from .counting import dyadic_scores
 from .frontier import VALUES, RunStats
 from .index import BlockIndex
 
@@ -24,6 +25,8 @@ MAX_BOXES = 200_000
 MAX_PAIRS = 20_000_000
 #: Corners that descend a catalog together.
 CORNERS = 1024
+#: Pairs of a batch's points and an index's points up to which the batch meets the index's boxes.
+BATCH_PAIRS = 50_000_000_000
 BELOW = float("-inf")
 NO_WHOLE = -(1 << 63)
 
@@ -259,6 +262,16 @@ def score_small(points: DataFrame, index: BlockIndex, agg: str = "count") -> Dat
     return out if agg == "max" else out.withColumn("score", F.coalesce("score", F.lit(0).cast(scores.schema["score"].dataType)))
 
 
+def score_points(points: DataFrame, index: BlockIndex, agg: str = "count", max_pairs: int = BATCH_PAIRS) -> DataFrame:
+    """(pid, score) of a batch of any size: a large one (not for a maximum) by dyadic counting over the index's points."""
+    points = points.persist()
+    held = int(catalog(index)[1].cnt.sum()) if small(index) else index.levels[0].count()
+    if agg == "max" or points.count() * held <= max_pairs:
+        return score_small(points, index, agg)
+    held = index.levels[0].select(*(F.col(f"lo{i + 1}").alias(f"x{i + 1}") for i in range(index.d)), F.col("wsum").alias("w"))
+    return dyadic_scores(points, index.d, held, agg)
+
+
 def light_bounds(low: np.ndarray, other: list[Level | None], agg: str = "count", stats: RunStats | None = None, leaves: bool = False) -> np.ndarray:
     """Upper bounds of lower corners that read no leaf: what a corner may dominate in part counts in full.
 

@@ -119,3 +119,9 @@ def test_sampled_bounds_hold_against_counted_scores(spark):
     least = nested_loop_scores(points, 2, max_pairs=100).withColumnRenamed("score", "truth")
     got = topk_approx(points, 2, 16, eps=0.2, delta=0.01).join(least, "pid").collect()
     assert len(got) == 16 and all(r.score_lo <= r.truth <= r.score_hi for r in got)
+
+
+def test_large_batches_over_an_index_are_counted(spark):
+    rows, points = made(spark, 15, 150, 3, 9)
+    index = build_index(points, 3, 8, 4)
+    assert scores(score_points(points, index, max_pairs=10)) == scores(score_points(points, index)) == truth(rows, rows, 3)
