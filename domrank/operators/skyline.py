@@ -11,12 +11,15 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..functions.dominance import columns, dominates
+from ..functions.intervals import sums_above
 from .index import BlockIndex
 
 #: Rows that one task merges; beyond them any two blocks of about as many rows meet, in at most MAX_BLOCKS blocks.
 MERGE_ROWS = 16384
 MAX_BLOCKS = 256
 BLOCK = 512
+#: Kept rows from which on, in up to four dimensions, the rest is decided by dyadic sums instead of block by block.
+MANY = 2048
 
 
 def dense(columns: list[np.ndarray]) -> np.ndarray:
@@ -33,6 +36,10 @@ def skyline_rows(x: np.ndarray | list[np.ndarray]) -> np.ndarray:
     order = np.argsort(ranks.sum(axis=1), kind="stable")
     ranks, kept, out = ranks[order], np.zeros((0, ranks.shape[1]), np.int64), np.zeros(len(ranks), bool)
     for at in range(0, len(ranks), BLOCK):
+        if len(kept) > MANY and 2 <= ranks.shape[1] <= 4:
+            open_ = np.concatenate((np.flatnonzero(out[order[:at]]), np.arange(at, len(ranks))))
+            out[order[open_[~_undercut(ranks[open_])]]] = True
+            break
         block = ranks[at : at + BLOCK]
         alive = np.ones(len(block), bool)
         for some in np.array_split(kept, -(-len(kept) // BLOCK)) if len(kept) else ():
@@ -45,6 +52,14 @@ def skyline_rows(x: np.ndarray | list[np.ndarray]) -> np.ndarray:
     return out
 
 
+def _undercut(ranks: np.ndarray) -> np.ndarray:
+    """Which rows another one dominates: distinct rows, numbered in each dimension with ties by the first numbers, have a row
+    with smaller numbers throughout."""
+    rows, mine = np.unique(ranks, axis=0, return_inverse=True)
+    falling = [len(rows) - 1 - np.argsort(np.argsort(rows[:, i], kind="stable")) for i in range(1, rows.shape[1])]
+    return (sums_above(np.zeros(len(rows), np.int64), falling, np.ones(len(rows), np.int64)) > 0)[mine.reshape(-1)]
+
+
 def _beaten(a: np.ndarray, b: np.ndarray) -> np.ndarray:
     """Which rows of b some row of a dominates."""
     covered, equal = np.ones((len(a), len(b)), bool), np.ones((len(a), len(b)), bool)

@@ -125,3 +125,14 @@ def test_large_batches_over_an_index_are_counted(spark):
     rows, points = made(spark, 15, 150, 3, 9)
     index = build_index(points, 3, 8, 4)
     assert scores(score_points(points, index, max_pairs=10)) == scores(score_points(points, index)) == truth(rows, rows, 3)
+
+
+def test_skylines_of_many_rows_agree_with_pairs():
+    rnd = np.random.default_rng(3)
+    x = rnd.integers(0, 4000, (6000, 3))
+    x[:, 2] = 8000 - x[:, 0] - x[:, 1] + rnd.integers(0, 40, 6000)
+    beaten = np.zeros(len(x), bool)
+    for at in range(0, len(x), 500):
+        beaten[at : at + 500] = skyline_module._beaten(x, x[at : at + 500])
+    assert (~beaten).sum() > skyline_module.MANY and (skyline_rows(x) == ~beaten).all()
+    assert (skyline_module._undercut(x) == beaten).all()
