@@ -11,8 +11,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..plans.storage import stored
-from ..points import dense_numbers
-from .boxes import log_reads, score_small, small
+from .boxes import log_reads, score_points, small
 from .counting import score_scan
 from .frontier import RunStats
 from .frontier import score_batch as score_joined
@@ -25,31 +24,18 @@ BATCH = 8192
 FEW = 16
 
 
-def score_batch(points: DataFrame, index: BlockIndex, agg: str = "count", stats: RunStats | None = None) -> DataFrame:
+def score_batch(points: DataFrame, index: BlockIndex, agg: str = "count", stats: RunStats | None = None, size: int = BATCH) -> DataFrame:
+    """Scores by descents of `size` points each, in the order of the curve. Over a small catalog descents only differ in the
+    nodes that they read, so one job counts for all, and its plan doesn't grow with their number."""
     if not small(index):
         return score_joined(points, index, agg, stats)
     if stats is not None:
-        rows = points.select(*(f"x{i + 1}" for i in range(index.d))).collect()
+        order = [c for c in ("leaf", "pid") if c in points.columns]
+        rows = points.orderBy(*order).select(*(f"x{i + 1}" for i in range(index.d))).collect()
         stats.scored += len(rows)
-        log_reads(rows, index, stats)
-    return score_small(points, index, agg)
-
-
-def batches(points: DataFrame, size: int, key: str = "leaf") -> list[DataFrame]:
-    """Parts of about `size` points each in the order of a curve key."""
-    n = points.count()
-    if n <= size:
-        return [points] if n else []
-    placed = dense_numbers(points, [key, "pid"], "_n").persist()
-    return [placed.where(F.floor(F.col("_n") / size) == b).drop("_n") for b in range(-(-n // size))]
-
-
-def _in_batches(points: DataFrame, size: int, score) -> DataFrame:
-    parts = [score(b) for b in batches(points, size)] or [score(points)]
-    out = parts[0]
-    for p in parts[1:]:
-        out = out.unionByName(p)
-    return out
+        for at in range(0, len(rows), size):
+            log_reads(rows[at : at + size], index, stats)
+    return score_points(points, index, agg)
 
 
 def _peel(points: DataFrame, first: DataFrame, d: int, k: int, score, constrained: bool, strict: bool, stats: RunStats | None) -> list[tuple[int, object]]:
@@ -121,26 +107,14 @@ def _answer(spark, taken, like: DataFrame) -> DataFrame:
 def skyline_batch(index: BlockIndex, k: int, agg: str = "count", consumers: BlockIndex | None = None, constrained: bool = True, batch: int = BATCH, stats: RunStats | None = None) -> DataFrame:
     """The unscored skyline points in batches of `batch` along the curve, each batch in one descent."""
     points, other = index_points(index), consumers or index
-    score = partial(_in_batches, size=batch, score=lambda v: score_batch(v, other, agg, stats))
+    score = partial(score_batch, index=other, agg=agg, stats=stats, size=batch)
     taken = _peel(points, skyline_indexed(index).persist(), index.d, k, score, constrained, _strict(points, agg, consumers is not None), stats)
     return _answer(points.sparkSession, taken, score_batch(points.limit(0), other, agg))
 
 
 def skyline_single(index: BlockIndex, k: int, agg: str = "count", consumers: BlockIndex | None = None, constrained: bool = True, stats: RunStats | None = None) -> DataFrame:
-    """The baseline: a range count of its own for each skyline point."""
-    points, other = index_points(index), consumers or index
-    shape = points.select("pid", *(f"x{i + 1}" for i in range(index.d)))
-    like = score_batch(points.limit(0), other, agg)
-
-    def score(v: DataFrame) -> DataFrame:
-        found = []
-        for row in v.select(*shape.columns).toLocalIterator():
-            one = score_batch(v.sparkSession.createDataFrame([tuple(row)], shape.schema), other, agg, stats).first()
-            found.append((one.pid, one.score))
-        return v.sparkSession.createDataFrame(found, like.schema)
-
-    taken = _peel(points, skyline_indexed(index).persist(), index.d, k, score, constrained, _strict(points, agg, consumers is not None), stats)
-    return _answer(points.sparkSession, taken, like)
+    """The baseline: a descent of its own for each skyline point."""
+    return skyline_batch(index, k, agg, consumers, constrained, 1, stats)
 
 
 def skyline_scan(points: DataFrame, d: int, k: int, agg: str = "count", consumers: DataFrame | None = None, mem_rows: int = 100_000, stats: RunStats | None = None) -> DataFrame:

@@ -136,3 +136,11 @@ def test_skylines_of_many_rows_agree_with_pairs():
         beaten[at : at + 500] = skyline_module._beaten(x, x[at : at + 500])
     assert (~beaten).sum() > skyline_module.MANY and (skyline_rows(x) == ~beaten).all()
     assert (skyline_module._undercut(x) == beaten).all()
+
+
+def test_the_plan_of_skyline_batches_does_not_grow_with_their_number(spark):
+    rows, points = made(spark, 18, 120, 2, 60)
+    index, stats = build_index(points, 2, 8, 4), RunStats()
+    found = score_batch(points, index, size=2, stats=stats)
+    assert scores(found) == truth(rows, rows, 2) and plan(found).count("Union") < 10 and stats.scored == 120
+    assert [r.pid for r in topk_points(points, 2, 3, "skyline_batch", index=index, batch=2).collect()] == [r.pid for r in topk_points(points, 2, 3, "nested_loop").collect()]
