@@ -144,3 +144,9 @@ def test_the_plan_of_skyline_batches_does_not_grow_with_their_number(spark):
     found = score_batch(points, index, size=2, stats=stats)
     assert scores(found) == truth(rows, rows, 2) and plan(found).count("Union") < 10 and stats.scored == 120
     assert [r.pid for r in topk_points(points, 2, 3, "skyline_batch", index=index, batch=2).collect()] == [r.pid for r in topk_points(points, 2, 3, "nested_loop").collect()]
+
+
+def test_scans_of_two_tables_over_too_many_pairs(spark):
+    (rows, points), (others, held) = made(spark, 16, 100, 3, 6), made(spark, 17, 80, 3, 6)
+    for agg in ("count", "sum"):
+        assert scores(score_scan(points, held, 3, agg=agg, max_pairs=10)) == truth(rows, others, 3, agg)
