@@ -10,8 +10,8 @@ equal windows have equal anchors, and the anchor's hash names the bucket.
    are passed on directly. A hash held by a third of all rows costs its bucket two entries a batch.
 2. `_shared_anchors` keeps hashes that two documents hold.
 3. `_snippet_batches` cuts the windows of shared anchors out of the texts. Equal snippets of a batch send the smallest
-   doc_id only; the batch's later holders are already decided
-   (those have a previous factor as long as themselves; the batch sends less).
+   doc_id only; the batch's later holders are already decided (those have a previous factor as long as themselves; the batch
+   sends less), and their spans go along to any bucket, so that texts are cut once and snippets aren't stored.
 4. `_suffix_order` sorts the suffixes of a bucket's snippets to LENGTH bytes, ties by document and position, and takes the
    common lengths of neighbours. `previous_factors` walks from each suffix to the previous and the next one of a smaller
    document in this order: the longest previous factor is the longer of the two least common lengths on the way. It is
@@ -34,7 +34,7 @@ import zstandard
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import buckets_for, fresh_name, narrowed, resident, stored, text_bytes
+from .common import buckets_for, fresh_name, narrowed, resident, text_bytes
 
 LENGTH = 50
 GRAM = 24
@@ -43,7 +43,6 @@ _POSITION_BITS = 20
 _STEP = (1 << _POSITION_BITS) - 128
 _ODD = [np.uint64(x) for x in (0x9E3779B97F4A7C15, 0xC2B2AE3D27D4EB4F, 0x165667B19E3779F9, 0xD6E8FEB86659FD93)]
 _ENTRIES_A_BATCH = 2_000_000
-_BLOCK = 1 << 14
 
 
 def _words_at(data: np.ndarray) -> np.ndarray:
@@ -121,9 +120,14 @@ def _route(hashes: np.ndarray, n: int) -> np.ndarray:
     return ((hashes // np.uint64(n) & np.uint64(0xFFFFFFFF)) * np.uint64(n) + hashes % np.uint64(n)).astype(np.int64)
 
 
+def _short(keys: np.ndarray, n: int) -> np.ndarray:
+    """Keys without their buckets: with two anchors of a text that are alike in these 32 bits, one more snippet is sent."""
+    return (keys // n).astype(np.uint32).view(np.int32)
+
+
 def _packed(*arrays: np.ndarray) -> bytes:
     head = np.array([len(arrays[0])], np.int64).tobytes()
-    return zstandard.ZstdCompressor(level=1).compress(head + b"".join(a.tobytes() for a in arrays))
+    return zstandard.ZstdCompressor(level=3).compress(head + b"".join(a.tobytes() for a in arrays))
 
 
 def _per_bucket(buckets: np.ndarray):
@@ -135,6 +139,10 @@ def _per_bucket(buckets: np.ndarray):
             yield int(buckets[part[0]]), part
 
 
+def _rows(rows: list[tuple[int, int, bytes]]) -> pa.RecordBatch:
+    return pa.RecordBatch.from_arrays([pa.array(x, t) for x, t in zip(zip(*rows, strict=True), (pa.int32(), pa.int8(), pa.binary()), strict=True)], names=["bucket", "kind", "payload"])
+
+
 def _anchor_batches(n: int):
     def run(batches):
         resident()
@@ -158,7 +166,7 @@ def _anchor_batches(n: int):
             for k, at in enumerate(range(0, len(inner), 1 << 16)):
                 part = inner[at : at + (1 << 16)]
                 rows.append(((int(keys[part[0]]) + k) % n, 1, _packed(docs[part], keys[part])))
-            return pa.RecordBatch.from_arrays([pa.array(x, t) for x, t in zip(zip(*rows, strict=True), (pa.int32(), pa.int8(), pa.binary()), strict=True)], names=["bucket", "kind", "payload"])
+            return _rows(rows)
 
         size = 0
         for batch in batches:
@@ -197,16 +205,16 @@ def _shared_anchors(n: int):
             mine = np.repeat(several, np.diff(np.append(cut, len(k))))
             ready.append((d[mine], k[mine].astype(np.int64) * n + key[0].as_py()))
         d, k = (np.concatenate(x) for x in zip(*ready, strict=True))
-        return pa.table({"doc_id": pa.array(d, pa.int64()), "key": pa.array(k, pa.int64())})
+        return pa.table({"doc_id": pa.array(d, pa.int64()), "key": pa.array(_short(k, n), pa.int32())})
 
     return run
 
 
-def _snippet_batches(n: int):
+def _snippet_batches(n: int, dealt: int):
     def run(batches):
         for batch in _texts_back(batches):
             for piece in _sliced(batch):
-                spans, sent = [], []
+                sent = []
                 ids = np.asarray(piece.column(0), np.int64)
                 flat, offsets = text_bytes(piece.column(1))
                 row, start, count, hashes = anchors(flat, offsets)
@@ -214,39 +222,32 @@ def _snippet_batches(n: int):
                 wanted = np.repeat(np.arange(len(ids)), np.diff(np.asarray(lists.offsets))) if len(ids) else row
                 mix = lambda r, k: r.astype(np.uint64) * _ODD[0] + k.astype(np.uint64) * _ODD[1]
                 keys = _route(hashes, n)
-                kept = np.isin(mix(row, keys), mix(wanted, np.asarray(lists.flatten(), np.int64)))
+                kept = np.isin(mix(row, _short(keys, n)), mix(wanted, np.asarray(lists.flatten(), np.int32)))
                 row, start, count, keys = row[kept], start[kept], count[kept], keys[kept]
-                whole, groups = flat.tobytes(), {}
-                for i, (a, c) in enumerate(zip(start.tolist(), count.tolist(), strict=True)):
-                    groups.setdefault(whole[a : a + c + LENGTH - 1], []).append(i)
+                whole, least = flat.tobytes(), {}
+                cuts = [whole[a:b] for a, b in zip(start.tolist(), (start + count + LENGTH - 1).tolist(), strict=True)]
                 docs, local = ids[row], start - offsets[row]
-                least = np.empty(len(row), np.int64)
-                for members in groups.values():
-                    least[members] = docs[members].min() if len(members) > 1 else docs[members[0]]
-                first = docs == least
+                for cut, doc in zip(cuts, docs.tolist(), strict=True):
+                    if least.setdefault(cut, doc) > doc:
+                        least[cut] = doc
+                first = docs == np.fromiter(map(least.get, cuts), np.int64, len(cuts))
                 late = np.flatnonzero(~first)
                 if len(late):
-                    spans = [docs[late], local[late], local[late] + count[late] + LENGTH - 1]
-                    m = len(late)
-                    yield _pieces(np.ones(m, np.int8), spans[0], spans[1], spans[2], np.zeros(m, np.int32), [None] * m)
+                    # runs of a row lie in order: those that touch are sent as one span
+                    low, high = local[late], local[late] + count[late] + LENGTH - 1
+                    head = np.flatnonzero(np.concatenate(([True], (row[late[1:]] != row[late[:-1]]) | (low[1:] > high[:-1]))))
+                    sent.append((int(docs[late[0]] % dealt), 1, _packed(docs[late[head]], low[head], high[np.append(head[1:], len(late)) - 1])))
                 at = np.flatnonzero(first)
-                for bucket, part in _per_bucket(keys[at] % n):
+                for bucket, part in _per_bucket(keys[at] % dealt):
                     i = at[part]
-                    body = b"".join([whole[a : a + c + LENGTH - 1] for a, c in zip(start[i].tolist(), count[i].tolist(), strict=True)])
-                    sent.append((bucket, _packed(docs[i], local[i], count[i].astype(np.int64), np.frombuffer(body, np.uint8))))
+                    body = b"".join(map(cuts.__getitem__, i.tolist()))
+                    sent.append((bucket, 0, _packed(np.diff(docs[i], prepend=0), local[i], count[i].astype(np.int64), np.frombuffer(body, np.uint8))))
                 if sent:
-                    m, zero = len(sent), np.zeros(len(sent), np.int64)
-                    yield _pieces(np.zeros(m, np.int8), zero, zero, zero, np.array([x[0] for x in sent], np.int32), [x[1] for x in sent])
+                    yield _rows(sent)
 
     return run
 
 
-def _pieces(kind, doc, start, end, bucket, payload) -> pa.RecordBatch:
-    return pa.RecordBatch.from_arrays(
-        [pa.array(kind, pa.int8()), pa.array(doc, pa.int64()), pa.array(start, pa.int64()), pa.array(end, pa.int64()), pa.array(bucket, pa.int32()), pa.array(payload, pa.binary())], names=["kind", "doc_id", "start", "end", "bucket", "payload"]
-    )
-
-
 def _previous_smaller(owner: np.ndarray, common: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
     """For each rank, the nearest earlier rank with a smaller owner (-1: none), and the least of the common lengths on the way.
 
@@ -269,20 +270,43 @@ def _previous_smaller(owner: np.ndarray, common: np.ndarray) -> tuple[np.ndarray
 def previous_factors(text: np.ndarray, at: np.ndarray, owner: np.ndarray, place: np.ndarray, length: int = LENGTH) -> np.ndarray:
     """For each suffix text[at:], the longest factor, up to `length` bytes, that a suffix of a smaller owner starts with too.
 
-    Suffixes are sorted to `length` bytes, ties by owner and place. In this order only the previous and the next smaller
-    owner can give the best earlier match, with the least common length of neighbours on the way."""
+    Suffixes are sorted to `length` bytes, ties by owner and place: by their first eight bytes as a number, then those with
+    unlike suffixes of the same eight bytes in full. In this order only the previous and the next smaller owner can give the
+    best earlier match, with the least common length of neighbours on the way; neighbours are compared eight bytes at once."""
     if not len(at):
         return np.zeros(0, np.int64)
-    prefix = np.lib.stride_tricks.sliding_window_view(text, length)[at]
-    order = np.argsort(prefix.view(f"S{length}").ravel(), kind="stable")
-    common = np.zeros(len(at), np.int64)
-    for low in range(0, len(at) - 1, _BLOCK):
-        some = prefix[order[low : low + _BLOCK + 1]]
-        differ = some[1:] != some[:-1]
-        common[low + 1 : low + len(some)] = np.where(differ.any(axis=1), differ.argmax(axis=1), length)
-    del prefix
-    ties = np.lexsort((place[order], owner[order], np.cumsum(common < length)))
-    order = order[ties]
+    rising = (owner[1:] > owner[:-1]) | (owner[1:] == owner[:-1]) & (place[1:] >= place[:-1])
+    if not rising.all():
+        by, out = np.lexsort((place, owner)), np.empty(len(at), np.int64)
+        out[by] = previous_factors(text, at[by], owner[by], place[by], length)
+        return out
+    words = _words_at(np.concatenate((text, np.zeros(8, np.uint8))))
+    steps = [*range(0, length - 8, 8), length - 8] if length > 8 else [0]
+    mask = np.uint64((1 << 8 * min(length, 8)) - 1)
+    order = np.argsort((words[at] & mask).byteswap())
+
+    def unlike(i: int) -> np.ndarray:
+        part = words[at[order] + i] & mask
+        return part[1:] != part[:-1]
+
+    differ = [unlike(i) for i in steps]
+    mixed = np.cumsum(np.append(True, differ[0])) - 1
+    mixed = np.flatnonzero(np.bincount(mixed[1:], ~differ[0] & np.logical_or.reduce(differ), mixed[-1] + 1)[mixed])
+    if len(mixed):
+        some = np.lib.stride_tricks.sliding_window_view(text, length)[at[order[mixed]]]
+        order[mixed] = order[mixed[np.argsort(some.view(f"S{length}").ravel(), kind="stable")]]
+        del some
+        differ[1:] = [unlike(i) for i in steps[1:]]
+    common, same = np.full(len(at), length, np.int64), np.ones(len(at) - 1, bool)
+    common[0] = 0
+    for i, other in zip(steps, differ, strict=True):
+        r = np.flatnonzero(other & same)
+        same[r] = False
+        low = (words[at[order[r]] + i] ^ words[at[order[r + 1]] + i]) & mask
+        common[r + 1] = i + (np.log2((low & -low).astype(np.float64)).astype(np.int64) >> 3)
+    del words
+    group = np.cumsum(common < length) * len(at)
+    order = np.sort(group + order) - group
     mine = owner[order]
     _, before = _previous_smaller(mine, common)
     _, after = _previous_smaller(mine[::-1], np.concatenate(([0], common[:0:-1])))
@@ -292,24 +316,38 @@ def previous_factors(text: np.ndarray, at: np.ndarray, owner: np.ndarray, place:
 
 
 def _suffix_order(key, table):
+    """Spans of a bucket's snippets, and those that came decided."""
     resident()
-    docs, local, count, body = [], [], [], []
-    for payload in table.column("payload"):
+    docs, local, count, body, ready = [], [], [], [], []
+    for kind, payload in zip(table.column("kind").to_pylist(), table.column("payload"), strict=True):
         raw = zstandard.ZstdDecompressor().decompress(payload.as_py())
         m = int(np.frombuffer(raw, np.int64, 1)[0])
-        docs.append(np.frombuffer(raw, np.int64, m, 8))
-        local.append(np.frombuffer(raw, np.int64, m, 8 + 8 * m))
-        count.append(np.frombuffer(raw, np.int64, m, 8 + 16 * m))
+        first, second, third = np.frombuffer(raw, np.int64, 3 * m, 8).reshape(3, m)
+        if kind:
+            ready.append((first, second, third))
+            continue
+        docs.append(np.cumsum(first))
+        local.append(second)
+        count.append(third)
         body.append(np.frombuffer(raw, np.uint8, offset=8 + 24 * m))
+    if docs:
+        ready.append(_found(docs, local, count, body))
+    return pa.table({name: pa.array(np.concatenate(x), pa.int64()) for name, x in zip(("doc_id", "start", "end"), zip(*ready, strict=True), strict=True)})
+
+
+def _found(docs: list, local: list, count: list, body: list) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """(doc, start, end) of the windows with a previous factor as long as themselves, side by side ones joined."""
     docs, local, count, text = (np.concatenate(x) for x in (docs, local, count, body))
     base = np.cumsum(count + LENGTH - 1) - (count + LENGTH - 1)
+    by = np.lexsort((local, docs))
+    docs, local, count, base = docs[by], local[by], count[by], base[by]
     entry = np.repeat(np.arange(len(docs)), count)
     step = np.arange(len(entry)) - np.repeat(np.cumsum(count) - count, count)
     place = local[entry] + step
     gone = np.flatnonzero(previous_factors(text, base[entry] + step, docs[entry], place) >= LENGTH)
     cut = np.flatnonzero(np.concatenate(([True], (np.diff(gone) != 1) | (entry[gone[1:]] != entry[gone[:-1]])))) if len(gone) else gone
     last = np.append(cut[1:], len(gone)) - 1 if len(gone) else gone
-    return pa.table({"doc_id": pa.array(docs[entry[gone[cut]]], pa.int64()), "start": pa.array(place[gone[cut]], pa.int64()), "end": pa.array(place[gone[last]] + LENGTH, pa.int64())})
+    return docs[entry[gone[cut]]], place[gone[cut]], place[gone[last]] + LENGTH
 
 
 def _compressed(batches):
@@ -336,15 +374,19 @@ def _texts_back(batches):
 
 
 def repeated_spans(docs: DataFrame) -> DataFrame:
-    """(doc_id, spans array of {start, end}) for the documents that lose bytes; spans may touch or overlap."""
+    """(doc_id, spans array of {start, end}) for the documents that lose bytes; spans may touch or overlap.
+
+    Snippets are dealt to half as many buckets as anchors: a task sends each bucket a row, and fewer ones are packed better."""
     n = buckets_for(docs.sparkSession)
     texts = narrowed(docs, "doc_id", "text").where(F.col("doc_id").isNotNull())
-    shared = texts.mapInArrow(_anchor_batches(n), "bucket int, kind byte, payload binary").groupBy("bucket").applyInArrow(_shared_anchors(n), "doc_id long, key long")
+    shared = texts.mapInArrow(_anchor_batches(n), "bucket int, kind byte, payload binary").groupBy("bucket").applyInArrow(_shared_anchors(n), "doc_id long, key int")
     wanted = shared.groupBy("doc_id").agg(F.collect_list("key").alias("keys"))
-    cut = stored(_compressed_texts(texts).join(wanted, "doc_id").select("doc_id", "data", "keys").mapInArrow(_snippet_batches(n), "kind byte, doc_id long, start long, end long, bucket int, payload binary"), "lpf-cut")
-    late = cut.where("kind = 1").select("doc_id", "start", "end")
-    found = cut.where("kind = 0").select("bucket", "payload").groupBy("bucket").applyInArrow(_suffix_order, "doc_id long, start long, end long")
-    return late.union(found).groupBy("doc_id").agg(F.collect_list(F.struct("start", "end")).alias("spans"))
+    cut = _compressed_texts(texts).join(wanted, "doc_id").select("doc_id", "data", "keys").mapInArrow(_snippet_batches(n, n // 2), "bucket int, kind byte, payload binary")
+    found = cut.groupBy("bucket").applyInArrow(_suffix_order, "doc_id long, start long, end long")
+    # one number a span in the shuffle: a text is under 2 GB
+    packed = found.select("doc_id", (F.shiftleft("start", 32) + F.col("end") - F.col("start")).alias("span"))
+    unpacked = lambda x: F.struct(F.shiftright(x, 32).alias("start"), (F.shiftright(x, 32) + x.bitwiseAND(F.lit((1 << 32) - 1))).alias("end"))
+    return packed.groupBy("doc_id").agg(F.collect_list("span").alias("spans")).select("doc_id", F.transform("spans", unpacked).alias("spans"))
 
 
 def _merged(spans: list[dict] | None, size: int) -> list[tuple[int, int]]:
