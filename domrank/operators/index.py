@@ -50,7 +50,10 @@ class BlockIndex:
 
     @staticmethod
     def load(spark: SparkSession, path: str, d: int, height: int, leaf_rows: int = LEAF_ROWS, fanout: int = FANOUT) -> BlockIndex:
-        return BlockIndex(d, [spark.read.parquet(f"{path}/level={k}") for k in range(height)], leaf_rows, fanout)
+        """The index as it was saved, with its number of boxes, on which the route of a search depends."""
+        again = BlockIndex(d, [spark.read.parquet(f"{path}/level={k}") for k in range(height)], leaf_rows, fanout)
+        again.boxes = again.nodes()
+        return again
 
 
 def build_index(points: DataFrame, d: int, leaf_rows: int = LEAF_ROWS, fanout: int = FANOUT, curve: str = "hilbert", bits: int = 6) -> BlockIndex:

@@ -8,7 +8,7 @@ from pyspark.sql import functions as F
 
 from domrank.functions import analytic
 from domrank.functions.curve import hilbert_numbers
-from domrank.operators.boxes import catalog, light_bounds
+from domrank.operators.boxes import catalog, light_bounds, small
 from domrank.operators.counting import dyadic_scores
 from domrank.operators.frontier import bound_light, score_batch
 from domrank.operators.index import BlockIndex, build_index
@@ -131,6 +131,13 @@ def test_index_round_trip(spark, tmp_path):
     assert [x.count() for x in back.levels] == [x.count() for x in index.levels]
 
 
+def test_a_loaded_index_keeps_its_route(spark, tmp_path):
+    index = build_index(points_of(spark, HOTELS, 2), 2, 2, 2)
+    index.save(str(tmp_path))
+    back = BlockIndex.load(spark, str(tmp_path), 2, len(index.levels))
+    assert back.boxes == index.boxes and small(back)
+
+
 def test_hilbert_visits_neighbours():
     cells = np.array([(a, b) for a in range(8) for b in range(8)])
     order = cells[np.argsort(hilbert_numbers(cells, 3))]
