@@ -48,16 +48,17 @@ def _peel(points: DataFrame, first: DataFrame, d: int, k: int, score, constraine
     # Each round's pool and region are stored: both feed the next round several times over.
     pool, taken, gone, tier = stored(scored(first), "pool"), [], None, None
     while len(taken) < k:
-        top = pool.agg(F.max("score")).first()[0]
+        rows = pool.orderBy(F.desc("score"), "pid").limit(max(k, FEW + 1)).collect()
         if stats is not None:
             stats.rounds.append({"round": len(stats.rounds), "step": "peel", "gamma": taken[-1][1] if taken else None, "frontier": pool.count(), "pending": 0})
-        if top is None:
+        if not rows:
             break
+        top = rows[0].score
+        rows = [r for r in rows if r.score == top]
         if taken and top < taken[-1][1]:
             tier = None
         tier = pool.where(F.col("score") == F.lit(top)) if tier is None else tier.union(pool.where(F.col("score") == F.lit(top)))
         best = pool.where(F.col("score") == F.lit(top))
-        rows = best.orderBy("pid").limit(max(k, FEW + 1)).collect()
         taken = sorted([*taken, *((r.pid, r.score) for r in rows)], key=lambda r: (-r[1], r[0]))
         if len(taken) >= k:
             break
