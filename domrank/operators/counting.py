@@ -7,19 +7,23 @@ import math
 import numpy as np
 import pyarrow as pa
 import pyarrow.compute as pc
+from pyspark import TaskContext
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
+from pyspark.sql.types import DecimalType, DoubleType, LongType, StructField, StructType
 
 from ..functions.dominance import columns, dominates
 from ..functions.intervals import sums_above
-from ..points import dense_numbers
 
 MAX_PAIRS = 50_000_000_000
 #: Pairs that scans compare.
 SCAN_PAIRS = 5_000_000_000
-#: Numbers of a dimension that one task sums up, while a table has at most so many cells of slabs.
+#: Rows of a slab, which one task sums up, while a table has at most so many cells of slabs.
 SLAB = 32768
 CELLS = 1 << 18
+#: Rows that the cuts between slabs are chosen from, and rows of a partition that are packed together.
+SAMPLE = 1 << 14
+PACKED = 1 << 18
 
 
 def nested_loop_scores(points: DataFrame, d: int, consumers: DataFrame | None = None, agg: str = "count", max_pairs: int = MAX_PAIRS) -> DataFrame:
@@ -91,52 +95,108 @@ def grouped_scores(points: DataFrame, d: int, by: str, slices: int = 32, method:
     return keyed.select("_g", "pid").join(counts, ["_g", "pid"], "left").select(F.col("_g")[by].alias(by), "pid", F.coalesce("n", F.lit(0).cast("long")).alias("score"))
 
 
-def _slab_parts(i: int, d: int, width: int, above: dict, kind):
+def _packed(table: pa.Table) -> bytes:
+    """A table as compressed bytes; whole numbers that fit are stored in four bytes."""
+    for at, f in enumerate(table.schema):
+        if f.type == pa.int64() and table.num_rows and max(abs(v.as_py() or 0) for v in pc.min_max(table.column(at)).values()) < 1 << 31:
+            table = table.set_column(at, f.name, table.column(at).cast(pa.int32()))
+    sink = pa.BufferOutputStream()
+    with pa.ipc.new_stream(sink, table.schema, options=pa.ipc.IpcWriteOptions(compression="zstd")) as out:
+        out.write_table(table)
+    return sink.getvalue().to_pybytes()
+
+
+def _unpacked(packs: pa.ChunkedArray, schema: pa.Schema) -> pa.Table:
+    return pa.concat_tables([pa.ipc.open_stream(b.as_buffer()).read_all().cast(schema) for part in packs.chunks for b in part]).combine_chunks()
+
+
+def _dealt(keys: list[np.ndarray]) -> list[np.ndarray]:
+    """Positions of the rows of each key: of equal tuples of `keys`."""
+    order = np.lexsort(keys[::-1])
+    ends = np.flatnonzero(np.any([k[order][1:] != k[order][:-1] for k in keys], axis=0)) + 1 if len(order) else []
+    return np.split(order, ends) if len(order) else []
+
+
+def _codes(rows: pa.Table, cuts: pa.Table, d: int) -> tuple[list[np.ndarray], list[np.ndarray]]:
+    """Groups and coordinates of rows as dense numbers, and the same of the cuts, on one scale."""
+    both = [np.unique(np.concatenate([t.column(c).to_numpy() for t in (rows, cuts)]), return_inverse=True)[1].reshape(-1) for c in ("g0", *(f"x{i + 1}" for i in range(d)))]
+    return [b[: rows.num_rows] for b in both], [b[rows.num_rows :] for b in both]
+
+
+def _slabs(rows: pa.Table, cuts: pa.Table, d: int) -> tuple[list[np.ndarray], list[np.ndarray]]:
+    """(order, slabs) of rows in each dimension: places by group, by the dimension and by all dimensions, and how many cuts of
+    the dimension lie at or before a row."""
+    mine, theirs = _codes(rows, cuts, d)
+    of, places, slabs, n = cuts.column("i").to_numpy(), [], [], rows.num_rows
+    for i in range(d):
+        cut = np.flatnonzero(of == i)
+        g, *x = (np.concatenate([t[cut], m]) for m, t in zip(mine, theirs, strict=True))
+        order = np.lexsort((*x[::-1], x[i], g))  # stable: a cut comes before the row that equals it
+        row = order >= len(cut)
+        place, slab = np.empty(n, np.int64), np.empty(n, np.int64)
+        place[order[row] - len(cut)] = np.arange(n)
+        slab[order[row] - len(cut)] = np.cumsum(~row)[row]
+        places.append(place), slabs.append(slab)
+    return places, slabs
+
+
+def _values(rows: pa.Table, kind: str) -> np.ndarray:
+    v = rows.column("v")
+    return np.array(pc.fill_null(v, 0)) if kind in ("bigint", "double") else np.array([x or 0 for x in v.to_pylist()], object)
+
+
+def _slab_sums(i: int, rows: pa.Table, cuts: pa.Table, d: int, above: dict, kind: str) -> np.ndarray:
     """Sums of what lies strictly above within a slab of dimension i, and for i = 0 of the cells above in all dimensions."""
-    typed = pa.int64() if kind == "bigint" else pa.float64() if kind == "double" else None
-
-    def run(table: pa.Table) -> tuple[np.ndarray, np.ndarray]:
-        column = lambda name: table.column(name).to_numpy()
-        order = np.argsort(-column(f"r{i + 1}"), kind="stable")
-        ranks, first = [column(f"r{j + 1}")[order] for j in range(d)], column("g0")[order]
-        v = np.array(pc.fill_null(table.column("v"), 0)) if typed else np.array([x or 0 for x in table.column("v").to_pylist()], object)
-        v, slabs = v[order], [(r - first) // width for r in ranks]
-        heads = np.flatnonzero(np.diff(first + slabs[i] * width, prepend=-1))
-        start = np.repeat(heads, np.diff(np.append(heads, len(order))))
-        places = [np.argsort(np.argsort(ranks[j])) for j in range(i + 1, d)]
-        got = sums_above(start, places + slabs[:i], v)
-        for g in np.unique(first) if i == 0 else ():
-            if int(g) in above:
-                mine = np.flatnonzero(first == g)
-                got[mine] += above[int(g)][tuple(s[mine] + 1 for s in slabs)]
-        asked = column("a")[order] & (got != 0)
-        return ranks[0][asked], got[asked]
-
-    return run
-
-
-def _cells_above(cells: pa.Table, d: int, width: int) -> dict:
-    """For each group of several slabs, the sums of all cells at or above a cell; a cell past the last one is empty."""
-    firsts, sizes, sums = cells.column("g0").to_numpy(), cells.column("m").to_numpy(), np.array(cells.column("v").to_pylist())
+    places, slabs = _slabs(rows, cuts, d)
+    order = np.argsort(-places[i], kind="stable")
+    groups, v = rows.column("g0").to_numpy()[order], _values(rows, kind)[order]
+    heads = np.flatnonzero(np.diff(groups, prepend=groups[0] - 1))
+    start = np.repeat(heads, np.diff(np.append(heads, len(order))))
+    got = sums_above(start, [places[j][order] for j in range(i + 1, d)] + [slabs[j][order] for j in range(i)], v)
+    for g in np.unique(groups) if i == 0 else ():
+        if int(g) in above:
+            (least, grid), mine = above[int(g)], np.flatnonzero(groups == g)
+            got[mine] += grid[tuple(slabs[j][order[mine]] - least[j] + 1 for j in range(d))]
+    sums = np.empty_like(got)
+    sums[order] = got
+    return sums
+
+
+def _cells_above(cells: pa.Table, d: int) -> dict:
+    """For each group of several slabs in every dimension, its first slabs and the sums of all cells at or above a cell; a cell
+    past the last one is empty."""
+    firsts, sums = cells.column("g0").to_numpy(), np.array(cells.column("v").to_pylist())
     at, out = [cells.column(f"s{j + 1}").to_numpy() for j in range(d)], {}
-    for g in np.unique(firsts):
-        mine = np.flatnonzero(firsts == g)
-        grid = np.zeros((int(-(-sizes[mine[0]] // width)) + 1,) * d, sums.dtype)
-        grid[tuple(s[mine] for s in at)] = sums[mine]
-        for axis in range(d):
-            grid = np.flip(np.cumsum(np.flip(grid, axis), axis), axis)
-        out[int(g)] = grid
+    for mine in _dealt([firsts]):
+        least, most = [a[mine].min() for a in at], [a[mine].max() for a in at]
+        if all(a < b for a, b in zip(least, most, strict=True)):
+            grid = np.zeros([b - a + 2 for a, b in zip(least, most, strict=True)], sums.dtype)
+            grid[tuple(a[mine] - low for a, low in zip(at, least, strict=True))] = sums[mine]
+            for axis in range(d):
+                grid = np.flip(np.cumsum(np.flip(grid, axis), axis), axis)
+            out[int(firsts[mine[0]])] = (least, grid)
     return out
 
 
+def _cuts(rows: DataFrame, d: int, n: int, slabs: int) -> pa.Table:
+    """Rows where the slabs of each dimension i begin, at even places of up to SAMPLE rows. They only share out the work: sums are
+    exact wherever a slab begins."""
+    names = [f"x{i + 1}" for i in range(d)]
+    every = max(1, n // SAMPLE) if slabs > 1 else 0
+    few = rows.select("g0", *names).where(F.pmod(F.xxhash64("g0", *names), F.lit(every or 1)) == 0 if every else F.lit(False)).toArrow()
+    places = _slabs(few, few.slice(0, 0).append_column("i", pa.array([], pa.int64())), d)[0]
+    taken = [(i, np.argsort(place)[np.unique(np.arange(1, slabs) * len(place) // slabs)] if len(place) else []) for i, place in enumerate(places)]
+    return pa.concat_tables([few.take(pa.array(at, pa.int64())).append_column("i", pa.array([i] * len(at), pa.int64())) for i, at in taken]).combine_chunks()
+
+
 def dyadic_scores(points: DataFrame, d: int, consumers: DataFrame | None = None, agg: str = "count", by: str | None = None, slab: int = SLAB) -> DataFrame:
     """Exact counts or sums of all points; a maximum is refused, as running sums are taken off each other. With `by` (never
     null, of one table) rows count within their group: (by, pid, score).
 
-    Distinct rows are numbered in each dimension, ties by the other dimensions, so that a row dominates another if all its
-    numbers are smaller. Each dimension is cut into slabs of as many numbers, each group by itself. What lies above in all
-    slab numbers is summed up by cells; else there is a first dimension in which both lie in one slab, and a task sums up
-    that slab by dyadic intervals. So a row is sent d times, however many rows there are, and no value is too frequent."""
+    Distinct rows are ordered in each dimension, ties by all dimensions, so that a row dominates another if it comes first in
+    every order. Each order is cut into slabs, groups one after the other. What lies above in all slab numbers is summed up by
+    cells; else there is a first dimension in which both lie in one slab, and a task sums up that slab by dyadic intervals. So a
+    row is sent d times, packed with others of its slab, and no value is too frequent; sums go back to a row's partition."""
     if agg not in ("count", "sum"):
         raise ValueError("dyadic counting takes running sums off each other, which a maximum doesn't allow")
     names, g = [f"x{i + 1}" for i in range(d)], [by] if by else []
@@ -146,32 +206,89 @@ def dyadic_scores(points: DataFrame, d: int, consumers: DataFrame | None = None,
     else:
         held = consumers.select(*names, F.lit(False).alias("a"), value.alias("v"))
         rows = points.select(*names, F.lit(True).alias("a"), F.lit(None).cast(held.schema["v"].dataType).alias("v")).unionByName(held)
-    ranked, kept = rows.dropna(subset=names).groupBy(*g, *names).agg(F.max("a").alias("a"), F.sum("v").alias("v")), []
-    for i, x in enumerate(names):
-        ranked = dense_numbers(ranked, [*g, x, *(["r1"] if i else names[1:])], f"r{i + 1}", kept)
-        for old in kept[:-1]:
-            old.unpersist()
-    n, kind = ranked.count(), ranked.schema["v"].dataType.simpleString()
-    width = max(1, -(-n // max(1, min(-(-n // slab), int(CELLS ** (1 / d))))))
+    distinct = rows.dropna(subset=names).groupBy(*g, *names).agg(F.max("a").alias("a"), F.sum("v").alias("v"))
+    kind = distinct.schema["v"].dataType.simpleString()
     if by:
+        distinct = distinct.persist()
         before = Window.orderBy(by).rowsBetween(Window.unboundedPreceding, -1)
-        groups = ranked.groupBy(by).agg(F.count("*").alias("m")).withColumn("g0", F.coalesce(F.sum("m").over(before), F.lit(0).cast("long")))
-        placed = ranked.join(groups, by)
+        groups = distinct.groupBy(by).agg(F.count("*").alias("m")).withColumn("g0", F.coalesce(F.sum("m").over(before), F.lit(0).cast("long"))).select(by, "g0").persist()
+        placed = distinct.join(groups, by)
     else:
-        placed = ranked.withColumn("m", F.lit(n).cast("long")).withColumn("g0", F.lit(0).cast("long"))
-    numbers = [f"r{i + 1}" for i in range(d)]
-    several = placed.where((F.col("m") > width) & F.col("v").isNotNull()).groupBy("g0", "m", *(F.floor((F.col(r) - F.col("g0")) / width).cast("long").alias(f"s{i + 1}") for i, r in enumerate(numbers))).agg(F.sum("v").cast(kind).alias("v"))
-    above = _cells_above(several.toArrow(), d, width) if n > width else {}
-    runs = [_slab_parts(i, d, width, above, kind) for i in range(d)]
-    tasks = [F.struct(F.lit(i).alias("i"), F.floor((F.col(r) - F.pmod(F.col(r) - F.col("g0"), F.lit(width))) / width).cast("long").alias("t")) for i, r in enumerate(numbers)]
-    sent = placed.select(*numbers, "g0", "v", "a", F.explode(F.when(F.col("m") > width, F.array(*tasks)).otherwise(F.array(tasks[0]))).alias("_t")).select("_t.i", "_t.t", *numbers, "g0", "v", "a")
-    out = pa.schema([("r1", pa.int64()), ("s", pa.int64() if kind == "bigint" else pa.float64() if kind == "double" else pa.decimal128(38, ranked.schema["v"].dataType.scale))])
+        placed = distinct.withColumn("g0", F.lit(0).cast("long"))
+    # In one order within its partition, so that a row has the same number there whenever it is read.
+    placed = placed.select("g0", *names, "a", "v").sortWithinPartitions("g0", *names).persist()
+    n = placed.count()
+    if by:
+        distinct.unpersist()
+    slabs = max(1, min(-(-n // slab), int(CELLS ** (1 / d))))
+    cuts = _cuts(placed, d, n, slabs)
+    sums = pa.int64() if kind == "bigint" else pa.float64() if kind == "double" else pa.decimal128(38, distinct.schema["v"].dataType.scale)
+    typed = lambda v: pa.array(v if sums in (pa.int64(), pa.float64()) else list(v), sums)
+
+    def tables(batches):
+        """Batches of a partition joined to longer tables, with the place of their first row."""
+        waiting, first = [], 0
+        for batch in batches:
+            waiting.append(batch)
+            if sum(b.num_rows for b in waiting) >= PACKED:
+                yield first, (whole := pa.Table.from_batches(waiting))
+                waiting, first = [], first + whole.num_rows
+        if waiting:
+            yield first, pa.Table.from_batches(waiting)
+
+    def cells(batches):
+        for _, table in tables(batches):
+            table = table.filter(pc.is_valid(table.column("v")))
+            keys, v = [table.column("g0").to_numpy(), *_slabs(table, cuts, d)[1]], _values(table, kind)
+            dealt = _dealt(keys)
+            yield pa.RecordBatch.from_arrays([*(pa.array([k[m[0]] for m in dealt], pa.int64()) for k in keys), typed([v[m].sum() for m in dealt])], ["g0", *(f"s{i + 1}" for i in range(d)), "v"])
+
+    def spread(batches):
+        part = TaskContext.get().partitionId()
+        for first, table in tables(batches):
+            table = table.append_column("p", pa.array(np.full(table.num_rows, part, np.int64))).append_column("at", pa.array(np.arange(first, first + table.num_rows)))
+            for i, slab_of in enumerate(_slabs(table, cuts, d)[1]):
+                dealt = _dealt([slab_of])
+                packs = [{"t": int(slab_of[m[0]]), "b": _packed(table.take(pa.array(m)))} for m in dealt]
+                yield pa.RecordBatch.from_arrays([pa.array([i], pa.int64()), pa.array([packs], pa.list_(pa.struct([("t", pa.int64()), ("b", pa.binary())])))], ["i", "packs"])
+
+    above = _cells_above(placed.mapInArrow(cells, "g0 long, " + "".join(f"s{i + 1} long, " for i in range(d)) + f"v {_sql(sums)}").groupBy("g0", *(f"s{i + 1}" for i in range(d))).agg(F.sum("v").cast(_sql(sums)).alias("v")).toArrow(), d) if slabs > 1 else {}
 
     def parts(key, table):
-        ids, sums = runs[key[0].as_py()](table)
-        return pa.table([pa.array(ids, out.field(0).type), pa.array(sums if out.field(1).type != pa.decimal128 else list(sums), out.field(1).type)], schema=out)
+        i = key[0].as_py()
+        rows = _unpacked(table.column("b"), shape)
+        got = _slab_sums(i, rows, cuts, d, above, kind)
+        rows = rows.append_column("s", typed(got)).filter(pa.array(np.asarray(rows.column("a")) & ((got != 0) | (i == 0))))
+        rows = rows.select(["p", "at", "s", *(["g0", *names] if i == 0 else [])])
+        dealt = _dealt([rows.column("p").to_numpy()])
+        return pa.table({"p": pa.array([rows.column("p")[int(m[0])].as_py() for m in dealt], pa.int64()), "whole": pa.array([i == 0] * len(dealt), pa.bool_()), "b": pa.array([_packed(rows.take(pa.array(m))) for m in dealt], pa.binary())})
+
+    def gathered(table):
+        """The rows of a partition with the sums of their slabs."""
+        whole = _unpacked(table.filter(table.column("whole")).column("b"), back)
+        more = table.filter(pc.invert(table.column("whole")))
+        at, total = whole.column("at").to_numpy(), _sums(whole.column("s"), sums)
+        if more.num_rows:
+            rest = _unpacked(more.column("b"), pa.schema([back.field(c) for c in ("p", "at", "s")]))
+            place = np.zeros(int(at.max()) + 1, np.int64)
+            place[at] = np.arange(len(at))
+            np.add.at(total, place[rest.column("at").to_numpy()], _sums(rest.column("s"), sums))
+        return whole.select(["g0", *names]).append_column("score", typed(total))
 
-    spread = sent.repartition(min(4096, max(4, 2 * d * (n // width))), "i", "t")
-    sums = spread.groupBy("i", "t").applyInArrow(parts, f"r1 long, s {'long' if kind == 'bigint' else 'double' if kind == 'double' else out.field(1).type.__str__().replace('128', '')}").groupBy("r1").agg(F.sum("s").alias("s"))
-    scores = ranked.where("a").select(*g, *names, "r1").join(sums, "r1").select(*g, *names, F.col("s").cast(kind).alias("score"))
+    shape = placed.limit(0).toArrow().schema.append(pa.field("p", pa.int64())).append(pa.field("at", pa.int64()))
+    back = pa.schema([pa.field("p", pa.int64()), pa.field("at", pa.int64()), pa.field("s", sums), *(shape.field(c) for c in ("g0", *names))])
+    tasks = min(4096, max(4, 2 * d * slabs))
+    sent = placed.mapInArrow(spread, "i long, packs array<struct<t: long, b: binary>>").select("i", F.explode("packs").alias("_p")).select("i", "_p.t", "_p.b").repartition(tasks, "i", "t")
+    summed = sent.groupBy("i", "t").applyInArrow(parts, "p long, whole boolean, b binary")
+    scores = summed.groupBy("p").applyInArrow(gathered, StructType([*placed.select("g0", *names).schema, StructField("score", {pa.int64(): LongType(), pa.float64(): DoubleType()}.get(sums) or DecimalType(38, sums.scale))]))
+    scores = scores.join(groups, "g0") if by else scores
+    scores = scores.select(*g, *names, F.col("score").cast(kind).alias("score"))
     return points.select(*g, "pid", *names).join(scores, [*g, *names], "left").select(*g, "pid", F.coalesce("score", F.lit(0).cast(kind)).alias("score"))
+
+
+def _sums(column: pa.ChunkedArray, kind: pa.DataType) -> np.ndarray:
+    return np.array(column) if kind in (pa.int64(), pa.float64()) else np.array(column.to_pylist(), object)
+
+
+def _sql(kind: pa.DataType) -> str:
+    return "long" if kind == pa.int64() else "double" if kind == pa.float64() else f"decimal(38,{kind.scale})"

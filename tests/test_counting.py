@@ -150,3 +150,9 @@ def test_scans_of_two_tables_over_too_many_pairs(spark):
     (rows, points), (others, held) = made(spark, 16, 100, 3, 6), made(spark, 17, 80, 3, 6)
     for agg in ("count", "sum"):
         assert scores(score_scan(points, held, 3, agg=agg, max_pairs=10)) == truth(rows, others, 3, agg)
+
+
+def test_dyadic_counting_orders_no_dimension_by_a_shuffle(spark):
+    rows, points = made(spark, 19, 300, 3, 400)
+    found = dyadic_scores(points, 3, slab=40)
+    assert scores(found) == truth(rows, rows, 3) and "rangepartitioning" not in plan(found)
