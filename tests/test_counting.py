@@ -156,3 +156,9 @@ def test_dyadic_counting_orders_no_dimension_by_a_shuffle(spark):
     rows, points = made(spark, 19, 300, 3, 400)
     found = dyadic_scores(points, 3, slab=40)
     assert scores(found) == truth(rows, rows, 3) and "rangepartitioning" not in plan(found)
+
+
+def test_dyadic_sums_of_two_tables_order_no_dimension_by_a_shuffle(spark):
+    (rows, points), (others, held) = made(spark, 20, 200, 3, 50, "decimal(20,2)"), made(spark, 21, 300, 3, 50, "decimal(20,2)")
+    found = dyadic_scores(points, 3, held, "sum", slab=40)
+    assert scores(found) == truth(rows, others, 3, "sum") and "rangepartitioning" not in plan(found)
