@@ -80,7 +80,7 @@ def grouped_scores(points: DataFrame, d: int, by: str, slices: int = 32, method:
     "dyadic": intervals and running sums keyed by group, so that a hot group isn't paired with itself. "auto" counts the
     pairs of the slices and takes them while they are fewer than the rows that dyadic counting makes."""
     names = [f"x{i + 1}" for i in range(d)]
-    keyed = points.select(F.struct(by).alias("_g"), "pid", *names)
+    keyed = points.select(F.struct(by).alias("_g"), "pid", *names).persist()
     edges = [] if method == "dyadic" else sorted(set(points.agg(F.percentile_approx("x1", [i / slices for i in range(1, slices)])).first()[0] or []))
     slice_of = sum((F.when(F.col("x1") >= F.lit(e), 1).otherwise(0) for e in edges), F.lit(0))
     if method == "auto":

@@ -162,3 +162,16 @@ def test_dyadic_sums_of_two_tables_order_no_dimension_by_a_shuffle(spark):
     (rows, points), (others, held) = made(spark, 20, 200, 3, 50, "decimal(20,2)"), made(spark, 21, 300, 3, 50, "decimal(20,2)")
     found = dyadic_scores(points, 3, held, "sum", slab=40)
     assert scores(found) == truth(rows, others, 3, "sum") and "rangepartitioning" not in plan(found)
+
+
+def test_groups_are_counted_over_points_that_are_made_once(spark):
+    rows, points = made(spark, 22, 200, 2, 30)
+    made_rows = spark.sparkContext.accumulator(0)
+
+    def noted(batches):
+        for batch in batches:
+            made_rows.add(batch.num_rows)
+            yield batch
+
+    found = grouped_scores(points.mapInArrow(noted, points.schema), 2, "grp", method="dyadic")
+    assert scores(found) == truth(rows, rows, 2, by=True) and made_rows.value == 200
