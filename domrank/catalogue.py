@@ -23,7 +23,7 @@ from .plans.planner import topk, topk_grouped, topk_points
 from .plans.storage import shared_dir
 from .points import to_points
 from .sources.generators import DOMAIN, FAMILIES, family_points, family_sql, uniform, uniform_sql
-from .sources.tables import load, load_points, save_points
+from .sources.tables import load, load_points, save_points, spread
 from .spec import DominanceSpec, Pref
 from .streaming.streams import event_times, run_windows, stream_table, user_points, windowed_topk, windows
 
@@ -52,7 +52,8 @@ def named_points(spark, sf, name) -> tuple[DataFrame, int]:
         else:
             source, family, d, *shifts = name.split(":")
             key, weight, _ = SOURCES[source]
-            copies = [family_points(table(source), key, family, int(d), weight(), int(s)) for s in shifts or (0,)]
+            rows = spread(table(source).select(key, weight().alias("w")), key)
+            copies = [family_points(rows, key, family, int(d), F.col("w"), int(s)) for s in shifts or (0,)]
             points, d = reduce(DataFrame.unionAll, (p.withColumn("pid", F.col("pid") * len(copies) + i) for i, p in enumerate(copies))), int(d)
         return points.persist(), d
     return _kept(spark, (sf, "points", name), make)
@@ -88,7 +89,7 @@ SOURCES = {
     "supplier": ("s_suppkey", lambda: F.floor(F.abs("s_acctbal")).cast("long"), "CAST(floor(abs(s_acctbal)) AS BIGINT)"),
 }
 POINTS = {
-    "part": lambda t: (to_points(t("part"), DominanceSpec([Pref("p_size"), Pref("p_retailprice")], "p_partkey")), 2),
+    "part": lambda t: (to_points(spread(t("part").select("p_partkey", "p_size", "p_retailprice"), "p_partkey"), DominanceSpec([Pref("p_size"), Pref("p_retailprice")], "p_partkey")), 2),
     "customer_year": lambda t: _season(t, "customer", "o_orderdate"),
     "supplier_year": lambda t: _season(t, "supplier", "l_shipdate"),
     "lineitem4": lambda t: (to_points(t("lineitem"), DominanceSpec([Pref(c) for c in ("l_quantity", "l_extendedprice", "l_discount", "l_tax")])), 4),

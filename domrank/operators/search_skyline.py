@@ -5,7 +5,8 @@ of zero), points under the last tier may tie with it; those with a smaller pid t
 
 from __future__ import annotations
 
-from functools import partial
+from functools import partial, reduce
+from operator import and_
 
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
@@ -38,7 +39,8 @@ def score_batch(points: DataFrame, index: BlockIndex, agg: str = "count", stats:
     return score_points(points, index, agg)
 
 
-def _peel(points: DataFrame, first: DataFrame, d: int, k: int, score, constrained: bool, strict: bool, stats: RunStats | None) -> list[tuple[int, object]]:
+def _peel(points: DataFrame, first: DataFrame, d: int, k: int, score, constrained: bool, strict: bool, stats: RunStats | None, other: DataFrame | None = None) -> list[tuple[int, object]]:
+    """`other`: rows, each of which raises the score of what dominates it; ties then dominate all of these that their corner does."""
     names = [f"x{i + 1}" for i in range(d)]
     keep = [c for c in points.columns if c in ("pid", *names, "leaf")]
 
@@ -77,7 +79,12 @@ def _peel(points: DataFrame, first: DataFrame, d: int, k: int, score, constraine
     known = pool.select("pid").union(F.broadcast(tier.select("pid")))
     corners = tier.where(F.col("score") == F.lit(gamma)).select(*names).distinct()
     under = skyline_corners(corners, d)
-    more = points.where(F.col("pid") < F.lit(last)).join(known, "pid", "left_anti").join(F.broadcast(under), _under(d), "left_semi")
+    tied = _under(d)
+    if other is not None:
+        least = other.join(F.broadcast(under), _under(d)).groupBy(*(f"y{i + 1}" for i in range(d))).agg(*(F.min(n).alias(f"m{i + 1}") for i, n in enumerate(names)))
+        under = under.join(least, [f"y{i + 1}" for i in range(d)], "left")
+        tied = reduce(and_, (F.col(f"m{i + 1}").isNull() | (F.col(n) <= F.col(f"m{i + 1}")) for i, n in enumerate(names)), tied)
+    more = points.where(F.col("pid") < F.lit(last)).join(known, "pid", "left_anti").join(F.broadcast(under), tied, "left_semi")
     if more.take(1):
         ties = scored(more).where(F.col("score") == F.lit(gamma)).orderBy("pid").limit(k).collect()
         taken = sorted({*taken, *((r.pid, r.score) for r in ties)}, key=lambda r: (-r[1], r[0]))
@@ -100,6 +107,13 @@ def _strict(points: DataFrame, agg: str, two_tables: bool) -> bool:
     return not two_tables and (agg == "count" or agg == "sum" and not points.where("w <= 0").take(1))
 
 
+def _raising(held: DataFrame, d: int, agg: str) -> DataFrame | None:
+    """The rows that raise the count or sum of what dominates them; None where that isn't sure: for maxima and rounded sums."""
+    if agg == "max" or agg == "sum" and held.schema["w"].dataType.typeName() in ("double", "float"):
+        return None
+    return (held.where("w > 0") if agg == "sum" else held).select(*(f"x{i + 1}" for i in range(d)))
+
+
 def _answer(spark, taken, like: DataFrame) -> DataFrame:
     kind = like.schema["score"].dataType.simpleString()
     return spark.createDataFrame(taken, f"pid long, score {kind}")
@@ -109,7 +123,7 @@ def skyline_batch(index: BlockIndex, k: int, agg: str = "count", consumers: Bloc
     """The unscored skyline points in batches of `batch` along the curve, each batch in one descent."""
     points, other = index_points(index), consumers or index
     score = partial(score_batch, index=other, agg=agg, stats=stats, size=batch)
-    taken = _peel(points, skyline_indexed(index).persist(), index.d, k, score, constrained, _strict(points, agg, consumers is not None), stats)
+    taken = _peel(points, skyline_indexed(index).persist(), index.d, k, score, constrained, _strict(points, agg, consumers is not None), stats, _raising(index_points(other), index.d, agg))
     return _answer(points.sparkSession, taken, score_batch(points.limit(0), other, agg))
 
 
@@ -126,5 +140,5 @@ def skyline_scan(points: DataFrame, d: int, k: int, agg: str = "count", consumer
     def score(v: DataFrame) -> DataFrame:
         return score_scan(v, other, d, mem_rows, agg)
 
-    taken = _peel(points, skyline_filtered(points, d).persist(), d, k, score, True, _strict(points, agg, consumers is not None), stats)
+    taken = _peel(points, skyline_filtered(points, d).persist(), d, k, score, True, _strict(points, agg, consumers is not None), stats, _raising(other, d, agg))
     return _answer(points.sparkSession, taken, score(points.limit(0)))

@@ -11,6 +11,12 @@ def load(spark: SparkSession, sf_dir: str, table: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{table}.parquet")
 
 
+def spread(df: DataFrame, key: str) -> DataFrame:
+    """The rows of a scan in as many partitions as there are cores at least: a file of a few MB comes as one."""
+    cores = df.sparkSession.sparkContext.defaultParallelism
+    return df if df._jdf.queryExecution().toRdd().getNumPartitions() >= cores else df.repartition(cores, key)
+
+
 def save_points(points: DataFrame, path: str, fmt: str = "parquet") -> None:
     if fmt not in FORMATS:
         raise ValueError(f"unknown format {fmt}")

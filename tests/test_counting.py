@@ -6,7 +6,8 @@ from decimal import Decimal
 import numpy as np
 from pyspark.sql import functions as F
 
-from domrank.operators import shortlist, store
+from domrank.catalogue import named_points
+from domrank.operators import search_skyline, shortlist, store
 from domrank.operators import skyline as skyline_module
 from domrank.operators.boxes import score_points
 from domrank.operators.counting import dyadic_scores, grouped_scores, nested_loop_scores, score_scan
@@ -175,3 +176,22 @@ def test_groups_are_counted_over_points_that_are_made_once(spark):
 
     found = grouped_scores(points.mapInArrow(noted, points.schema), 2, "grp", method="dyadic")
     assert scores(found) == truth(rows, rows, 2, by=True) and made_rows.value == 200
+
+
+def test_only_possible_ties_of_the_last_tier_are_scored(spark, monkeypatch):
+    rows, points = made(spark, 23, 400, 2, 60)
+    others, held = made(spark, 24, 6, 2, 60)
+    points, held, scored = points.drop("grp"), held.drop("grp"), []
+    plain = search_skyline.score_scan
+    monkeypatch.setattr(search_skyline, "score_scan", lambda v, *a: scored.append(v.count()) or plain(v, *a))
+    for agg in ("count", "sum"):
+        best = sorted(truth(rows, others, 2, agg).items(), key=lambda r: (-r[1], r[0]))[:2]
+        scored.clear()
+        assert [(r.pid, r.score) for r in topk_points(points, 2, 2, "skyline_scan", agg, held).collect()] == best
+        assert sum(scored) < 250
+
+
+def test_points_of_one_file_come_in_as_many_partitions_as_cores(spark, tmp_path):
+    spark.range(3000).selectExpr("id AS c_custkey", "1.5 AS c_acctbal").coalesce(1).write.parquet(f"{tmp_path}/customer.parquet")
+    points, _ = named_points(spark, str(tmp_path), "customer:ui:3")
+    assert points.count() == 3000 and points.rdd.getNumPartitions() >= spark.sparkContext.defaultParallelism
