@@ -16,6 +16,8 @@ from ..functions.dominance import columns, dominates
 from ..functions.intervals import sums_above
 
 MAX_PAIRS = 50_000_000_000
+#: Pairs of a nested loop for each task, as few distinct rows come in few partitions.
+TASK_PAIRS = 20_000_000
 #: Pairs that scans compare.
 SCAN_PAIRS = 5_000_000_000
 #: Rows of a slab, which one task sums up, while a table has at most so many cells of slabs.
@@ -35,12 +37,13 @@ def nested_loop_scores(points: DataFrame, d: int, consumers: DataFrame | None =
     gather = {"count": F.sum("n"), "sum": F.sum("ws"), "max": F.max("wm")}[agg]
     right = other.groupBy(*(F.col(x).alias(f"y{i + 1}") for i, x in enumerate(names))).agg(F.count("*").alias("n"), F.sum("w").alias("ws"), F.max("w").alias("wm")).persist()
     left = some.persist()
-    if left.count() * right.count() > max_pairs:
+    pairs = left.count() * right.count()
+    if pairs > max_pairs:
         left.unpersist(), right.unpersist()
         if agg == "max":
             raise ValueError("too many pairs for a nested loop")
         return dyadic_scores(points, d, consumers, agg)
-    scores = left.join(right, dominates(columns("x", d), columns("y", d))).groupBy(*names).agg(gather.alias("score"))
+    scores = left.repartition(min(256, 1 + pairs // TASK_PAIRS)).join(right, dominates(columns("x", d), columns("y", d))).groupBy(*names).agg(gather.alias("score"))
     whole = points.join(scores, names, "left").select("pid", "score")
     return whole if agg == "max" else whole.fillna(0, "score") if agg == "count" else whole.withColumn("score", F.coalesce("score", F.lit(0).cast(whole.schema["score"].dataType)))
 

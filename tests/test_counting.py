@@ -7,7 +7,7 @@ import numpy as np
 from pyspark.sql import functions as F
 
 from domrank.catalogue import named_points
-from domrank.operators import search_skyline, shortlist, store
+from domrank.operators import counting, search_skyline, shortlist, store
 from domrank.operators import skyline as skyline_module
 from domrank.operators.boxes import score_points
 from domrank.operators.counting import dyadic_scores, grouped_scores, nested_loop_scores, score_scan
@@ -195,3 +195,10 @@ def test_points_of_one_file_come_in_as_many_partitions_as_cores(spark, tmp_path)
     spark.range(3000).selectExpr("id AS c_custkey", "1.5 AS c_acctbal").coalesce(1).write.parquet(f"{tmp_path}/customer.parquet")
     points, _ = named_points(spark, str(tmp_path), "customer:ui:3")
     assert points.count() == 3000 and points.rdd.getNumPartitions() >= spark.sparkContext.defaultParallelism
+
+
+def test_a_nested_loop_over_few_rows_is_shared_out(spark, monkeypatch):
+    monkeypatch.setattr(counting, "TASK_PAIRS", 2000)
+    rows, points = made(spark, 25, 150, 2, 30)
+    found = nested_loop_scores(points, 2)
+    assert "RoundRobinPartitioning" in plan(found) and scores(found) == truth(rows, rows, 2)
