@@ -52,7 +52,7 @@ def named_points(spark, sf, name) -> tuple[DataFrame, int]:
         else:
             source, family, d, *shifts = name.split(":")
             key, weight, _ = SOURCES[source]
-            rows = spread(table(source).select(key, weight().alias("w")), key)
+            rows = _kept(spark, (sf, "rows", source), lambda: spread(table(source).select(key, weight().alias("w")), key).persist())
             copies = [family_points(rows, key, family, int(d), F.col("w"), int(s)) for s in shifts or (0,)]
             points, d = reduce(DataFrame.unionAll, (p.withColumn("pid", F.col("pid") * len(copies) + i) for i, p in enumerate(copies))), int(d)
         return points.persist(), d

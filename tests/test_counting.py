@@ -4,6 +4,7 @@ import random
 from decimal import Decimal
 
 import numpy as np
+import pyarrow as pa
 from pyspark.sql import functions as F
 
 from domrank.catalogue import named_points
@@ -202,3 +203,20 @@ def test_a_nested_loop_over_few_rows_is_shared_out(spark, monkeypatch):
     rows, points = made(spark, 25, 150, 2, 30)
     found = nested_loop_scores(points, 2)
     assert "RoundRobinPartitioning" in plan(found) and scores(found) == truth(rows, rows, 2)
+
+
+def test_equal_rows_of_dyadic_counting_are_put_together_without_a_shuffle(spark):
+    (rows, points), (others, held) = made(spark, 26, 260, 3, 4), made(spark, 27, 140, 3, 4)
+    found = dyadic_scores(points, 3, held, slab=30)
+    assert scores(found) == truth(rows, others, 3) and "hashpartitioning(x1" not in plan(found) and "Join" not in plan(found)
+
+
+def test_rows_without_a_coordinate_dominate_nothing(spark):
+    points = spark.createDataFrame([(i, None if i % 5 == 0 else float(i % 9), float("nan") if i % 7 == 0 else float(i % 4), 1) for i in range(80)], "pid long, x1 double, x2 double, w long")
+    rows = [(r.pid, r.x1, r.x2, 1) for r in points.collect() if r.x1 is not None and r.x2 == r.x2]
+    assert scores(dyadic_scores(points, 2, slab=10)) == dict.fromkeys(range(80), 0) | truth(rows, rows, 2)
+
+
+def test_packed_tables_open_as_they_were():
+    table = pa.table({"a": pa.array([-(1 << 62), 1 << 62, 7]), "b": pa.array([3, 3, 900], pa.int32()), "c": pa.array([5, 5, 5]), "d": pa.array([None, 1, 2]), "e": [0.5, -1.0, 2.0]})
+    assert counting._unpacked(pa.chunked_array([[counting._packed(table), counting._packed(table.slice(1, 2))]]), table.schema).equals(pa.concat_tables([table, table.slice(1, 2)]))
