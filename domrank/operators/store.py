@@ -28,10 +28,13 @@ class ScoreStore:
         return self.rows.join(hits, "pid", "left").withColumn("score", F.col("score") + step * F.coalesce("_n", F.lit(0))).drop("_n")
 
     def insert(self, delta: DataFrame) -> ScoreStore:
-        """Add points with new pids."""
+        """Add points with new pids. Where a scan of a delta would compare too many pairs, all rows are counted anew at once."""
         delta = delta.persist()
         names = [c for c in self.rows.columns if c != "score"]
         whole = self.rows.select(*names).unionByName(delta.select(*names))
+        n = delta.count()
+        if n * (n + self.rows.count()) > SCAN_PAIRS:
+            return ScoreStore(stored(dyadic_scores(whole, self.d, keep=tuple(c for c in names if c != "pid")).select(*self.rows.columns), "scores"), self.d)
         fresh = delta.select(*names).join(score_scan(delta, whole, self.d), "pid")
         return ScoreStore(stored(self._moved(delta, 1).unionByName(fresh), "scores"), self.d)
 

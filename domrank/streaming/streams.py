@@ -12,9 +12,10 @@ from ..plans.planner import topk_grouped
 from ..plans.storage import removed, shared_dir, stored
 
 
-def stream_table(spark: SparkSession, path: str, schema, files_per_batch: int = 1) -> DataFrame:
-    """A Parquet folder or glob as a stream."""
-    return spark.readStream.schema(schema).option("maxFilesPerTrigger", files_per_batch).parquet(path)
+def stream_table(spark: SparkSession, path: str, schema, files_per_batch: int = 1, bytes_per_batch: int | None = None) -> DataFrame:
+    """A Parquet folder or glob as a stream, so many files a batch, or so many bytes of files of any number."""
+    most = ("maxBytesPerTrigger", bytes_per_batch) if bytes_per_batch else ("maxFilesPerTrigger", files_per_batch)
+    return spark.readStream.schema(schema).option(*most).parquet(path)
 
 
 def event_times(events: DataFrame) -> DataFrame:

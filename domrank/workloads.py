@@ -260,7 +260,7 @@ _add("interval_orders", _interval, "WITH o AS (SELECT date_diff('day', DATE '199
 
 # Streams that keep state, and SQL calls.
 def _part_stream(spark: SparkSession, sf: str) -> DataFrame:
-    stream = stream_table(spark, f"{sf}/part.parque[t]", load(spark, sf, "part").schema)
+    stream = stream_table(spark, f"{sf}/part.parque[t]", load(spark, sf, "part").schema, bytes_per_batch=1 << 30)
     return stream.select(F.col("p_partkey").alias("pid"), F.col("p_size").alias("x1"), F.col("p_retailprice").alias("x2"), F.lit(1).cast("long").alias("w"), F.lit("i").alias("op"))
 
 

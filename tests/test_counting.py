@@ -220,3 +220,15 @@ def test_rows_without_a_coordinate_dominate_nothing(spark):
 def test_packed_tables_open_as_they_were():
     table = pa.table({"a": pa.array([-(1 << 62), 1 << 62, 7]), "b": pa.array([3, 3, 900], pa.int32()), "c": pa.array([5, 5, 5]), "d": pa.array([None, 1, 2]), "e": [0.5, -1.0, 2.0]})
     assert counting._unpacked(pa.chunked_array([[counting._packed(table), counting._packed(table.slice(1, 2))]]), table.schema).equals(pa.concat_tables([table, table.slice(1, 2)]))
+
+
+def test_inserts_of_many_points_count_all_rows_once(spark, monkeypatch):
+    monkeypatch.setattr(store, "SCAN_PAIRS", 10)
+    rows, points = made(spark, 28, 80, 2, 9)
+    made_of, plain = [], store.dyadic_scores
+    monkeypatch.setattr(store, "dyadic_scores", lambda p, *a, **b: made_of.append(p.count()) or plain(p, *a, **b))
+    points = points.drop("grp")
+    held = store.ScoreStore.create(points.where("pid % 4 > 0"), 2)
+    whole = held.insert(points.where("pid % 4 = 0"))
+    assert scores(whole.rows) == truth(rows, rows, 2) and made_of == [80]
+    assert sorted(tuple(r) for r in whole.rows.drop("score").collect()) == sorted(r[:4] for r in rows)

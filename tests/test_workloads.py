@@ -101,6 +101,16 @@ def test_streams_keep_scores_and_skylines(spark, tmp_path):
     assert {r.pid for r in sky.collect()} == {r.pid for r in skyline(source.drop("op"), 2).collect()}
 
 
+def test_scores_of_a_stream_of_many_files_are_counted_in_one_batch(spark, tmp_path, monkeypatch):
+    rows = [(i, f"p{i}", "b", "t", i % 7, float(i * 37 % 11)) for i in range(60)]
+    spark.createDataFrame(rows, "p_partkey long, p_name string, p_brand string, p_type string, p_size int, p_retailprice double").repartition(6).write.parquet(f"{tmp_path}/part.parquet")
+    batches, plain = [], ScoreStore.insert
+    monkeypatch.setattr(ScoreStore, "insert", lambda self, delta: batches.append(delta.count()) or plain(self, delta))
+    found = {r.pid: r.score for r in workloads.queries()["stream_scores"](spark, str(tmp_path)).collect()}
+    beats = lambda a, b: a[4:] != b[4:] and a[4] <= b[4] and a[5] <= b[5]
+    assert found == {a[0]: sum(beats(a, b) for b in rows) for a in rows} and batches == [60]
+
+
 def test_late_and_repeated_rows(spark, tmp_path):
     schema = "event_id long, user_id long, ts timestamp, value double"
     start = datetime(2020, 1, 2)
