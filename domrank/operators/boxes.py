@@ -8,6 +8,7 @@ may dominate in part.
 
 from __future__ import annotations
 
+from collections.abc import Callable
 from dataclasses import dataclass
 from decimal import Decimal
 
@@ -272,6 +273,13 @@ def score_points(points: DataFrame, index: BlockIndex, agg: str = "count", max_p
     return dyadic_scores(points, index.d, held, agg)
 
 
+def score_all(points: DataFrame, d: int, make: Callable[[], BlockIndex], agg: str = "count", max_pairs: int = BATCH_PAIRS) -> DataFrame:
+    """(pid, score) of all points of a table by the index of these points that `make` gives. Beyond `max_pairs` (not for a
+    maximum) they are counted among themselves, without an index."""
+    n = points.count()
+    return score_small(points, make(), agg) if agg == "max" or n * n <= max_pairs else dyadic_scores(points, d, agg=agg)
+
+
 def light_bounds(low: np.ndarray, other: list[Level | None], agg: str = "count", stats: RunStats | None = None, leaves: bool = False) -> np.ndarray:
     """Upper bounds of lower corners that read no leaf: what a corner may dominate in part counts in full.
 

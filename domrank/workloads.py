@@ -14,7 +14,7 @@ from pyspark.sql import functions as F
 from .catalogue import RANK_SQL, SQL_POINTS, UI3, dominates_sql, leaf_rows_for, named_index, named_points, points_sql, scores_sql, top_query, top_sql
 from .functions import analytic
 from .functions.dominance import columns, dominates
-from .operators.boxes import catalog, light_bounds, score_points, score_small
+from .operators.boxes import catalog, light_bounds, score_all, score_small
 from .operators.counting import grouped_scores, nested_loop_scores, score_scan
 from .operators.shortlist import area_shortlist, topk_ranked
 from .operators.skyline import skyline, skyline_grouped
@@ -97,7 +97,7 @@ _add("page_costs", lambda s, f: s.createDataFrame([(n, int(analytic.pages_nested
 
 # Scores of all points by the index and by slices of a dimension.
 _ALL = f"{scores_sql(UI3)} SELECT pid, score FROM scored"
-_add("scores_all_index", lambda s, f: score_points(named_points(s, f, UI3)[0], named_index(s, f, UI3)).select("pid", F.col("score").cast("long").alias("score")), _ALL)
+_add("scores_all_index", lambda s, f: score_all(*named_points(s, f, UI3), lambda: named_index(s, f, UI3)).select("pid", F.col("score").cast("long").alias("score")), _ALL)
 _add("dominance_pairs_bucketed", lambda s, f: grouped_scores(named_points(s, f, "part")[0].withColumn("_all", F.lit(0)), 2, "_all").select("pid", "score"), f"{scores_sql('part')} SELECT pid, score FROM scored")
 
 

@@ -10,7 +10,7 @@ from pyspark.sql import functions as F
 from domrank.catalogue import named_points
 from domrank.operators import counting, search_skyline, shortlist, store
 from domrank.operators import skyline as skyline_module
-from domrank.operators.boxes import score_points
+from domrank.operators.boxes import score_all, score_points
 from domrank.operators.counting import dyadic_scores, grouped_scores, nested_loop_scores, score_scan
 from domrank.operators.frontier import RunStats
 from domrank.operators.index import build_index
@@ -129,6 +129,11 @@ def test_large_batches_over_an_index_are_counted(spark):
     assert scores(score_points(points, index, max_pairs=10)) == scores(score_points(points, index)) == truth(rows, rows, 3)
 
 
+def test_all_points_of_a_large_table_are_counted_without_an_index(spark):
+    rows, points = made(spark, 29, 120, 3, 9)
+    assert scores(score_all(points, 3, lambda: build_index(points, 3, 8, 4))) == scores(score_all(points, 3, lambda: 1 // 0, max_pairs=10)) == truth(rows, rows, 3)
+
+
 def test_skylines_of_many_rows_agree_with_pairs():
     rnd = np.random.default_rng(3)
     x = rnd.integers(0, 4000, (6000, 3))
