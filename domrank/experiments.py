@@ -86,12 +86,13 @@ def _costs(spark, sf, runs: list[tuple[str, str, int]], of: str = "family string
     rows = []
     for name, method, k in runs:
         index, points = named_index(spark, sf, name), named_points(spark, sf, name)[0]
-        entries, stats = index.boxes + points.count(), RunStats()
+        n = _kept(spark, (sf, "rows of points", name), points.count)
+        entries, stats = index.boxes + n, RunStats()
         before, began = work_done(spark), time.process_time()
         top_query(name, k, method, stats=stats)(spark, sf).collect()
         spent = time.process_time() - began
         tasks, shuffled = (b - a for a, b in zip(before, work_done(spark), strict=True))
-        rows += cost_rows((label(name, points.count()), method, k), stats, index.boxes, entries, spent, tasks, shuffled)
+        rows += cost_rows((label(name, n), method, k), stats, index.boxes, entries, spent, tasks, shuffled)
     return spark.createDataFrame(rows, f"{of}, method string, k int, {COST_SCHEMA}")
 
 

@@ -225,11 +225,13 @@ def point_scores(index: BlockIndex, other: BlockIndex, leaves: Boxes, gamma, k:
     if agg == "max":
         rest = rest.where(F.col("lb").isNull() | (F.col("val") > F.col("lb")))
     if stats is not None:
-        seen = [r.ctr for r in rest.select("ctr").distinct().collect()]
-        stats.log += [(len(stats.rounds), "counter", 1, i) for i in seen]
-        stats.scored += live.count()
-        note(stats, "points", gamma, live.count(), rest.count())
-    held = other.levels[0].select(F.col("parent").alias("ctr"), *(F.col(f"lo{i + 1}").alias(f"x{i + 1}") for i in range(d)), F.col(VALUES[agg]).alias("w0"))
+        seen, n = rest.groupBy("ctr").agg(F.count("*").alias("n")).collect(), live.count()
+        stats.log += [(len(stats.rounds), "counter", 1, r.ctr) for r in seen]
+        stats.scored += n
+        note(stats, "points", gamma, n, sum(r.n for r in seen))
+    # Only leaves of pending pairs go into the join with their points.
+    pending = spark.createDataFrame([(int(i),) for i in a.ids[np.unique(leaves.pair_t)]], "parent long")
+    held = other.levels[0].join(F.broadcast(pending), "parent").select(F.col("parent").alias("ctr"), *(F.col(f"lo{i + 1}").alias(f"x{i + 1}") for i in range(d)), F.col(VALUES[agg]).alias("w0"))
     hits = rest.join(held, "ctr").where(dominates(columns("a", d), columns("x", d))).groupBy("pid").agg(gather("w0").alias("_h"))
     score = F.greatest("lb", F.col("_h").cast(kind)) if agg == "max" else F.col("lb") + F.coalesce(F.col("_h").cast(kind), F.lit(0).cast(kind))
     found = live.join(hits, "pid", "left").select("pid", score.alias("score")).where("score IS NOT NULL").orderBy(F.desc("score"), "pid").limit(k).collect()
