@@ -63,10 +63,13 @@ def build_index(points: DataFrame, d: int, leaf_rows: int = LEAF_ROWS, fanout: i
     shift = fanout.bit_length() - 1
     edges = edges_of(points, d, bits)
     names = [f"x{i + 1}" for i in range(d)]
-    placed = dense_numbers(points.withColumn("_k", curve_key(names, edges, bits, curve)), ["_k", "pid"], "_n")
+    held: list[DataFrame] = []
+    placed = dense_numbers(points.withColumn("_k", curve_key(names, edges, bits, curve)), ["_k", "pid"], "_n", held)
     base = lambda level: F.lit(level << LEVEL_BITS)
-    rows = placed.select(F.col("pid").alias("id"), (F.floor(F.col("_n") / leaf_rows).cast("long") + base(1)).alias("parent"), *(F.col(x).alias(f"lo{i + 1}") for i, x in enumerate(names)), *(F.col(x).alias(f"hi{i + 1}") for i, x in enumerate(names)), F.lit(1).cast("long").alias("cnt"), F.col("w").alias("wsum"), F.col("w").alias("wmax"))
-    levels = [stored(rows, "leaves")]
+    leaves = stored(placed.select("pid", (F.floor(F.col("_n") / leaf_rows).cast("long") + base(1)).alias("parent"), *names, "w"), "leaves")
+    for df in held:
+        df.unpersist()
+    levels = [leaves.select(F.col("pid").alias("id"), "parent", *(F.col(x).alias(f"{s}{i + 1}") for s in ("lo", "hi") for i, x in enumerate(names)), F.lit(1).cast("long").alias("cnt"), F.col("w").alias("wsum"), F.col("w").alias("wmax"))]
     sums = [*(F.min(f"lo{i + 1}").alias(f"lo{i + 1}") for i in range(d)), *(F.max(f"hi{i + 1}").alias(f"hi{i + 1}") for i in range(d)), F.sum("cnt").alias("cnt"), F.sum("wsum").alias("wsum"), F.max("wmax").alias("wmax")]
     boxes = 0
     while True:

@@ -15,6 +15,9 @@ from .boxes import BELOW, Boxes, _checked, catalog, light_bounds, note, point_sc
 from .frontier import RunStats
 from .index import BlockIndex
 
+#: Pairs of a leaf's points and pending boxes up to which points are read before corners are scored.
+CORNER_PAIRS = 20_000_000
+
 
 def _frame(index: BlockIndex, other: BlockIndex, agg: str, best: list) -> DataFrame:
     return index.levels[0].sparkSession.createDataFrame(best, f"pid long, score {value_kind(other, agg)}")
@@ -39,6 +42,33 @@ def _seeded(index: BlockIndex, other: BlockIndex, leaves: Boxes, gamma, k: int)
     return max(gamma, best[k - 1][1]) if len(best) >= k else gamma
 
 
+def _cornered(index: BlockIndex, other: BlockIndex, leaves: Boxes, gamma, k: int) -> float:
+    """Drops leaves whose lower corner scores less than the threshold, which a point of the leaf can't exceed: exact scores of
+    corners, of higher boxes first. The points of the best corners raise the threshold before the last leaves are dropped.
+    Taken where points would meet more than CORNER_PAIRS boxes, and not in runs with an access log, which cost the plain order."""
+    p, waiting = leaves.p, True
+    for level in range(len(p) - 1, 0, -1):
+        if int(p[1].cnt[leaves.cand][leaves.pair_c].sum()) <= CORNER_PAIRS:
+            break
+        box = np.asarray(leaves.cand)
+        for up in range(1, level):
+            box = np.searchsorted(p[up + 1].ids, p[up].parents[box])
+        rows = np.unique(box)
+        ids = index.levels[level].sparkSession.createDataFrame([(int(i),) for i in p[level].ids[rows]], "id long")
+        corners = index.levels[level].join(F.broadcast(ids), "id").select(F.col("id").alias("pid"), *(F.col(f"lo{i + 1}").alias(f"x{i + 1}") for i in range(index.d)))
+        got = {r.pid: r.score for r in score_small(corners, other, leaves.agg).collect()}
+        reach = np.array([BELOW if got[i] is None else got[i] for i in p[level].ids[box].tolist()], object)
+        if waiting and level <= 2:
+            waiting, order = False, np.argsort(reach, kind="stable")[::-1]
+            few = int(np.searchsorted(np.cumsum(p[1].cnt[leaves.cand[order]]), k)) + 8
+            chosen = np.zeros(len(order), bool)
+            chosen[order[:few]] = True
+            best = point_scores(index, other, leaves.part(chosen), gamma, k)
+            gamma = max(gamma, best[k - 1][1]) if len(best) >= k else gamma
+        leaves.keep((reach >= gamma).astype(bool))
+    return gamma
+
+
 def traverse_level(index: BlockIndex, k: int, agg: str = "count", consumers: BlockIndex | None = None, stats: RunStats | None = None) -> DataFrame:
     other = consumers or index
     state, gamma = Boxes(index, other, agg), BELOW
@@ -49,6 +79,7 @@ def traverse_level(index: BlockIndex, k: int, agg: str = "count", consumers: Blo
         if state.c == 1 and state.t == 1:
             gamma = _seeded(index, other, state, gamma, k)
             state.keep(state.ub >= gamma)
+            gamma = gamma if stats is not None else _cornered(index, other, state, gamma, k)
             return _frame(index, other, agg, point_scores(index, other, state, gamma, k, stats))
         if state.c >= state.t and state.c > 1:
             state.read(stats, "candidate")

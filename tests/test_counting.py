@@ -8,7 +8,7 @@ import pyarrow as pa
 from pyspark.sql import functions as F
 
 from domrank.catalogue import named_points
-from domrank.operators import counting, search_skyline, shortlist, store
+from domrank.operators import counting, search_boxes, search_skyline, shortlist, store
 from domrank.operators import skyline as skyline_module
 from domrank.operators.boxes import score_all, score_points
 from domrank.operators.counting import dyadic_scores, grouped_scores, nested_loop_scores, score_scan
@@ -237,3 +237,16 @@ def test_inserts_of_many_points_count_all_rows_once(spark, monkeypatch):
     whole = held.insert(points.where("pid % 4 = 0"))
     assert scores(whole.rows) == truth(rows, rows, 2) and made_of == [80]
     assert sorted(tuple(r) for r in whole.rows.drop("score").collect()) == sorted(r[:4] for r in rows)
+
+
+def test_leaves_are_dropped_by_the_scores_of_their_corners(spark, monkeypatch):
+    (rows, points), (others, held) = made(spark, 30, 400, 3, 40), made(spark, 31, 300, 3, 40)
+    points, held, corners = points.drop("grp"), held.drop("grp"), []
+    plain = search_boxes.score_small
+    monkeypatch.setattr(search_boxes, "CORNER_PAIRS", 0)
+    monkeypatch.setattr(search_boxes, "score_small", lambda p, *a: corners.append(p.count()) or plain(p, *a))
+    for agg, other in (("count", held), ("sum", None), ("count", None)):
+        best = sorted(truth(rows, rows if other is None else others, 3, agg).items(), key=lambda r: (-r[1], r[0]))[:5]
+        found = topk_points(points, 3, 5, "traverse_level", agg, other, leaf_rows=4, fanout=4)
+        assert [(r.pid, r.score) for r in found.collect()] == best
+    assert corners
