@@ -20,6 +20,7 @@ from ..functions.dominance import columns, dominates
 from .counting import dyadic_scores
 from .frontier import VALUES, RunStats
 from .index import BlockIndex
+from .leaf_counts import SENT, bounded, counted, numeric
 
 MAX_BOXES = 200_000
 #: Pairs of boxes that the driver holds at once.
@@ -205,6 +206,8 @@ def point_scores(index: BlockIndex, other: BlockIndex, leaves: Boxes, gamma, k:
     p, a = leaves.p[1], leaves.a[1]
     kind = value_kind(other, agg)
     leaves.read(stats, "candidate")
+    if agg == "count" and numeric(index, p.low, p.high) and numeric(other, a.low, a.high) and int(p.cnt[leaves.cand].sum()) <= SENT:
+        return _counted_points(index, other, leaves, gamma, k, stats)
     heads = spark.createDataFrame([(int(p.ids[c]), None if leaves.unsure(b) else lift(plain(b), kind)) for c, b in zip(leaves.cand, leaves.lb, strict=True)], f"parent long, base {kind}")
     pairs = spark.createDataFrame([(int(p.ids[leaves.cand[c]]), int(a.ids[t])) for c, t in zip(leaves.pair_c, leaves.pair_t, strict=True)], "parent long, ctr long")
     points = index.levels[0].select("parent", F.col("id").alias("pid"), *(F.col(f"lo{i + 1}").alias(f"a{i + 1}") for i in range(d))).join(F.broadcast(heads), "parent").persist()
@@ -240,6 +243,36 @@ def point_scores(index: BlockIndex, other: BlockIndex, leaves: Boxes, gamma, k:
     return [(r.pid, r.score) for r in found]
 
 
+def _counted_points(index: BlockIndex, other: BlockIndex, leaves: Boxes, gamma, k: int, stats: RunStats | None) -> list[tuple[int, int]]:
+    """`point_scores` of counts, by the kernels of `leaf_counts`: a job over the leaves' points, and one over the pending leaves."""
+    if not len(leaves.cand):
+        return []
+    p, a = leaves.p[1], leaves.a[1]
+    order, by_leaf = np.argsort(leaves.cand, kind="stable"), np.argsort(leaves.pair_c, kind="stable")
+    counts = np.bincount(leaves.pair_c, minlength=len(order))
+    ends = np.cumsum(counts)
+    near = np.concatenate([leaves.pair_t[by_leaf[ends[c] - counts[c] : ends[c]]] for c in order])
+    starts = np.concatenate(([0], np.cumsum(counts[order])))
+    pending, near = np.unique(near, return_inverse=True)
+    low, high = a.low[pending], a.high[pending]
+    found = bounded(index, p.ids[leaves.cand[order]], leaves.lb[order], starts, near.astype(np.int32), (low, high, a.cnt[pending]), gamma, k)
+    pid, lb, ub = (found.column(c).to_numpy() for c in ("pid", "lb", "ub"))
+    gamma = max(gamma, int(np.sort(lb)[-k])) if len(lb) >= k else gamma
+    live = np.flatnonzero(ub >= gamma)
+    points = np.stack([found.column(f"x{i}").to_numpy()[live] for i in range(index.d)], 1)
+    open_ = np.flatnonzero(ub[live] > lb[live])
+    hits, met = np.zeros(len(live), np.int64), np.zeros(len(pending), np.int64)
+    if len(open_):
+        hits[open_], met = counted(points[open_], other, a.ids[pending], low, high)
+    if stats is not None:
+        stats.log += [(len(stats.rounds), "counter", 1, int(i)) for i in a.ids[pending[met > 0]]]
+        stats.scored += len(live)
+        note(stats, "points", gamma, len(live), met.sum())
+    score = lb[live] + hits
+    best = np.lexsort((pid[live], -score))[:k]
+    return list(zip(pid[live][best].tolist(), score[best].tolist(), strict=True))
+
+
 def value_kind(index: BlockIndex, agg: str) -> str:
     """The type that scores are added up in: long, double, or a decimal of the weight's scale."""
     kind = index.levels[0].schema[VALUES[agg]].dataType
