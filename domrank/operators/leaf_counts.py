@@ -12,6 +12,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .index import BlockIndex
+from .skyline import skyline_rows
 
 #: Comparisons that a task holds at once.
 CELLS = 2_000_000
@@ -19,6 +20,8 @@ CELLS = 2_000_000
 NAMED = 4096
 #: Points that are sent to every task.
 SENT = 2_000_000
+#: Counts that every task sends to the driver; more are put together by a shuffle.
+GATHERED = 16384
 NUMBERS = ("byte", "short", "integer", "long", "float", "double")
 
 
@@ -28,6 +31,11 @@ def numeric(index: BlockIndex, *arrays: np.ndarray) -> bool:
     return all(kinds[f"lo{i + 1}"].dataType.typeName() in NUMBERS for i in range(index.d)) and all(a.dtype != object for a in arrays)
 
 
+def coordinates(index: BlockIndex) -> str:
+    """The type that a matrix of an index's coordinates has."""
+    return "double" if any(index.levels[0].schema[f"lo{i + 1}"].dataType.typeName() in ("float", "double") for i in range(index.d)) else "long"
+
+
 def _over(x: np.ndarray, y: np.ndarray) -> np.ndarray:
     """Which rows of x dominate which rows of y."""
     covers, better = np.ones((len(x), len(y)), bool), np.zeros((len(x), len(y)), bool)
@@ -68,7 +76,6 @@ def bounded(index: BlockIndex, ids: np.ndarray, base: np.ndarray, starts: np.nda
     """(pid, lb, ub, x0..) of the points of the leaves `ids` (rising) that may be among the k best: a leaf's pending counters are
     near[starts[i]:starts[i + 1]], rows of `boxes` (low, high, count). A task also drops what its own k best lower bounds beat."""
     low, high, cnt = boxes[0], boxes[1], boxes[2].astype(np.float64)  # counts below 2^53
-    kind = "double" if any(index.levels[0].schema[f"lo{i + 1}"].dataType.typeName() in ("float", "double") for i in range(index.d)) else "long"
 
     def run(batches):
         floor, best = gamma, np.zeros(0, np.int64)
@@ -89,7 +96,7 @@ def bounded(index: BlockIndex, ids: np.ndarray, base: np.ndarray, starts: np.nda
                 x = x[rows[keep]]
                 yield pa.record_batch([pa.array(a) for a in (pid[rows[keep]], lb[keep], ub[keep], *(np.ascontiguousarray(x[:, i]) for i in range(x.shape[1])))], ["pid", "lb", "ub", *(f"x{i}" for i in range(x.shape[1]))])
 
-    return _rows(index, ids, "id").mapInArrow(run, f"pid long, lb long, ub long, {', '.join(f'x{i} {kind}' for i in range(index.d))}").toArrow()
+    return _rows(index, ids, "id").mapInArrow(run, f"pid long, lb long, ub long, {', '.join(f'x{i} {coordinates(index)}' for i in range(index.d))}").toArrow()
 
 
 def _hits(points: np.ndarray, rows: np.ndarray, low: np.ndarray) -> np.ndarray:
@@ -138,8 +145,50 @@ def counted(points: np.ndarray, other: BlockIndex, ids: np.ndarray, low: np.ndar
             yield pa.record_batch([pa.array(np.full(len(at), of, np.int32)), pa.array(at), pa.array(found[at])], ["of", "i", "n"])
 
     # A leaf's rows may lie in several tasks: hits add up, while the points that meet it are the same in each.
-    got = _rows(other, ids).mapInArrow(run, "of int, i long, n long").groupBy("of", "i").agg(F.sum("n").alias("n"), F.max("n").alias("m")).toArrow()
-    of, i, total, most = (got.column(c).to_numpy() for c in ("of", "i", "n", "m"))
+    found = _rows(other, ids).mapInArrow(run, "of int, i long, n long")
+    if n + len(ids) > GATHERED:
+        found = found.groupBy("of", "i").agg(F.sum("n").alias("s"), F.max("n").alias("m")).select("of", "i", F.when(F.col("of") == 0, F.col("s")).otherwise(F.col("m")).alias("n"))
+    got = found.toArrow()
+    of, i, number = (got.column(c).to_numpy() for c in ("of", "i", "n"))
     hits, met = np.zeros(n, np.int64), np.zeros(len(ids), np.int64)
-    hits[i[of == 0]], met[i[of == 1]] = total[of == 0], most[of == 1]
+    np.add.at(hits, i[of == 0], number[of == 0])
+    np.maximum.at(met, i[of == 1], number[of == 1])
     return hits, met
+
+
+def beaten(rows: np.ndarray, by: np.ndarray) -> np.ndarray:
+    """Which rows some row of `by` dominates."""
+    out = np.zeros(len(rows), bool)
+    for step in _steps(len(by), max(1, len(rows))):
+        rest = np.flatnonzero(~out)
+        out[rest] = _over(by[step], rows[rest]).any(axis=0)
+    return out
+
+
+def under_alone(index: BlockIndex, corners: np.ndarray, rest: np.ndarray, ids: np.ndarray, low: np.ndarray, high: np.ndarray) -> pa.Table:
+    """(pid, leaf, x0..) of the skyline of what some corner dominates and no row of `rest` does. Of the leaves `ids` (rising) with
+    the boxes low, high, those that can't hold such a point aren't read."""
+    some = rest[:: max(1, len(rest) // 1024)]
+    open_ = np.flatnonzero(~beaten(low, some))
+    open_ = open_[[bool((corners <= h).all(axis=1).any()) for h in high[open_]]]
+    ids = ids[open_]
+    names = [f"x{i}" for i in range(index.d)]
+
+    def run(batches):
+        kept = None
+        for batch in batches:
+            x = _matrix(batch, 2)
+            mine = np.isin(batch.column(0).to_numpy(), ids)
+            mine[mine] = beaten(x[mine], corners)
+            if mine.any():
+                fresh = (batch.column(1).to_numpy()[mine], batch.column(0).to_numpy()[mine], x[mine])
+                kept = fresh if kept is None else tuple(np.concatenate(p) for p in zip(kept, fresh, strict=True))
+                stays = skyline_rows(kept[2])
+                kept = tuple(p[stays] for p in kept)
+        if kept is not None:
+            stays = ~beaten(kept[2], rest)
+            yield pa.record_batch([pa.array(kept[0][stays]), pa.array(kept[1][stays]), *(pa.array(np.ascontiguousarray(kept[2][stays, i])) for i in range(len(names)))], ["pid", "leaf", *names])
+
+    found = _rows(index, ids, "id").mapInArrow(run, f"pid long, leaf long, {', '.join(f'{n} {coordinates(index)}' for n in names)}")
+    table = found.toArrow() if len(ids) else pa.table({n: pa.array([], pa.int64()) for n in ("pid", "leaf", *names)})
+    return table.filter(pa.array(skyline_rows(np.stack([table.column(n).to_numpy() for n in names], 1)))) if table.num_rows else table

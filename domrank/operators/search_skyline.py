@@ -8,15 +8,17 @@ from __future__ import annotations
 from functools import partial, reduce
 from operator import and_
 
+import numpy as np
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..plans.storage import stored
-from .boxes import log_reads, score_points, small
+from .boxes import BATCH_PAIRS, catalog, log_reads, score_points, small
 from .counting import score_scan
 from .frontier import RunStats
 from .frontier import score_batch as score_joined
 from .index import BlockIndex
+from .leaf_counts import SENT, counted, numeric, under_alone
 from .skyline import index_points, skyline, skyline_filtered, skyline_indexed, skyline_within
 
 #: Skyline points that one descent counts together.
@@ -91,6 +93,37 @@ def _peel(points: DataFrame, first: DataFrame, d: int, k: int, score, constraine
     return taken[:k]
 
 
+def _peel_counted(index: BlockIndex, first: DataFrame, k: int, size: int, stats: RunStats | None) -> list[tuple[int, int]] | None:
+    """`_peel` by strict counts of a small catalog, the pool of scored points on the driver: a round reads the leaves that can hold
+    what its tier alone dominated, and the leaves that these points meet. None if the pool or its pairs are too many for that."""
+    leaf, names = catalog(index)[1], [f"x{i}" for i in range(index.d)]
+    fresh = first.select("pid", "leaf", *(F.col(f"x{i + 1}").alias(n) for i, n in enumerate(names)))
+    n = first.count()
+    if n > SENT or n * int(leaf.cnt.sum()) > BATCH_PAIRS:
+        return None
+    pid, score, x, taken, fresh = np.zeros(0, np.int64), np.zeros(0, np.int64), None, [], fresh.toArrow()
+    while True:
+        if fresh.num_rows:
+            more, order = np.stack([fresh.column(c).to_numpy() for c in names], 1), np.lexsort((fresh.column("pid").to_numpy(), fresh.column("leaf").to_numpy()))
+            more = more[order]
+            if stats is not None:
+                stats.scored += len(more)
+                for at in range(0, len(more), size):
+                    log_reads(more[at : at + size].tolist(), index, stats)
+            pid, x = np.concatenate((pid, fresh.column("pid").to_numpy()[order])), more if x is None else np.concatenate((x, more))
+            score = np.concatenate((score, counted(more, index, leaf.ids, leaf.low, leaf.high, whole=True)[0]))
+        if stats is not None:
+            stats.rounds.append({"round": len(stats.rounds), "step": "peel", "gamma": taken[-1][1] if taken else None, "frontier": len(pid), "pending": 0})
+        if not len(pid):
+            return taken[:k]
+        top = score == score.max()
+        taken = sorted([*taken, *zip(pid[top].tolist(), score[top].tolist(), strict=True)], key=lambda r: (-r[1], r[0]))
+        if len(taken) >= k:
+            return taken[:k]
+        corners, pid, score, x = x[top], pid[~top], score[~top], x[~top]
+        fresh = under_alone(index, corners, x, leaf.ids, leaf.low, leaf.high)
+
+
 def skyline_corners(corners: DataFrame, d: int) -> DataFrame:
     """The corners that no other corner dominates, as y1..yd: what lies under any of them lies under one of these."""
     return skyline(corners.coalesce(1), d).select(*(F.col(f"x{i + 1}").alias(f"y{i + 1}") for i in range(d)))
@@ -122,6 +155,10 @@ def _answer(spark, taken, like: DataFrame) -> DataFrame:
 def skyline_batch(index: BlockIndex, k: int, agg: str = "count", consumers: BlockIndex | None = None, constrained: bool = True, batch: int = BATCH, stats: RunStats | None = None) -> DataFrame:
     """The unscored skyline points in batches of `batch` along the curve, each batch in one descent."""
     points, other = index_points(index), consumers or index
+    if agg == "count" and consumers is None and constrained and small(index) and numeric(index, catalog(index)[1].low, catalog(index)[1].high):
+        taken = _peel_counted(index, skyline_indexed(index).persist(), k, batch, stats)
+        if taken is not None:
+            return points.sparkSession.createDataFrame(taken, "pid long, score long")
     score = partial(score_batch, index=other, agg=agg, stats=stats, size=batch)
     taken = _peel(points, skyline_indexed(index).persist(), index.d, k, score, constrained, _strict(points, agg, consumers is not None), stats, _raising(index_points(other), index.d, agg))
     return _answer(points.sparkSession, taken, score_batch(points.limit(0), other, agg))
