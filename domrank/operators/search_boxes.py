@@ -14,7 +14,10 @@ from pyspark.sql import functions as F
 from .boxes import BELOW, Boxes, _checked, catalog, light_bounds, note, point_scores, score_small, value_kind
 from .frontier import RunStats
 from .index import BlockIndex
+from .leaf_counts import counted, numeric
 
+#: Corners of a level that are scored together, along the curve.
+CORNERS = 8192
 #: Pairs of a leaf's points and pending boxes up to which points are read before corners are scored.
 CORNER_PAIRS = 20_000_000
 
@@ -145,6 +148,16 @@ def guided(index: BlockIndex, k: int, bound: str = "exact", pruner: bool = False
     pruner = pruner and agg != "max" and consumers is None
     d = index.d
     best, losers, waiting = [], np.zeros((0, d)), np.zeros(0, np.int64)
+    counts = agg == "count" and all(numeric(i, *(a for level in catalog(i)[1:] for a in (level.low, level.high))) for i in (index, other))
+    scored: dict[int, np.ndarray] = {}
+
+    def corner_counts(level: int, rows: np.ndarray) -> np.ndarray:
+        """Exact counts of corners: with those of a level that are asked for, one job counts for their neighbours as well."""
+        known, leaf = scored.setdefault(level, np.full(len(levels[level].ids), -1)), catalog(other)[1]
+        for block in np.unique(rows[known[rows] < 0] // CORNERS).tolist():
+            some = slice(block * CORNERS, (block + 1) * CORNERS)
+            known[some] = counted(levels[level].low[some], other, leaf.ids, leaf.low, leaf.high, whole=True)[0]
+        return known[rows]
 
     def bounds(level: int, rows: np.ndarray) -> np.ndarray:
         low = levels[level].low[rows]
@@ -152,6 +165,8 @@ def guided(index: BlockIndex, k: int, bound: str = "exact", pruner: bool = False
             return light_bounds(low, catalog(other), agg, stats)
         if stats is not None:
             light_bounds(low, catalog(other), stats=stats, leaves=True)
+        if counts:
+            return corner_counts(level, rows)
         ids = levels[level].ids[rows].tolist()
         corners = index.levels[level].where(F.col("id").isin(ids)).select(F.col("id").alias("pid"), *(F.col(f"lo{i + 1}").alias(f"x{i + 1}") for i in range(d)))
         got = {r.pid: r.score for r in score_small(corners, other, agg).collect()}

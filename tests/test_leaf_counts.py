@@ -5,7 +5,7 @@ import random
 import numpy as np
 import pytest
 
-from domrank.operators import boxes, leaf_counts
+from domrank.operators import boxes, leaf_counts, search_boxes, search_skyline
 from domrank.operators.frontier import RunStats
 from domrank.operators.index import build_index
 from domrank.plans.planner import topk_points
@@ -47,3 +47,26 @@ def test_counts_of_leaves_join_no_points(spark, monkeypatch):
         got = topk_points(df, 3, 7, method, index=index, stats=stats)
         assert [(r.pid, r.score) for r in got.orderBy("rank").collect()] == brute(rows, 3, 7), method
         assert stats.scored and stats.rounds[-1]["frontier"] >= 0
+
+
+@pytest.mark.parametrize(("kind", "d", "top"), [(int, 2, 12), (float, 3, 30)])
+def test_skylines_are_peeled_with_their_pool_on_the_driver(spark, monkeypatch, kind, d, top):
+    """As many rounds as are asked for, ties and equal points among them, and no job that joins points with boxes."""
+    rows, df = _table(spark, kind, d, 150, top, 9)
+    monkeypatch.setattr(search_skyline, "score_points", lambda *_: pytest.fail("points are joined"))
+    for k in (1, 20, 150):
+        stats = RunStats()
+        got = topk_points(df, d, k, "skyline_batch", leaf_rows=8, fanout=4, stats=stats, batch=4)
+        assert [(r.pid, r.score) for r in got.orderBy("rank").collect()] == brute(rows, d, k), k
+        assert stats.scored >= k and len(stats.rounds) <= k
+
+
+def test_corners_of_a_level_are_scored_together(spark, monkeypatch):
+    rows, df = _table(spark, int, 3, 400, 60, 4)
+    monkeypatch.setattr(search_boxes, "score_small", lambda *_: pytest.fail("a job for the corners of each wave"))
+    asked = []
+    monkeypatch.setattr(search_boxes, "counted", lambda points, *more, **opts: asked.append(len(points)) or leaf_counts.counted(points, *more, **opts))
+    stats = RunStats()
+    got = topk_points(df, 3, 9, "guided_exact", leaf_rows=8, fanout=4, stats=stats, wave=2)
+    assert [(r.pid, r.score) for r in got.orderBy("rank").collect()] == brute(rows, 3, 9)
+    assert sorted(asked) == sorted(set(asked)) and len(asked) <= 3 < len(stats.rounds)
