@@ -13,10 +13,10 @@ from .spec import DominanceSpec, Pref
 _SPAN = 33
 
 
-def dense_numbers(df: DataFrame, order: list[str], name: str, held: list | None = None) -> DataFrame:
+def dense_numbers(df: DataFrame, order: list[str], name: str, held: list | None = None, keep: list[str] | None = None) -> DataFrame:
     """Numbers 0.. in the given order without a global window: range partitions, and offsets of their row counts. What is
-    persisted for it is added to `held`."""
-    placed = df.repartitionByRange(*order).sortWithinPartitions(*order).withColumn("_m", F.monotonically_increasing_id()).persist()
+    persisted for it is added to `held`; with `keep` only these columns are, and come back."""
+    placed = df.repartitionByRange(*order).sortWithinPartitions(*order).select(*(df.columns if keep is None else keep), F.monotonically_increasing_id().alias("_m")).persist()
     if held is not None:
         held.append(placed)
     part = F.shiftright("_m", _SPAN)
@@ -62,7 +62,7 @@ def to_points(df: DataFrame, spec: DominanceSpec) -> DataFrame:
             value = _oriented(F.col(f"_e{i}"), kinds[f"_e{i}"], p)
             dims.append(F.when(F.isnan(value), None).otherwise(value) if kinds[f"_e{i}"] in ("double", "float") else value)
     if spec.id_col is None:
-        pid = dense_numbers(df, own, "_pid")
+        pid = dense_numbers(df, own, "_pid", keep=None if spec.weight is not None else [c for c in df.columns if c not in own])
         df, pid = pid, F.col("_pid")
     else:
         pid = F.col(spec.id_col).cast("long")

@@ -9,6 +9,8 @@ from domrank.operators import boxes, leaf_counts, search_boxes, search_skyline
 from domrank.operators.frontier import RunStats
 from domrank.operators.index import build_index
 from domrank.plans.planner import topk_points
+from domrank.points import to_points
+from domrank.spec import DominanceSpec, Pref
 from test_dominance import brute, points_of
 
 
@@ -70,3 +72,12 @@ def test_corners_of_a_level_are_scored_together(spark, monkeypatch):
     got = topk_points(df, 3, 9, "guided_exact", leaf_rows=8, fanout=4, stats=stats, wave=2)
     assert [(r.pid, r.score) for r in got.orderBy("rank").collect()] == brute(rows, 3, 9)
     assert sorted(asked) == sorted(set(asked)) and len(asked) <= 3 < len(stats.rounds)
+
+
+def test_numbered_rows_are_kept_without_the_columns_that_order_them(spark, monkeypatch):
+    df = spark.createDataFrame([(2.0, "b" * 99, 1), (1.0, "a", 3), (2.0, "a", 1)], "a double, b string, c long")
+    kept, persist = [], type(df).persist
+    monkeypatch.setattr(type(df), "persist", lambda self, *level: kept.append(self.columns) or persist(self, *level))
+    got = to_points(df, DominanceSpec([Pref("a"), Pref("c", "max")]))
+    assert sorted(map(tuple, got.collect())) == [(0, 1.0, -3, 1), (1, 2.0, -1, 1), (2, 2.0, -1, 1)]
+    assert kept and not any(set(columns) & {"a", "b", "c"} for columns in kept)
